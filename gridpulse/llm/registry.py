@@ -1,10 +1,12 @@
 """The queries of the training-data operators and their DuckDB twins, by name."""
 
-from gridpulse.llm import repetition
+from gridpulse.llm import repetition, setsketch
 
 QUERIES = {
     "op1_suffix_repetition": repetition.query,
+    "op2_setsketch_duplicates": setsketch.query,
 }
 ORACLES = {
     "op1_suffix_repetition": repetition.ORACLE,
+    "op2_setsketch_duplicates": setsketch.ORACLE,
 }
