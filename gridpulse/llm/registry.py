@@ -1,12 +1,14 @@
 """The queries of the training-data operators and their DuckDB twins, by name."""
 
-from gridpulse.llm import repetition, setsketch
+from gridpulse.llm import repetition, secrets, setsketch
 
 QUERIES = {
     "op1_suffix_repetition": repetition.query,
     "op2_setsketch_duplicates": setsketch.query,
+    "op3_entropy_secrets": secrets.query,
 }
 ORACLES = {
     "op1_suffix_repetition": repetition.ORACLE,
     "op2_setsketch_duplicates": setsketch.ORACLE,
+    "op3_entropy_secrets": secrets.ORACLE,
 }
