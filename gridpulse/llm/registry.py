@@ -1,11 +1,12 @@
 """The queries of the training-data operators and their DuckDB twins, by name."""
 
-from gridpulse.llm import repetition, secrets, setsketch
+from gridpulse.llm import decontaminate, repetition, secrets, setsketch
 
 QUERIES = {
     "op1_suffix_repetition": repetition.query,
     "op2_setsketch_duplicates": setsketch.query,
     "op3_entropy_secrets": secrets.query,
+    "op4_string_tiling": decontaminate.query,
 }
 ORACLES = {
     "op1_suffix_repetition": repetition.ORACLE,
