@@ -32,6 +32,11 @@ from gridpulse.llm.text import gram_hashes, hashes, owner, slices, small_batches
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~¡«·»¿–—‘’“”„…"
 
 
+#: Base of the running hash, odd, and its inverse modulo 2^64.
+RADIX = np.uint64(0x9E3779B97F4A7C15)
+INVERSE = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
+
+
 @dataclass(frozen=True)
 class Tiling:
     min_tile: int = 5
@@ -97,11 +102,12 @@ def windows(x: np.ndarray, free: np.ndarray, size: int) -> tuple[np.ndarray, np.
     if len(x) < size:
         return np.zeros(0, np.int64), np.zeros(0, np.uint64)
     with np.errstate(over="ignore"):
-        radix = np.uint64(0x9E3779B97F4A7C15)
-        power = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(len(x), radix))))
-        # each window's hash follows from the running sums at its ends, scaled to the last power
+        steps = len(x) - size + 1
+        power = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(len(x), RADIX))))
+        back = np.cumprod(np.concatenate((np.ones(1, np.uint64), np.full(steps, INVERSE))))[:steps]
+        # a window's hash is the difference of the running sums at its ends, scaled back by its place
         running = np.concatenate((np.zeros(1, np.uint64), np.cumsum(x * power[: len(x)])))
-        h = (running[size:] - running[:-size]) * power[len(x) - size :: -1][: len(x) - size + 1]
+        h = (running[size:] - running[:-size]) * back
     blocked = np.concatenate(([0], np.cumsum(~free)))
     at = np.flatnonzero(blocked[size:] == blocked[:-size])
     return at, h[at]
@@ -144,15 +150,12 @@ def tiles(item: np.ndarray, text: np.ndarray, least: int, first: int = 20, free:
         if longest > 2 * size:
             size = longest
             continue
-        again = False
-        for n, x, y in sorted(found, key=lambda m: (-m[0], m[1], m[2])):
-            if free_a[x : x + n].all() and free_b[y : y + n].all():
+        for n, x, y in sorted(found, key=lambda m: m[1:]):
+            if n == longest and free_a[x : x + n].all() and free_b[y : y + n].all():
                 free_a[x : x + n] = free_b[y : y + n] = False
                 done.append((n, x, y))
-            elif n > size:
-                again = True  # a part of it may still be free and long enough
-        if again:
-            continue
+        if longest > size:
+            continue  # shorter ones may have lost a part to those just marked
         if size == least:
             return done
         size = max(least, size // 2)
