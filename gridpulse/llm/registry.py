@@ -1,12 +1,14 @@
 """The queries of the training-data operators and their DuckDB twins, by name."""
 
-from gridpulse.llm import decontaminate, repetition, secrets, setsketch
+from gridpulse.llm import decontaminate, repetition, secrets, separators, setsketch, wavelet
 
 QUERIES = {
     "op1_suffix_repetition": repetition.query,
     "op2_setsketch_duplicates": setsketch.query,
     "op3_entropy_secrets": secrets.query,
     "op4_string_tiling": decontaminate.query,
+    "op5_separator_scan": separators.query,
+    "op8_wavelet_shards": wavelet.query,
 }
 ORACLES = {
     "op1_suffix_repetition": repetition.ORACLE,
