@@ -48,7 +48,7 @@ class Sketching:
     q: int = 65_534
     slack: float = 0.2  # about five standard deviations of the estimate
     small_bucket: int = 6
-    hubs: int = 3
+    hubs: int = 2
     tile: int = 256
 
     @property
@@ -157,7 +157,9 @@ def buckets(classes: DataFrame, how: Sketching) -> tuple[DataFrame, DataFrame]:
     width = 2 * how.rows
     keys = F.array(*[F.xxhash64(F.lit(i), F.substring("sketch", width * i + 1, width)) for i in range(how.bands)])
     rows = classes.select("rep", F.explode(keys).alias("key"))
-    hubs = [F.min(F.struct(F.xxhash64(F.lit(k), "key", "rep"), "rep"))["rep"].alias(f"hub{k}") for k in range(how.hubs)]
+    # an order that all buckets share makes them agree on hubs, so that few pairs come up; the other orders are each bucket's own
+    order = [F.xxhash64("rep"), *(F.xxhash64(F.lit(k), "key", "rep") for k in range(1, how.hubs))]
+    hubs = [F.min(F.struct(o, "rep"))["rep"].alias(f"hub{k}") for k, o in enumerate(order)]
     shared = written(rows.groupBy("key").agg(F.count("*").alias("n"), *hubs).where("n > 1"), "buckets")
     return written(rows.join(shared, "key"), "members"), shared
 
