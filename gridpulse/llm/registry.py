@@ -1,6 +1,6 @@
 """The queries of the training-data operators and their DuckDB twins, by name."""
 
-from gridpulse.llm import chat, crossentropy, decontaminate, lattice, repetition, secrets, separators, setsketch, wavelet
+from gridpulse.llm import chat, crossentropy, decontaminate, lattice, pages, repetition, secrets, separators, setsketch, wavelet
 
 QUERIES = {
     "op1_suffix_repetition": repetition.query,
@@ -8,6 +8,7 @@ QUERIES = {
     "op3_entropy_secrets": secrets.query,
     "op4_string_tiling": decontaminate.query,
     "op5_separator_scan": separators.query,
+    "op6_host_suffixes": pages.query,
     "op7_cross_entropy": crossentropy.query,
     "op8_wavelet_shards": wavelet.query,
     "op9_chat_parts": chat.query,
