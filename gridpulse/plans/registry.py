@@ -1,4 +1,168 @@
 """Every smart-meter query and its DuckDB twin, by name."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from gridpulse.model import DAILY, DAY, DILATED, FIRST_DAY, LINE_ORDER, Profile, gapped, line_loads, loads, repeated, works
+from gridpulse.operators import correction, forecast, measures, outlier, shed
+from gridpulse.plans import oracles, supporting
+
+Query = Callable[[SparkSession, str], DataFrame]
+P = DILATED
+READING = ["event_id", "plug_key", "t_us", "v"]
+THETAS = (0, 500, 1000, 2000, 5000)
+
+
+def on_loads(f: Callable[[DataFrame], DataFrame], *columns: str) -> Query:
+    """A query over the load readings of the events table."""
+    return on_table(loads, f, *columns)
+
+
+def on_table(source: Query, f: Callable[[DataFrame], DataFrame], *columns: str) -> Query:
+    """A query over one source.  In its result -1 stands for a missing whole number, none of which is negative."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        out = f(source(spark, sf_dir))
+        out = out.select(*columns) if columns else out
+        return out.fillna(-1, [c for c in ("median2", "leave_us") if c in out.columns])
+
+    return query
+
+
+def ticked(df: DataFrame, profile: Profile = P) -> DataFrame:
+    return df.withColumn("tick_us", F.col("tick") * profile.hb_us).drop("tick")
+
+
+def _thetas(readings: DataFrame) -> DataFrame:
+    return readings.select("plug_key").distinct().select("plug_key", (300 + 100 * (F.col("plug_key") % 8)).alias("theta"))
+
+
+def _filtered(readings: DataFrame) -> DataFrame:
+    """Faulty loads, and the work readings that come with them, through the whole filter."""
+    both = readings.join(works(readings).select("event_id", "work"), "event_id")
+    fed = repeated(both).select("event_id", "t_us", "house_id", "household_id", "plug_key", F.explode(F.array(F.struct(F.lit("load").alias("kind"), F.col("v").alias("v")), F.struct(F.lit("work").alias("kind"), F.col("work").alias("v")))).alias("r"))
+    return shed.pipeline(fed.select("event_id", "t_us", "house_id", "household_id", "plug_key", "r.kind", "r.v"), P.theta)
+
+
+def _gap_slices(readings: DataFrame) -> DataFrame:
+    return forecast.slices(gapped(readings), P, works(readings))
+
+
+def _corrected(readings: DataFrame) -> DataFrame:
+    fixed = correction.corrected(_gap_slices(readings), P)
+    return forecast.on_close(forecast.rollup(forecast.plug_level(fixed), (1,)), Profile(ladder=(1,)))
+
+
+def _shed_bins(levels: str) -> Callable[[DataFrame], DataFrame]:
+    def f(readings: DataFrame) -> DataFrame:
+        first = readings.where(F.col("t_us") < (FIRST_DAY + 4) * DAY)
+        errors = measures.shed_errors(first, THETAS, Profile(ladder=(1,)), levels).where("err4 is not null")
+        return errors.groupBy("theta", F.expr("win_id div 6").alias("bin")).agg(*measures.milli_percentiles(F.col("err4")))
+
+    return f
+
+
+def _shed_sizes(readings: DataFrame) -> DataFrame:
+    errors = measures.shed_errors(readings, THETAS, P, "plug").where("err4 is not null")
+    return errors.groupBy("size", "theta").agg(*measures.milli_percentiles(F.col("err4"), (0.5, 0.9)))
+
+
+def _suppressed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = shed.drop_same_stamp(line_loads(spark, sf_dir), LINE_ORDER).withColumn("event_id", F.lit(0).cast("bigint"))
+    sent = outlier.plug_updates(rows, DAILY).groupBy("win").agg(F.count("*").alias("n_sent"))
+    return outlier.each_window(rows, DAILY).groupBy("win").agg(F.count("*").alias("n_all")).join(sent, "win")
+
+
+def _updates(readings: DataFrame) -> DataFrame:
+    return outlier.plug_updates(readings).select("plug_key", "win", "t_us", "median2", F.size("entered").cast("long").alias("n_entered"), F.size("left").cast("long").alias("n_left"))
+
+
+def _swing(readings: DataFrame) -> DataFrame:
+    return measures.activity(readings).agg(F.min("n").alias("min_n"), F.max("n").alias("max_n"), (F.max("n").cast("double") / F.min("n")).alias("max_min_ratio"))
+
+
+def _heartbeat(readings: DataFrame) -> DataFrame:
+    return forecast.on_heartbeat(readings, shed.heartbeats(readings, P.hb_us), P).drop("house_id")
+
+
+FC = forecast.FORECAST
+SHARE = ["win", "tick_us", "house_id", "n_above", "n_plugs"]
+ONE = Profile(ladder=(1,))
+
+QUERIES: dict[str, Query] = {
+    "measurement_view": on_loads(lambda r: r),
+    "plug_index_bijection": on_loads(lambda r: r.select("plug_key", "house_id", "household_id", "plug_id").distinct()),
+    "work_counter": on_loads(works, "plug_key", "t_us", "work"),
+    # the filter
+    "stale_removed": on_loads(lambda r: shed.drop_stale(repeated(r)), "plug_key", "event_id"),
+    "same_stamp_removed": lambda s, d: shed.drop_same_stamp(line_loads(s, d), LINE_ORDER).select("plug_key", "t_us", "v"),
+    **{f"shed_{w}w": on_loads(lambda r, w=w: shed.by_variability(r, 100 * w), *READING) for w in (5, 10, 20, 50)},
+    "shed_5w_gt": on_loads(lambda r: shed.by_variability(r, 500, "gt"), *READING),
+    "shed_5w_lag": on_loads(lambda r: shed.by_step(r, 500), *READING),
+    "shed_per_plug_theta": on_loads(lambda r: shed.by_variability(shed.with_theta(r, _thetas(r)), "theta"), *READING, "theta"),
+    "shed_ratio_by_house": on_loads(lambda r: measures.counters(r, shed.by_variability(r, 500), ["house_id"])),
+    "work_follow": on_loads(lambda r: shed.follow(works(r), shed.by_variability(r, 500)), "event_id", "plug_key", "t_us", "work"),
+    "heartbeat_grid": on_loads(lambda r: shed.heartbeats(r, P.hb_us)),
+    "heartbeat_chain": on_loads(lambda r: shed.heartbeats(r, P.hb_us, "chain")),
+    "heartbeat_fixed": on_loads(lambda r: shed.heartbeats(r, P.hb_us, "fixed")),
+    "heartbeat_by_house": on_loads(lambda r: shed.heartbeats(r, P.hb_us, "chain", "house")),
+    "filter_pipeline": on_loads(_filtered, "event_id", "kind", "v"),
+    # forecasts
+    "slice_stats": on_loads(lambda r: forecast.slices(r, P, works(r)), "plug_key", "slice_id", "n_load", "sum_v", "avg_fp", "first_work", "last_work"),
+    "window_ladder": on_loads(lambda r: forecast.rollup(forecast.plug_level(forecast.slices(r)), P.ladder).withColumnRenamed("key", "plug_key"), "plug_key", "size", "win_id", "avg_fp", "n_slices"),
+    "window_ladder_weighted": on_loads(lambda r: forecast.rollup(forecast.plug_level(forecast.slices(r)), P.ladder, "reading").withColumnRenamed("key", "plug_key"), "plug_key", "size", "win_id", "avg_fp", "n_slices"),
+    "house_slices": on_loads(lambda r: forecast.house_slices(forecast.slices(r))),
+    "house_slices_mean": on_loads(lambda r: forecast.house_slices(forecast.slices(r), "mean_reading")),
+    "history_median": on_loads(lambda r: forecast.history(forecast.rollup(forecast.plug_level(forecast.slices(r)), P.ladder)).withColumnRenamed("key", "plug_key"), "plug_key", "size", "win_id", "median2", "n_hist"),
+    "history_selfjoin": on_loads(lambda r: forecast.history_selfjoin(forecast.rollup(forecast.plug_level(forecast.slices(r)), P.ladder)).withColumnRenamed("key", "plug_key"), "plug_key", "size", "win_id", "median2", "n_hist"),
+    "forecast_plug_1": on_loads(lambda r: forecast.forecasts(r, ONE), *FC),
+    "forecast_plug_all": on_loads(forecast.forecasts, *FC),
+    "forecast_house_all": on_loads(lambda r: forecast.forecasts(r, P, "house"), *FC),
+    "forecast_persistence": on_loads(lambda r: forecast.forecasts(r, P, alpha=1.0), *FC),
+    "forecast_history_only": on_loads(lambda r: forecast.forecasts(r, P, alpha=0.0), *FC),
+    "forecast_heartbeat": on_loads(_heartbeat),
+    "forecast_after_shed": on_loads(lambda r: forecast.forecasts(shed.by_variability(r, 500), ONE), *FC),
+    "forecast_suppliers": on_table(line_loads, lambda r: forecast.forecasts(r, DAILY), *FC),
+    "short_runs": on_loads(lambda r: correction.short_runs(_gap_slices(r))),
+    "corrected_slices": on_loads(lambda r: correction.corrected(_gap_slices(r)), "plug_key", "slice_id", "avg_fp", "corrected"),
+    "corrected_slices_bracket": on_loads(lambda r: correction.corrected(_gap_slices(r), P, "bracket"), "plug_key", "slice_id", "avg_fp", "corrected"),
+    "forecast_corrected": on_loads(_corrected, *FC),
+    "forecast_causal": on_loads(lambda r: correction.causal_forecasts(_gap_slices(r)), *FC, "visible_from_us"),
+    # outliers
+    "evict_time_event": on_loads(outlier.live, "event_id", "win", "enter_us", "leave_us"),
+    "evict_time_arrival": on_loads(lambda r: outlier.live(r, P, "arrival"), "event_id", "win", "enter_us", "leave_us"),
+    "plug_median": on_loads(outlier.plug_medians, "plug_key", "win", "t_us", "median2", "n_live"),
+    "plug_median_arrival": on_loads(outlier.plug_medians, "plug_key", "win", "t_us", "median2", "n_live"),
+    "plug_median_indexed": on_loads(lambda r: outlier.plug_medians(r, P, "indexed", "skip"), "plug_key", "win", "t_us", "median2", "n_live"),
+    "plug_updates": on_loads(_updates),
+    "updates_suppressed": _suppressed,
+    "global_median_singleton": on_loads(outlier.global_median_singleton),
+    "global_median_halo": on_loads(outlier.global_median_halo),
+    "global_median_histogram": on_loads(lambda r: ticked(outlier.global_median_ticks(r))),
+    "global_median_arrival": on_loads(lambda r: ticked(outlier.global_median_ticks(r, P, "arrival"))),
+    "global_median_sketch": on_loads(lambda r: ticked(outlier.global_median_sketch(r))),
+    "plug_flags": on_loads(lambda r: ticked(outlier.flags(outlier.plug_states(r), outlier.global_median_ticks(r))), "win", "tick_us", "plug_key", "above"),
+    "house_share": on_loads(lambda r: ticked(outlier.house_share(r)), *SHARE),
+    "house_share_full": on_loads(lambda r: ticked(outlier.house_share(r, recheck="full")), *SHARE),
+    "house_share_arrival": on_loads(lambda r: ticked(outlier.house_share(r, P, "arrival")), *SHARE),
+    "house_share_registered": on_loads(lambda r: ticked(outlier.house_share(r, denominator="registered")), *SHARE),
+    "house_share_changes": on_loads(lambda r: ticked(outlier.on_change(outlier.house_share(r))), *SHARE),
+    "recheck_counters": on_loads(outlier.recheck_counters),
+    "nation_share": lambda s, d: ticked(outlier.house_share(line_loads(s, d).withColumn("event_id", F.lit(0).cast("bigint")), DAILY), DAILY).select(*SHARE),
+    # measures
+    "activity_profile": on_loads(measures.activity),
+    "activity_swing": on_loads(_swing),
+    "required_rate": on_loads(measures.required_rate),
+    "shed_error_plug": on_loads(_shed_bins("plug")),
+    "shed_error_house": on_loads(_shed_bins("house")),
+    "shed_error_by_size": on_loads(_shed_sizes),
+    "forecast_error": on_loads(lambda r: measures.forecast_error(forecast.forecasts(r, P, "both")).groupBy("level", "size").agg(*measures.milli_percentiles(F.col("err4")))),
+    "state_rows": on_loads(lambda r: forecast.state_size(forecast.slices(r))),
+    **supporting.QUERIES,
+}
+
+ORACLES: dict[str, str] = {**oracles.ORACLES, **supporting.ORACLES}
