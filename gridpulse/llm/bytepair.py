@@ -13,6 +13,7 @@ from __future__ import annotations
 import os
 import sys
 import types
+from itertools import repeat
 
 import numpy as np
 import pyarrow as pa
@@ -20,8 +21,10 @@ import pyarrow.compute as pc
 
 #: Fixed: characters that any of the libraries at hand takes for white space, besides the space itself.
 OTHER_SPACE = "\t\n\x0b\x0c\r\x1c\x1d\x1e\x1f\x85\xa0  -     　"
+#: Bytes of text to encode at a time; fewer pieces are looked up when more of them are equal.
+SLICE = 8 << 20
 #: Pieces that a worker remembers; then it starts afresh.
-REMEMBERED = 1_000_000
+REMEMBERED = 1_500_000
 
 
 def vocabulary(name: str = "byte_bpe_50k.json") -> str:
@@ -50,6 +53,7 @@ class Encoder:
         self.start = np.zeros(1 << 14, np.int64)
         self.size = np.zeros(1 << 14, np.int64)
         self.used = 0
+        self._add([""], np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(1, np.int64))
 
     def _learn(self, pieces: list[str]) -> None:
         """Remember the ids of pieces, each with a space before it, by encoding them as one text."""
@@ -98,10 +102,11 @@ class Encoder:
         coded = cut.values.dictionary_encode()
         codes, names = coded.indices.to_numpy(zero_copy_only=False), coded.dictionary.to_pylist()
         known = self.known
-        self._learn([x for x in names if x and x not in known])
-        if "" not in known:
-            self._add([""], np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(1, np.int64))
-        at = np.fromiter(map(known.__getitem__, names), np.int64, len(names))[codes] if len(names) else np.zeros(0, np.int64)
+        number = np.fromiter(map(known.get, names, repeat(-1)), np.int64, len(names))
+        fresh = np.flatnonzero(number < 0)
+        number[fresh] = np.arange(len(known), len(known) + len(fresh))
+        self._learn([names[k] for k in fresh.tolist()])
+        at = number[codes]
         # the first piece of a text has no space before it; such pieces have keys of their own
         first = offsets[:-1]
         heads = ["\n" + names[c] + " " for c in codes[first].tolist()] if len(first) else []

@@ -52,7 +52,7 @@ def flatten(docs: DataFrame, end: int, path: str, width: int = 2, block_tokens:
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, file = bytepair.encoder(path, special_as_text=True).encode, TaskContext.get().partitionId()
         rest, block, seen = np.zeros(0, kind), 0, 0
-        for piece in slices(batches, text):
+        for piece in slices(batches, text, bytepair.SLICE):
             ids, offsets = encode(piece.column(text))
             tokens = np.insert(ids, offsets[1:], end).astype(kind)
             rest = np.concatenate((rest, tokens))

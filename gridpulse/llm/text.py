@@ -40,15 +40,25 @@ def whole(text: str = "text") -> Column:
 
 
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
-    """Consecutive pieces of each batch with about ``most`` bytes of text."""
+    """The rows of the batches in order, in pieces of about ``most`` bytes of text."""
+    held: list[pa.RecordBatch] = []
+    total = 0
     for batch in batches:
         if not batch.num_rows:
             continue
         size = pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-        bucket = np.cumsum(size) // most
+        bucket = (np.cumsum(size) + total) // most
         edges = [0, *(np.flatnonzero(np.diff(bucket)) + 1).tolist(), batch.num_rows]
         for a, b in zip(edges, edges[1:]):
-            yield batch.slice(a, b - a)
+            part = int(size[a:b].sum())
+            if held and total + part > most:
+                yield pa.concat_batches(held)
+                held, total = [], 0
+            held.append(batch.slice(a, b - a))
+            total += part
+        total = max(total, 1)
+    if held:
+        yield pa.concat_batches(held)
 
 
 def words(texts: pa.Array, lower: bool = False) -> tuple[pa.Array, np.ndarray, np.ndarray]:

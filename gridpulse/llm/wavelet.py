@@ -23,7 +23,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -48,10 +47,9 @@ class WaveletMatrix:
             bit = (now & now.dtype.type(1 << level)) != 0
             plane = np.packbits(bit)
             planes.append(plane)
-            values, mask = pa.array(now), pa.array(bit)  # Arrow's filter takes runs of bits at a time
-            zero = values.filter(pc.invert(mask)).to_numpy()
+            zero = now[np.flatnonzero(~bit)]  # places are gathered without a branch for each bit
             zeros.append(len(zero))
-            now = np.concatenate((zero, values.filter(mask).to_numpy()))
+            now = np.concatenate((zero, now[np.flatnonzero(bit)]))
             directories.append(_directory(plane, len(tokens)))
         return cls(len(tokens), planes, zeros, directories)
 
@@ -62,8 +60,8 @@ class WaveletMatrix:
         for level, (plane, zeros) in enumerate(zip(reversed(self.planes), reversed(self.zeros))):
             bit = np.unpackbits(plane, count=self.n).view(bool)
             up = np.empty_like(now)
-            up[~bit] = now[:zeros]
-            up[bit] = now[zeros:] | now.dtype.type(1 << level)
+            up[np.flatnonzero(~bit)] = now[:zeros]
+            up[np.flatnonzero(bit)] = now[zeros:] | now.dtype.type(1 << level)
             now = up
         return now
 
@@ -177,7 +175,7 @@ def write(docs: DataFrame, folder: str, path: str, levels: int = 16, end: int =
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, part = bytepair.encoder(path).encode, TaskContext.get().partitionId()
         ids, sizes, tokens, held, seq = [], [], [], 0, 0
-        for piece in slices(batches, text, 1 << 20):
+        for piece in slices(batches, text, bytepair.SLICE):
             got, offsets = encode(piece.column(text))
             ids.append(np.array(piece.column("doc_id").to_pylist(), object))
             sizes.append(np.diff(offsets) + 1)
