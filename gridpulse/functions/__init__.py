@@ -1 +1 @@
-
+"""Functions for SQL and DataFrames."""

@@ -1 +1 @@
-
+"""The methods on streams."""
