@@ -23,6 +23,8 @@ import pyarrow.compute as pc
 OTHER_SPACE = "\t\n\x0b\x0c\r\x1c\x1d\x1e\x1f\x85\xa0  -     　"
 #: Bytes of text to encode at a time; fewer pieces are looked up when more of them are equal.
 SLICE = 8 << 20
+#: Pieces to encode in one call, whose answer is bulky.
+AT_ONCE = 30_000
 #: Pieces that a worker remembers; then it starts afresh.
 REMEMBERED = 1_500_000
 
@@ -50,19 +52,19 @@ class Encoder:
     def _forget(self) -> None:
         self.known: dict[str, int] = {}
         self.ids = np.zeros(1 << 16, np.int32)
-        self.start = np.zeros(1 << 14, np.int64)
-        self.size = np.zeros(1 << 14, np.int64)
+        self.start = np.zeros(1 << 14, np.int32)
+        self.size = np.zeros(1 << 14, np.int32)
         self.used = 0
         self._add([""], np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(1, np.int64))
 
     def _learn(self, pieces: list[str]) -> None:
         """Remember the ids of pieces, each with a space before it, by encoding them as one text."""
-        if not pieces:
-            return
-        ids = np.array(self.tokenizer.encode_batch_fast([" " + " ".join(pieces)], add_special_tokens=False)[0].ids, np.int32)
-        first = np.flatnonzero(self.opens[ids])
-        assert len(first) == len(pieces)
-        self._add(pieces, ids, first, np.diff(np.append(first, len(ids))))
+        for k in range(0, len(pieces), AT_ONCE):
+            part = pieces[k : k + AT_ONCE]
+            ids = np.array(self.tokenizer.encode_batch_fast([" " + " ".join(part)], add_special_tokens=False)[0].ids, np.int32)
+            first = np.flatnonzero(self.opens[ids])
+            assert len(first) == len(part)
+            self._add(part, ids, first, np.diff(np.append(first, len(ids))))
 
     def _add(self, keys: list[str], ids: np.ndarray, first: np.ndarray, size: np.ndarray) -> None:
         n = len(self.known)
@@ -106,21 +108,24 @@ class Encoder:
         fresh = np.flatnonzero(number < 0)
         number[fresh] = np.arange(len(known), len(known) + len(fresh))
         self._learn([names[k] for k in fresh.tolist()])
-        at = number[codes]
+        start, size = self.start[number][codes], self.size[number][codes]
         # the first piece of a text has no space before it; such pieces have keys of their own
         first = offsets[:-1]
         heads = ["\n" + names[c] + " " for c in codes[first].tolist()] if len(first) else []
         fresh = list(dict.fromkeys(h for h in heads if h not in known))
         if fresh:
             got = [e.ids for e in self.tokenizer.encode_batch_fast([h[1:-1] for h in fresh], add_special_tokens=False)]
-            size = np.array([len(x) for x in got], np.int64)
-            self._add(fresh, np.concatenate([np.array(x, np.int32) for x in got]), np.cumsum(size) - size, size)
-        at[first] = [known[h] for h in heads]
-        start, size = self.start[at], self.size[at]
-        ends = np.cumsum(size)
+            lengths = np.array([len(x) for x in got], np.int64)
+            self._add(fresh, np.concatenate([np.array(x, np.int32) for x in got]), np.cumsum(lengths) - lengths, lengths)
+        if heads:
+            own = np.array([known[h] for h in heads])
+            start[first], size[first] = self.start[own], self.size[own]
+        ends = np.cumsum(size, dtype=np.int64)
         total = int(ends[-1]) if len(ends) else 0
-        out = self.ids[np.repeat(start - (ends - size), size) + np.arange(total)]
-        return out, np.concatenate(([0], ends))[offsets]
+        kind = np.int32 if total + self.used < 1 << 31 else np.int64  # half the memory to move
+        place = np.repeat((start - (ends - size)).astype(kind), size)
+        place += np.arange(total, dtype=kind)
+        return self.ids[place], np.concatenate(([0], ends))[offsets]
 
 
 def encoder(path: str, special_as_text: bool = False) -> Encoder:
