@@ -106,34 +106,38 @@ def _located(text: Column, pattern: str, keep, rank: int, group: int = 0) -> Col
     return F.when(text.rlike(pattern), F.aggregate(parts, start, step)["found"]).otherwise(F.array().cast(SPAN))
 
 
+def _bound(value: Column, use) -> Column:
+    """``use(value)`` with the value worked out once, however often it is referred to."""
+    return F.get(F.transform(F.array(value), lambda x: use(x)), F.lit(0))
+
+
 def _hot_part(word: Column, how: Entropy) -> Column:
     """First start and last end (``first``, ``last``) of the windows of ``word`` with enough entropy; ``first`` is -1 without any."""
     table_ = F.array(*map(F.lit, millionths(how.window)))
-    codes = F.transform(F.split(word, ""), lambda c: F.ascii(c))
-    zero = F.array_repeat(F.lit(0), 128)
-
-    def slide(state: Column, i: Column) -> Column:
-        coming = F.get(codes, i)
-        going = F.when(i >= how.window, F.get(codes, i - how.window)).otherwise(F.lit(-1))
-        c_in, c_out = F.get(state["counts"], coming), F.coalesce(F.get(state["counts"], F.greatest(going, F.lit(0))), F.lit(0))
-        total = F.when(
-            coming == going, state["total"]
-        ).otherwise(
-            state["total"] + F.get(table_, c_in + 1) - F.get(table_, c_in)
-            - F.when(going >= 0, F.get(table_, c_out) - F.get(table_, c_out - 1)).otherwise(F.lit(0))
-        )
-        counts = F.transform(state["counts"], lambda c, k: c + (k == coming).cast("int") - (k == going).cast("int"))
-        hot = (i >= how.window - 1) & (total <= how.limit)
-        return F.struct(
-            counts.alias("counts"),
-            total.cast("int").alias("total"),
-            F.when(hot & (state["first"] < 0), i - how.window + 1).otherwise(state["first"]).alias("first"),
-            F.when(hot, i + 1).otherwise(state["last"]).alias("last"),
-        )
-
-    start = F.struct(zero.alias("counts"), F.lit(0).alias("total"), F.lit(-1).alias("first"), F.lit(0).alias("last"))
-    end = F.aggregate(F.sequence(F.lit(0), F.length(word) - 1), start, slide)
-    return F.struct(end["first"].cast("bigint").alias("first"), end["last"].cast("bigint").alias("last"))
+
+    def scan(codes: Column) -> Column:
+        def slide(state: Column, i: Column) -> Column:
+            coming = F.get(codes, i)
+            going = F.when(i >= how.window, F.get(codes, i - how.window)).otherwise(F.lit(-1))
+            c_in, c_out = F.get(state["counts"], coming), F.get(state["counts"], F.greatest(going, F.lit(0)))
+            more = F.get(table_, c_in + 1) - F.get(table_, c_in)
+            less = F.when(going >= 0, F.get(table_, c_out) - F.get(table_, c_out - 1)).otherwise(F.lit(0))
+            total = F.when(coming == going, state["total"]).otherwise(state["total"] + more - less)
+            counts = F.transform(state["counts"], lambda c, k: c + (k == coming).cast("int") - (k == going).cast("int"))
+            hot = (i >= how.window - 1) & (total <= how.limit)
+            return F.struct(
+                counts.alias("counts"),
+                total.cast("int").alias("total"),
+                F.when(hot & (state["first"] < 0), i - how.window + 1).otherwise(state["first"]).alias("first"),
+                F.when(hot, i + 1).otherwise(state["last"]).alias("last"),
+            )
+
+        start = F.struct(F.array_repeat(F.lit(0), 128).alias("counts"), F.lit(0).alias("total"), F.lit(-1).alias("first"), F.lit(0).alias("last"))
+        end = F.aggregate(F.sequence(F.lit(0), F.size(codes) - 1), start, slide)
+        return _bound(end, lambda e: F.struct(e["first"].cast("bigint").alias("first"), e["last"].cast("bigint").alias("last")))
+
+    # the characters are split off once, for getting at them by place
+    return _bound(F.transform(F.filter(F.split(word, ""), lambda c: c != ""), lambda c: F.ascii(c)), scan)
 
 
 def _hot_span(how: Entropy, rank: int):
