@@ -190,14 +190,23 @@ def repeated_tokens(streams: list[np.ndarray], least: int, pages: int) -> list[n
 
 
 def unique_runs(texts: list[str], shares: list[float], covered: np.ndarray, how: Extraction) -> list[str]:
-    """What is left of undecided blocks without their boilerplate; a negative share marks furniture."""
+    """What is left of undecided blocks without their boilerplate; a negative share marks furniture.
+
+    Repeats may run over several blocks.  A block loses the stretches of
+    ``min_tokens`` or more that lie in it, or all if nothing of it is its own.
+    """
     out, at = [], 0
     for text, share in zip(texts, shares):
         words = text.split()
-        keep = ~covered[at : at + len(words)]
+        here = covered[at : at + len(words)]
         at += len(words)
-        if 0 <= share <= how.max_link_share and keep.any():
-            out.append(" ".join(w for w, k in zip(words, keep) if k))
+        if not 0 <= share <= how.max_link_share or here.all():
+            continue
+        edges = np.flatnonzero(np.diff(np.concatenate(([0], here.astype(np.int8), [0]))))
+        gone = np.zeros(len(words), bool)
+        for a, b in zip(edges[::2], edges[1::2]):
+            gone[a:b] = b - a >= how.min_tokens
+        out.append(" ".join(w for w, g in zip(words, gone) if not g))
     return out
 
 
