@@ -7,6 +7,7 @@ single text and not the number of rows in an Arrow batch.
 
 from __future__ import annotations
 
+import ctypes
 from collections.abc import Iterator
 
 import numpy as np
@@ -17,7 +18,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one slice holds, unless a single text is longer.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 #: Rows of one Arrow batch between the JVM and a Python worker.
 BATCH_ROWS = 500
 
@@ -54,11 +55,23 @@ def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SL
             if held and total + part > most:
                 yield pa.concat_batches(held)
                 held, total = [], 0
+                give_back()
             held.append(batch.slice(a, b - a))
             total += part
         total = max(total, 1)
     if held:
         yield pa.concat_batches(held)
+        held = []
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system, so that a worker does not keep its highest level."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except AttributeError:  # another C library
+        pass
 
 
 def words(texts: pa.Array, lower: bool = False) -> tuple[pa.Array, np.ndarray, np.ndarray]:
