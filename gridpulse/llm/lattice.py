@@ -22,6 +22,7 @@ from __future__ import annotations
 import sys
 import types
 import zlib
+from collections import Counter
 from collections.abc import Iterator
 
 import numpy as np
@@ -33,7 +34,9 @@ from pyspark.sql import functions as F
 from gridpulse.llm.text import mix, slices, small_batches, table
 
 SPACE = "▁"
-SLICE = 1 << 20
+SLICE = 3 << 18
+#: Letters, by how often pieces have them, whose trie children have a table.
+COMMON = 128
 
 
 def model_path(name: str = "piece_bpe_32k.model") -> str:
@@ -70,7 +73,7 @@ class Pieces:
         self.size = n
         self.longest = max(len(texts[i]) for i in normal)
 
-        letters = sorted({c for i in normal for c in texts[i]})
+        letters = [c for c, _ in Counter(c for i in normal for c in texts[i]).most_common()]
         self.letters = len(letters) + 1
         self.letter = np.zeros(0x110000, np.int32)  # 0: in no piece
         self.letter[[ord(c) for c in letters]] = np.arange(1, len(letters) + 1)
@@ -91,6 +94,11 @@ class Pieces:
             ends[at] = i
         self.keys = np.array(sorted(children), np.int64)
         self.child = np.array([children[k] for k in self.keys.tolist()], np.int64)
+        # children by common letters are found by place, the rest by search
+        self.near = np.full((nodes, COMMON), -1, np.int32)
+        parent, letter = np.divmod(self.keys, self.letters)
+        low = letter < COMMON
+        self.near[parent[low], letter[low]] = self.child[low]
         self.end = np.full(nodes, -1, np.int64)
         self.end[list(ends)] = list(ends.values())
 
@@ -101,9 +109,14 @@ class Pieces:
 
     def step(self, node: np.ndarray, letter: np.ndarray) -> np.ndarray:
         """The child of each node by a letter, or -1."""
-        key = node * self.letters + letter
-        at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
-        return np.where((self.keys[at] == key) & (letter > 0), self.child[at], -1)
+        common = letter < COMMON
+        found = self.near[node, np.where(common, letter, 0)]
+        rest = np.flatnonzero(~common)
+        if len(rest):
+            key = node[rest] * self.letters + letter[rest]
+            at = np.minimum(np.searchsorted(self.keys, key), len(self.keys) - 1)
+            found[rest] = np.where(self.keys[at] == key, self.child[at], -1)
+        return found
 
 
 class Lattice:
@@ -125,21 +138,27 @@ class Lattice:
         letter[self.depth == 1] = pieces.space
         letter[self.depth == 0] = 0
         most = min(pieces.longest, int(lengths.max()) if len(lengths) else 1)
-        self.piece = np.full((n, most), -1, np.int32)
-        weight = np.full((n, most), -np.inf, np.float32)
         at = np.flatnonzero(self.depth > 0)
-        state = np.zeros(len(at), np.int64)
+        state = np.zeros(len(at), np.int32)
         end = np.repeat(self.last, lengths + 1)
+        edges = []
         for k in range(most):
             state = pieces.step(state, letter[at + k])
             live = state >= 0
             at, state = at[live], state[live]
             found = pieces.end[state]
             real = found >= 0
-            self.piece[at[real] + k, k] = found[real]
-            weight[at[real] + k, k] = pieces.log_weight[found[real]]
+            edges.append((at[real] + k, found[real]))
             live = at + k < end[at]
             at, state = at[live], state[live]
+            if not len(at):
+                break
+        most = max([k for k, (node, _) in enumerate(edges) if len(node)], default=0) + 1
+        self.piece = np.full((n, most), -1, np.int32)
+        weight = np.full((n, most), -np.inf, np.float32)
+        for k, (node, found) in enumerate(edges[:most]):
+            self.piece[node, k] = found
+            weight[node, k] = pieces.log_weight[found]
         bare = np.flatnonzero((self.piece[:, 0] < 0) & (self.depth > 0))
         point = self.point[bare]
         self.piece[bare, 0] = pieces.size + point
@@ -159,7 +178,7 @@ class Lattice:
             k = min(d, most)
             x = total[node[:, None] - back[None, :k]] + weight[node, :k]
             top = x.max(1)
-            e = np.exp(x - top[:, None])
+            e = np.exp((x - top[:, None]).astype(np.float32))
             c = np.cumsum(e, 1)
             total[node] = top + np.log(c[:, -1])
             self.cumulative[node, :k] = c / c[:, -1:]
