@@ -55,28 +55,48 @@ class Encoder:
         self.start = np.zeros(1 << 14, np.int32)
         self.size = np.zeros(1 << 14, np.int32)
         self.used = 0
-        self._add([""], np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(1, np.int64))
+        self.seen = np.zeros(1 << 24, bool)  # by hash; only pieces that come again are worth remembering
+        self._place(np.zeros(0, np.int32), np.zeros(1, np.int64), np.zeros(1, np.int64))
+        self.known[""] = 0
 
-    def _learn(self, pieces: list[str]) -> None:
-        """Remember the ids of pieces, each with a space before it, by encoding them as one text."""
+    def _at_once(self, pieces: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of pieces, each with a space before it, in a row, and how many each has; they are encoded as one text."""
+        ids, sizes = [np.zeros(0, np.int32)], [np.zeros(0, np.int64)]
         for k in range(0, len(pieces), AT_ONCE):
             part = pieces[k : k + AT_ONCE]
-            ids = np.array(self.tokenizer.encode_batch_fast([" " + " ".join(part)], add_special_tokens=False)[0].ids, np.int32)
-            first = np.flatnonzero(self.opens[ids])
+            got = np.array(self.tokenizer.encode_batch_fast([" " + " ".join(part)], add_special_tokens=False)[0].ids, np.int32)
+            first = np.flatnonzero(self.opens[got])
             assert len(first) == len(part)
-            self._add(part, ids, first, np.diff(np.append(first, len(ids))))
-
-    def _add(self, keys: list[str], ids: np.ndarray, first: np.ndarray, size: np.ndarray) -> None:
-        n = len(self.known)
+            ids.append(got)
+            sizes.append(np.diff(np.append(first, len(got))))
+        return np.concatenate(ids), np.concatenate(sizes)
+
+    def _learn(self, pieces: list[str], keep: np.ndarray) -> np.ndarray:
+        """Numbers of pieces that are not known; those to ``keep`` are remembered, the rest until the next call."""
+        ids, size = self._at_once(pieces)
+        first = np.cumsum(size) - size
+        order = np.concatenate((np.flatnonzero(keep), np.flatnonzero(~keep)))
+        kept = int(keep.sum())
+        # the kept ones come first, so that what is forgotten lies behind them
+        of = np.repeat(first[order] - (np.cumsum(size[order]) - size[order]), size[order]) + np.arange(len(ids))
+        n, used = len(self.known), self.used
+        self._place(ids[of], np.cumsum(size[order]) - size[order], size[order])
+        self.known.update(zip([pieces[k] for k in order[:kept].tolist()], range(n, n + kept)))
+        self.used = used + int(size[order[:kept]].sum())
+        number = np.empty(len(pieces), np.int64)
+        number[order] = np.arange(n, n + len(pieces))
+        return number
+
+    def _place(self, ids: np.ndarray, first: np.ndarray, size: np.ndarray) -> None:
+        """Put pieces behind those that are known."""
+        n, m = len(self.known), len(first)
         while self.used + len(ids) > len(self.ids):
             self.ids = np.concatenate((self.ids, np.zeros_like(self.ids)))
-        while n + len(keys) > len(self.start):
+        while n + m > len(self.start):
             self.start, self.size = (np.concatenate((x, np.zeros_like(x))) for x in (self.start, self.size))
         self.ids[self.used : self.used + len(ids)] = ids
-        self.start[n : n + len(keys)] = first + self.used
-        self.size[n : n + len(keys)] = size
-        self.known.update(zip(keys, range(n, n + len(keys))))
-        self.used += len(ids)
+        self.start[n : n + m] = first + self.used
+        self.size[n : n + m] = size
 
     def encode(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """The ids of all texts in a row and the n + 1 offsets of the texts; null is empty."""
@@ -106,23 +126,25 @@ class Encoder:
         known = self.known
         number = np.fromiter(map(known.get, names, repeat(-1)), np.int64, len(names))
         fresh = np.flatnonzero(number < 0)
-        number[fresh] = np.arange(len(known), len(known) + len(fresh))
-        self._learn([names[k] for k in fresh.tolist()])
-        start, size = self.start[number][codes], self.size[number][codes]
-        # the first piece of a text has no space before it; such pieces have keys of their own
+        pieces = [names[k] for k in fresh.tolist()]
+        spot = np.fromiter(map(hash, pieces), np.int64, len(pieces)) & (len(self.seen) - 1)
+        # the first piece of a text has no space before it
         first = offsets[:-1]
-        heads = ["\n" + names[c] + " " for c in codes[first].tolist()] if len(first) else []
-        fresh = list(dict.fromkeys(h for h in heads if h not in known))
-        if fresh:
-            got = [e.ids for e in self.tokenizer.encode_batch_fast([h[1:-1] for h in fresh], add_special_tokens=False)]
-            lengths = np.array([len(x) for x in got], np.int64)
-            self._add(fresh, np.concatenate([np.array(x, np.int32) for x in got]), np.cumsum(lengths) - lengths, lengths)
-        if heads:
-            own = np.array([known[h] for h in heads])
-            start[first], size[first] = self.start[own], self.size[own]
+        heads = self.tokenizer.encode_batch_fast([names[c] for c in codes[first].tolist()], add_special_tokens=False)
+        number[fresh] = self._learn(pieces, self.seen[spot])
+        self.seen[spot] = True
+        start, size = self.start[number][codes], self.size[number][codes]
+        own = [np.array(e.ids, np.int32) for e in heads]
+        lengths = np.array([len(x) for x in own], np.int32)
+        at = self.used + int(self.size[number[fresh]].sum())  # behind all that this slice needs
+        extra = np.concatenate([*own, np.zeros(0, np.int32)])
+        while at + len(extra) > len(self.ids):
+            self.ids = np.concatenate((self.ids, np.zeros_like(self.ids)))
+        self.ids[at : at + len(extra)] = extra
+        start[first], size[first] = at + np.cumsum(lengths) - lengths, lengths
         ends = np.cumsum(size, dtype=np.int64)
         total = int(ends[-1]) if len(ends) else 0
-        kind = np.int32 if total + self.used < 1 << 31 else np.int64  # half the memory to move
+        kind = np.int32 if total + len(self.ids) < 1 << 31 else np.int64  # half the memory to move
         place = np.repeat((start - (ends - size)).astype(kind), size)
         place += np.arange(total, dtype=kind)
         return self.ids[place], np.concatenate(([0], ends))[offsets]

@@ -31,7 +31,7 @@ from gridpulse.llm import bytepair
 from gridpulse.llm.scratch import place
 from gridpulse.llm.text import slices, small_batches, table
 
-SHARD_TOKENS = 1 << 20
+SHARD_TOKENS = 1 << 18
 STEP = 512
 MAGIC = b"WMX1"
 
