@@ -212,28 +212,94 @@ def global_median_sketch(readings: DataFrame, profile: Profile = DILATED) -> Dat
 # ---- plugs above it, and houses
 
 
+#: Readings of a plug that a scan holds at least before it lets go of those that no window needs any more.
+HELD = 200_000
+
+
+def _states_of(t: np.ndarray, v: np.ndarray, width: int, hb: int, first: int, last: int, arrival: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Ticks from ``first`` to ``last`` at which the window's content differs from the tick before, and twice its median (-1: empty).
+
+    ``t`` is sorted.  A window is a stretch of the readings, so two searches
+    tell what is in it at every tick.
+    """
+    ticks = np.arange(first, last + 1, dtype=np.int64)
+    high = np.searchsorted(t, ticks * hb, side="right")
+    if arrival:  # what is live is as of the plug's last reading
+        now = np.where(high > 0, t[np.maximum(high, 1) - 1], 0)
+        low = np.where(high > 0, np.searchsorted(t, now - width, side="right"), 0)
+    else:
+        low = np.searchsorted(t, ticks * hb - width, side="right")
+    turned = np.concatenate(([True], (np.diff(low) != 0) | (np.diff(high) != 0))) if len(ticks) else np.zeros(0, bool)
+    out = np.full(len(ticks), -1, np.int64)
+    for i in np.flatnonzero(turned & (high > low)).tolist():
+        part = v[low[i] : high[i]]
+        a, b = (len(part) - 1) // 2, len(part) // 2
+        part = np.partition(part, (a, b)) if a != b else np.partition(part, a)
+        out[i] = part[a] + part[b]
+    return ticks[turned], out[turned]
+
+
 def plug_states(readings: DataFrame, profile: Profile = DILATED, eviction: str = "event_time") -> DataFrame:
     """``house_id, plug_key, win, k, until, median2``: a plug's median from tick k on and before ``until``, null while its window is empty.
 
-    A median changes only when a reading of the plug enters or leaves.
+    One ordered scan per plug; a median is worked out once for a tick at which
+    readings have entered or left, not for every reading.
     """
-    end = last_tick(readings, profile)
-    rows = each_window(readings.select(*PLUG, "t_us", "v"), profile)
-    if eviction == "event_time":
-        moments = F.explode(F.array(F.struct(F.col("t_us").alias("t"), F.col("v").alias("x")), F.struct((F.col("t_us") + F.col("_w")).alias("t"), F.lit(None).cast("bigint").alias("x"))))
-        rows = rows.select(*PLUG, "win", moments.alias("m")).select(*PLUG, "win", "m.t", "m.x")
-    else:
-        rows = rows.select(*PLUG, "win", F.col("t_us").alias("t"), F.col("v").alias("x"))
-    by = Window.partitionBy(*PLUG, "win").orderBy("t")
-    value = None
-    for name, width in profile.windows.items():
-        frame = by.rangeBetween(-(width - 1), 0)
-        m = _middle("x", frame)
-        value = F.when(F.col("win") == name, m) if value is None else value.when(F.col("win") == name, m)
-    rows = rows.withColumn("median2", value).withColumn("k", _ceil_tick("t", profile.hb_us))
-    last = rows.groupBy(*PLUG, "win", "k").agg(F.max(F.struct("t", "median2"))["median2"].alias("median2"))
+    windows, hb, arrival = profile.windows, profile.hb_us, eviction == "arrival"
+    widest = max(windows.values())
+    kinds = [pa.int32(), pa.int64(), pa.string(), pa.int64(), pa.int64()]
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, t, v, told = None, [], [], None  # told: the last tick that has been worked out
+
+        def work(end: int) -> pa.RecordBatch:
+            nonlocal told
+            times, values = np.concatenate(t), np.concatenate(v)
+            start = -(-int(times[0]) // hb) if told is None else told + 1
+            columns: list[list] = [[], [], []]
+            for name, width in windows.items():
+                k, m = _states_of(times, values, width, hb, start, end, arrival)
+                columns[0] += [name] * len(k)
+                columns[1] += k.tolist()
+                columns[2] += [x if x >= 0 else None for x in m.tolist()]
+            told = max(end, start - 1)
+            n = len(columns[0])
+            return pa.RecordBatch.from_arrays([pa.array(c, kind) for c, kind in zip(([key[0]] * n, [key[1]] * n, *columns), kinds)], [*PLUG, "win", "k", "median2"])
+
+        def closed() -> pa.RecordBatch:
+            """All ticks up to the one at which the widest window is empty."""
+            return work(-(-(int(t[-1][-1]) + (0 if arrival else widest)) // hb))
+
+        for batch in batches:
+            keys = list(zip(batch.column("house_id").to_pylist(), batch.column("plug_key").to_pylist()))
+            times, values = batch.column("t_us").to_numpy(), batch.column("v").to_numpy()
+            at = 0
+            while at < len(keys):
+                stop = at + 1
+                while stop < len(keys) and keys[stop] == keys[at]:
+                    stop += 1
+                if keys[at] != key:
+                    if t:
+                        yield closed()
+                    key, t, v, told = keys[at], [], [], None
+                t.append(times[at:stop])
+                v.append(values[at:stop])
+                at = stop
+            if sum(map(len, t)) >= HELD:
+                yield work((int(t[-1][-1]) - 1) // hb)
+                whole, held = np.concatenate(t), np.concatenate(v)
+                # a window as of an earlier reading may reach back twice its width
+                needed = np.searchsorted(whole, whole[-1] - 2 * widest - hb) if not arrival else np.searchsorted(whole, whole[np.searchsorted(whole, (told + 1) * hb) - 1] - widest)
+                t, v = [whole[needed:]], [held[needed:]]
+        if t:
+            yield closed()
+
+    rows = readings.select(F.col("house_id").cast("int").alias("house_id"), F.col("plug_key").cast("bigint").alias("plug_key"), "t_us", "v")
+    found = rows.repartition(*PLUG).sortWithinPartitions(*PLUG, "t_us").mapInArrow(scan, "house_id int, plug_key bigint, win string, k bigint, median2 bigint")
     along = Window.partitionBy(*PLUG, "win").orderBy("k")
-    return last.withColumn("until", F.lead("k").over(along)).crossJoin(F.broadcast(end)).withColumn("until", F.least(F.coalesce("until", "_end"), "_end")).where("k < until").drop("_end")
+    end = last_tick(readings, profile)
+    stretches = found.withColumn("until", F.lead("k").over(along)).crossJoin(F.broadcast(end)).withColumn("until", F.least(F.coalesce("until", "_end"), "_end"))
+    return stretches.where("k < until").drop("_end")
 
 
 def flags(states: DataFrame, medians: DataFrame) -> DataFrame:
@@ -249,18 +315,20 @@ def flips(states: DataFrame, medians: DataFrame) -> DataFrame:
     one array a window, and tells only where the comparison turns; stretches
     are net of each other, so an unchanged comparison tells nothing.
     """
-    series = medians.groupBy("win").agg(F.min("tick").alias("_k0"), F.array_sort(F.collect_list(F.struct("tick", "median2"))).alias("_series"))
-    at = F.map_from_entries("_series")
-    packed = series.select("win", at.alias("_at"))
-    rows = states.where("median2 is not null").join(F.broadcast(packed), "win")  # a value for each tick
+    span = medians.groupBy("win").agg(F.min("tick").alias("_k0"), F.max("tick").alias("_k1"))
+    every = span.select("win", "_k0", F.explode(F.sequence("_k0", "_k1")).alias("tick")).join(medians.select("win", "tick", "median2"), ["win", "tick"], "left")
+    # a value, or null, for each tick, to be got by place; as many as ticks in the time observed
+    series = every.groupBy("win").agg(F.min("_k0").alias("_k0"), F.transform(F.array_sort(F.collect_list(F.struct("tick", "median2"))), lambda x: x["median2"]).alias("_series"))
+    rows = states.where("median2 is not null").join(F.broadcast(series), "win")
+
+    def above(tick: Column) -> Column:
+        return F.coalesce(F.col("median2") > F.get("_series", (tick - F.col("_k0")).cast("int")), F.lit(False)).cast("int")
 
     def turned(tick: Column) -> Column:
-        now = F.col("median2") > F.element_at("_at", tick)
-        before = F.when(tick > F.col("k"), F.col("median2") > F.element_at("_at", tick - 1)).otherwise(F.lit(False))
-        return now.cast("int") - before.cast("int")
+        return above(tick) - F.when(tick > F.col("k"), above(tick - 1)).otherwise(F.lit(0))
 
     inside = F.transform(F.sequence("k", F.col("until") - 1), lambda x: F.struct(x.alias("k"), turned(x).alias("a"), (x == F.col("k")).cast("int").alias("p")))
-    closing = F.struct(F.col("until").alias("k"), (-(F.col("median2") > F.element_at("_at", F.col("until") - 1)).cast("int")).alias("a"), F.lit(-1).alias("p"))
+    closing = F.struct(F.col("until").alias("k"), (-above(F.col("until") - 1)).alias("a"), F.lit(-1).alias("p"))
     moves = F.filter(F.concat(inside, F.array(closing)), lambda m: (m["a"] != 0) | (m["p"] != 0))
     told = rows.select("win", "house_id", F.explode(moves).alias("m")).groupBy("win", "house_id", F.col("m.k").alias("k")).agg(F.sum("m.a").alias("d_above"), F.sum("m.p").alias("d_plugs"))
     return told.where("d_above <> 0 or d_plugs <> 0")
