@@ -76,8 +76,8 @@ def by_cores(spark: SparkSession) -> None:
 
 
 def global_medians(spark: SparkSession) -> None:
-    """The median over all plugs by one task, by chunks of time, and by histograms."""
-    rows = loads(spark, SF_DIR)
+    """The median over all plugs by one task, by chunks of time, and by histograms; on a tenth of the rows, for frames cost their window a row."""
+    rows = loads(spark, os.environ.get("BENCH_SMALL_DIR", "/root/testdata/sf0.01"))
     n = rows.count()
     for name, f in (("singleton", outlier.global_median_singleton), ("halo", outlier.global_median_halo), ("histogram", outlier.global_median_ticks)):
         tell("global_median", n / timed(f(rows)), "events/s", form=name)
