@@ -188,3 +188,24 @@ def test_empty_input(spark):
     assert outlier.house_share(none).count() == 0
     assert shed.by_variability(none).count() == 0
     assert shed.heartbeats(none, 10, "chain").count() == 0
+
+
+def test_threshold_from_error_budget(spark):
+    rng = random.Random(5)
+    df = readings(spark, [(0, p, t, 10 + rng.randint(0, 3)) for t in range(50) for p in range(3)])
+    worst = lambda base, thin: base.agg(F.max("v").alias("a")).crossJoin(thin.agg(F.max("v").alias("b"))).select((F.abs(F.col("a") - F.col("b")) / 100).alias("e"))
+    assert shed.tune(df, 10.0, (100, 500), worst, SECOND, share=1.0) == 500
+    assert shed.tune(df, -1.0, (100, 500), worst, SECOND, share=1.0) == 0
+    assert shed.from_queries(df, [(10.0, worst), (-1.0, worst)], (100, 500), SECOND) == 0
+
+
+def test_asof_and_range_joins(spark):
+    left = spark.createDataFrame([(1, 5), (1, 10), (2, 1)], "k int, t bigint")
+    right = spark.createDataFrame([(1, 5, 7), (1, 9, None), (2, 3, 4)], "k int, s bigint, x int")
+    from gridpulse.operators.asof import asof, in_range
+
+    got = {(r["k"], r["t"]): r["x"] for r in asof(left, right, ["k"], "t", "s", ["x"]).collect()}
+    assert got == {(1, 5): 7, (1, 10): None, (2, 1): None}
+    spans = spark.createDataFrame([(0, 10), (4, 6), (6, 6)], "a bigint, b bigint")
+    points = spark.createDataFrame([(0,), (5,), (6,), (10,)], "p bigint")
+    assert sorted((r["p"], r["a"]) for r in in_range(points, spans, "p", "a", "b", 4).collect()) == [(0, 0), (5, 0), (5, 4), (6, 0)]
