@@ -347,6 +347,30 @@ def test_cross_entropy_equals_brute_force(spark):
         assert got[i]["target_bits"] == pytest.approx(want[0]) and got[i]["difference"] == pytest.approx(want[0] - want[1])
 
 
+def test_cross_entropy_counts_every_word(spark, monkeypatch):
+    monkeypatch.setattr(crossentropy, "BUCKET_WORDS", 1000)  # many buckets, and below many chunks
+    rng = random.Random(13)
+    texts = [" ".join(f"w{rng.randrange(rng.choice([20, 4000]))}" for _ in range(rng.randint(1, 200))) for _ in range(60)]
+    texts += [f"{texts[0]} rare1", f"{texts[0]} rare2", f"{texts[0]} rare2", "", None]
+    labels = spark.createDataFrame([(i, int(i % 3 == 0), 0) for i in range(63)], "doc_id bigint, quality int, toxic int")
+    got = {r["doc_id"]: r for r in crossentropy.scores(docs(spark, texts).repartition(5), labels).collect()}
+    tokens = [(t or "").split() for t in texts]
+    width = len({w for t in tokens for w in t}) + 1
+    assert width > 1500 and len(got) == len(texts)
+    models = []
+    for chosen in ([t for i, t in enumerate(tokens) if i < 63 and i % 3 == 0], tokens):
+        pair, single = Counter((a, b) for t in chosen for a, b in zip([None, *t], t)), Counter(w for t in chosen for w in t)
+        before, total = Counter(a for t in chosen for a in [None, *t][: len(t)]), sum(single.values())
+        models.append(lambda a, b, pair=pair, single=single, before=before, total=total: -np.log2((pair[a, b] + 20 * (single[b] + 1) / (total + width)) / (before[a] + 20)))
+    for i, t in enumerate(tokens):
+        if not t:
+            assert got[i]["difference"] is None and got[i]["n_words"] == 0
+            continue
+        want = [np.mean([m(a, b) for a, b in zip([None, *t], t)]) for m in models]
+        assert (got[i]["target_bits"], got[i]["background_bits"]) == pytest.approx(tuple(want))
+    assert got[60]["background_bits"] != got[61]["background_bits"] == got[62]["background_bits"]
+
+
 # ---- 9
 
 
