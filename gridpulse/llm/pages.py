@@ -12,7 +12,9 @@ remain of its undecided blocks; a page with one gives its article.  Article
 text is not removed for being repeated: articles may share passages.
 
 Hosts with many pages are dealt to groups of about ``group_pages`` by a hash
-of the page, each a fair sample of the host, so no task ever holds a host.
+of the page, so no task ever holds a host.  For these hosts the distinct pages
+of each run of ``min_tokens`` tokens are counted over all groups by the run's
+hash, which marks the same tokens: a run that repeats is made of such runs.
 Null pages are empty; urls without a host form one host.  Repeated rows are
 distinct pages; extra columns are ignored.
 """
@@ -26,11 +28,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridpulse.llm.repetition import common_prefixes, dense
-from gridpulse.llm.text import small_batches, table
+from gridpulse.llm.text import gram_hashes, hashes, small_batches, table
 
 
 @dataclass(frozen=True)
@@ -241,6 +243,61 @@ def host_of(url: str):
     return F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1))
 
 
+def stream_grams(outside, least: int) -> tuple[np.ndarray, int]:
+    """Hashes of each ``least`` tokens of a page's token stream, and the number of its tokens."""
+    tokens = [w for t in outside for w in t.split()]
+    return gram_hashes(hashes(pa.array(tokens, pa.string())), least).view(np.int64), len(tokens)
+
+
+def covered_by(marked: np.ndarray, n: int, least: int) -> np.ndarray:
+    """Which of n tokens lie in a marked stretch of ``least`` tokens."""
+    edges = np.zeros(n + 1, np.int64)
+    at = np.flatnonzero(marked)
+    edges[at] += 1
+    np.add.at(edges, at + least, -1)
+    return np.cumsum(edges)[:-1] > 0
+
+
+#: Runs of tokens that a task holds before it adds their pages up.
+HELD_GRAMS = 1_000_000
+
+
+def host_repeats(rows: DataFrame, how: Extraction) -> DataFrame:
+    """``host, part, gram``: of each group the runs of tokens that ``min_pages`` distinct pages of the whole host have."""
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        number: dict[tuple[str, int], int] = {}
+        held, size = [], 0
+
+        def added() -> pa.RecordBatch:
+            own, gram = (np.concatenate(x) for x in zip(*held))
+            order = np.lexsort((gram, own))
+            own, gram = own[order], gram[order]
+            first = np.flatnonzero(np.concatenate(([True], (np.diff(own) != 0) | (np.diff(gram) != 0))))
+            groups = list(number)
+            n = np.diff(np.append(first, len(own)))
+            where = pa.array(own[first])
+            return pa.RecordBatch.from_arrays(
+                [pa.array([h for h, _ in groups], pa.string()).take(where), pa.array([p for _, p in groups], pa.int64()).take(where), pa.array(gram[first]), pa.array(n)], ["host", "part", "gram", "n"]
+            )
+
+        for batch in batches:
+            for host, part, outside in zip(*(batch.column(c).to_pylist() for c in ("host", "part", "outside"))):
+                gram = np.unique(stream_grams(outside, how.min_tokens)[0])
+                if len(gram):
+                    held.append((np.full(len(gram), number.setdefault((host, part), len(number))), gram))
+                    size += len(gram)
+                if size >= HELD_GRAMS:
+                    yield added()
+                    number, held, size = {}, [], 0
+        if held:
+            yield added()
+
+    counted = rows.select("host", "part", "outside").mapInArrow(scan, "host string, part long, gram long, n long")
+    whole = counted.withColumn("n", F.sum("n").over(Window.partitionBy("host", "gram")))
+    return whole.where(F.col("n") >= how.min_pages).select("host", "part", "gram").distinct()
+
+
 #: Broadcast at most so many large hosts; more are joined by a shuffle.
 MAX_BROADCAST_HOSTS = 200_000
 
@@ -253,14 +310,20 @@ def extract(pages: DataFrame, how: Extraction = Extraction()) -> DataFrame:
     rows = parsed(pages).join(F.broadcast(large) if few else large, "host", "left")
     rows = rows.withColumn("part", F.pmod(F.xxhash64("page_id", "url"), F.coalesce("groups", F.lit(1))))
 
-    def group(pdf):
-        number: dict[str, int] = {}
-        streams = [np.array([number.setdefault(w, len(number)) for t in outside for w in t.split()], np.int64) for outside in pdf["outside"]]
-        covered = repeated_tokens(streams, how.min_tokens, how.min_pages)
+    everywhere = host_repeats(rows.where("groups is not null"), how)
+
+    def group(pdf, grams):
+        if pdf["groups"].notna().any():
+            known = grams["gram"].to_numpy(np.int64)
+            covered = [covered_by(np.isin(g, known), n, how.min_tokens) for g, n in (stream_grams(o, how.min_tokens) for o in pdf["outside"])]
+        else:
+            number: dict[str, int] = {}
+            streams = [np.array([number.setdefault(w, len(number)) for t in outside for w in t.split()], np.int64) for outside in pdf["outside"]]
+            covered = repeated_tokens(streams, how.min_tokens, how.min_pages)
         text = [a if a is not None else " ".join(unique_runs(list(o), list(s), c, how)) for a, o, s, c in zip(pdf["article"], pdf["outside"], pdf["shares"], covered)]
         return pdf[["page_id", "url"]].assign(text=text, n_repeated=np.array([int(c.sum()) for c in covered], np.int64))
 
-    return rows.groupBy("host", "part").applyInPandas(group, "page_id long, url string, text string, n_repeated long")
+    return rows.groupBy("host", "part").cogroup(everywhere.groupBy("host", "part")).applyInPandas(group, "page_id long, url string, text string, n_repeated long")
 
 
 def query(spark, sf_dir: str) -> DataFrame:

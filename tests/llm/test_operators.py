@@ -318,6 +318,20 @@ def test_repeated_tokens_equal_brute_force():
             assert got.tolist() == want
 
 
+@pytest.mark.parametrize("group_pages", [4, 1000])
+def test_groups_of_a_host_find_the_same_repeats(spark, group_pages):
+    rng = random.Random(14)
+    few = "this notice stands on just three pages of the host"
+    body = lambda i: " ".join(f"w{rng.randrange(5000)}" for _ in range(20)) + (f"</div><div>{few}" if i in (3, 40, 77) else "")
+    rows = [(i, f"http://h.example/{i}", f"<div>{body(i)}</div><div>we say this on every page of all</div>") for i in range(80)]
+    rows += [(100 + i, f"http://other.example/{i}", f"<div>{few} and {i}</div>") for i in range(2)] + [(110, "http://h.example/x", None)]
+    found = {r["page_id"]: r for r in pages.extract(spark.createDataFrame(rows, "page_id bigint, url string, html string").repartition(3), pages.Extraction(group_pages=group_pages)).collect()}
+    assert len(found) == len(rows)
+    for i in range(80):
+        assert found[i]["n_repeated"] == 8 + 10 * (i in (3, 40, 77)) and len(found[i]["text"].split()) == 20
+    assert found[100]["text"] == f"{few} and 0" and (found[110]["text"], found[110]["n_repeated"]) == ("", 0)
+
+
 # ---- 7
 
 
