@@ -203,13 +203,21 @@ def map_ops(s: SparkSession, d: str) -> DataFrame:
     return maps.select("house_id", F.coalesce(F.element_at("counts", F.lit("view")), F.lit(0)).alias("views"), F.coalesce(F.element_at(means, F.lit("view")), F.lit(0)).cast("long").alias("mean_view"), F.size(F.map_keys("sums")).cast("long").alias("n_types"))
 
 
-def udtf_explode_run(s: SparkSession, d: str) -> DataFrame:
+def _exploded(s: SparkSession, slices: DataFrame) -> DataFrame:
     udfs.register(s)
-    s_ = _hourly(s, d).select("plug_key", "slice_id", "avg_fp").where("slice_id % 50 = 0")
-    s_.createOrReplaceTempView("gp_runs")
+    slices.select("plug_key", "slice_id", "avg_fp").createOrReplaceTempView("gp_runs")
     return s.sql("SELECT r.plug_key, x.slice_id, x.avg_fp FROM gp_runs r, LATERAL explode_run(r.slice_id, r.slice_id + 3, r.avg_fp) x")
 
 
+def udtf_explode_run(s: SparkSession, d: str) -> DataFrame:
+    """Every fiftieth slice, as its SQL has it; ``udtf_explode_all`` explodes all."""
+    return _exploded(s, _hourly(s, d).where("slice_id % 50 = 0"))
+
+
+def udtf_explode_all(s: SparkSession, d: str) -> DataFrame:
+    return _exploded(s, _hourly(s, d))
+
+
 def udaf_indexed_median(s: SparkSession, d: str) -> DataFrame:
     return loads(s, d).groupBy("house_id").agg(udfs.indexed_median("v").alias("median2"))
 
@@ -259,6 +267,7 @@ QUERIES = {
     "udf_watts": lambda s, d: loads(s, d).select("event_id", udfs.to_watts("v").alias("watts")),
     "udaf_indexed_median": udaf_indexed_median,
     "udtf_explode_run": udtf_explode_run,
+    "udtf_explode_all": udtf_explode_all,
     "sql_forecast_view": sql_forecast_view,
     **drivers.QUERIES,
 }
@@ -325,5 +334,6 @@ FROM e WINDOW o AS (PARTITION BY plug_key ORDER BY t_us, event_id), w AS (PARTIT
     "udf_watts": sql(E, final="SELECT event_id, v / 100.0::DOUBLE AS watts FROM e"),
     "udaf_indexed_median": sql(E, final="SELECT house_id, (2 * quantile_cont(v, 0.5))::BIGINT AS median2 FROM e GROUP BY 1"),
     "udtf_explode_run": sql(E, f"s AS (SELECT plug_key, t_us // {HOUR} AS slice_id, (sum(v) * 1000 // count(*))::BIGINT AS avg_fp FROM e GROUP BY ALL)", final="SELECT plug_key, unnest(range(slice_id, slice_id + 4)) AS slice_id, avg_fp FROM s WHERE slice_id % 50 = 0"),
+    "udtf_explode_all": sql(E, f"s AS (SELECT plug_key, t_us // {HOUR} AS slice_id, (sum(v) * 1000 // count(*))::BIGINT AS avg_fp FROM e GROUP BY ALL)", final="SELECT plug_key, unnest(range(slice_id, slice_id + 4)) AS slice_id, avg_fp FROM s"),
     **drivers.ORACLES,
 }

@@ -23,3 +23,8 @@ def test_every_oracle_has_a_query():
 @pytest.mark.parametrize("name", sorted(set(registry.QUERIES) - set(registry.ORACLES)))
 def test_queries_without_sql_run(spark, sf_dir, name):
     assert registry.QUERIES[name](spark, sf_dir).count() > 0
+
+
+def test_table_function_explodes_every_slice(spark, duck, sf_dir):
+    slices = duck.execute("SELECT count(*) FROM (SELECT DISTINCT user_id, epoch_us(ts) // 3600000000 FROM events)").fetchall()[0][0]
+    assert registry.QUERIES["udtf_explode_all"](spark, sf_dir).count() == 4 * slices
