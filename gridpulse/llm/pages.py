@@ -164,9 +164,10 @@ def article(found: list[tuple[int, str, float]]) -> list[str]:
 def repeated_tokens(streams: list[np.ndarray], least: int, pages: int) -> list[np.ndarray]:
     """For each page's token stream, which tokens lie in a substring of ``least`` tokens or more that ``pages`` distinct pages have.
 
-    One suffix array over all streams, ordered by their first ``least`` tokens
-    and then on: suffixes between two falls of the common prefix below
-    ``least`` form an interval, whose pages are counted.
+    One suffix array over all streams, ordered by the first ``least`` tokens of
+    the suffixes and no further: those alike in them form an interval, whose
+    pages are counted.  Full order would mark the same tokens, as a longer
+    repeat consists of repeats of ``least`` tokens.
     """
     sizes = np.array([len(s) for s in streams], np.int64)
     codes = np.concatenate([*streams, np.zeros(0, np.int64)]).astype(np.int64)
