@@ -315,6 +315,8 @@ FROM o JOIN f ON f.key = o.plug_key AND f.size = o.size AND f.win_id = o.win_id"
     "required_rate": sql(E, final=" UNION ALL ".join(f"SELECT {n}::INT AS n_houses, count(*) AS n_readings, count(*) * {float(SECOND)} / (max(t_us) - min(t_us)) AS rate FROM e WHERE house_id < {n}" for n in (10, 20, 40))),
     "shed_error_plug": shed_error("plug", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL"),
     "shed_error_house": shed_error("house", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL"),
+    "shed_error_plug_all": shed_error("plug", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL", days=False),
+    "shed_error_house_all": shed_error("house", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL", days=False),
     "shed_error_by_size": shed_error("plug", THETAS, f"SELECT size, theta, {p(0.5)}, {p(0.9)} FROM err GROUP BY ALL", days=False),
     "forecast_error": sql(
         E, LADDER, slices(), windows(), forecast(), windows("house", name="wh"), forecast("fh", "wh"), "u AS (SELECT * FROM f UNION ALL SELECT * FROM fh)",

@@ -57,9 +57,11 @@ def _corrected(readings: DataFrame) -> DataFrame:
     return forecast.on_close(forecast.rollup(forecast.plug_level(fixed), (1,)), Profile(ladder=(1,)))
 
 
-def _shed_bins(levels: str) -> Callable[[DataFrame], DataFrame]:
+def _shed_bins(levels: str, days: int | None = 4) -> Callable[[DataFrame], DataFrame]:
+    """Of the first ``days`` days, or of the whole table."""
+
     def f(readings: DataFrame) -> DataFrame:
-        first = readings.where(F.col("t_us") < (FIRST_DAY + 4) * DAY)
+        first = readings.where(F.col("t_us") < (FIRST_DAY + days) * DAY) if days else readings
         errors = measures.shed_errors(first, THETAS, Profile(ladder=(1,)), levels).where("err4 is not null")
         return errors.groupBy("theta", F.expr("win_id div 6").alias("bin")).agg(*measures.milli_percentiles(F.col("err4")))
 
@@ -159,6 +161,8 @@ QUERIES: dict[str, Query] = {
     "required_rate": on_loads(measures.required_rate),
     "shed_error_plug": on_loads(_shed_bins("plug")),
     "shed_error_house": on_loads(_shed_bins("house")),
+    "shed_error_plug_all": on_loads(_shed_bins("plug", None)),
+    "shed_error_house_all": on_loads(_shed_bins("house", None)),
     "shed_error_by_size": on_loads(_shed_sizes),
     "forecast_error": on_loads(lambda r: measures.forecast_error(forecast.forecasts(r, P, "both")).groupBy("level", "size").agg(*measures.milli_percentiles(F.col("err4")))),
     "state_rows": on_loads(lambda r: forecast.state_size(forecast.slices(r))),

@@ -25,6 +25,13 @@ def test_queries_without_sql_run(spark, sf_dir, name):
     assert registry.QUERIES[name](spark, sf_dir).count() > 0
 
 
+@pytest.mark.parametrize("level", ["plug", "house"])
+def test_shedding_errors_are_told_of_every_day(spark, sf_dir, level):
+    days = lambda name: {r["bin"] // 4 for r in registry.QUERIES[name](spark, sf_dir).select("bin").collect()}
+    first, every = days(f"shed_error_{level}"), days(f"shed_error_{level}_all")
+    assert first < every and max(every) >= 19723 + 28
+
+
 def test_table_function_explodes_every_slice(spark, duck, sf_dir):
     slices = duck.execute("SELECT count(*) FROM (SELECT DISTINCT user_id, epoch_us(ts) // 3600000000 FROM events)").fetchall()[0][0]
     assert registry.QUERIES["udtf_explode_all"](spark, sf_dir).count() == 4 * slices
