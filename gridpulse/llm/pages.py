@@ -1,37 +1,48 @@
-"""Main text of web pages, by structure and by suffix arrays over each host.
+"""Main text of web pages, by suffix arrays over each host and by the elements of the page.
 
 A page becomes blocks of text in page order.  The elements around a block say
-whether it is part of the article, of furniture (menus, headers, footers,
-sidebars, notices, adverts, forms, scripts, styles, comments) or of neither.
-
-For the rest the host decides.  The token streams of a host's pages, without
-their articles, are concatenated and a suffix array over them yields long
-substrings that repeat across distinct pages; tokens under such substrings are
-boilerplate.  A page without an article gives the unique runs of tokens that
-remain of its undecided blocks; a page with one gives its article.  Article
-text is not removed for being repeated: articles may share passages.
-
-Hosts with many pages are dealt to groups of about ``group_pages`` by a hash
-of the page, so no task ever holds a host.  For these hosts the distinct pages
-of each run of ``min_tokens`` tokens are counted over all groups by the run's
-hash, which marks the same tokens: a run that repeats is made of such runs.
-Null pages are empty; urls without a host form one host.  Repeated rows are
-distinct pages; extra columns are ignored.
+whether it belongs to an article, to the main element, to furniture (menus,
+headers, footers, sidebars, notices, adverts, forms, scripts, styles, comments)
+or to neither.
+
+Then the host decides.  The token streams of a host's pages, without their
+articles, are concatenated; intervals of the suffix array over them whose
+suffixes share ``min_tokens`` tokens or more and come from ``min_pages``
+distinct pages are boilerplate, and so are all tokens that they cover.  Of an
+article, the host's repeats are looked up block by block: a block that
+``notice_share`` of all pages of the host have in their articles is a notice,
+unless such blocks are most of the article, which then is a copy of others.
+Articles may share passages, so nothing less makes a block go.
+
+What is left of the article (or else of the main element, or else the unique
+runs of undecided blocks) is the text.
+
+Hosts with many pages are dealt to groups of about ``group_pages`` by the place
+of the row, so no task ever holds a host.  For these hosts the distinct pages
+of each run of ``min_tokens`` tokens and of each block of an article are
+counted over all groups by hash, which marks the same tokens: a run that
+repeats is made of such runs.  Null pages are empty, as are those without any
+text; urls without a host form one host; an empty table gives an empty result.
+Repeated rows are distinct pages; extra columns are ignored.  A page is cut
+into tags by searches that only go forward, so its cost follows its length,
+however malformed it is.
 """
 
 from __future__ import annotations
 
 import html as entities
 import re
+from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridpulse.llm.repetition import common_prefixes, dense
+from gridpulse.llm.repetition import common_prefixes, dense, suffix_order
 from gridpulse.llm.text import gram_hashes, hashes, small_batches, table
 
 
@@ -40,6 +51,8 @@ class Extraction:
     min_tokens: int = 6  # shortest repeated substring that counts
     min_pages: int = 3  # on so many distinct pages
     group_pages: int = 256
+    notice_share: float = 0.5  # of the host's pages that have a block of an article, if it is a notice
+    notice_pages: int = 5  # and so many of them at least
     max_link_share: float = 0.6  # of the characters of an undecided block
 
 
@@ -56,13 +69,67 @@ MARKS = frozenset(
 ROLES = {"navigation": -1, "banner": -1, "contentinfo": -1, "complementary": -1, "search": -1, "dialog": -1, "alertdialog": -1, "alert": -1, "menu": -1, "menubar": -1, "toolbar": -1, "form": -1, "main": 1, "article": 2}
 ARTICLE_MARKS = frozenset(("article-body", "articlebody", "article-content", "post-content", "entry-content", "post-body", "story-body", "main-content", "maincontent"))
 
-TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<(?P<raw>script|style|textarea|title|noscript|template|svg|iframe)\b[^>]*>.*?(?:</(?P=raw)\s*>|\Z)|<[!?][^>]*(?:>|\Z)|<(?P<close>/?)(?P<name>[a-zA-Z][^\s/>]*)(?P<rest>(?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)|(?P<text>[^<]+|<)", re.S | re.I)
+#: Elements whose content is no markup, and how it ends.
+RAW = {n: re.compile(rf"</{n}\b[^>]*(?:>|\Z)", re.I) for n in "script style textarea title noscript template svg iframe".split()}
+NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+UNQUOTED = re.compile(r"[^>\"']*")
 ATTRIBUTE = re.compile(r"([a-zA-Z_:][-\w:.]*)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?")
 
 #: What a block is: never shown, furniture, undecided, part of the main element, or of an article; headers are told apart while open.
 UNSEEN, DROP, PLAIN, MAIN, ARTICLE, HEADER = -2, -1, 0, 1, 2, 3
 
 
+#: Elements of prose, in which only a whole name of a class marks furniture, not a part of one.
+PROSE = frozenset("p h1 h2 h3 h4 h5 h6 pre blockquote li td span a b i em strong mark code q cite".split())
+
+
+def markup(page: str) -> Iterator[tuple[str, str, str]]:
+    """Texts, and starts and ends of elements, of a page: what it is, the text or the element's name, and the rest of the tag."""
+    at, size, open_quote = 0, len(page), {'"': True, "'": True}
+    while at < size:
+        tag = page.find("<", at)
+        if tag < 0:
+            yield "text", page[at:], ""
+            return
+        if tag > at:
+            yield "text", page[at:tag], ""
+        if page.startswith("<!--", tag):
+            end = page.find("-->", tag + 4)
+            at = size if end < 0 else end + 3
+            continue
+        if page.startswith(("<!", "<?"), tag):
+            end = page.find(">", tag)
+            at = size if end < 0 else end + 1
+            continue
+        closing = page.startswith("/", tag + 1)
+        name = NAME.match(page, tag + 1 + closing)
+        if not name:
+            yield "text", "<", ""
+            at = tag + 1
+            continue
+        parts, here = [], name.end()
+        while True:
+            stop = UNQUOTED.match(page, here).end()
+            parts.append(page[here:stop])
+            if stop >= size or page[stop] == ">":
+                at = stop + 1
+                break
+            quote, here = page[stop], stop + 1
+            end = -1
+            if open_quote[quote] and parts[-1].rstrip().endswith("="):  # elsewhere a quote is a letter like others
+                end = page.find(quote, here)
+                open_quote[quote] = end >= 0  # if there is none, there is none further on either
+            if end >= 0:
+                parts.append(page[stop : end + 1])
+                here = end + 1
+        found, rest = name[0].lower(), "".join(parts)
+        if not closing and found in RAW and not (found == "svg" and rest.endswith("/")):
+            end = RAW[found].search(page, at)
+            at = end.end() if end else size
+            continue
+        yield "end" if closing else "start", found, rest
+
+
 def kind_of(name: str, rest: str) -> int:
     if name in SILENT:
         return UNSEEN
@@ -79,7 +146,7 @@ def kind_of(name: str, rest: str) -> int:
         if name in ("body", "html"):
             return kind
         names = re.sub(r"([a-z])([A-Z])", r"\1-\2", f"{found.get('class', '')} {found.get('id', '')}").lower()
-        marks = set(re.split(r"[^a-z0-9]+", names))
+        marks = set(names.split()) if name in PROSE else set(re.split(r"[^a-z0-9]+", names))
         if marks & MARKS and kind not in (ARTICLE, MAIN):
             return DROP
         if kind == PLAIN and ("header" in marks or "masthead" in marks):
@@ -93,7 +160,10 @@ def kind_of(name: str, rest: str) -> int:
 
 def blocks(page: str | None) -> list[tuple[int, str, float]]:
     """Kind, text and share of linked characters of each block with text."""
-    out, stack, held, linked = [], [], [], 0
+    out, held, linked = [], [], 0
+    stack = []  # name and outer state of each open element
+    inline = [Counter()]  # open inline elements since each open block
+    opened = Counter()  # open blocks by name
     state = (PLAIN, False)  # kind of what is open, and whether a link is
 
     def flush() -> None:
@@ -105,37 +175,42 @@ def blocks(page: str | None) -> list[tuple[int, str, float]]:
             held.clear()
             linked = 0
 
-    for m in TOKEN.finditer(page or ""):
-        text = m["text"]
-        if text is not None:
+    for what, name, rest in markup(page or ""):
+        if what == "text":
             if state[0] != UNSEEN:
-                held.append(text)
-                linked += len(text) * state[1]
-            continue
-        name = m["name"]
-        if name is None:
+                held.append(name)
+                linked += len(name) * state[1]
             continue
-        name = name.lower()
         if name in BLOCKS:
             if name != "br":
                 flush()
             elif held:
                 held.append("\n")
-        if m["close"]:
-            for k in range(len(stack) - 1, -1, -1):
-                if stack[k][0] == name:
-                    if stack[k][1][0] != state[0]:
+        if what == "end":
+            # the end of an inline element ends no block, so it has to be open inside of the innermost one
+            known = opened[name] if name in BLOCKS else inline[-1][name]
+            while known and stack:
+                top, outer = stack.pop()
+                if top in BLOCKS:
+                    opened[top] -= 1
+                    inline.pop()
+                else:
+                    inline[-1][top] -= 1
+                if top == name:
+                    if outer[0] != state[0]:
                         flush()
-                    state = stack[k][1]
-                    del stack[k:]
+                    state = outer
                     break
-                if name not in BLOCKS and stack[k][0] in BLOCKS:
-                    break  # a stray end of an inline element ends no block
-        elif name not in VOID and not m["rest"].endswith("/"):
-            now = combined(state[0], kind_of(name, m["rest"]), name)
+        elif name not in VOID and not rest.endswith("/"):
+            now = combined(state[0], kind_of(name, rest), name)
             if now != state[0]:
                 flush()
             stack.append((name, state))
+            if name in BLOCKS:
+                opened[name] += 1
+                inline.append(Counter())
+            else:
+                inline[-1][name] += 1
             state = (now, state[1] or name == "a")
     flush()
     return out
@@ -164,10 +239,9 @@ def article(found: list[tuple[int, str, float]]) -> list[str]:
 def repeated_tokens(streams: list[np.ndarray], least: int, pages: int) -> list[np.ndarray]:
     """For each page's token stream, which tokens lie in a substring of ``least`` tokens or more that ``pages`` distinct pages have.
 
-    One suffix array over all streams, ordered by the first ``least`` tokens of
-    the suffixes and no further: those alike in them form an interval, whose
-    pages are counted.  Full order would mark the same tokens, as a longer
-    repeat consists of repeats of ``least`` tokens.
+    One suffix array over all streams; an interval of it is a stretch of
+    suffixes whose neighbours share ``least`` tokens or more.  Suffixes whose
+    first ``least`` tokens occur once are no part of any, so they are left out.
     """
     sizes = np.array([len(s) for s in streams], np.int64)
     codes = np.concatenate([*streams, np.zeros(0, np.int64)]).astype(np.int64)
@@ -179,9 +253,15 @@ def repeated_tokens(streams: list[np.ndarray], least: int, pages: int) -> list[n
         key = codes[at]
         for k in range(1, least):
             key = dense(key, codes[at + k])
-        order = at[np.argsort(key, kind="stable")]
-        shared = common_prefixes(codes, np.minimum(end, np.arange(len(codes)) + least), np.zeros(len(codes), np.int64), order)
-        interval = np.concatenate(([0], np.cumsum(shared < least)))
+        at = at[np.bincount(key)[key] > 1]
+    if len(at):
+        near = np.zeros(len(codes) + 1, np.int64)
+        near[at] += 1
+        np.add.at(near, at + least, -1)
+        live = np.flatnonzero(np.cumsum(near)[:-1] > 0)
+        order, levels = suffix_order(codes, live, end, int(sizes.max()))
+        order = order[np.isin(order, at, assume_unique=True)]
+        interval = np.concatenate(([0], np.cumsum(common_prefixes(levels, live, len(codes), order) < least)))
         both = np.unique(interval * len(streams) + page[order]) // len(streams)
         wide = np.bincount(both, minlength=int(interval[-1]) + 1) >= pages
         start = order[wide[interval]]
@@ -213,29 +293,37 @@ def unique_runs(texts: list[str], shares: list[float], covered: np.ndarray, how:
     return out
 
 
-PARSED = "page_id long, url string, host string, article string, outside array<string>, shares array<double>"
+def without_notices(article: list[str], notice: np.ndarray) -> str:
+    """The blocks of an article that are no notices; all, if notices are half of it or more."""
+    size = np.array([len(t.split()) for t in article])
+    return " ".join(t for t, n in zip(article, notice) if not n) if 2 * size[notice].sum() < size.sum() else " ".join(article)
+
+
+PARSED = "row long, page_id long, url string, host string, article array<string>, outside array<string>, shares array<double>"
 
 
 def parsed(pages: DataFrame) -> DataFrame:
-    """The article's text (null without one), the blocks outside of it, and their shares of links, -1 for furniture."""
+    """A number for the row, the article's blocks, the blocks outside of it, and their shares of links, -1 for furniture."""
     small_batches(pages.sparkSession)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        row = TaskContext.get().partitionId() << 33
         for batch in batches:
             for k in range(0, batch.num_rows, 64):
                 piece = batch.slice(k, 64)
                 found = [blocks(h) for h in piece.column("html").to_pylist()]
-                own = [article(b) for b in found]
                 outside = [[(t, -1.0 if kind == DROP else s) for kind, t, s in b if kind in (DROP, PLAIN)] for b in found]
                 yield pa.RecordBatch.from_arrays(
                     [
+                        pa.array(np.arange(row, row + piece.num_rows)),
                         *(piece.column(c) for c in ("page_id", "url", "host")),
-                        pa.array([" ".join(a) if a else None for a in own], pa.string()),
+                        pa.array([article(b) for b in found], pa.list_(pa.string())),
                         pa.array([[t for t, _ in r] for r in outside], pa.list_(pa.string())),
                         pa.array([[s for _, s in r] for r in outside], pa.list_(pa.float64())),
                     ],
-                    ["page_id", "url", "host", "article", "outside", "shares"],
+                    ["row", "page_id", "url", "host", "article", "outside", "shares"],
                 )
+                row += piece.num_rows
 
     return pages.select(F.col("page_id").cast("long").alias("page_id"), "url", host_of("url").alias("host"), "html").mapInArrow(scan, PARSED)
 
@@ -259,12 +347,31 @@ def covered_by(marked: np.ndarray, n: int, least: int) -> np.ndarray:
     return np.cumsum(edges)[:-1] > 0
 
 
+def block_hashes(article) -> np.ndarray:
+    """A hash of each block of an article."""
+    return hashes(pa.array(list(article), pa.string())).view(np.int64)
+
+
+#: Of what is counted by hash, the lowest bit tells blocks from runs of tokens.
+BLOCK = np.int64(1)
+
+
+def counted_keys(outside, article, least: int) -> np.ndarray:
+    """The distinct runs of tokens outside of a page's article and the distinct blocks in it."""
+    return np.unique(np.concatenate((stream_grams(outside, least)[0] & ~BLOCK, block_hashes(article) | BLOCK)))
+
+
+def notice_least(pages, how: Extraction):
+    """On how many of a host's pages a block of an article is a notice."""
+    return np.maximum(how.notice_pages, np.ceil(how.notice_share * pages))
+
+
 #: Runs of tokens that a task holds before it adds their pages up.
 HELD_GRAMS = 1_000_000
 
 
-def host_repeats(rows: DataFrame, how: Extraction) -> DataFrame:
-    """``host, part, gram``: of each group the runs of tokens that ``min_pages`` distinct pages of the whole host have."""
+def host_repeats(rows: DataFrame, hosts: DataFrame, few: bool, how: Extraction) -> DataFrame:
+    """``host, part, gram``: of each group the runs of tokens, and the blocks of articles, that enough pages of the whole host have."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         number: dict[tuple[str, int], int] = {}
@@ -283,8 +390,8 @@ def host_repeats(rows: DataFrame, how: Extraction) -> DataFrame:
             )
 
         for batch in batches:
-            for host, part, outside in zip(*(batch.column(c).to_pylist() for c in ("host", "part", "outside"))):
-                gram = np.unique(stream_grams(outside, how.min_tokens)[0])
+            for host, part, outside, own in zip(*(batch.column(c).to_pylist() for c in ("host", "part", "outside", "article"))):
+                gram = counted_keys(outside, own, how.min_tokens)
                 if len(gram):
                     held.append((np.full(len(gram), number.setdefault((host, part), len(number))), gram))
                     size += len(gram)
@@ -294,9 +401,11 @@ def host_repeats(rows: DataFrame, how: Extraction) -> DataFrame:
         if held:
             yield added()
 
-    counted = rows.select("host", "part", "outside").mapInArrow(scan, "host string, part long, gram long, n long")
-    whole = counted.withColumn("n", F.sum("n").over(Window.partitionBy("host", "gram")))
-    return whole.where(F.col("n") >= how.min_pages).select("host", "part", "gram").distinct()
+    counted = rows.select("host", "part", "outside", "article").mapInArrow(scan, "host string, part long, gram long, n long")
+    whole = counted.withColumn("n", F.sum("n").over(Window.partitionBy("host", "gram"))).where(F.col("n") >= min(how.min_pages, how.notice_pages))
+    sizes = whole.join(F.broadcast(hosts) if few else hosts, "host")
+    least = F.when(F.col("gram").bitwiseAND(1) == 0, F.lit(how.min_pages)).otherwise(F.greatest(F.lit(how.notice_pages), F.ceil(F.lit(how.notice_share) * F.col("pages"))))
+    return sizes.where(F.col("n") >= least).select("host", "part", "gram").distinct()
 
 
 #: Broadcast at most so many large hosts; more are joined by a shuffle.
@@ -305,23 +414,26 @@ MAX_BROADCAST_HOSTS = 200_000
 
 def extract(pages: DataFrame, how: Extraction = Extraction()) -> DataFrame:
     """``page_id, url, text, n_repeated`` of each row of ``pages``; the last counts boilerplate tokens outside of the article."""
-    large = pages.groupBy(host_of("url").alias("host")).agg(F.count("*").alias("n")).where(F.col("n") > how.group_pages)
-    large = large.select("host", F.ceil(F.col("n") / how.group_pages).cast("long").alias("groups"))
-    few = large.count() <= MAX_BROADCAST_HOSTS
-    rows = parsed(pages).join(F.broadcast(large) if few else large, "host", "left")
-    rows = rows.withColumn("part", F.pmod(F.xxhash64("page_id", "url"), F.coalesce("groups", F.lit(1))))
-
-    everywhere = host_repeats(rows.where("groups is not null"), how)
+    hosts = pages.groupBy(host_of("url").alias("host")).agg(F.count("*").alias("pages")).where(F.col("pages") > how.group_pages)
+    hosts = hosts.select("host", "pages", F.ceil(F.col("pages") / how.group_pages).cast("long").alias("groups"))
+    few = hosts.count() <= MAX_BROADCAST_HOSTS
+    rows = parsed(pages).join(F.broadcast(hosts) if few else hosts, "host", "left")
+    rows = rows.withColumn("part", F.pmod(F.xxhash64("row"), F.coalesce("groups", F.lit(1))))
+    everywhere = host_repeats(rows.where("groups is not null"), hosts.select("host", "pages"), few, how)
 
     def group(pdf, grams):
         if pdf["groups"].notna().any():
             known = grams["gram"].to_numpy(np.int64)
-            covered = [covered_by(np.isin(g, known), n, how.min_tokens) for g, n in (stream_grams(o, how.min_tokens) for o in pdf["outside"])]
+            covered = [covered_by(np.isin(g & ~BLOCK, known), n, how.min_tokens) for g, n in (stream_grams(o, how.min_tokens) for o in pdf["outside"])]
         else:
             number: dict[str, int] = {}
             streams = [np.array([number.setdefault(w, len(number)) for t in outside for w in t.split()], np.int64) for outside in pdf["outside"]]
             covered = repeated_tokens(streams, how.min_tokens, how.min_pages)
-        text = [a if a is not None else " ".join(unique_runs(list(o), list(s), c, how)) for a, o, s, c in zip(pdf["article"], pdf["outside"], pdf["shares"], covered)]
+            seen = [np.unique(block_hashes(a) | BLOCK) for a in pdf["article"]]
+            keys, n = np.unique(np.concatenate([*seen, np.zeros(0, np.int64)]), return_counts=True)
+            known = keys[n >= notice_least(len(pdf), how)]
+        notice = [np.isin(block_hashes(a) | BLOCK, known) for a in pdf["article"]]
+        text = [without_notices(list(a), n) if len(a) else " ".join(unique_runs(list(o), list(s), c, how)) for a, n, o, s, c in zip(pdf["article"], notice, pdf["outside"], pdf["shares"], covered)]
         return pdf[["page_id", "url"]].assign(text=text, n_repeated=np.array([int(c.sum()) for c in covered], np.int64))
 
     return rows.groupBy("host", "part").cogroup(everywhere.groupBy("host", "part")).applyInPandas(group, "page_id long, url string, text string, n_repeated long")

@@ -12,7 +12,11 @@ singletons and their prefixes are shorter.  Construction is by prefix
 doubling over all texts of a slice at once, ranks being kept apart by text.
 
 Nulls and texts without words have no repeats.  Repeated rows are judged
-alike; extra columns pass through untouched.
+alike, and an empty table gives an empty result.  A text of any length is
+judged whole: ranks and common prefixes take a number of steps that grows with
+the logarithm of its longest repeat.  Extra columns pass through; those named
+like a result, in any case, are replaced by it, but not by the stage, which
+returns the columns that it got.
 """
 
 from __future__ import annotations
@@ -26,7 +30,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpulse.llm.text import owner, slices, small_batches, table, words
+from gridpulse.llm.text import as_before, numbered, owner, slices, small_batches, table, widened, with_results, words
 
 
 @dataclass(frozen=True)
@@ -67,7 +71,11 @@ def repeated_grams(codes: np.ndarray, offsets: np.ndarray, n: int) -> np.ndarray
 
 def dense(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     """A number for each distinct pair, in the order of the pairs."""
-    both = a.astype(np.int64) * (int(b.max()) + 1 if len(b) else 1) + b
+    width = int(b.max()) + 1 if len(b) else 1
+    if len(a) and (int(a.max()) + 1) * width >= 1 << 63:  # too large for one number; as places among the distinct ones they fit
+        a, b = (np.unique(x, return_inverse=True)[1] for x in (a, b))
+        width = int(b.max()) + 1
+    both = a.astype(np.int64) * width + b
     return np.unique(both, return_inverse=True)[1]
 
 
@@ -88,29 +96,13 @@ def suffix_intervals(codes: np.ndarray, offsets: np.ndarray, n: int) -> tuple[np
         return at, at
     end = np.repeat(offsets[1:], np.diff(offsets))
     text = owner(offsets)
-    # a word after the end of a text differs from all words; rank by the first 2^k words, doubling
-    rank = dense(text, codes)
-    step = 1
-    near = np.zeros(len(codes) + 1, bool)
-    near[at] = True
-    live = np.flatnonzero(np.convolve(near[:-1], np.ones(n, int))[: len(codes)] > 0) if len(at) < len(codes) else np.arange(len(codes))
-    order = live
-    while True:
-        follow = np.where(live + step < end[live], rank[np.minimum(live + step, len(codes) - 1)] + 1, 0)
-        got = dense(rank[live], follow)
-        grown = rank.copy()
-        base = int(rank.max()) + 1
-        grown[live] = got + base
-        rank = dense(np.zeros(len(codes), np.int64), grown) if base > 1 << 40 else grown
-        step *= 2
-        sizes = np.bincount(got)
-        again = live[sizes[got] > 1]
-        if not len(again) or step > int(np.diff(offsets).max()):
-            order = live[np.argsort(got, kind="stable")]
-            break
-        # ranks of all live suffixes stay comparable, for suffixes are only told apart further
+    near = np.zeros(len(codes) + 1, np.int64)
+    near[at] += 1
+    np.add.at(near, at + n, -1)
+    live = np.flatnonzero(np.cumsum(near)[:-1] > 0)
+    order, levels = suffix_order(dense(text, codes), live, end, int(np.diff(offsets).max()))
     order = order[np.isin(order, at, assume_unique=True)]
-    lcp = common_prefixes(codes, end, text, order)
+    lcp = common_prefixes(levels, live, len(codes), order)
     length = np.zeros(len(order), np.int64)
     np.maximum(length[1:], lcp, out=length[1:])
     np.maximum(length[:-1], lcp, out=length[:-1])
@@ -118,22 +110,39 @@ def suffix_intervals(codes: np.ndarray, offsets: np.ndarray, n: int) -> tuple[np
     return order[real], length[real]
 
 
-def common_prefixes(codes: np.ndarray, end: np.ndarray, text: np.ndarray, order: np.ndarray) -> np.ndarray:
-    """Common prefix of each suffix with the next in the array, by words compared in growing blocks."""
+def suffix_order(rank: np.ndarray, live: np.ndarray, end: np.ndarray, longest: int) -> tuple[np.ndarray, list[np.ndarray]]:
+    """Live suffixes in order, and their ranks by the first 1, 2, 4, ... words.
+
+    What stands behind a text's end differs from all words.  No suffix has more
+    than ``longest`` words.
+    """
+    step, levels = 1, [rank[live]]
+    while True:
+        follow = np.where(live + step < end[live], rank[np.minimum(live + step, len(rank) - 1)] + 1, 0)
+        got = dense(rank[live], follow)
+        levels.append(got)
+        # ranks of all live suffixes stay comparable, for suffixes are only told apart further
+        rank = rank.copy()
+        rank[live] = got + int(rank.max()) + 1
+        step *= 2
+        if np.bincount(got).max() == 1 or step > longest:
+            return live[np.argsort(got, kind="stable")], levels
+
+
+def common_prefixes(levels: list[np.ndarray], live: np.ndarray, n: int, order: np.ndarray) -> np.ndarray:
+    """Common prefix of each suffix with the next in the array, from the ranks by the first 1, 2, 4, ... words.
+
+    Every position inside a repeat is live, so a match ends where one is not.
+    """
+    place = np.full(n + 1, -1, np.int64)
+    place[live] = np.arange(len(live))
     a, b = order[:-1], order[1:]
-    limit = np.where(text[a] == text[b], np.minimum(end[a] - a, end[b] - b), 0)
     got = np.zeros(len(a), np.int64)
-    live = np.flatnonzero(limit > 0)
-    while len(live):
-        x, y = a[live] + got[live], b[live] + got[live]
-        width = 16
-        span = np.arange(width)
-        inside = got[live, None] + span < limit[live, None]
-        top = len(codes) - 1
-        same = inside & (codes[np.minimum(x[:, None] + span, top)] == codes[np.minimum(y[:, None] + span, top)])
-        run = np.where(same.all(1), width, same.argmin(1))
-        got[live] += run
-        live = live[run == width]
+    for k in range(len(levels) - 1, -1, -1):
+        x, y = place[np.minimum(a + got, n)], place[np.minimum(b + got, n)]
+        same = (x >= 0) & (y >= 0)
+        same[same] = levels[k][x[same]] == levels[k][y[same]]
+        got[same] += 1 << k
     return got
 
 
@@ -203,21 +212,27 @@ def united_by_text(start: np.ndarray, length: np.ndarray, offsets: np.ndarray) -
     return a - shift, b - shift
 
 
-def repetition(docs: DataFrame, text: str = "text", rules: Rules = Rules()) -> DataFrame:
-    """``docs`` with the columns of ``RESULT``; same-named columns of the input are replaced.
+RESULTS = [x.split()[0] for x in RESULT.replace("array<struct<start:long,end:long>>", "spans").split(", ")]
 
-    ``repeats`` lists the united spans in words, end exclusive.
-    """
+
+def judged(docs: DataFrame, text: str, rules: Rules) -> DataFrame:
+    """The columns of ``docs`` by number, and those of ``RESULT``."""
     small_batches(docs.sparkSession)
-    names = [x.split()[0] for x in ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "covered_words", "longest_repeat", "repeats", "base_failed", "kept")]
-    docs = docs.select([c for c in docs.columns if c not in names])
+    rows, (own,) = numbered(docs, text)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for piece in slices(batches, text):
-            yield pa.RecordBatch.from_arrays([*piece.columns, *judge(piece, text, rules)], [*piece.schema.names, *names])
+        for piece in slices(batches, own):
+            yield pa.RecordBatch.from_arrays([*piece.columns, *judge(piece, own, rules)], [*piece.schema.names, *RESULTS])
+
+    return rows.mapInArrow(scan, widened(rows, RESULT))
 
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), RESULT])
-    return docs.mapInArrow(scan, schema)
+
+def repetition(docs: DataFrame, text: str = "text", rules: Rules = Rules()) -> DataFrame:
+    """``docs`` with the columns of ``RESULT``; same-named columns of the input are replaced.
+
+    ``repeats`` lists the united spans in words, end exclusive.
+    """
+    return with_results(judged(docs, text, rules), docs.columns, RESULTS)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -227,7 +242,7 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Only documents that pass stay."""
-    return repetition(docs).where("kept").select(docs.columns)
+    return as_before(judged(docs, "text", Rules()).where("kept"), docs.columns)
 
 
 _R = Rules()

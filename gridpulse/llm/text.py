@@ -16,6 +16,7 @@ import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 #: Bytes of text that one slice holds, unless a single text is longer.
 SLICE_BYTES = 2 << 20
@@ -36,8 +37,71 @@ def small_batches(spark: SparkSession) -> None:
         spark.conf.set(key, str(BATCH_ROWS))
 
 
-def whole(text: str = "text") -> Column:
-    return F.coalesce(F.col(text), F.lit(""))
+def numbered(docs: DataFrame, *names: str) -> tuple[DataFrame, list[str]]:
+    """``docs`` with its columns named ``_0``, ``_1``, ..., and the new names of the columns ``names``.
+
+    So nothing that an operator adds can clash with a column, whatever its
+    name; ``docs.columns`` brings the old names back through ``toDF``.
+    """
+    new = [f"_{i}" for i in range(len(docs.columns))]
+    return docs.toDF(*new), [new[place_of(docs.columns, n)] for n in names]
+
+
+def place_of(columns: list[str], name: str) -> int:
+    """Where a column is, by its very name or else by its name in another case."""
+    for same in (lambda c: c == name, lambda c: c.lower() == name.lower()):
+        found = [i for i, c in enumerate(columns) if same(c)]
+        if found:
+            return found[0]
+    raise ValueError(f"no column {name} in {columns}")
+
+
+def widened(docs: DataFrame, more: str) -> StructType:
+    """The schema of ``docs`` with further columns."""
+    return StructType([*docs.schema.fields, *StructType.fromDDL(more).fields])
+
+
+def with_results(rows: DataFrame, columns: list[str], results: list[str]) -> DataFrame:
+    """Numbered ``rows`` under their old names, but for those named like a result in any case, and the results."""
+    taken = {r.lower() for r in results}
+    kept = [i for i, c in enumerate(columns) if c.lower() not in taken]
+    return rows.select(*[f"_{i}" for i in kept], *results).toDF(*[columns[i] for i in kept], *results)
+
+
+def as_before(rows: DataFrame, columns: list[str]) -> DataFrame:
+    """Numbered ``rows`` under their old names, without results."""
+    return rows.select(*[f"_{i}" for i in range(len(columns))]).toDF(*columns)
+
+
+#: Elements that a running sum adds up before it starts another part.
+PART = 64
+
+
+def bound(value: Column, use) -> Column:
+    """``use(value)`` with the value worked out once, however often it is referred to."""
+    return F.get(F.transform(F.array(value), lambda x: use(x)), F.lit(0))
+
+
+def running_sums(sizes: Column) -> Column:
+    """What the numbers before each one add up to, in two levels, so that no long array is copied for each element."""
+    none = F.array().cast("array<bigint>")
+
+    def along(xs: Column, first: Column) -> Column:
+        start = F.struct(first.cast("bigint").alias("at"), none.alias("out"))
+        step = lambda s, x: F.struct((s["at"] + x).cast("bigint").alias("at"), F.concat(s["out"], F.array(s["at"])).alias("out"))
+        return F.aggregate(xs, start, step)["out"]
+
+    def in_parts(xs: Column) -> Column:
+        parts = F.transform(F.sequence(F.lit(0), F.greatest(F.size(xs) - 1, F.lit(0)).cast("int")), lambda i: i)
+        parts = F.transform(F.filter(parts, lambda i: i % PART == 0), lambda i: F.slice(xs, i + 1, PART))
+
+        def sums(ps: Column) -> Column:
+            totals = F.transform(ps, lambda p: F.aggregate(p, F.lit(0).cast("bigint"), lambda a, x: (a + x).cast("bigint")))
+            return F.flatten(F.zip_with(ps, along(totals, F.lit(0)), along))
+
+        return bound(parts, sums)
+
+    return F.when(F.size(sizes) > 0, bound(sizes, in_parts)).otherwise(none)
 
 
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
