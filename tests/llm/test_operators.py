@@ -261,28 +261,50 @@ def test_raw_token_files(spark, tmp_path):
 
 def test_wavelet_matrix():
     rng = random.Random(8)
-    for n in (0, 1, 511, 512, 513, 2000):
+    for n in (0, 1, 63, 64, 511, 512, 513, 2000):
         x = np.array([rng.choice([0, 5, 9, 300, 50256]) for _ in range(n)], np.uint16)
-        m = wavelet.WaveletMatrix.from_bytes(wavelet.WaveletMatrix.build(x, 16).to_bytes())
-        assert (m.tokens() == x).all()
-        for i in range(0, n, max(1, n // 25)):
-            assert m.access(i) == x[i] and m.rank(9, i) == (x[:i] == 9).sum()
+        sizes = [n // 2, 0, n - n // 2]
+        own = wavelet.Shard.from_bytes(wavelet.Shard(wavelet.WaveletMatrix.build(x, 16), [3, None, -5], sizes, 7, 8).to_bytes())
+        m = own.matrix
+        assert (own.doc_ids, own.sizes.tolist(), own.part, own.seq, m.n) == ([3, None, -5], sizes, 7, 8, n)
+        assert (m.tokens() == x).all() and own.document(2).tolist() == x[n // 2 :].tolist() and len(own.document(1)) == 0
+        at = np.arange(n + 1)
+        assert m.access(at[:-1]).tolist() == x.tolist() if n else True
         for t in (0, 9, 7, 50256, 70000):
-            assert m.count(t) == (x == t).sum() and m.locate(t) == np.flatnonzero(x == t).tolist()
+            assert m.rank(t, at).tolist() == np.concatenate(([0], np.cumsum(x == t))).tolist()
+            assert m.count(t) == (x == t).sum() and m.locate(t).tolist() == np.flatnonzero(x == t).tolist()
+            with pytest.raises(IndexError):
+                m.select(t, m.count(t))
+        if n:
+            assert m.access(n - 1) == x[-1] and m.rank(int(x[-1]), n - 1) == (x[:-1] == x[-1]).sum() and m.select(int(x[0]), 0) == 0
     with pytest.raises(ValueError):
-        wavelet.WaveletMatrix.from_bytes(b"nonsense")
+        wavelet.Shard.from_bytes(b"nonsense")
 
 
 def test_wavelet_shards_read_back(spark, tmp_path):
     reference = _reference(False)
     ids = list(range(len(SAMPLES)))[::-1]
     wavelet.write(docs(spark, SAMPLES, ids).repartition(3), str(tmp_path / "w"), bytepair.vocabulary(), shard_tokens=50)
-    got = {r["doc_id"]: (r["start"], r["n_tokens"], r["ids_crc32"]) for r in wavelet.documents(wavelet.read(spark, str(tmp_path / "w"))).collect()}
-    start = 0
+    shards = wavelet.read(spark, str(tmp_path / "w"))
+    assert shards.columns == ["file"] and shards.count() > 3
+    got = {r["doc_id"]: (r["start"], r["n_tokens"], r["ids_crc32"], r["n_end_ids"]) for r in wavelet.documents(shards).collect()}
+    start, places = 0, []
     for i, t in sorted(zip(ids, SAMPLES)):
         own = reference(t) + [0]
-        assert got[i] == (start, len(own), zlib.crc32(np.array(own, "<u4").tobytes()))
+        assert got[i] == (start, len(own), zlib.crc32(np.array(own, "<u4").tobytes()), own.count(0))
+        places += [(i, k) for k, x in enumerate(own) if x == 0]
         start += len(own)
+    assert sorted(tuple(r) for r in wavelet.occurrences(shards, 0).collect()) == places
+
+
+def test_wavelet_of_no_null_and_repeated_rows(spark, tmp_path):
+    rows = spark.createDataFrame([(None, "a b", 1), (4, None, 2), (4, "a b", 3), (4, "a b", 4)], "DOC_ID bigint, text string, file int")
+    wavelet.write(rows, str(tmp_path / "w"), bytepair.vocabulary())
+    got = sorted(((r["doc_id"] or -1, r["start"], r["n_tokens"]) for r in wavelet.documents(wavelet.read(spark, str(tmp_path / "w"))).collect()))
+    n = len(_reference(False)("a b")) + 1
+    assert got == [(-1, 0, n), (4, n, 1), (4, n + 1, n), (4, 2 * n + 1, n)]
+    wavelet.write(rows.where("false"), str(tmp_path / "none"), bytepair.vocabulary())
+    assert wavelet.documents(wavelet.read(spark, str(tmp_path / "none"))).count() == 0
 
 
 # ---- 6
