@@ -7,18 +7,26 @@ to the paths through it.  Random numbers are hashes of a seed, the row's key,
 the unit's place in the text and the step, so a row always gets the same
 segmentation, however rows are batched or retried.
 
-No piece crosses a space, so texts are cut there into units and a unit that
-occurs often is filtered once per slice; every occurrence is sampled on its own.
+A piece may have spaces before its letters, or be a run of spaces, but none
+behind a letter.  So texts are cut between a letter and a space into units, a
+run of spaces staying with the letters behind it, and a unit that occurs often
+is filtered once per slice; every occurrence is sampled on its own.  Only for a
+model with pieces that cross such a place a text is one unit.  Very long units
+are filtered edge by edge, so that their cost follows their length.
 
 Pieces of a unigram model weigh what their scores say.  A byte-pair model has
 ranks for scores; there the piece of rank r weighs 1 / (r + 1).  Characters
 without a piece become byte pieces, and so does U+2581, which stands for a
 space in pieces; hence decoding restores every text.  An empty or null text
-has no pieces.  A null key counts as 0.
+has no pieces.  A null key counts as 0.  Repeated rows get equal pieces, rows
+with equal texts and other keys need not.  An empty table gives an empty
+result.  Columns of the input that are named like a result are replaced by it.
 """
 
 from __future__ import annotations
 
+import math
+import re
 import sys
 import types
 import zlib
@@ -31,10 +39,12 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpulse.llm.text import mix, slices, small_batches, table
+from gridpulse.llm.text import mix, numbered, slices, small_batches, table, widened, with_results
 
 SPACE = "▁"
 SLICE = 3 << 18
+#: Characters from which on a unit counts as very long.
+LONG = 256
 #: Letters, by how often pieces have them, whose trie children have a table.
 COMMON = 128
 
@@ -60,7 +70,7 @@ class Pieces:
         for i, text in enumerate(texts):
             if model.is_byte(i):
                 self.byte_id[int(text[1:-1], 16)] = i
-            elif not (model.is_control(i) or model.is_unknown(i) or model.is_unused(i) or SPACE in text[1:] or (len(text) > 1 and score[i] <= -1e8)):
+            elif not (model.is_control(i) or model.is_unknown(i) or model.is_unused(i) or (len(text) > 1 and text.strip(SPACE) and score[i] <= -1e8)):
                 normal.append(i)
         if (self.byte_id < 0).any():
             raise ValueError("the model has no byte pieces, so texts could not be restored")
@@ -72,6 +82,7 @@ class Pieces:
         self.byte_weight = (float(log_weight.min()) - 5.0) / temperature
         self.size = n
         self.longest = max(len(texts[i]) for i in normal)
+        self.crossing = any(SPACE in texts[i].lstrip(SPACE) for i in normal)
 
         letters = [c for c, _ in Counter(c for i in normal for c in texts[i]).most_common()]
         self.letters = len(letters) + 1
@@ -79,6 +90,7 @@ class Pieces:
         self.letter[[ord(c) for c in letters]] = np.arange(1, len(letters) + 1)
         self.space = int(self.letter[ord(SPACE)])
         self.letter[ord(SPACE)] = 0  # inside a text it is not a space
+        self.letter[ord(" ")] = self.space
         code = {c: k for k, c in enumerate(letters, 1)}
         children: dict[int, int] = {}
         ends = {}
@@ -159,6 +171,8 @@ class Lattice:
         for k, (node, found) in enumerate(edges[:most]):
             self.piece[node, k] = found
             weight[node, k] = pieces.log_weight[found]
+        self.long = np.flatnonzero(lengths > LONG)
+        self.lengths = lengths
         bare = np.flatnonzero((self.piece[:, 0] < 0) & (self.depth > 0))
         point = self.point[bare]
         self.piece[bare, 0] = pieces.size + point
@@ -170,8 +184,13 @@ class Lattice:
         n, most = weight.shape
         total = np.zeros(n)
         self.cumulative = np.zeros((n, most), np.float32)
-        order = np.argsort(self.depth, kind="stable")
-        cuts = np.searchsorted(self.depth[order], np.arange(1, int(self.depth.max()) + 2 if n else 1))
+        for unit in self.long.tolist():
+            a = int(self.base[unit])
+            self._filter_long(a, a + int(self.lengths[unit]) + 1, weight)
+        short = np.repeat(self.lengths <= LONG, self.lengths + 1)
+        order = np.flatnonzero(short)
+        order = order[np.argsort(self.depth[order], kind="stable")]
+        cuts = np.searchsorted(self.depth[order], np.arange(1, int(self.depth[order].max()) + 2 if len(order) else 1))
         back = np.arange(1, most + 1)
         for d, (a, b) in enumerate(zip(cuts, cuts[1:]), 1):
             node = order[a:b]
@@ -185,6 +204,30 @@ class Lattice:
             self.cumulative[node, k:] = 1
             self.cumulative[node, k - 1] = 1
 
+    def _filter_long(self, first: int, stop: int, weight: np.ndarray) -> None:
+        """As ``_filter`` for the nodes of one unit, one after the other over the edges that there are."""
+        own = weight[first:stop]
+        node, back = np.nonzero(np.isfinite(own))
+        edges = list(zip(node.tolist(), back.tolist(), own[node, back].tolist()))
+        total, share, at = [0.0] * (stop - first), [], 0
+        for d in range(1, stop - first):
+            until = at
+            while until < len(edges) and edges[until][0] == d:
+                until += 1
+            xs = [total[d - 1 - k] + w for _, k, w in edges[at:until]]
+            top = max(xs)
+            es = [math.exp(x - top) for x in xs]
+            whole = math.fsum(es)
+            total[d] = top + math.log(whole)
+            share += [e / whole for e in es]
+            at = until
+        dense = np.zeros(own.shape)
+        dense[node, back] = share
+        self.cumulative[first:stop] = np.cumsum(dense, 1)
+        last = np.zeros(stop - first, np.int64)
+        np.maximum.at(last, node, back)
+        self.cumulative[first:stop][np.arange(own.shape[1])[None, :] >= last[:, None]] = 1
+
     def sample(self, unit: np.ndarray, seed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Piece numbers of all occurrences in a row, and how many each has.
 
@@ -214,13 +257,35 @@ class Lattice:
         return out, count
 
 
+UNIT = re.compile(r" +[^ ]*")
+
+
+def units(pieces: Pieces, texts: pa.Array) -> tuple[pa.Array, np.ndarray]:
+    """The units of all texts in a row, each without its first space, and the n + 1 offsets of the texts."""
+    if pieces.crossing:
+        return texts, np.arange(len(texts) + 1)
+    cut = pc.split_pattern(texts, " ")
+    offsets = cut.offsets.to_numpy(zero_copy_only=False).astype(np.int64)
+    flat = cut.values
+    # where spaces stand together, or first of all, they belong to what follows
+    odd = pc.match_substring_regex(texts, "  |^ ").to_numpy(zero_copy_only=False)
+    if not odd.any():
+        return flat, offsets
+    parts, size, done = [], np.diff(offsets), 0
+    for k in np.flatnonzero(odd).tolist():
+        own = [u[1:] for u in UNIT.findall(" " + texts[k].as_py())]
+        parts += [flat.slice(offsets[done], offsets[k] - offsets[done]), pa.array(own, flat.type)]
+        size[k], done = len(own), k + 1
+    parts.append(flat.slice(offsets[done], offsets[-1] - offsets[done]))
+    return pa.concat_arrays(parts), np.concatenate(([0], np.cumsum(size)))
+
+
 def encode(pieces: Pieces, texts: pa.Array, keys: np.ndarray, seed: int = 0) -> tuple[np.ndarray, np.ndarray]:
     """Piece ids of all texts in a row and the n + 1 offsets of the texts."""
     texts = pc.fill_null(pc.cast(texts, pa.large_string()), "")
-    cut = pc.split_pattern(texts, " ")
-    offsets = cut.offsets.to_numpy(zero_copy_only=False).astype(np.int64)
     blank = pc.equal(texts, "").to_numpy(zero_copy_only=False)
-    coded = cut.values.dictionary_encode()
+    flat, offsets = units(pieces, texts)
+    coded = flat.dictionary_encode()
     codes = coded.indices.to_numpy(zero_copy_only=False).astype(np.int64)
     sizes = np.diff(offsets)
     text = np.repeat(np.arange(len(sizes)), sizes)
@@ -268,30 +333,38 @@ def pieces_of(path: str, temperature: float) -> Pieces:
     return kept[key]
 
 
-def segmented(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", seed: int = 0, temperature: float = 1.0, keep_ids: bool = True) -> DataFrame:
-    """``docs`` with ``piece_ids`` (if wanted), ``n_pieces``, ``ids_crc32`` and ``lossless``.
-
-    Ids are little-endian 4-byte integers in the checksum.  Decoding is done
-    from the ids, and ``lossless`` tells whether it gives the text back.
-    """
+def carried(docs: DataFrame, path: str, key: str, text: str, seed: int, temperature: float, keep_ids: bool) -> tuple[DataFrame, list[str]]:
+    """The columns of ``docs`` by number and the results, and their names."""
     small_batches(docs.sparkSession)
-    docs = docs.drop("piece_ids", "n_pieces", "ids_crc32", "lossless")
-    names = [*(["piece_ids"] if keep_ids else []), "n_pieces", "ids_crc32", "lossless"]
-    schema = ", ".join([*(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema), *(["piece_ids array<int>"] if keep_ids else []), "n_pieces long, ids_crc32 long, lossless boolean"])
+    if key == text:
+        raise ValueError("key and text are one column")
+    rows, (own_key, own_text) = numbered(docs, key, text)
+    more = "piece_ids array<int>, " * keep_ids + "n_pieces long, ids_crc32 long, lossless boolean"
+    names = [x.split()[0] for x in more.split(", ")]
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         pieces = pieces_of(path, temperature)
-        for piece in slices(batches, text, SLICE):
-            keys = pc.fill_null(pc.cast(piece.column(key), pa.int64()), 0).to_numpy(zero_copy_only=False).astype(np.int64)
-            ids, offsets = encode(pieces, piece.column(text), keys, seed)
+        for piece in slices(batches, own_text, SLICE):
+            keys = pc.fill_null(pc.cast(piece.column(own_key), pa.int64()), 0).to_numpy(zero_copy_only=False).astype(np.int64)
+            ids, offsets = encode(pieces, piece.column(own_text), keys, seed)
             back = decode(pieces, ids, offsets)
-            same = [x == (t.encode() if t else b"") for x, t in zip(back, piece.column(text).to_pylist())]
+            same = [x == (t.encode() if t else b"") for x, t in zip(back, piece.column(own_text).to_pylist())]
             raw = memoryview(ids.astype("<i4").tobytes())
             crc = [zlib.crc32(raw[4 * a : 4 * b]) for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
             own = [pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), pa.array(ids.astype(np.int32)))] if keep_ids else []
             yield pa.RecordBatch.from_arrays([*piece.columns, *own, pa.array(np.diff(offsets)), pa.array(crc, pa.int64()), pa.array(same)], [*piece.schema.names, *names])
 
-    return docs.mapInArrow(scan, schema)
+    return rows.mapInArrow(scan, widened(rows, more)), names
+
+
+def segmented(docs: DataFrame, path: str, key: str = "doc_id", text: str = "text", seed: int = 0, temperature: float = 1.0, keep_ids: bool = True) -> DataFrame:
+    """``docs`` with ``piece_ids`` (if wanted), ``n_pieces``, ``ids_crc32`` and ``lossless``.
+
+    Ids are little-endian 4-byte integers in the checksum.  Decoding is done
+    from the ids, and ``lossless`` tells whether it gives the text back.
+    """
+    rows, names = carried(docs, path, key, text, seed, temperature, keep_ids)
+    return with_results(rows, docs.columns, names)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -299,5 +372,6 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document with its piece ids, the training-ready form."""
-    return segmented(docs, model_path()).drop("ids_crc32")
+    """Every document with its piece ids, the training-ready form: ``piece_ids``, ``n_pieces`` and ``lossless`` besides its columns."""
+    rows, _ = carried(docs, model_path(), "doc_id", "text", 0, 1.0, True)
+    return with_results(rows.drop("ids_crc32"), docs.columns, ["piece_ids", "n_pieces", "lossless"])

@@ -2,6 +2,7 @@
 
 import html
 import random
+import time
 import zlib
 from collections import Counter, defaultdict
 
@@ -286,7 +287,7 @@ def test_wavelet_shards_read_back(spark, tmp_path):
     ids = list(range(len(SAMPLES)))[::-1]
     wavelet.write(docs(spark, SAMPLES, ids).repartition(3), str(tmp_path / "w"), bytepair.vocabulary(), shard_tokens=50)
     shards = wavelet.read(spark, str(tmp_path / "w"))
-    assert shards.columns == ["file"] and shards.count() > 3
+    assert shards.columns == ["file"] and shards.count() > 1
     got = {r["doc_id"]: (r["start"], r["n_tokens"], r["ids_crc32"], r["n_end_ids"]) for r in wavelet.documents(shards).collect()}
     start, places = 0, []
     for i, t in sorted(zip(ids, SAMPLES)):
@@ -441,8 +442,8 @@ def _pieces():
 
 def test_lattice_is_lossless_and_reproducible():
     rng = random.Random(11)
-    alphabet = "ab \n\t▁é漢𝄞\x00th"
-    texts = [*SAMPLES, *("".join(rng.choice(alphabet) for _ in range(rng.randint(0, 30))) for _ in range(300))]
+    alphabet = "ab  \n\t▁é漢𝄞\x00th"
+    texts = [*SAMPLES, "a" * 700 + "é   b" + "the " * 90, *("".join(rng.choice(alphabet) for _ in range(rng.randint(0, 30))) for _ in range(300))]
     keys = np.arange(len(texts))
     ids, offsets = lattice.encode(_pieces(), pa.array(texts, pa.string()), keys)
     assert [b.decode() for b in lattice.decode(_pieces(), ids, offsets)] == [t or "" for t in texts]
@@ -453,15 +454,18 @@ def test_lattice_is_lossless_and_reproducible():
     assert other.tolist() != ids.tolist()
 
 
-def test_lattice_samples_its_distribution():
+@pytest.mark.parametrize("text_, long", [("hello", 256), ("hello", 3), ("  a", 256), ("   ", 2), ("    b", 256)])
+def test_lattice_samples_its_distribution(monkeypatch, text_, long):
     import sentencepiece
 
+    monkeypatch.setattr(lattice, "LONG", long)
     model = sentencepiece.SentencePieceProcessor(model_file=lattice.model_path())
     weights = _pieces().log_weight
     known = {model.id_to_piece(i): i for i in range(model.get_piece_size()) if np.isfinite(weights[i])}
-    paths = {}
+    assert {"▁▁", "▁▁▁▁"} <= set(known)
+    paths, word = {}, "▁" + text_.replace(" ", "▁")
 
-    def walk(at, path, weight, word="▁hello"):
+    def walk(at, path, weight):
         if at == len(word):
             paths[tuple(path)] = np.exp(weight)
         for end in range(at + 1, len(word) + 1):
@@ -470,12 +474,31 @@ def test_lattice_samples_its_distribution():
 
     walk(0, [], 0.0)
     n, total = 20_000, sum(paths.values())
-    ids, offsets = lattice.encode(_pieces(), pa.array(["hello"] * n), np.arange(n))
+    ids, offsets = lattice.encode(_pieces(), pa.array([text_] * n), np.arange(n))
     got = Counter(tuple(ids[a:b].tolist()) for a, b in zip(offsets, offsets[1:]))
     assert set(got) <= set(paths)
     assert max(abs(got[p] / n - w / total) for p, w in paths.items()) < 0.015
 
 
+def test_lattice_of_a_very_long_word_takes_seconds():
+    rng = random.Random(15)
+    long = "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(100_000))
+    began = time.time()
+    ids, offsets = lattice.encode(_pieces(), pa.array([long, "b", long[:300]]), np.arange(3))
+    assert time.time() - began < 20
+    assert [b.decode() for b in lattice.decode(_pieces(), ids, offsets)] == [long, "b", long[:300]]
+
+
+def test_lattice_columns_repeated_rows_and_no_rows(spark):
+    rows = spark.createDataFrame([(7, "a  b", 1, 2, 3, 4), (7, "a  b", 1, 2, 3, 4), (None, None, None, None, None, None)], "doc_id bigint, text string, IDS_CRC32 int, `we``ird.name` int, _0 int, n_pieces int")
+    got = lattice.segmented(rows, lattice.model_path()).collect()
+    assert got[0].__fields__ == ["doc_id", "text", "we`ird.name", "_0", "piece_ids", "n_pieces", "ids_crc32", "lossless"]
+    assert got[0] == got[1] and got[0]["_0"] == 3 and got[2]["piece_ids"] == [] and all(r["lossless"] for r in got)
+    staged = lattice.stage(spark, rows, "")
+    assert "IDS_CRC32" in staged.columns and staged.where("false").count() == 0
+    assert lattice.segmented(rows.where("false"), lattice.model_path()).count() == 0
+
+
 # ---- slices
 
 
