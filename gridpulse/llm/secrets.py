@@ -5,12 +5,17 @@ own; matches that are too short are dropped afterwards.  Besides, candidate
 strings (long runs of one character class) are scanned by a window of fixed
 width.  The window's counts change by one character in and one out, and so
 does the sum of c * log2 c, from which its Shannon entropy follows; integers
-make it exact.  Windows at or above the class's threshold are united to a
-span, unless an allow-list pattern matches the candidate or a base span
-overlaps it.
+make it exact, and the counts are packed twelve to a number, so that a step
+costs the same few operations for any width.  Windows at or above the class's
+threshold are united where they overlap or touch, each union being a span,
+unless an allow-list pattern matches the candidate.  What base spans cover is
+taken out of the spans; a rest counts if it still is as long as a window.
 
 Offsets are code points, end exclusive.  Null texts count as empty and have no
-spans; extra columns pass through, those named like a result are replaced.
+spans; a text of any length is scanned whole.  Repeated rows have equal spans,
+and an empty table gives an empty result.  Extra columns pass through; those
+named like a result, in any case, are replaced by it, but not by the stage,
+which returns the columns that it got.
 """
 
 from __future__ import annotations
@@ -21,7 +26,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridpulse.llm.text import table
+from gridpulse.llm.text import as_before, bound, in_parts, numbered, place_of, running, running_sums, table, with_results
 
 
 @dataclass(frozen=True)
@@ -67,6 +72,9 @@ BASE = (
 CLASSES = (
     Entropy("entropy_hex", "0-9A-Fa-f", 32, 20, 3.0, ("[0-9]", "[A-Fa-f]")),
     Entropy("entropy_base64", "A-Za-z0-9+/_=-", 20, 20, 3.75, ("[0-9]", "[A-Z]", "[a-z]")),
+    # of letters in one case, several digits have to tell a key from prose; runs of hexadecimal digits are the first class's
+    Entropy("entropy_lower", "A-Za-z0-9+/_=-", 20, 20, 3.75, ("^[a-z0-9]*$", "[0-9].*[0-9].*[0-9]", "[g-z]")),
+    Entropy("entropy_upper", "A-Za-z0-9+/_=-", 20, 20, 3.75, ("^[A-Z0-9]*$", "[0-9].*[0-9].*[0-9]", "[G-Z]")),
 )
 
 ALLOWED = (
@@ -91,64 +99,95 @@ def _located(text: Column, pattern: str, keep, rank: int, group: int = 0) -> Col
     """Spans of the matches that ``keep`` accepts, found from the lengths of matches and of what lies between."""
     hits, gaps = F.regexp_extract_all(text, F.lit(pattern), F.lit(0)), F.split(text, pattern, -1)
     inner = F.regexp_extract_all(text, F.lit(pattern), F.lit(group)) if group else hits
+    parts = F.zip_with(hits, F.slice(gaps, 1, F.size(hits)), lambda h, g: F.struct(F.length(h).cast("bigint").alias("size"), F.length(g).cast("bigint").alias("gap")))
+    parts = F.zip_with(parts, inner, lambda p, i: F.struct(p["size"].alias("size"), p["gap"].alias("gap"), keep(i).alias("wanted")))
 
-    def step(state: Column, part: Column) -> Column:
-        start = state["at"] + F.length(part["gap"])
-        end = start + F.length(part["hit"])
-        span = F.struct(start.cast("bigint").alias("start"), F.lit(rank).alias("rank"), end.cast("bigint").alias("end"))
-        # the rows are sorted out here, so that only wanted matches are kept
-        wanted = F.when(keep(part["inner"]), F.concat(state["found"], F.array(span))).otherwise(state["found"])
-        return F.struct(end.cast("bigint").alias("at"), wanted.alias("found"))
+    def spans(ps: Column) -> Column:
+        ahead = running_sums(F.transform(ps, lambda p: p["gap"] + p["size"]))
+        all_ = F.zip_with(ps, ahead, lambda p, at: F.struct((at + p["gap"]).alias("start"), F.lit(rank).alias("rank"), (at + p["gap"] + p["size"]).alias("end"), p["wanted"].alias("wanted")))
+        return F.transform(F.filter(all_, lambda s: s["wanted"]), lambda s: F.struct(s["start"], s["rank"], s["end"]))
 
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast(SPAN).alias("found"))
-    parts = F.zip_with(hits, F.slice(gaps, 1, F.size(hits)), lambda h, g: F.struct(h.alias("hit"), g.alias("gap")))
-    parts = F.zip_with(parts, inner, lambda p, i: F.struct(p["hit"].alias("hit"), p["gap"].alias("gap"), i.alias("inner")))
-    return F.when(text.rlike(pattern), F.aggregate(parts, start, step)["found"]).otherwise(F.array().cast(SPAN))
+    return F.when(text.rlike(pattern), bound(parts, spans)).otherwise(F.array().cast(SPAN))
 
 
-def _bound(value: Column, use) -> Column:
-    """``use(value)`` with the value worked out once, however often it is referred to."""
-    return F.get(F.transform(F.array(value), lambda x: use(x)), F.lit(0))
+#: Counts of characters in one number, each of so many values, which a window has to stay under.
+PACKED, VALUES = 12, 32
 
 
-def _hot_part(word: Column, how: Entropy) -> Column:
-    """First start and last end (``first``, ``last``) of the windows of ``word`` with enough entropy; ``first`` is -1 without any."""
+def hot_parts(word: Column, how: Entropy) -> Column:
+    """The unions (``first`` to ``last``, end exclusive) of the windows of ``word``, of ASCII characters, with enough entropy."""
+    if how.window >= VALUES:
+        raise ValueError(f"a window has less than {VALUES} characters")
     table_ = F.array(*map(F.lit, millionths(how.window)))
+    units = F.array(*[F.lit(VALUES**k).cast("bigint") for k in range(PACKED)])
+    none = F.array().cast("array<struct<first:bigint,last:bigint>>")
 
     def scan(codes: Column) -> Column:
+        def count(state: Column, code: Column) -> Column:
+            return F.pmod(F.floor(F.get(state["counts"], F.floor(code / PACKED).cast("int")) / F.get(units, code % PACKED)), F.lit(VALUES)).cast("int")
+
         def slide(state: Column, i: Column) -> Column:
             coming = F.get(codes, i)
             going = F.when(i >= how.window, F.get(codes, i - how.window)).otherwise(F.lit(-1))
-            c_in, c_out = F.get(state["counts"], coming), F.get(state["counts"], F.greatest(going, F.lit(0)))
+            c_in, c_out = count(state, coming), count(state, F.greatest(going, F.lit(0)))
             more = F.get(table_, c_in + 1) - F.get(table_, c_in)
             less = F.when(going >= 0, F.get(table_, c_out) - F.get(table_, c_out - 1)).otherwise(F.lit(0))
             total = F.when(coming == going, state["total"]).otherwise(state["total"] + more - less)
-            counts = F.transform(state["counts"], lambda c, k: c + (k == coming).cast("int") - (k == going).cast("int"))
+
+            def moved(c: Column, k: Column) -> Column:
+                into, out_of = F.floor(coming / PACKED) == k, (going >= 0) & (F.floor(going / PACKED) == k)
+                return (c + F.when(into, F.get(units, coming % PACKED)).otherwise(F.lit(0)) - F.when(out_of, F.get(units, going % PACKED)).otherwise(F.lit(0))).cast("bigint")
+
             hot = (i >= how.window - 1) & (total <= how.limit)
+            fresh = F.struct((i - how.window + 1).cast("bigint").alias("first"), (i + 1).cast("bigint").alias("last"))
+            longer = F.struct(state["open"]["first"].alias("first"), fresh["last"].alias("last"))
+            apart = state["open"].isNull() | (state["open"]["last"] < fresh["first"])
             return F.struct(
-                counts.alias("counts"),
+                F.transform(state["counts"], moved).alias("counts"),
                 total.cast("int").alias("total"),
-                F.when(hot & (state["first"] < 0), i - how.window + 1).otherwise(state["first"]).alias("first"),
-                F.when(hot, i + 1).otherwise(state["last"]).alias("last"),
+                F.when(hot & state["open"].isNotNull() & apart, F.concat(state["done"], F.array(state["open"]))).otherwise(state["done"]).alias("done"),
+                F.when(~hot, state["open"]).when(apart, fresh).otherwise(longer).alias("open"),
             )
 
-        start = F.struct(F.array_repeat(F.lit(0), 128).alias("counts"), F.lit(0).alias("total"), F.lit(-1).alias("first"), F.lit(0).alias("last"))
+        start = F.struct(
+            F.array_repeat(F.lit(0).cast("bigint"), -(-128 // PACKED)).alias("counts"),
+            F.lit(0).alias("total"),
+            none.alias("done"),
+            F.lit(None).cast("struct<first:bigint,last:bigint>").alias("open"),
+        )
         end = F.aggregate(F.sequence(F.lit(0), F.size(codes) - 1), start, slide)
-        return _bound(end, lambda e: F.struct(e["first"].cast("bigint").alias("first"), e["last"].cast("bigint").alias("last")))
+        return bound(end, lambda e: F.when(e["open"].isNull(), e["done"]).otherwise(F.concat(e["done"], F.array(e["open"]))))
 
     # the characters are split off once, for getting at them by place
-    return _bound(F.transform(F.filter(F.split(word, ""), lambda c: c != ""), lambda c: F.ascii(c)), scan)
+    return bound(F.transform(F.filter(F.split(word, ""), lambda c: c != ""), lambda c: F.ascii(c)), scan)
+
+
+def _hot_spans(text: Column, how: Entropy, rank: int):
+    """The parts of a run, a span of ``text``, that have enough entropy."""
+
+    def spans(run: Column) -> Column:
+        word = F.substring(text, run["start"].cast("int") + 1, (run["end"] - run["start"]).cast("int"))
+        return F.transform(hot_parts(word, how), lambda p: F.struct((run["start"] + p["first"]).alias("start"), F.lit(rank).alias("rank"), (run["start"] + p["last"]).alias("end")))
+
+    return spans
+
 
+def _outside(base: Column, least: int):
+    """What ``base``, spans in order of their starts, leaves of a span, in pieces of ``least`` or more."""
 
-def _hot_span(how: Entropy, rank: int):
-    """The part of a run, a span of ``_text``, that has enough entropy."""
+    def left(span: Column) -> Column:
+        over = F.filter(base, lambda b: (b["start"] < span["end"]) & (span["start"] < b["end"]))
 
-    def span(run: Column) -> Column:
-        part = _hot_part(F.substring(F.col("_text"), run["start"].cast("int") + 1, (run["end"] - run["start"]).cast("int")), how)
-        whole = F.transform(F.array(part), lambda p: F.struct((run["start"] + p["first"]).alias("start"), F.lit(rank).alias("rank"), (run["start"] + p["last"]).alias("end"), p["first"].alias("first")))
-        return F.get(whole, F.lit(0))
+        def piece(a: Column, b: Column) -> Column:
+            return F.when(b - a >= least, F.array(F.struct(a.alias("start"), span["rank"].alias("rank"), b.alias("end")))).otherwise(F.array().cast(SPAN))
 
-    return span
+        def cut(state: Column, b: Column) -> Column:
+            return F.struct(F.greatest(state["at"], b["end"]).alias("at"), F.concat(state["left"], piece(state["at"], b["start"])).alias("left"))
+
+        start = F.struct(span["start"].alias("at"), F.array().cast(SPAN).alias("left"))
+        return F.when(F.size(over) == 0, F.array(span)).otherwise(F.aggregate(over, start, cut, lambda s: F.concat(s["left"], piece(s["at"], span["end"]))))
+
+    return left
 
 
 def _candidate(word: Column, how: Entropy, allowed: tuple[str, ...]) -> Column:
@@ -160,27 +199,31 @@ def _candidate(word: Column, how: Entropy, allowed: tuple[str, ...]) -> Column:
     return ok
 
 
-def find(docs: DataFrame, text: str = "text", scan: Scan = Scan()) -> DataFrame:
-    """``docs`` with ``base_spans`` and ``spans``, arrays of start, kind rank and end in order of start and kind."""
-    whole = F.coalesce(F.col(text), F.lit(""))
-    docs = docs.drop("base_spans", "spans", "_text", "_runs")
-    found = docs.withColumn("_text", whole)
+def located(docs: DataFrame, text: str, scan: Scan) -> tuple[DataFrame, str]:
+    """The columns of ``docs`` by number, ``base_spans`` and ``spans``, and the name of the text's column."""
+    rows, (own,) = numbered(docs, text)
+    whole = F.col("whole")
+    found = rows.withColumn("whole", F.coalesce(F.col(own), F.lit("")))
+    kinds = [f"kind{rank}" for rank in range(len(scan.base))]
     for rank, kind in enumerate(scan.base):
-        found = found.withColumn(f"_kind{rank}", _located(F.col("_text"), kind.pattern, lambda s, k=kind: F.length(s) >= k.least, rank, kind.group))
-    base = [F.col(f"_kind{i}") for i in range(len(scan.base))]
-    found = found.withColumn("base_spans", F.array_sort(F.concat(*base)) if base else F.array().cast(SPAN)).drop(*(f"_kind{i}" for i in range(len(scan.base))))
+        found = found.withColumn(kinds[rank], _located(whole, kind.pattern, lambda s, k=kind: F.length(s) >= k.least, rank, kind.group))
+    found = found.withColumn("base_spans", F.array_sort(F.concat(*kinds)) if kinds else F.array().cast(SPAN)).drop(*kinds)
     more = []
     for k, how in enumerate(scan.classes):
         rank = len(scan.base) + k
-        runs = _located(F.col("_text"), f"(?<![{how.symbols}])[{how.symbols}]{{{how.least},}}", lambda s, how=how: _candidate(s, how, scan.allowed), rank)
-        found = found.withColumn("_runs", runs)
+        runs = _located(whole, f"(?<![{how.symbols}])[{how.symbols}]{{{how.least},}}", lambda s, how=how: _candidate(s, how, scan.allowed), rank)
+        found = found.withColumn(f"runs{k}", runs)
+        hot = F.flatten(F.transform(F.col(f"runs{k}"), _hot_spans(whole, how, rank)))
+        found = found.withColumn(f"hot{k}", F.when(F.size(f"runs{k}") > 0, hot).otherwise(F.array().cast(SPAN)))
+        left = F.flatten(F.transform(F.col(f"hot{k}"), _outside(F.col("base_spans"), how.window)))
+        found = found.withColumn(f"more{k}", F.when(F.size(f"hot{k}") > 0, left).otherwise(F.array().cast(SPAN)))
+        more.append(f"more{k}")
+    return found.withColumn("spans", F.array_sort(F.concat("base_spans", *more))).select(*rows.columns, "base_spans", "spans"), own
 
-        clear = lambda s: ~F.exists(F.col("base_spans"), lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"]))
-        spans = F.filter(F.transform(F.col("_runs"), _hot_span(how, rank)), lambda s: (s["first"] >= 0) & clear(s))
-        found = found.withColumn(f"_more{k}", F.when(F.size("_runs") > 0, F.transform(spans, lambda s: F.struct(s["start"].alias("start"), s["rank"].alias("rank"), s["end"].alias("end")))).otherwise(F.array().cast(SPAN)))
-        more.append(f"_more{k}")
-    found = found.withColumn("spans", F.array_sort(F.concat("base_spans", *more)))
-    return found.drop("_text", "_runs", *more)
+
+def find(docs: DataFrame, text: str = "text", scan: Scan = Scan()) -> DataFrame:
+    """``docs`` with ``base_spans`` and ``spans``, arrays of start, kind rank and end in order of start and kind."""
+    return with_results(located(docs, text, scan)[0], docs.columns, ["base_spans", "spans"])
 
 
 def listed(spans: Column, scan: Scan = Scan()) -> Column:
@@ -190,19 +233,22 @@ def listed(spans: Column, scan: Scan = Scan()) -> Column:
 
 
 def redacted(text: Column, spans: Column, mark: str = "[SECRET]") -> Column:
-    """``text`` with each united span replaced by ``mark``."""
-    start = F.struct(F.lit(0).cast("bigint").alias("at"), F.array().cast("array<string>").alias("parts"))
+    """``text`` with each united span replaced by ``mark``; spans are in order of their starts."""
 
-    def step(state: Column, s: Column) -> Column:
-        gap = F.substring(text, state["at"].cast("int") + 1, (s["start"] - state["at"]).cast("int"))
-        inside = s["start"] < state["at"]  # overlaps what has been replaced
-        parts = F.when(inside, state["parts"]).otherwise(F.concat(state["parts"], F.array(gap, F.lit(mark))))
-        return F.struct(F.greatest(state["at"], s["end"]).alias("at"), parts.alias("parts"))
+    def cut(part: Column) -> Column:
+        """The text before each span of a part, with the mark; it is taken out of the part's text, not out of the whole."""
+        first, last = F.get(part, F.lit(0))["after"], F.element_at(part, -1)["start"]
+        piece = lambda own: F.transform(part, lambda s: F.concat(F.substring(own, (s["after"] - first).cast("int") + 1, (s["start"] - s["after"]).cast("int")), F.lit(mark)))
+        return bound(F.substring(text, first.cast("int") + 1, (last - first).cast("int")), piece)
 
-    def finish(state: Column) -> Column:
-        return F.concat(F.array_join(state["parts"], ""), F.substring(text, state["at"].cast("int") + 1, F.length(text)))
+    def pieces(all_: Column) -> Column:
+        reach = running(F.transform(all_, lambda s: s["end"]), F.greatest)
+        # a span that begins inside of what is replaced already only makes that longer
+        fresh = F.filter(F.zip_with(all_, reach, lambda s, r: F.struct(s["start"].alias("start"), r.alias("after"))), lambda s: s["start"] >= s["after"])
+        return bound(fresh, lambda f: F.flatten(F.transform(in_parts(f), cut)))
 
-    return F.when(F.size(spans) > 0, F.aggregate(spans, start, step, finish)).otherwise(text)
+    tail = F.substring(text, F.array_max(F.transform(spans, lambda s: s["end"])).cast("int") + 1, F.length(text))
+    return F.when(F.size(spans) > 0, F.concat(F.array_join(bound(spans, pieces), ""), tail)).otherwise(text)
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -213,10 +259,12 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Secrets are replaced in place; no document goes."""
-    found = find(docs).withColumn("text", redacted(F.col("text"), F.col("spans")))
-    if "n_chars" in docs.columns:
-        found = found.withColumn("n_chars", F.when(F.size("spans") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return found.select(docs.columns)
+    found, text = located(docs, "text", Scan())
+    found = found.withColumn(text, redacted(F.col(text), F.col("spans")))
+    if "n_chars" in (c.lower() for c in docs.columns):
+        n = place_of(docs.columns, "n_chars")
+        found = found.withColumn(f"_{n}", F.when(F.size("spans") > 0, F.length(text).cast(docs.schema[n].dataType)).otherwise(F.col(f"_{n}")))
+    return as_before(found, docs.columns)
 
 
 def _sql_text(pattern: str) -> str:
@@ -239,14 +287,17 @@ def _sql_windows(k: int, how: Entropy) -> str:
     must = "".join(f" AND regexp_matches(hit, '{p}')" for p in how.must) + "".join(f" AND NOT regexp_matches(hit, '{p}')" for p in ALLOWED)
     g = "[" + ", ".join(map(str, millionths(how.window))) + "]"
     return f"""
-  SELECT doc_id, rank, kind, min(a + o) AS a, max(a + o + {how.window}) AS b
-  FROM (SELECT doc_id, rank, kind, a, o, sum({g}[c + 1]) AS s
-        FROM (SELECT doc_id, rank, kind, a, o, ch, count(*) AS c
-              FROM (SELECT doc_id, rank, kind, a, o, unnest(string_split(substr(hit, o + 1, {how.window}), '')) AS ch
-                    FROM (SELECT doc_id, rank, kind, a, hit, CAST(unnest(range(0, length(hit) - {how.window} + 1)) AS BIGINT) AS o FROM raw{k} WHERE TRUE{must}))
-              GROUP BY ALL)
-        GROUP BY ALL)
-  WHERE s <= {how.limit} GROUP BY doc_id, rank, kind, a"""
+  SELECT doc_id, rank, kind, run, min(pos) AS a, max(pos) + {how.window} AS b
+  FROM (SELECT *, sum(fresh) OVER (PARTITION BY doc_id, run ORDER BY pos) AS part
+        FROM (SELECT *, CASE WHEN pos - lag(pos) OVER (PARTITION BY doc_id, run ORDER BY pos) <= {how.window} THEN 0 ELSE 1 END AS fresh
+              FROM (SELECT doc_id, rank, kind, run, run + o AS pos, sum({g}[c + 1]) AS s
+                    FROM (SELECT doc_id, rank, kind, a AS run, o, ch, count(*) AS c
+                          FROM (SELECT doc_id, rank, kind, a, o, unnest(string_split(substr(hit, o + 1, {how.window}), '')) AS ch
+                                FROM (SELECT doc_id, rank, kind, a, hit, CAST(unnest(range(0, length(hit) - {how.window} + 1)) AS BIGINT) AS o FROM raw{k} WHERE TRUE{must}))
+                          GROUP BY ALL)
+                    GROUP BY ALL)
+              WHERE s <= {how.limit}))
+  GROUP BY doc_id, rank, kind, run, part"""
 
 
 #: Windows counted afresh one by one, instead of incrementally.
@@ -257,10 +308,17 @@ ORACLE = (
     + "".join(f", raw{k} AS ({_sql_spans(len(BASE) + k, h.name, f'[{h.symbols}]{{{h.least},}}', h.least, 0)})" for k, h in enumerate(CLASSES))
     + ", extra AS ("
     + " UNION ALL ".join(_sql_windows(k, h) for k, h in enumerate(CLASSES))
-    + """), spans AS (
-  SELECT *, true AS is_base FROM base UNION ALL
-  SELECT *, false FROM extra e WHERE NOT EXISTS (SELECT 1 FROM base b WHERE b.doc_id = e.doc_id AND b.a < e.b AND e.a < b.b)),
-s AS (
+    + f"""), over AS (
+  SELECT e.doc_id, e.rank, e.kind, e.a, e.b, x.a AS ba, x.b AS bb,
+         max(x.b) OVER (PARTITION BY e.doc_id, e.rank, e.a ORDER BY x.a, x.rank ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS reach
+  FROM extra e JOIN base x ON x.doc_id = e.doc_id AND x.a < e.b AND e.a < x.b),
+spans AS (
+  SELECT doc_id, rank, kind, a, b, true AS is_base FROM base UNION ALL
+  SELECT doc_id, rank, kind, a, b, false FROM extra e WHERE NOT EXISTS (SELECT 1 FROM base x WHERE x.doc_id = e.doc_id AND x.a < e.b AND e.a < x.b) UNION ALL
+  SELECT doc_id, rank, kind, coalesce(greatest(a, reach), a), ba, false FROM over WHERE ba - coalesce(greatest(a, reach), a) >= {CLASSES[0].window} UNION ALL
+  SELECT doc_id, rank, kind, greatest(a, max(bb)), b, false FROM over GROUP BY doc_id, rank, kind, a, b HAVING b - greatest(a, max(bb)) >= {CLASSES[0].window}),
+"""
+    + """s AS (
   SELECT doc_id, count(*) FILTER (kind = 'assign') AS n_assign, count(*) FILTER (kind = 'access') AS n_access, count(*) FILTER (kind = 'hex') AS n_hex,
          string_agg(kind || ':' || a || ':' || b, ',' ORDER BY a, rank) FILTER (is_base) AS base,
          string_agg(kind || ':' || a || ':' || b, ',' ORDER BY a, rank) AS spans

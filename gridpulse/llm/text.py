@@ -82,26 +82,30 @@ def bound(value: Column, use) -> Column:
     return F.get(F.transform(F.array(value), lambda x: use(x)), F.lit(0))
 
 
-def running_sums(sizes: Column) -> Column:
-    """What the numbers before each one add up to, in two levels, so that no long array is copied for each element."""
+def in_parts(xs: Column) -> Column:
+    """An array as an array of parts of ``PART`` elements."""
+    first = F.filter(F.sequence(F.lit(0), F.greatest(F.size(xs) - 1, F.lit(0)).cast("int")), lambda i: i % PART == 0)
+    return F.transform(first, lambda i: F.slice(xs, i + 1, PART))
+
+
+def running(numbers: Column, add) -> Column:
+    """What the numbers before each one give by ``add``, beginning with 0, in two levels, so that no long array is copied for each element."""
     none = F.array().cast("array<bigint>")
 
     def along(xs: Column, first: Column) -> Column:
         start = F.struct(first.cast("bigint").alias("at"), none.alias("out"))
-        step = lambda s, x: F.struct((s["at"] + x).cast("bigint").alias("at"), F.concat(s["out"], F.array(s["at"])).alias("out"))
+        step = lambda s, x: F.struct(add(s["at"], x).cast("bigint").alias("at"), F.concat(s["out"], F.array(s["at"])).alias("out"))
         return F.aggregate(xs, start, step)["out"]
 
-    def in_parts(xs: Column) -> Column:
-        parts = F.transform(F.sequence(F.lit(0), F.greatest(F.size(xs) - 1, F.lit(0)).cast("int")), lambda i: i)
-        parts = F.transform(F.filter(parts, lambda i: i % PART == 0), lambda i: F.slice(xs, i + 1, PART))
+    def of(parts: Column) -> Column:
+        wholes = F.transform(parts, lambda p: F.aggregate(p, F.lit(0).cast("bigint"), lambda a, x: add(a, x).cast("bigint")))
+        return F.flatten(F.zip_with(parts, along(wholes, F.lit(0)), along))
 
-        def sums(ps: Column) -> Column:
-            totals = F.transform(ps, lambda p: F.aggregate(p, F.lit(0).cast("bigint"), lambda a, x: (a + x).cast("bigint")))
-            return F.flatten(F.zip_with(ps, along(totals, F.lit(0)), along))
+    return F.when(F.size(numbers) > 0, bound(numbers, lambda xs: bound(in_parts(xs), of))).otherwise(none)
 
-        return bound(parts, sums)
 
-    return F.when(F.size(sizes) > 0, bound(sizes, in_parts)).otherwise(none)
+def running_sums(sizes: Column) -> Column:
+    return running(sizes, lambda a, x: a + x)
 
 
 def slices(batches: Iterator[pa.RecordBatch], text: str = "text", most: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
