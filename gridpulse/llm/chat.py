@@ -14,7 +14,10 @@ spans of assistant bodies, in code points of the output.
 
 Null roles and texts are empty; a part of unknown type counts as text.  Turns
 are ordered by number, nulls first, ties by role and parts.  Repeated rows are
-turns of their own, and extra columns are ignored.
+turns of their own, rows without a conversation's id are one conversation, and
+extra columns are ignored, whatever their names.  An empty table gives an empty
+result.  A conversation is one row of the output, so its turns meet in one
+place; what is worked out of them takes time in proportion to their number.
 """
 
 from __future__ import annotations
@@ -22,7 +25,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridpulse.llm.text import table
+from gridpulse.llm.text import numbered, running_sums, table
 
 OPEN, CLOSE = "<|turn|>", "<|end|>\n"
 #: What is escaped, in the order of escaping.
@@ -53,38 +56,36 @@ def format_chat(messages: DataFrame, conv_id: str = "conv_id", turn: str = "turn
     """One row a conversation: ``conv_id, formatted, loss_spans, attachments, expanded_tokens``."""
     kinds = F.create_map(*[x for k, v in EXPANSION.items() for x in (F.lit(k), F.lit(v))])
     other = lambda p: F.coalesce(kinds[p["type"]], F.lit(0)) > 0
-    one = messages.select(
-        F.col(conv_id).alias("conv_id"),
-        F.struct(F.col(turn).alias("turn"), F.coalesce(F.col(role), F.lit("")).alias("role"), F.coalesce(F.col(parts).cast(PARTS), F.array().cast(PARTS)).alias("parts")).alias("m"),
+    rows, own = numbered(messages, conv_id, turn, role, parts)
+    one = rows.select(
+        F.col(own[0]).alias("conv_id"),
+        F.struct(F.col(own[1]).alias("turn"), F.coalesce(F.col(own[2]), F.lit("")).alias("role"), F.coalesce(F.col(own[3]).cast(PARTS), F.array().cast(PARTS)).alias("parts")).alias("m"),
     )
     talks = one.groupBy("conv_id").agg(F.array_sort(F.collect_list("m")).alias("turns"))
     talks = talks.withColumn("media", F.filter(F.flatten(F.transform("turns", lambda t: t["parts"])), other))
     talks = talks.withColumn("attachments", F.transform("media", lambda p, k: F.struct(k.alias("number"), p["type"].alias("type"), p["ref"].alias("ref"), (F.coalesce(p["units"], F.lit(1)) * kinds[p["type"]]).cast("long").alias("tokens"))))
     # how many attachments come before each turn, then before each part of it
-    ahead = lambda t, i: F.size(F.filter(F.flatten(F.transform(F.slice("turns", 1, i), lambda e: e["parts"])), other))
-    before = F.when(F.size("media") > 0, F.transform("turns", ahead)).otherwise(F.transform("turns", lambda t: F.lit(0)))
+    before = F.when(F.size("media") > 0, running_sums(F.transform("turns", lambda t: F.size(F.filter(t["parts"], other)).cast("bigint")))).otherwise(F.transform("turns", lambda t: F.lit(0).cast("bigint")))
     talks = talks.withColumn("turns", F.zip_with("turns", before, lambda t, b: F.struct(t["role"].alias("role"), t["parts"].alias("parts"), b.alias("before"))))
 
     def body(t: Column) -> Column:
-        def visit(p: Column, i: Column) -> Column:
-            number = t["before"] + F.size(F.filter(F.slice(t["parts"], 1, i), other))
-            return F.when(other(p), F.concat(F.lit("<|"), p["type"], F.lit(":"), number.cast("string"), F.lit("|>"))).otherwise(escape(F.coalesce(p["text"], F.lit(""))))
+        ahead = running_sums(F.transform(t["parts"], lambda p: other(p).cast("bigint")))
+        placed = F.when(F.exists(t["parts"], other), ahead).otherwise(F.transform(t["parts"], lambda p: F.lit(0).cast("bigint")))
 
-        return F.array_join(F.transform(t["parts"], visit), "")
+        def visit(p: Column, n: Column) -> Column:
+            return F.when(other(p), F.concat(F.lit("<|"), p["type"], F.lit(":"), (t["before"] + n).cast("string"), F.lit("|>"))).otherwise(escape(F.coalesce(p["text"], F.lit(""))))
 
-    talks = talks.withColumn("turns", F.transform("turns", lambda t: F.struct((t["role"] == learn).alias("learn"), F.concat(F.lit(OPEN), escape(t["role"], True), F.lit("\n")).alias("head"), body(t).alias("body"))))
-
-    def advance(state: Column, t: Column) -> Column:
-        start = state["at"] + F.length(t["head"])
-        end = start + F.length(t["body"])
-        spans = F.when(t["learn"], F.concat(state["spans"], F.array(F.struct(start.alias("start"), end.alias("end"))))).otherwise(state["spans"])
-        return F.struct((end + len(CLOSE)).alias("at"), spans.alias("spans"))
+        return F.array_join(F.zip_with(t["parts"], placed, visit), "")
 
-    start = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<start:int,end:int>>").alias("spans"))
+    talks = talks.withColumn("turns", F.transform("turns", lambda t: F.struct((t["role"] == learn).alias("learn"), F.concat(F.lit(OPEN), escape(t["role"], True), F.lit("\n")).alias("head"), body(t).alias("body"))))
+    # where each turn begins
+    starts = running_sums(F.transform("turns", lambda t: (F.length(t["head"]) + F.length(t["body"]) + len(CLOSE)).cast("bigint")))
+    spans = F.zip_with("turns", "starts", lambda t, at: F.struct(t["learn"].alias("learn"), (at + F.length(t["head"])).cast("int").alias("start"), (at + F.length(t["head"]) + F.length(t["body"])).cast("int").alias("end")))
+    talks = talks.withColumn("starts", starts).withColumn("loss_spans", F.transform(F.filter(spans, lambda s: s["learn"]), lambda s: F.struct(s["start"], s["end"])))
     return talks.select(
         "conv_id",
         F.array_join(F.transform("turns", lambda t: F.concat(t["head"], t["body"], F.lit(CLOSE))), "").alias("formatted"),
-        F.aggregate("turns", start, advance)["spans"].alias("loss_spans"),
+        "loss_spans",
         "attachments",
         F.aggregate("attachments", F.lit(0).cast("long"), lambda s, a: s + a["tokens"]).alias("expanded_tokens"),
     )
@@ -118,7 +119,16 @@ def query(spark, sf_dir: str) -> DataFrame:
     made = format_chat(rows.unionByName(extra).withColumn("parts", text_part(F.col("text"))))
     made = made.withColumn("turns", parse_chat(F.col("formatted"))).withColumn("learned", learned(F.col("formatted"), F.col("loss_spans")))
     told = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
-    return made.select("conv_id", F.size("turns").cast("long").alias("n_turns"), F.sha2(told, 256).alias("turns_sha256"), F.length("learned").cast("long").alias("loss_chars"), F.sha2(F.col("learned"), 256).alias("loss_sha256"), F.length("formatted").cast("long").alias("formatted_chars"))
+    return made.select(
+        "conv_id",
+        F.size("turns").cast("long").alias("n_turns"),
+        F.sha2(told, 256).alias("turns_sha256"),
+        F.length("learned").cast("long").alias("loss_chars"),
+        F.sha2(F.col("learned"), 256).alias("loss_sha256"),
+        F.length("formatted").cast("long").alias("formatted_chars"),
+        F.size("attachments").cast("long").alias("n_attachments"),
+        "expanded_tokens",
+    )
 
 
 ORACLE = """
@@ -132,5 +142,5 @@ n AS (
 SELECT conv_id, count(*)::BIGINT AS n_turns, sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn NULLS FIRST, role, text)) AS turns_sha256,
        coalesce(sum(length(text)) FILTER (role = 'assistant'), 0)::BIGINT AS loss_chars,
        sha256(coalesce(string_agg(text, '' ORDER BY turn NULLS FIRST, role, text) FILTER (role = 'assistant'), '')) AS loss_sha256,
-       sum(long_text + long_role + 17)::BIGINT AS formatted_chars
+       sum(long_text + long_role + 17)::BIGINT AS formatted_chars, 0::BIGINT AS n_attachments, 0::BIGINT AS expanded_tokens
 FROM n GROUP BY conv_id""".replace("\\\\", "\\")

@@ -468,6 +468,18 @@ def test_chat_parts(spark):
     assert [(t["role"], t["text"]) for t in got[3]["turns"]] == [("odd\nrole<|end|>", "")] and len(got[4]["turns"]) == 1
 
 
+def test_chat_of_many_turns_no_rows_and_clashing_columns(spark):
+    n = 5000
+    rows = [(1, i, "user" if i % 2 == 0 else "assistant", [("text", f"t{i} ", None, None), ("image", None, f"{i}.png", 1)], "x", i) for i in range(n)] + [(None, 0, "user", [], "x", 0)] * 2
+    df = spark.createDataFrame(rows, f"conv_id bigint, turn int, role string, parts {chat.PARTS}, formatted string, `m``.x` int")
+    began = time.time()
+    got = {r["conv_id"]: r for r in chat.format_chat(df).withColumn("learned", chat.learned(F.col("formatted"), F.col("loss_spans"))).collect()}
+    assert time.time() - began < 60
+    assert [a["number"] for a in got[1]["attachments"]] == list(range(n)) and got[1]["expanded_tokens"] == 256 * n
+    assert got[1]["learned"] == "".join(f"t{i} <|image:{i}|>" for i in range(1, n, 2)) and got[None]["formatted"].count("<|turn|>") == 2
+    assert chat.format_chat(df.where("false")).count() == 0
+
+
 # ---- 10
 
 
