@@ -9,11 +9,22 @@ by Karp-Rabin hashes of a window that shrinks.  A document is contaminated by
 an item whose share of tokens under tiles reaches ``min_coverage``; the order
 of the tiles does not matter, so reordered passages count as well.
 
-The test set is bounded: one piece of it, at most ``max_piece_bytes`` of text,
-goes to every executor; a larger set is taken piece by piece, each against all
-documents.  Null texts and items have no tokens and match nothing; items
-shorter than a tile match when the whole item occurs and has ``min_item``
-tokens or more.  Repeated rows are judged alike.
+One piece of the test set, at most ``max_piece_bytes`` of text (or one longer
+item), goes to every executor.  A larger set is taken piece by piece, each
+against all documents; what is found is written before the next piece is read,
+so that neither the driver nor an executor ever has two of them.  A seed that
+many items have costs a text as many look-ups as there are such items, in
+parts of bounded size.  Texts and items whose tokens repeat so often that
+windows match all over are compared token by token, which takes no more than
+the product of their lengths.
+
+Null texts and items have no tokens and match nothing; items shorter than a
+tile match when the whole item occurs and has ``min_item`` tokens or more.
+Repeated rows are judged alike, repeated items are items of their own.  Of
+equally long matches the one at the smaller place in the item, then in the
+text, is laid first.  An empty table of documents gives an empty result, an
+empty test set matches nothing.  Columns named like a result are replaced by
+it, but not by the stage, which returns the columns that it got.
 """
 
 from __future__ import annotations
@@ -27,7 +38,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridpulse.llm.text import gram_hashes, hashes, owner, slices, small_batches, table, words
+from gridpulse.llm.scratch import written
+from gridpulse.llm.text import as_before, gram_hashes, hashes, numbered, owner, slices, small_batches, table, widened, with_results, words
 
 PUNCTUATION = "!\"#$%&'()*+,-./:;<=>?@[\\]^_`{|}~¡«·»¿–—‘’“”„…"
 
@@ -75,26 +87,54 @@ class Index:
                 item.append(np.full(len(h), k))
                 place.append(np.arange(len(h)))
         self.sizes = sorted({min(how.min_tile, len(w)) for w in self.items if len(w) >= how.min_item})
-        self.keys = np.concatenate([*keys, np.zeros(0, np.uint64)])
-        order = np.argsort(self.keys, kind="stable")
-        self.keys = self.keys[order]
+        found = np.concatenate([*keys, np.zeros(0, np.uint64)])
+        order = np.argsort(found, kind="stable")
+        self.keys, first, self.posts = np.unique(found[order], return_index=True, return_counts=True)
+        self.first = first.astype(np.int64)  # of the places of a key
         self.item = np.concatenate([*item, np.zeros(0, np.int64)]).astype(np.int64)[order]
         self.place = np.concatenate([*place, np.zeros(0, np.int64)]).astype(np.int64)[order]
-        self.vocabulary = np.unique(np.concatenate([*self.items, np.zeros(0, np.uint64)]))
+        number = np.empty(len(order), np.int64)
+        number[order] = np.repeat(np.arange(len(self.keys)), self.posts)
+        self.own_keys = dict(zip([int(x[0]) for x in item if len(x)], np.split(number, np.cumsum([len(x) for x in keys])[:-1]) if keys else []))
 
-    def seeds(self, hashed: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
-        """Position, tokens, item and place in it of each shared run of tokens."""
-        out = []
+    def hits(self, hashed: np.ndarray, offsets: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+        """Positions of runs of n tokens that some item has, and the numbers of their keys."""
         end = np.repeat(offsets[1:], np.diff(offsets))
-        for n in self.sizes:
-            h = gram_hashes(hashed, n) ^ np.uint64(n)
-            at = np.flatnonzero(np.arange(len(h)) + n <= end[: len(h)])
-            first = np.searchsorted(self.keys, h[at])
-            hit = at[(first < len(self.keys)) & (self.keys[np.minimum(first, len(self.keys) - 1)] == h[at])] if len(self.keys) else at[:0]
-            a, b = np.searchsorted(self.keys, h[hit]), np.searchsorted(self.keys, h[hit], side="right")
-            post = np.repeat(a, b - a) + np.arange((b - a).sum()) - np.repeat(np.cumsum(b - a) - (b - a), b - a)
-            out.append((np.repeat(hit, b - a), np.full(len(post), n), self.item[post], self.place[post]))
-        return tuple(np.concatenate([o[i] for o in out] or [np.zeros(0, np.int64)]) for i in range(4))
+        h = gram_hashes(hashed, n) ^ np.uint64(n)
+        at = np.flatnonzero(np.arange(len(h)) + n <= end[: len(h)])
+        if not len(self.keys):
+            return at[:0], at[:0]
+        key = np.minimum(np.searchsorted(self.keys, h[at]), len(self.keys) - 1)
+        real = self.keys[key] == h[at]
+        return at[real], key[real]
+
+
+#: Places of items that are looked at together, unless a single text shares more.
+POSTINGS = 2_000_000
+
+
+def likely(index: Index, text: np.ndarray, key: np.ndarray, n: int, share: float) -> Iterator[tuple[int, int]]:
+    """Texts and items of which the seeds could cover ``share``, from the texts and keys of seeds of n tokens."""
+    pairs = np.unique(text * len(index.keys) + key)
+    text, key = np.divmod(pairs, max(len(index.keys), 1))
+    posts = index.posts[key]
+    part = (np.cumsum(posts) - posts) // POSTINGS
+    last = np.concatenate((np.flatnonzero(np.diff(text)), [len(text) - 1])) if len(text) else np.zeros(0, np.int64)
+    part = np.repeat(part[last], np.diff(np.concatenate(([-1], last))))  # a text is in one part
+    sizes = np.array([len(x) for x in index.items], np.int64)
+    for p in np.unique(part).tolist():
+        mine = part == p
+        t, k, m = text[mine], key[mine], posts[mine]
+        post = np.repeat(index.first[k] - (np.cumsum(m) - m), m) + np.arange(int(m.sum()))
+        item, place, t = index.item[post], index.place[post], np.repeat(t, m)
+        order = np.lexsort((place, item, t))
+        item, place, t = item[order], place[order], t[order]
+        fresh = np.concatenate(([True], (np.diff(t) != 0) | (np.diff(item) != 0)))
+        # what a seed adds to the cover of those before it
+        adds = np.where(fresh, n, np.minimum(n, np.diff(place, prepend=0)))
+        start = np.flatnonzero(fresh)
+        enough = np.add.reduceat(adds, start) >= share * sizes[item[start]]
+        yield from zip(t[start[enough]].tolist(), item[start[enough]].tolist())
 
 
 def windows(x: np.ndarray, free: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -113,8 +153,12 @@ def windows(x: np.ndarray, free: np.ndarray, size: int) -> tuple[np.ndarray, np.
     return at, h[at]
 
 
-def longest_matches(a: np.ndarray, b: np.ndarray, free_a: np.ndarray, free_b: np.ndarray, size: int) -> list[tuple[int, int, int]]:
-    """Unmarked matches of ``size`` tokens or more, as long as they get: length, place in a, place in b."""
+#: Pairs of equal windows for each token of both sides from which on these are compared token by token.
+CROWDED = 8
+
+
+def longest_matches(a: np.ndarray, b: np.ndarray, free_a: np.ndarray, free_b: np.ndarray, size: int) -> list[tuple[int, int, int]] | None:
+    """Unmarked matches of ``size`` tokens or more, as long as they get: length, place in a, place in b; None if there are too many pairs to look at."""
     at_a, hash_a = windows(a, free_a, size)
     at_b, hash_b = windows(b, free_b, size)
     if not len(at_a) or not len(at_b):
@@ -122,20 +166,41 @@ def longest_matches(a: np.ndarray, b: np.ndarray, free_a: np.ndarray, free_b: np
     order = np.argsort(hash_a, kind="stable")
     at_a, hash_a = at_a[order], hash_a[order]
     low, high = np.searchsorted(hash_a, hash_b), np.searchsorted(hash_a, hash_b, side="right")
+    if (high - low).sum() > CROWDED * (len(a) + len(at_b)):
+        return None
     found = []
     for k in np.flatnonzero(high > low):
         y = int(at_b[k])
         for x in at_a[low[k] : high[k]].tolist():
             if x and y and free_a[x - 1] and free_b[y - 1] and a[x - 1] == b[y - 1]:
                 continue  # part of a match that begins earlier
-            n = 0
-            while x + n < len(a) and y + n < len(b) and free_a[x + n] and free_b[y + n] and a[x + n] == b[y + n]:
-                n += 1
+            most = min(len(a) - x, len(b) - y)
+            same = (a[x : x + most] == b[y : y + most]) & free_a[x : x + most] & free_b[y : y + most]
+            n = most if same.all() else int(same.argmin())
             if n >= size:
                 found.append((n, x, y))
     return found
 
 
+def longest_by_rows(a: np.ndarray, b: np.ndarray, free_a: np.ndarray, free_b: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+    """The longest unmarked matches, if of ``least`` tokens or more, from the lengths of matches that end at each pair of places."""
+    best, ends = least, []
+    ending = np.zeros(len(a), np.int64)
+    for y in range(len(b)):
+        if not free_b[y]:
+            ending[:] = 0
+            continue
+        grown = np.zeros(len(a), np.int64)
+        grown[1:] = ending[:-1]
+        ending = np.where((a == b[y]) & free_a, grown + 1, 0)
+        top = int(ending.max())
+        if top > best:
+            best, ends = top, []
+        if top == best:
+            ends += [(best, int(x) - best + 1, y - best + 1) for x in np.flatnonzero(ending == best)]
+    return ends
+
+
 def tiles(item: np.ndarray, text: np.ndarray, least: int, first: int = 20, free: np.ndarray | None = None) -> list[tuple[int, int, int]]:
     """Greedy tiles between ``item`` and ``text``: length, place in the item, place in the text.
 
@@ -144,16 +209,24 @@ def tiles(item: np.ndarray, text: np.ndarray, least: int, first: int = 20, free:
     """
     free_a, free_b = np.ones(len(item), bool), np.ones(len(text), bool) if free is None else free.copy()
     size, done = max(first, least), []
+
+    def mark(found: list, longest: int) -> None:
+        for n, x, y in sorted(found, key=lambda m: m[1:]):
+            if n == longest and free_a[x : x + n].all() and free_b[y : y + n].all():
+                free_a[x : x + n] = free_b[y : y + n] = False
+                done.append((n, x, y))
+
     while True:
         found = longest_matches(item, text, free_a, free_b, size)
+        if found is None:
+            while found := longest_by_rows(item, text, free_a, free_b, least):
+                mark(found, found[0][0])
+            return done
         longest = max((n for n, _, _ in found), default=0)
         if longest > 2 * size:
             size = longest
             continue
-        for n, x, y in sorted(found, key=lambda m: m[1:]):
-            if n == longest and free_a[x : x + n].all() and free_b[y : y + n].all():
-                free_a[x : x + n] = free_b[y : y + n] = False
-                done.append((n, x, y))
+        mark(found, longest)
         if longest > size:
             continue  # shorter ones may have lost a part to those just marked
         if size == least:
@@ -163,35 +236,31 @@ def tiles(item: np.ndarray, text: np.ndarray, least: int, first: int = 20, free:
 
 def covered(index: Index, hashed: np.ndarray, offsets: np.ndarray, how: Tiling) -> Iterator[tuple[int, int, int, list]]:
     """Text, item, covered tokens and tiles of each item that is covered enough."""
-    at, size, item, place = index.seeds(hashed, offsets)
-    text = owner(offsets)[at]
-    order = np.lexsort((place, item, text))
-    at, size, item, place, text = (x[order] for x in (at, size, item, place, text))
-    cuts = np.flatnonzero(np.concatenate(([True], (np.diff(text) != 0) | (np.diff(item) != 0)))) if len(at) else np.zeros(0, np.int64)
-    for a, b in zip(cuts.tolist(), [*cuts[1:].tolist(), len(at)]):
-        words_ = index.items[item[a]]
-        need = how.min_coverage * len(words_)
-        can = np.zeros(len(words_) + 1, np.int64)
-        np.add.at(can, place[a:b], 1)
-        np.add.at(can, np.minimum(place[a:b] + size[a:b], len(words_)), -1)
-        if (np.cumsum(can)[:-1] > 0).sum() < need:
-            continue  # no tiling of these seeds covers enough
-        start, end = offsets[text[a]], offsets[text[a] + 1]
-        own = hashed[start:end]
-        usable = np.zeros(len(own) + 1, np.int64)
-        np.add.at(usable, at[a:b] - start, 1)
-        np.add.at(usable, at[a:b] - start + size[a:b], -1)
-        laid = tiles(words_, own, int(size[a]), how.first_window, np.cumsum(usable)[:-1] > 0)
-        total = sum(n for n, _, _ in laid)
-        if total >= need:
-            yield int(text[a]), int(item[a]), total, laid
+    whose = owner(offsets)
+    for n in index.sizes:
+        at, key = index.hits(hashed, offsets, n)
+        text = whose[at]
+        for t, k in sorted(likely(index, text, key, n, how.min_coverage)):
+            words_, (start, end) = index.items[k], offsets[t : t + 2]
+            a, b = np.searchsorted(text, [t, t + 1])
+            mine = at[a:b][np.isin(key[a:b], index.own_keys[k])] - start
+            usable = np.zeros(end - start + 1, np.int64)
+            usable[mine] += 1
+            np.add.at(usable, mine + n, -1)
+            usable = np.cumsum(usable)[:-1] > 0
+            # tiles lie in stretches of seeds; what is between them may go but for one place that keeps them apart
+            near = np.flatnonzero(usable | np.concatenate(([False], usable[:-1])))
+            laid = [(m, x, int(near[y])) for m, x, y in tiles(words_, hashed[start:end][near], n, how.first_window, usable[near])]
+            total = sum(m for m, _, _ in laid)
+            if total >= how.min_coverage * len(words_):
+                yield t, k, total, laid
 
 
 MATCHES = "array<struct<item_id:bigint,covered:bigint,tokens:bigint,tiles:array<struct<length:bigint,item_start:bigint,text_start:bigint>>>>"
 
 
 def pieces(benchmark: DataFrame, item_id: str, text: str, most: int) -> Iterator[list]:
-    """The test set in pieces of bounded size, by id; the driver holds one at a time."""
+    """The test set in pieces of bounded size, by id, one after the other."""
     sizes = benchmark.select(F.col(item_id).cast("long").alias("id"), F.coalesce(F.col(text), F.lit("")).alias("text"))
     total = sizes.agg(F.coalesce(F.sum(F.octet_length("text") + 16), F.lit(0))).first()[0]
     n = max(1, -(-total // most))
@@ -200,31 +269,46 @@ def pieces(benchmark: DataFrame, item_id: str, text: str, most: int) -> Iterator
         yield part.collect()
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, text: str = "text", how: Tiling = Tiling(), item_id: str = "item_id", item_text: str = "text") -> DataFrame:
-    """``docs`` with ``matches``, the test items that tiles cover, by item."""
+def found_in(docs: DataFrame, text: str, benchmark: DataFrame, how: Tiling, item_id: str, item_text: str) -> DataFrame:
+    """The columns of ``docs`` by number, and ``matches``."""
     small_batches(docs.sparkSession)
-    docs = docs.drop("matches")
-    schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema) + f", matches {MATCHES}"
+    rows, (own,) = numbered(docs, text)
     kind = pa.list_(pa.struct([("item_id", pa.int64()), ("covered", pa.int64()), ("tokens", pa.int64()), ("tiles", pa.list_(pa.struct([("length", pa.int64()), ("item_start", pa.int64()), ("text_start", pa.int64())])))]))
-    for rows in pieces(benchmark, item_id, item_text, how.max_piece_bytes):
-        index = Index([r["id"] for r in rows], [r["text"] for r in rows], how)
+    schema = widened(rows, f"matches {MATCHES}")
+    ready = None
+    for items in pieces(*numbered_pair(benchmark, item_id, item_text), how.max_piece_bytes):
+        if ready is not None:  # the piece before has to be done with
+            rows = written(rows, "contamination")
+            ready.destroy()
+        index = Index([r["id"] for r in items], [r["text"] for r in items], how)
         ready = docs.sparkSession.sparkContext.broadcast(index)
+        del index, items
 
         def scan(batches: Iterator[pa.RecordBatch], ready=ready) -> Iterator[pa.RecordBatch]:
             index = ready.value
-            for piece in slices(batches, text):
-                names, codes, offsets = tokens(piece.column(text))
+            for piece in slices(batches, own):
+                names, codes, offsets = tokens(piece.column(own))
                 hashed = hashes(names)[codes]
                 found: list[list] = [[] for _ in range(piece.num_rows)]
                 if "matches" in piece.schema.names:
                     found = [list(x or []) for x in piece.column("matches").to_pylist()]
                 for t, k, total, laid in covered(index, hashed, offsets, how):
                     found[t].append({"item_id": index.ids[k], "covered": total, "tokens": len(index.items[k]), "tiles": [{"length": n, "item_start": x, "text_start": y} for n, x, y in sorted(laid, key=lambda m: m[2])]})
-                own = [c for c in piece.schema.names if c != "matches"]
-                yield pa.RecordBatch.from_arrays([*(piece.column(c) for c in own), pa.array(found, kind)], [*own, "matches"])
+                before = [c for c in piece.schema.names if c != "matches"]
+                yield pa.RecordBatch.from_arrays([*(piece.column(c) for c in before), pa.array(found, kind)], [*before, "matches"])
 
-        docs = docs.mapInArrow(scan, schema)
-    return docs
+        rows = rows.mapInArrow(scan, schema)
+    return rows
+
+
+def numbered_pair(benchmark: DataFrame, item_id: str, item_text: str) -> tuple[DataFrame, str, str]:
+    rows, (a, b) = numbered(benchmark, item_id, item_text)
+    return rows, a, b
+
+
+def contamination(docs: DataFrame, benchmark: DataFrame, text: str = "text", how: Tiling = Tiling(), item_id: str = "item_id", item_text: str = "text") -> DataFrame:
+    """``docs`` with ``matches``, the test items that tiles cover."""
+    return with_results(found_in(docs, text, benchmark, how, item_id, item_text), docs.columns, ["matches"])
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -235,4 +319,5 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Contaminated documents go."""
-    return contamination(docs, table(spark, sf_dir, "benchmark")).where(F.size("matches") == 0).select(docs.columns)
+    found = found_in(docs, "text", table(spark, sf_dir, "benchmark"), Tiling(), "item_id", "text")
+    return as_before(found.where(F.size("matches") == 0), docs.columns)

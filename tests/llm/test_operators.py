@@ -254,6 +254,40 @@ def test_contamination_finds_reordered_passages(spark):
     assert decontaminate.contamination(docs(spark, texts), bench.where("false")).where(F.size("matches") > 0).count() == 0
 
 
+def test_tiles_of_repeated_tokens_take_seconds():
+    began = time.time()
+    one = np.ones(2000, np.uint64)
+    assert decontaminate.tiles(one, np.ones(5000, np.uint64), 5) == [(2000, 0, 0)]
+    two = np.tile(np.array([1, 2], np.uint64), 1000)
+    assert sum(n for n, _, _ in decontaminate.tiles(two, np.concatenate([two[:700], one[:9], two]), 5)) == 2000
+    how = decontaminate.Tiling()
+    index = decontaminate.Index(list(range(3000)), ["a b c d e " + " ".join(f"w{i}x{k}" for k in range(20)) for i in range(3000)], how)
+    names, codes, offsets = decontaminate.tokens(pa.array(["a b c d e " * 2000, "a b c d e " + " ".join(f"w7x{k}" for k in range(20))]))
+    assert [(t, k, n) for t, k, n, _ in decontaminate.covered(index, text.hashes(names)[codes], offsets, how)] == [(1, 7, 25)]
+    assert time.time() - began < 20
+
+
+def test_tiles_stay_in_their_stretches():
+    """Stretches of seeds that are far apart in a text are not one stretch."""
+    item = [f"w{i}" for i in range(20)]
+    how = decontaminate.Tiling()
+    index = decontaminate.Index([0], [" ".join(item)], how)
+    names, codes, offsets = decontaminate.tokens(pa.array([" ".join(item[10:] + ["x"] * 50 + item[:10]), " ".join(item[:10] + ["x"] + item[10:]), " ".join(item)]))
+    got = {t: laid for t, _, _, laid in decontaminate.covered(index, text.hashes(names)[codes], offsets, how)}
+    assert sorted(got[0]) == [(10, 0, 60), (10, 10, 0)] and sorted(got[1]) == [(10, 0, 0), (10, 10, 11)] and got[2] == [(20, 0, 0)]
+
+
+def test_contamination_of_repeated_rows_and_items_and_clashing_columns(spark):
+    item = "one two three four five six seven"
+    rows = spark.createDataFrame([(1, item, 1, 2), (1, item, 1, 2), (None, None, None, None)], "doc_id bigint, text string, MATCHES int, `a``.b` int")
+    bench = spark.createDataFrame([(3, item, 0), (3, item, 0)], "ITEM_ID bigint, Text string, text_ int")
+    for most in (1 << 20, 8):
+        got = decontaminate.contamination(rows, bench, how=decontaminate.Tiling(max_piece_bytes=most)).collect()
+        assert [[m["item_id"] for m in r["matches"]] for r in sorted(got, key=lambda r: r["doc_id"] or 9)] == [[3, 3], [3, 3], []]
+        assert got[0].__fields__ == ["doc_id", "text", "a`.b", "matches"]
+    assert decontaminate.contamination(rows.where("false"), bench).count() == 0
+
+
 # ---- 5 and 8
 
 SAMPLES = [*ODD, "it's  two  spaces ", " lead", "<|endoftext|> x", "a　b c", "!\n!\n! !", "tab\tand\nline end"]
