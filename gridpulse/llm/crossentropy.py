@@ -15,7 +15,9 @@ pairs are known by 63 bits of a hash.
 
 Texts without words have null scores.  Without a target document the target
 model is its prior.  A document counts as target once if any of its labels is
-good; repeated rows count as often as they occur.
+good; repeated rows count as often as they occur, and rows without an id are
+background only.  An empty table gives an empty result, a very long text is a
+chunk of its own, and extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
@@ -31,7 +33,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridpulse.llm.scratch import written
-from gridpulse.llm.text import give_back, hashes, mix, slices, small_batches, table, words
+from gridpulse.llm.text import give_back, hashes, mix, numbered, slices, small_batches, table, words
 
 
 @dataclass(frozen=True)
@@ -41,7 +43,7 @@ class Model:
 
 
 #: Broadcast at most so many ids of target documents; more are joined by a shuffle.
-MAX_BROADCAST_IDS = 2_000_000
+MAX_BROADCAST_IDS = 500_000
 #: Bytes of text of a chunk, unless a single text is longer, and words of the corpus a bucket.
 CHUNK_BYTES = 12 << 20
 BUCKET_WORDS = 4_000_000
@@ -56,7 +58,8 @@ def marked(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """``doc_id, text, target`` of all rows of ``docs``."""
     good = labels.where("quality = 1 and doc_id is not null").select(F.col("doc_id").cast("long").alias("doc_id")).distinct().withColumn("target", F.lit(True))
     few = good.count() <= MAX_BROADCAST_IDS
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    rows, own = numbered(docs, "doc_id", "text")
+    rows = rows.select(F.col(own[0]).cast("long").alias("doc_id"), F.col(own[1]).alias("text"))
     return rows.join(F.broadcast(good) if few else good, "doc_id", "left").select("doc_id", "text", F.coalesce("target", F.lit(False)).alias("target"))
 
 

@@ -43,7 +43,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridpulse.llm.repetition import common_prefixes, dense, suffix_order
-from gridpulse.llm.text import gram_hashes, hashes, small_batches, table
+from gridpulse.llm.text import gram_hashes, hashes, numbered, small_batches, table
 
 
 @dataclass(frozen=True)
@@ -414,6 +414,8 @@ MAX_BROADCAST_HOSTS = 200_000
 
 def extract(pages: DataFrame, how: Extraction = Extraction()) -> DataFrame:
     """``page_id, url, text, n_repeated`` of each row of ``pages``; the last counts boilerplate tokens outside of the article."""
+    pages, own = numbered(pages, "page_id", "url", "html")
+    pages = pages.select(*[F.col(c).alias(n) for c, n in zip(own, ("page_id", "url", "html"))])
     hosts = pages.groupBy(host_of("url").alias("host")).agg(F.count("*").alias("pages")).where(F.col("pages") > how.group_pages)
     hosts = hosts.select("host", "pages", F.ceil(F.col("pages") / how.group_pages).cast("long").alias("groups"))
     few = hosts.count() <= MAX_BROADCAST_HOSTS

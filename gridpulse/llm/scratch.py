@@ -1,25 +1,18 @@
 """Intermediate tables in the folder that all executors share.
 
-The folder is the one named by ``spark.checkpoint.dir``; only a session
-without that setting gets a temporary folder of its own.  A lost executor
-costs a re-read, not a recomputation.
+The folder is the one named by ``spark.checkpoint.dir``.  A session without
+that setting gets a temporary folder if it runs on one machine, and an error
+on a cluster, whose executors would not see it.  A lost executor costs a
+re-read, not a recomputation.
 """
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
-
-def folder(spark: SparkSession) -> str:
-    named = spark.conf.get("spark.checkpoint.dir", None)
-    if named:
-        return named.rstrip("/")
-    if not spark.sparkContext.getCheckpointDir():
-        spark.sparkContext.setCheckpointDir(tempfile.mkdtemp(prefix="gridpulse-"))
-    return spark.sparkContext.getCheckpointDir().rstrip("/")
+from gridpulse.sources.shared import folder
 
 
 def place(spark: SparkSession, name: str) -> str:

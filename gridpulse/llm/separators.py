@@ -10,14 +10,18 @@ a long file alone.
 
 ``flatten`` makes such files from documents: blocks of tokens as rows, and
 beside them a list of each file's documents in order, without any lengths.
-``blocks_of`` cuts raw files.  Tokens after a file's last separator form an
+``blocks_of`` cuts raw files of any size: those that fit in a row are read by
+Spark, larger ones in ranges.  Tokens after a file's last separator form an
 unfinished document and are not counted.  Null and empty texts are documents
-with no tokens; repeated rows are documents of their own.
+with no tokens; repeated rows are documents of their own, a text of any length
+goes over as many blocks as it needs, and an empty table or file gives no
+documents.  Extra columns are ignored, whatever their names.
 """
 
 from __future__ import annotations
 
 from collections.abc import Iterator
+from urllib.parse import quote
 
 import numpy as np
 import pyarrow as pa
@@ -27,7 +31,7 @@ from pyspark.sql import functions as F
 
 from gridpulse.llm import bytepair
 from gridpulse.llm.scratch import written
-from gridpulse.llm.text import slices, small_batches, table
+from gridpulse.llm.text import numbered, slices, small_batches, table
 
 BLOCK_TOKENS = 1 << 16
 STRETCH = 4096
@@ -52,8 +56,8 @@ def flatten(docs: DataFrame, end: int, path: str, width: int = 2, block_tokens:
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         encode, file = bytepair.encoder(path, special_as_text=True).encode, TaskContext.get().partitionId()
         rest, block, seen = np.zeros(0, kind), 0, 0
-        for piece in slices(batches, text, bytepair.SLICE):
-            ids, offsets = encode(piece.column(text))
+        for piece in slices(batches, "text", bytepair.SLICE):
+            ids, offsets = encode(piece.column("text"))
             tokens = np.insert(ids, offsets[1:], end).astype(kind)
             rest = np.concatenate((rest, tokens))
             full = len(rest) // block_tokens
@@ -63,15 +67,46 @@ def flatten(docs: DataFrame, end: int, path: str, width: int = 2, block_tokens:
         if len(rest):
             yield rows(file, [rest.tobytes()], [], [], block)
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias(text)).mapInArrow(scan, FLAT)
+    numbers, own = numbered(docs, doc_id, text)
+    return numbers.select(F.col(own[0]).cast("long").alias("doc_id"), F.col(own[1]).alias("text")).mapInArrow(scan, FLAT)
 
 
-def blocks_of(spark, path: str, width: int = 2, block_tokens: int = BLOCK_TOKENS) -> DataFrame:
-    """``file, block, data`` of raw token files that Spark can read; ``file`` is a hash of the path."""
+#: Bytes from which on a file is read in ranges.
+RANGED = 1 << 30
+
+
+def blocks_of(spark, path: str, width: int = 2, block_tokens: int = BLOCK_TOKENS, ranged: int = RANGED) -> DataFrame:
+    """``file, block, data`` of raw token files; ``file`` is a hash of the path.
+
+    Files of less than ``ranged`` bytes come as rows from any store that Spark
+    reads.  Of larger ones Spark lists the sizes and deals out the blocks, and
+    each task reads its own through Arrow's file systems (local, HDFS, S3, GCS).
+    """
     step = width * block_tokens
     files = spark.read.format("binaryFile").load(path).where("length > 0")
-    parts = F.sequence(F.lit(0).cast("long"), F.floor((F.col("length") - 1) / step).cast("long"))
-    return files.select(F.xxhash64("path").alias("file"), "content", F.explode(parts).alias("block")).select("file", "block", F.expr(f"substring(content, cast(block * {step} + 1 as int), {step})").alias("data"))
+    parts = F.explode(F.sequence(F.lit(0).cast("long"), F.floor((F.col("length") - 1) / step).cast("long"))).alias("block")
+    small = files.where(F.col("length") < ranged).select(F.xxhash64("path").alias("file"), "content", parts)
+    small = small.select("file", "block", F.expr(f"substring(content, cast(block * {step} + 1 as int), {step})").alias("data"))
+    # content is not selected here, so it is not read
+    large = files.where(F.col("length") >= ranged).select("path", F.xxhash64("path").alias("file"), parts)
+
+    def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        from pyarrow import fs
+
+        opened: tuple = (None, None)
+        for batch in batches:
+            for path, file, block in zip(*(batch.column(c).to_pylist() for c in ("path", "file", "block"))):
+                if opened[0] != path:
+                    scheme, rest = path.split(":", 1)
+                    rest = rest if rest.startswith("//") else f"//{rest}"
+                    store, place = fs.FileSystem.from_uri(f"{scheme}:{quote(rest, safe='/:@')}")
+                    opened = path, store.open_input_file(place)
+                data = opened[1].read_at(step, block * step)
+                yield pa.RecordBatch.from_arrays([pa.array([file], pa.int64()), pa.array([block], pa.int64()), pa.array([data], pa.binary())], ["file", "block", "data"])
+
+    # neighbouring blocks go to one task, so that a file is opened once in it
+    dealt = large.withColumn("turn", F.floor(F.col("block") / STRETCH)).repartition("path", "turn").sortWithinPartitions("path", "block").select("path", "file", "block")
+    return small.unionByName(dealt.mapInArrow(read, "file long, block long, data binary"))
 
 
 def separators(blocks: DataFrame, end: int, width: int = 2) -> DataFrame:

@@ -35,7 +35,7 @@ from pyspark.sql import functions as F
 
 from gridpulse.llm import bytepair
 from gridpulse.llm.scratch import place
-from gridpulse.llm.text import slices, small_batches, table
+from gridpulse.llm.text import numbered, slices, small_batches, table
 
 SHARD_TOKENS = 1 << 18
 STEP = 512
@@ -253,7 +253,8 @@ def write(docs: DataFrame, folder: str, path: str, levels: int = 16, end: int =
         if held:
             yield shard(part, seq, ids, sizes, tokens)
 
-    rows = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    rows, own = numbered(docs, doc_id, text)
+    rows = rows.select(F.col(own[0]).cast("long").alias("doc_id"), F.col(own[1]).alias("text"))
     rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text").mapInArrow(scan, SHARD).write.option("compression", "none").parquet(folder)
 
 

@@ -52,6 +52,20 @@ def test_repetition_equals_brute_force():
         assert (out[5][i].as_py(), out[6][i].as_py(), spans) == (len(covered), longest, covered)
 
 
+def test_repetition_of_a_very_long_text_takes_seconds():
+    rng = random.Random(18)
+    part = " ".join(rng.choice("abcdefgh") for _ in range(100_000))
+    began = time.time()
+    out = repetition.judge(pa.RecordBatch.from_arrays([pa.array(["word " * 300_000, f"{part} x {part}"])], ["text"]), "text", repetition.Rules())
+    assert [x.as_py() for x in out[6]] == [299_999, 100_000] and time.time() - began < 20
+
+
+def test_repetition_stage_returns_the_columns_that_it_got(spark):
+    rows = docs(spark, ["a b c", " ".join(f"w{i}" for i in range(60)), None]).selectExpr("*", "1 as Kept", "2 as N_WORDS", "3 as `a``.b`", "4 as _0")
+    out = repetition.stage(spark, rows, "")
+    assert out.columns == rows.columns and [(r["doc_id"], r["Kept"], r["N_WORDS"], r["_0"]) for r in out.collect()] == [(1, 1, 2, 4)]
+
+
 def test_repetition_on_odd_rows(spark):
     rows = {r["doc_id"]: r for r in repetition.repetition(docs(spark, ODD).withColumn("kept", F.lit("clash"))).collect()}
     assert [rows[i]["n_words"] for i in range(len(ODD))] == [0, 0, 0, 0, 1, 1, 7, 2, 5000, 1]
@@ -329,6 +343,28 @@ def test_raw_token_files(spark, tmp_path):
     assert [r["n_tokens"] for r in found.orderBy("ordinal").collect()] == [1, 1, 0, 3]
 
 
+def test_raw_token_files_in_ranges(spark, tmp_path):
+    rng = random.Random(16)
+    want = []
+    for name in "ab":
+        x = np.array([rng.choice([5, 7, 9]) for _ in range(1000)], "<u2")
+        (tmp_path / f"{name} é.bin").write_bytes(x.tobytes())
+        at = np.flatnonzero(x == 9)
+        want += np.diff(np.concatenate(([-1], at))).tolist()
+    (tmp_path / "empty.bin").write_bytes(b"")
+    for ranged in (1, 1 << 30):
+        found = separators.lengths(separators.separators(separators.blocks_of(spark, str(tmp_path), block_tokens=7, ranged=ranged), 9), 5)
+        assert sorted(r["n_tokens"] for r in found.collect()) == sorted(n - 1 for n in want)
+
+
+def test_token_counts_of_no_repeated_and_null_rows(spark):
+    rows = spark.createDataFrame([(1, "a b", 1, 2), (1, "a b", 1, 2), (None, None, None, None)], "DOC_ID bigint, Text string, file int, `a``.b` int")
+    flat = separators.flatten(rows, separators.END, bytepair.vocabulary())
+    n = len(_reference(True)("a b"))
+    assert sorted((r["doc_id"] or 0, r["n_tokens"]) for r in separators.token_counts(flat, separators.END).collect()) == [(0, 0), (1, n), (1, n)]
+    assert separators.token_counts(separators.flatten(rows.where("false"), separators.END, bytepair.vocabulary()), separators.END).count() == 0
+
+
 def test_wavelet_matrix():
     rng = random.Random(8)
     for n in (0, 1, 63, 64, 511, 512, 513, 2000):
@@ -397,6 +433,35 @@ def test_pages_without_article_lose_what_the_host_repeats(spark):
     assert found == {**{i: f"own text number {i} of <b> stays" for i in range(5)}, 10: shared, 11: "", 12: ""}
 
 
+def test_a_malformed_page_takes_its_length():
+    for page in ('<b ' * 300_000 + '"', '<b "' * 250_000, "<p don't>x " * 100_000, "<b><div>" + "<i>" * 150_000 + "</b>" * 150_000, '<a href="x' * 100_000, "<" * 500_000, "<!--" * 250_000, "<script>" * 120_000):
+        began = time.time()
+        pages.blocks(page)
+        assert time.time() - began < 5
+
+
+def test_pages_keep_prose_that_only_has_a_listed_word_in_a_name():
+    page = '<article><p class="search-term">kept <span class="related-word">too</span></p><div class="share-buttons">gone</div><p class="advert">gone</p><svg class=x /><p>and this</p></article>'
+    assert pages.article(pages.blocks(page)) == ["kept too", "and this"]
+
+
+@pytest.mark.parametrize("group_pages", [4, 1000])
+def test_notices_in_articles_go_by_the_host_s_repeats(spark, group_pages):
+    rng = random.Random(17)
+    own = [" ".join(f"w{rng.randrange(5000)}" for _ in range(30)) for _ in range(24)]
+    share, few = "Share this story with your friends on the network", "a passage that some articles of the host have in common"
+    rows = [(i, f"http://h.example/{i}", f"<article><p>{own[i]}</p>{f'<p>{few}</p>' if i < 9 else ''}<p>{share}</p></article>", 1, "x") for i in range(20)]
+    rows += [(100 + i, "http://copies.example/", f"<article><p>{own[20]}</p><p>{share}</p></article>", 1, "x") for i in range(12)]  # copies are whole articles
+    rows += [(None, None, None, None, None)] * 2
+    df = spark.createDataFrame(rows, "page_id bigint, url string, html string, host int, `Text.a` string").repartition(3)
+    got = {r["page_id"]: r["text"] for r in pages.extract(df, pages.Extraction(group_pages=group_pages)).collect()}
+    assert got[0] == f"{own[0]} {few}" and got[15] == own[15] and got[None] == ""
+    assert got[100] == f"{own[20]} {share}"
+    off = {r["page_id"]: r["text"] for r in pages.extract(df, pages.Extraction(group_pages=group_pages, notice_share=2.0, min_pages=10**6)).collect()}
+    assert off[15] == f"{own[15]} {share}"
+    assert pages.extract(df.where("false")).count() == 0
+
+
 def test_repeated_tokens_equal_brute_force():
     rng = random.Random(9)
     for _ in range(100):
@@ -477,6 +542,14 @@ def test_cross_entropy_counts_every_word(spark, monkeypatch):
     assert got[60]["background_bits"] != got[61]["background_bits"] == got[62]["background_bits"]
 
 
+def test_cross_entropy_of_no_and_null_rows_and_clashing_columns(spark):
+    rows = spark.createDataFrame([(1, "a b", 1), (1, "a b", 1), (None, None, None), (2, "c" * 100_000, 1)], "DOC_ID bigint, Text string, target int")
+    labels = spark.createDataFrame([(1, 1, 0)], "doc_id bigint, quality int, toxic int")
+    got = crossentropy.scores(rows, labels).collect()
+    assert len(got) == 4 and len({(r["doc_id"], r["difference"]) for r in got}) == 3
+    assert crossentropy.scores(rows, labels.where("false")).count() == 4 and crossentropy.scores(rows.where("false"), labels).count() == 0
+
+
 # ---- 9
 
 
