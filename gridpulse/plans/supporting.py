@@ -9,7 +9,7 @@ from gridpulse.functions import sqlapi, udfs
 from gridpulse.model import DAY, DILATED, HOUR, Profile, cents, loads, micros
 from gridpulse.operators import asof, forecast, outlier
 from gridpulse.plans.oracles import E, H6, LINES, WINDOWS, live, sql, ticks
-from gridpulse.sources import tables
+from gridpulse.sources import sinks, tables
 from gridpulse.streaming import drivers
 
 P = DILATED
@@ -26,12 +26,10 @@ def scan_lineitem(s: SparkSession, d: str) -> DataFrame:
 
 def readings_by_day(s: SparkSession, d: str) -> DataFrame:
     """Written by day, read back for one day: only that folder is opened."""
-    import tempfile
-
-    shared = s.conf.get("spark.checkpoint.dir", None)
-    path = f"{shared or tempfile.mkdtemp(prefix='gridpulse-')}/by-day-{abs(hash((d, 'by-day')))}"
-    loads(s, d).withColumn("day", F.expr(f"t_us div {DAY}")).write.mode("overwrite").partitionBy("day").parquet(path)
-    return s.read.parquet(path).where("day = 19730").select("event_id", "plug_key", "t_us", "v")
+    path = drivers.place(s, "by-day")
+    rows = loads(s, d).withColumn("day", F.expr(f"t_us div {DAY}"))
+    sinks.parquet(rows, path, ("day",))
+    return s.read.schema(rows.schema).parquet(path).where("day = 19730").select("event_id", "plug_key", "t_us", "v")
 
 
 def li_by_house(s: SparkSession, d: str) -> DataFrame:

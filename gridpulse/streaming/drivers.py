@@ -8,7 +8,6 @@ write each batch once.
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -16,7 +15,7 @@ from pyspark.sql import functions as F
 
 from gridpulse.model import DAY, DILATED, HOUR, Profile, from_events, repeated
 from gridpulse.plans.oracles import DUP, E, FORECASTS, LADDER, forecast, shed, slices, sql, windows
-from gridpulse.sources import tables
+from gridpulse.sources import shared, tables
 from gridpulse.streaming import processors
 
 DELAY = "1 hour"
@@ -28,8 +27,7 @@ def configure(spark: SparkSession) -> None:
 
 
 def place(spark: SparkSession, name: str) -> str:
-    shared = spark.conf.get("spark.checkpoint.dir", None)
-    return f"{(shared or tempfile.mkdtemp(prefix='gridpulse-')).rstrip('/')}/{name}-{uuid.uuid4().hex}"
+    return f"{shared.folder(spark)}/{name}-{uuid.uuid4().hex}"
 
 
 def readings(spark: SparkSession, sf_dir: str, files: int = 1) -> DataFrame:
