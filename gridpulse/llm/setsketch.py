@@ -13,9 +13,12 @@ of candidate buckets.
 3. The order of two sketches' registers gives the likelihood of their
    similarity, which is maximised jointly; clearly dissimilar candidates go.
 4. The rest are verified on full sets, and links make components.
-5. A larger bucket whose members still are in several components is searched
-   exactly: its members outside its main component are compared with all of
-   them, in tiles of bounded size that emit a spanning forest of the links.
+5. Where members of a larger bucket still are in several components, those
+   outside the bucket's main one are joined exactly with the members of all
+   such buckets: shingles in order of rarity, only the first ones of a set
+   being looked up, and only where place and size leave room for a link.  Of
+   two components the likeliest pair is verified first; the pairs of those
+   that it leaves apart are verified all.
 
 Nothing here gathers a bucket in one task or emits all pairs of a group.
 """
@@ -23,18 +26,18 @@ Nothing here gathers a bucket in one task or emits all pairs of a group.
 from __future__ import annotations
 
 import hashlib
+import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridpulse.llm.components import components
 from gridpulse.llm.scratch import written
-from gridpulse.llm.text import gram_hashes, hashes, mix, slices, small_batches, table, words
+from gridpulse.llm.text import as_before, gram_hashes, hashes, mix, numbered, slices, small_batches, table, words
 
 
 @dataclass(frozen=True)
@@ -49,7 +52,6 @@ class Sketching:
     slack: float = 0.2  # about five standard deviations of the estimate
     small_bucket: int = 6
     hubs: int = 2
-    tile: int = 256
 
     @property
     def registers(self) -> int:
@@ -124,32 +126,43 @@ def sketches(docs: DataFrame, how: Sketching, doc_id: str = "doc_id", text: str
     small_batches(docs.sparkSession)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for piece in slices(batches, text):
-            sets = shingle_sets(piece.column(text), how.shingle_words)
+        for piece in slices(batches, "text"):
+            sets = shingle_sets(piece.column("text"), how.shingle_words)
             yield pa.RecordBatch.from_arrays(
                 [
                     piece.column("doc_id"),
                     pa.array([len(s) for s in sets], pa.int64()),
-                    pa.array([hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets], pa.binary()),
+                    pa.array([digest(s) for s in sets], pa.binary()),
                     pa.array([sketch(s, how).tobytes() if len(s) else None for s in sets], pa.binary()),
                 ],
                 ["doc_id", "n_shingles", "same", "sketch"],
             )
 
-    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias(text)).mapInArrow(scan, "doc_id long, n_shingles long, same binary, sketch binary")
+    return docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text")).mapInArrow(scan, "doc_id long, n_shingles long, same binary, sketch binary")
+
+
+def digest(elements: np.ndarray) -> bytes | None:
+    """What equal sets have in common; nothing for empty ones."""
+    return hashlib.blake2b(elements.tobytes(), digest_size=16).digest() if len(elements) else None
 
 
 def full_sets(docs: DataFrame, how: Sketching) -> DataFrame:
+    """``rep, set`` of rows ``doc_id, same, text`` whose text has the set of ``same``, each id once in a task."""
     small_batches(docs.sparkSession)
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seen = set()
         for piece in slices(batches, "text"):
-            sets = shingle_sets(piece.column("text"), how.shingle_words)
-            offsets = np.concatenate(([0], np.cumsum([len(s) for s in sets]))).astype(np.int32)
-            flat = pa.array(np.concatenate([*sets, np.zeros(0, np.uint64)]).view(np.int64))
-            yield pa.RecordBatch.from_arrays([piece.column("doc_id"), pa.ListArray.from_arrays(pa.array(offsets), flat)], ["rep", "set"])
+            found = []
+            for rep, same, own in zip(piece.column("doc_id").to_pylist(), piece.column("same").to_pylist(), shingle_sets(piece.column("text"), how.shingle_words)):
+                if rep not in seen and digest(own) == same:
+                    seen.add(rep)
+                    found.append((rep, own))
+            offsets = np.concatenate(([0], np.cumsum([len(s) for _, s in found]))).astype(np.int32)
+            flat = pa.array(np.concatenate([*(s for _, s in found), np.zeros(0, np.uint64)]).view(np.int64))
+            yield pa.RecordBatch.from_arrays([pa.array([r for r, _ in found], pa.int64()), pa.ListArray.from_arrays(pa.array(offsets), flat)], ["rep", "set"])
 
-    return docs.select("doc_id", "text").mapInArrow(scan, "rep long, set array<long>")
+    return docs.select("doc_id", "same", "text").mapInArrow(scan, "rep long, set array<long>")
 
 
 def buckets(classes: DataFrame, how: Sketching) -> tuple[DataFrame, DataFrame]:
@@ -173,7 +186,7 @@ def candidates(members: DataFrame, how: Sketching) -> DataFrame:
 
 
 def likely(pairs: DataFrame, classes: DataFrame, how: Sketching) -> DataFrame:
-    """Pairs whose sketches do not rule a link out."""
+    """``a, b, j``: pairs whose sketches do not rule a link out, and their estimated similarity."""
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -182,11 +195,12 @@ def likely(pairs: DataFrame, classes: DataFrame, how: Sketching) -> DataFrame:
                 greater, less = (x > y).sum(1), (x < y).sum(1)
                 n_a, n_b = (b.column(c).to_numpy().astype(np.float64) for c in ("na", "nb"))
                 j = similarity(greater, less, how.registers - greater - less, n_a, n_b, how.base)
-                yield b.filter(pa.array(j >= how.percent / 100 - how.slack)).select(["a", "b"])
+                found = pa.RecordBatch.from_arrays([b.column("a"), b.column("b"), pa.array(j)], ["a", "b", "j"])
+                yield found.filter(pa.array(j >= how.percent / 100 - how.slack))
 
     side = lambda c: classes.select(F.col("rep").alias(c), F.col("n_shingles").alias(f"n{c}"), F.col("sketch").alias(f"s{c}"))
     joined = pairs.join(side("a"), "a").join(side("b"), "b").where(100 * F.least("na", "nb") >= how.percent * F.greatest("na", "nb"))
-    return joined.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(scan, "a long, b long")
+    return joined.select("a", "b", "na", "nb", "sa", "sb").mapInArrow(scan, "a long, b long, j double")
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
@@ -196,76 +210,100 @@ def confirmed(pairs: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
     return both.where(100 * shared >= how.percent * (F.size("x") + F.size("y") - shared)).select("a", "b")
 
 
-def links_in_tile(stray: list, others: list, percent: int) -> list[tuple[int, int]]:
-    """A spanning forest of the links between ``stray`` and ``others``; each entry is id, label and sorted set."""
-    root: dict = {}
+#: Set sizes are in classes, each wider by this factor than the one before.
+SIZE_CLASS = 1.05
 
-    def find(x):
-        while root.setdefault(x, x) != x:
-            root[x] = root[root[x]]
-            x = root[x]
-        return x
 
-    sizes = np.array([len(o[2]) for o in others])
-    found = []
-    for one, label, own in stray:
-        for k in np.flatnonzero((100 * np.minimum(sizes, len(own)) >= percent * np.maximum(sizes, len(own)))):
-            other, their, elements = others[k]
-            if find(label) == find(their):
-                continue
-            shared = int(np.isin(own, elements, assume_unique=True, kind="sort").sum()) if len(own) + len(elements) > 4000 else len(own) + len(elements) - len(np.union1d(own, elements))
-            if 100 * shared >= percent * (len(own) + len(elements) - shared):
-                root[find(label)] = find(their)
-                found.append((one, other))
-    return found
+def size_class(size) -> Column:
+    return F.floor(F.log(size.cast("double")) / math.log(SIZE_CLASS)).cast("int")
 
 
-def strays(members: DataFrame, labels: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
-    """Links that larger buckets still hide between their components."""
+def open_members(members: DataFrame, labels: DataFrame, how: Sketching) -> DataFrame:
+    """``rep, label, stray`` of the members of larger buckets that have several components; strays are outside of a bucket's main one."""
     large = members.where(F.col("n") > how.small_bucket).select("key", "rep")
     named = written(large.join(labels, large["rep"] == labels["node"], "left").select("key", "rep", F.coalesce("component", "rep").alias("label")), "named")
     per = named.groupBy("key", "label").agg(F.count("*").alias("n"))
     open_ = per.groupBy("key").agg(F.max(F.struct("n", "label"))["label"].alias("main"), F.max("n").alias("most"), F.sum("n").alias("n")).where("most < n")
-    open_ = written(open_.select("key", "main", F.ceil(F.col("n") / how.tile).alias("m"), F.ceil((F.col("n") - F.col("most")) / how.tile).alias("s")), "open")
-    live = named.join(open_, "key").withColumn("stray", F.col("label") != F.col("main"))
-    at = lambda parts: F.pmod(F.xxhash64("rep"), parts).cast("long")
-    last = lambda parts: F.sequence(F.lit(0).cast("long"), parts.cast("long") - 1)
-    wide = live.select("key", "rep", "label", F.lit(False).alias("stray"), at(F.col("m")).alias("j"), F.explode(last(F.col("s"))).alias("i"))
-    tall = live.where("stray").select("key", "rep", "label", F.lit(True).alias("stray"), F.explode(last(F.col("m"))).alias("j"), at(F.col("s")).alias("i"))
-    rows = wide.unionByName(tall).join(sets, "rep")
+    return named.join(open_.select("key", "main"), "key").groupBy("rep", "label").agg(F.max(F.col("label") != F.col("main")).alias("stray"))
 
-    def tile(pdf: pd.DataFrame) -> pd.DataFrame:
-        part = lambda flag: [(r, l, np.asarray(s)) for r, l, s, k in zip(pdf["rep"], pdf["label"], pdf["set"], pdf["stray"]) if k == flag]
-        return pd.DataFrame(links_in_tile(part(True), part(False), how.percent), columns=["a", "b"], dtype="int64")
 
-    return rows.groupBy("key", "i", "j").applyInPandas(tile, "a long, b long")
+def stray_pairs(found: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
+    """Distinct pairs a < b of a stray and a member of another component that can be links, by a join of rare shingles.
+
+    A link's sets of m and n shingles share t / (1 + t) * (m + n) or more.  If
+    their first common shingle, in an order that holds for all sets, stands at
+    a place, at most the rest of the set from there on is shared.
+    """
+    t = how.percent / 100
+    own = sets.join(found.select("rep"), "rep", "left_semi")
+    elements = own.select("rep", F.explode("set").alias("e"))
+    known = elements.groupBy("e").agg(F.count("*").alias("df"))
+    ordered = elements.join(known, "e").groupBy("rep").agg(F.array_sort(F.collect_list(F.struct("df", "e"))).alias("xs"), F.count("*").alias("size"))
+    first = ordered.withColumn("xs", F.slice("xs", F.lit(1), (F.col("size") - F.ceil(F.col("size") * t) + 1).cast("int")))
+    posts = first.select("rep", "size", F.posexplode("xs").alias("i", "x")).where("x.df > 1").select("rep", "size", "i", F.col("x.e").alias("e"))
+    posts = written(posts.join(found, "rep"), "posts")
+    # a partner is no larger than what is left from the place on allows
+    most = F.least(F.col("size") / t, (F.col("size") - F.col("i")) * ((1 + t) / t) - F.col("size"))
+    classes = F.when(most >= F.col("size") * t, F.sequence(size_class(F.col("size") * t), size_class(most)))
+    left = posts.where("stray").select("rep", "label", "size", "i", "e", F.explode(classes).alias("c"))
+    right = posts.select(F.col("rep").alias("other"), F.col("label").alias("their"), F.col("size").alias("m"), F.col("i").alias("j"), "e", size_class(F.col("size")).alias("c"))
+    room = F.least(F.col("size") - F.col("i"), F.col("m") - F.col("j")) >= F.ceil((F.col("size") + F.col("m")) * (t / (1 + t)) - 1e-6)
+    joined = left.join(right, ["e", "c"]).where((F.col("label") != F.col("their")) & room)
+    return joined.select(F.least("rep", "other").alias("a"), F.greatest("rep", "other").alias("b")).distinct()
+
+
+def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
+    """Pairs of different components, with these as ``la`` and ``lb``, the smaller first."""
+    side = lambda c: labels.select(F.col("node").alias(c), F.col("component").alias(f"l{c}"))
+    named = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
+    named = named.withColumn("la", F.coalesce("la", "a")).withColumn("lb", F.coalesce("lb", "b")).where("la <> lb")
+    return named.withColumn("low", F.least("la", "lb")).withColumn("lb", F.greatest("la", "lb")).withColumn("la", F.col("low")).drop("low")
+
+
+def shared_ids(rows: DataFrame, classes: DataFrame) -> DataFrame:
+    """Links between a class and the ids of its rows that have other texts, too."""
+    several = rows.where("same is not null and doc_id is not null").groupBy("doc_id").agg(F.min("same").alias("x"), F.max("same").alias("y")).where("x <> y").select("doc_id")
+    return rows.join(several, "doc_id").select("doc_id", "same").distinct().join(classes, "same").select(F.col("rep").alias("a"), F.col("doc_id").alias("b"))
 
 
 def near_duplicates(docs: DataFrame, how: Sketching = Sketching(), doc_id: str = "doc_id", text: str = "text") -> DataFrame:
     """One row for each row of ``docs``: ``doc_id, n_shingles, class_id, component_id, kept``.
 
     ``class_id`` is the smallest id with an equal set, ``component_id`` the
-    smallest that links reach.  Empty and null texts stand alone.  Rows that
-    share an id are one document; rows without an id are never kept.
+    smallest that links reach.  Empty and null texts stand alone.  All rows of
+    an id are in one component, whatever their texts.  A row without an id
+    has no component of its own: it is linked with nothing, never ``kept`` and
+    none else's reason to go.  An empty table gives an empty result; extra
+    columns are ignored, whatever their names.
     """
-    docs = docs.select(F.col(doc_id).cast("long").alias("doc_id"), F.col(text).alias("text"))
+    numbers, own = numbered(docs, doc_id, text)
+    docs = numbers.select(F.col(own[0]).cast("long").alias("doc_id"), F.col(own[1]).alias("text"))
     rows = written(sketches(docs, how), "sketches")
     classes = written(rows.where("same is not null and doc_id is not null").groupBy("same").agg(F.min("doc_id").alias("rep"), F.max("n_shingles").alias("n_shingles"), F.max("sketch").alias("sketch")), "classes")
     members, _ = buckets(classes, how)
     pairs = written(likely(candidates(members, how), classes, how), "pairs")
     large = members.where(F.col("n") > how.small_bucket)
-    ids = written(pairs.select(F.col("a").alias("doc_id")).union(pairs.select("b")).union(large.select("rep")).distinct(), "ids")
+    wanted = pairs.select(F.col("a").alias("rep")).union(pairs.select("b")).union(large.select("rep")).distinct()
+    ids = written(classes.join(wanted, "rep", "left_semi").select(F.col("rep").alias("doc_id"), "same"), "ids")
     few = ids.count() <= MAX_BROADCAST_IDS
-    sets = written(full_sets(docs.join(F.broadcast(ids) if few else ids, "doc_id", "left_semi"), how), "sets")
-    edges = written(confirmed(pairs, sets, how), "links")
+    sets = written(full_sets(docs.join(F.broadcast(ids) if few else ids, "doc_id"), how), "sets")
+    if sets.count() > ids.count():  # repeated rows in several tasks
+        sets = written(sets.dropDuplicates(["rep"]), "sets")
+    edges = written(confirmed(pairs, sets, how).unionByName(shared_ids(rows, classes)), "links")
     labels = written(components(edges), "labels")
-    more = written(strays(members, labels, sets, how), "strays")
-    if not more.isEmpty():
-        labels = written(components(edges.unionByName(more)), "labels")
+    found = written(open_members(members, labels, how), "open")
+    if not found.isEmpty():
+        more = written(likely(stray_pairs(found, sets, how), classes, how), "stray-pairs")
+        likeliest = apart(more, labels).groupBy("la", "lb").agg(F.max(F.struct("j", "a", "b")).alias("p")).select("p.a", "p.b")
+        edges = written(edges.unionByName(confirmed(likeliest, sets, how)), "links")
+        labels = written(components(edges), "labels")
+        rest = written(confirmed(apart(more, labels).select("a", "b"), sets, how), "links")
+        if not rest.isEmpty():
+            labels = written(components(edges.unionByName(rest)), "labels")
     reps = classes.select("same", "rep").join(labels, classes["rep"] == labels["node"], "left").select("same", "rep", F.coalesce("component", "rep").alias("component"))
     out = rows.select("doc_id", "n_shingles", "same").join(reps, "same", "left")
-    component = F.coalesce("component", "doc_id")
-    return out.select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("class_id"), component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"))
+    component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
+    return out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("rep", "doc_id")).alias("class_id"), component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(False)).alias("kept"))
 
 
 def query(spark, sf_dir: str) -> DataFrame:
@@ -273,9 +311,10 @@ def query(spark, sf_dir: str) -> DataFrame:
 
 
 def stage(spark, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group stays, the one with the smallest id."""
-    kept = near_duplicates(docs).where("kept").select("doc_id").distinct()
-    return docs.join(kept, "doc_id", "left_semi").select(docs.columns)
+    """One document of each group stays, the one with the smallest id, and so does every row without an id."""
+    gone = near_duplicates(docs).where("doc_id is not null and not kept").select("doc_id").distinct()
+    rows, (own,) = numbered(docs, "doc_id")
+    return as_before(rows.join(gone, F.col(own).cast("long") == F.col("doc_id"), "left_anti"), docs.columns)
 
 
 ORACLE = r"""

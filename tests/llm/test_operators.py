@@ -114,12 +114,37 @@ def test_near_duplicates_equal_brute_force(spark, words):
     rng = random.Random(words)
     texts = [*_family(rng, 40, 4), *_family(rng, 5, 1), *_family(rng, 30, 6), *ODD, "A b C d", "a B c D", "ä b c d"]
     rng.shuffle(texts)
-    found = setsketch.near_duplicates(docs(spark, texts), setsketch.Sketching(shingle_words=words, tile=8)).collect()
+    found = setsketch.near_duplicates(docs(spark, texts), setsketch.Sketching(shingle_words=words)).collect()
     got = {r["doc_id"]: r["component_id"] for r in found}
     assert [got[i] for i in range(len(texts))] == _components(texts, words)
     assert all(r["kept"] == (r["doc_id"] == r["component_id"]) for r in found)
 
 
+def test_strays_are_found_by_rare_shingles(spark):
+    """Every link between open members comes up, and few pairs that are none."""
+    rng = random.Random(19)
+    texts = [*_family(rng, 40, 6), *_family(rng, 40, 9)]
+    base = [f"w{i}" for i in range(60)]
+    texts += [" ".join(base[:49] + [f"u{k}x{i}" for i in range(11)]) for k in range(40)]  # much in common, but no links
+    how = setsketch.Sketching(shingle_words=1)
+    rows = docs(spark, texts)
+    sets = setsketch.full_sets(rows.join(setsketch.sketches(rows, how).select("doc_id", "same"), "doc_id"), how)
+    found = spark.createDataFrame([(i, i, True) for i in range(len(texts))], "rep bigint, label bigint, stray boolean")
+    got = {(r["a"], r["b"]) for r in setsketch.stray_pairs(found, sets, how).collect()}
+    own = [set(t.split()) for t in texts]
+    want = {(i, j) for j in range(len(texts)) for i in range(j) if 100 * len(own[i] & own[j]) >= 80 * len(own[i] | own[j])}
+    assert want <= got and not any(a >= 80 for a, _ in got)
+
+
+def test_rows_without_an_id_stay_and_those_of_an_id_keep_together(spark):
+    long = lambda k: " ".join(f"w{k}x{i}" for i in range(30))
+    rows = spark.createDataFrame([(3, long(1), 0, 1), (7, long(1), 0, 1), (7, long(2), 0, 1), (9, long(2), 0, 1), (None, long(1), 0, 1), (None, long(5), 0, 1), (11, None, 0, 1)], "Doc_Id bigint, text string, KEPT int, `a``.b` int")
+    got = {(r["doc_id"], r["component_id"], r["kept"]) for r in setsketch.near_duplicates(rows).collect()}
+    assert got == {(3, 3, True), (7, 3, False), (9, 3, False), (None, None, False), (11, 11, True)}
+    staged = setsketch.stage(spark, rows, "")
+    assert staged.columns == rows.columns and sorted((r["Doc_Id"] or 0) for r in staged.collect()) == [0, 0, 3, 11]
+
+
 def test_near_duplicates_of_no_and_of_repeated_rows(spark):
     assert setsketch.near_duplicates(docs(spark, ["a"]).where("false")).count() == 0
     found = setsketch.near_duplicates(docs(spark, ["a b c"] * 3, [7, 7, None])).collect()
