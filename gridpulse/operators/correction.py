@@ -9,10 +9,15 @@ without a later work reading stay as they are, and no grid of slices is built.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from collections.abc import Iterator
+
+import pyarrow as pa
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, SECOND, Profile
+from gridpulse.operators.forecast import FORECAST, predict
+from gridpulse.operators.rankindex import SortedListIndex
 
 #: Hundredths of a watt, in thousandths, that a kilowatt hour a second is.
 UNIT = 3_600_000 * 100 * 1000
@@ -23,6 +28,13 @@ def threshold(rate: float, slice_us: int, share: float) -> int:
     return max(1, round(rate * slice_us / SECOND * share))
 
 
+def thresholds(readings: DataFrame, profile: Profile = DILATED, share: float = 0.5) -> DataFrame:
+    """``house_id, plug_key, n_load, threshold``: ``threshold`` for each plug from the rate of its own readings, as of a whole number of microseconds."""
+    per = readings.groupBy("house_id", "plug_key").agg(F.count("*").alias("n_load"), F.min("t_us").alias("a"), F.max("t_us").alias("b")).where("a < b")
+    expected = F.floor(F.col("n_load").cast("decimal(19,0)") * int(profile.slice_us * share * 1000) / (F.col("b") - F.col("a")) / 1000)
+    return per.select("house_id", "plug_key", "n_load", F.greatest(F.lit(1).cast("bigint"), expected.cast("bigint")).alias("threshold"))
+
+
 def runs(slices: DataFrame, profile: Profile = DILATED) -> DataFrame:
     """One row a run with what is known about its ends; ``p`` and ``q`` are the sufficient slices around it."""
     by = Window.partitionBy("house_id", "plug_key").orderBy("slice_id")
@@ -76,22 +88,66 @@ def corrected(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice
     return raw.unionByName(fixed)
 
 
-def causal_forecasts(slices: DataFrame, size: int = 1, profile: Profile = DILATED, basis: str = "slice_start") -> DataFrame:
-    """Forecasts at the close of each window with loads, whose history has only corrections triggered by then.
+def versions(fixed: DataFrame, profile: Profile = DILATED, levels: str = "plug") -> DataFrame:
+    """``house_id, level, key, size, win_id, seen, avg_fp``: a window's average from the moment on at which another of its slices can be seen.
 
-    Columns of a forecast at plug level, and ``visible_from_us``, when it is issued.
+    A slice is seen when it ends, a corrected one when its run's trigger comes.
+    A house's slice is the sum of what can be seen of its plugs.
+    """
+    roles = {"plug": [False], "house": [True], "both": [False, True]}[levels]
+    rows = fixed.withColumn("_house", F.explode(F.array(*map(F.lit, roles))))
+    rows = rows.withColumn("level", F.when(F.col("_house"), F.lit("house")).otherwise(F.lit("plug"))).withColumn("key", F.when(F.col("_house"), F.col("house_id").cast("bigint")).otherwise(F.col("plug_key").cast("bigint")))
+    slices = ["house_id", "level", "key", "slice_id"]
+    # a slice counts once, when anything of it is first seen
+    rows = rows.groupBy(*slices, F.col("visible_from_us").alias("seen")).agg(F.sum("avg_fp").alias("avg_fp"))
+    rows = rows.withColumn("_fresh", (F.row_number().over(Window.partitionBy(*slices).orderBy("seen")) == 1).cast("bigint"))
+    rows = rows.withColumn("size", F.explode(F.array(*[F.lit(int(s)) for s in profile.ladder]))).withColumn("win_id", F.expr("slice_id div size"))
+    window = ["house_id", "level", "key", "size", "win_id"]
+    steps = rows.groupBy(*window, "seen").agg(F.sum("avg_fp").alias("_s"), F.sum("_fresh").alias("_n"))
+    along = Window.partitionBy(*window).orderBy("seen").rowsBetween(Window.unboundedPreceding, 0)
+    return steps.withColumn("_s", F.sum("_s").over(along)).withColumn("_n", F.sum("_n").over(along)).select(*window, "seen", F.expr("_s div _n").alias("avg_fp"))
+
+
+def causal_forecasts(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice_start", levels: str = "plug") -> DataFrame:
+    """Forecasts at the close of each window, from no more than can be seen by then, now and in history.
+
+    Columns of a forecast, and ``visible_from_us``, when it is issued.  Every
+    window's versions and probes of a slot of the day pass in order of time
+    through one scan, which keeps the averages that count at the moment by rank.
     """
-    from gridpulse.operators.forecast import FORECAST, predict
-
-    k = profile.slots(size)
-    rows = corrected(slices, profile, basis)
-    if size != 1:
-        raise ValueError("corrections are per slice; larger windows mix visibilities")
-    past = rows.select("house_id", "plug_key", F.expr(f"slice_id % {k}").alias("_slot"), F.expr(f"slice_id div {k}").alias("_past"), F.col("avg_fp").alias("_value"), F.col("visible_from_us").alias("_seen"))
-    now = rows.where("not corrected").select("house_id", "plug_key", F.col("slice_id").alias("win_id"), F.col("avg_fp").alias("cur_fp"), F.col("visible_from_us"))
-    probe = now.withColumn("_slot", F.expr(f"(win_id + 2) % {k}")).withColumn("_day", F.expr(f"(win_id + 2) div {k}"))
-    joined = probe.join(past, ["house_id", "plug_key", "_slot"], "left")
-    joined = joined.withColumn("_value", F.when((F.col("_past") < F.col("_day")) & (F.col("_seen") <= F.col("visible_from_us")), F.col("_value")))
-    found = joined.groupBy("house_id", "plug_key", "win_id", "cur_fp", "visible_from_us").agg((2 * F.percentile("_value", F.lit(0.5))).cast("bigint").alias("median2"), F.count("_value").alias("n_hist"))
-    found = found.select("house_id", F.lit("plug").alias("level"), F.col("plug_key").cast("bigint").alias("key"), F.lit(size).alias("size"), "win_id", (F.col("win_id") + 2).alias("target_win_id"), "cur_fp", "median2", "n_hist", "visible_from_us")
-    return predict(found).select("house_id", *FORECAST, "visible_from_us")
+    found = versions(corrected(slices, profile, basis), profile, levels)
+    k = F.element_at(F.create_map(*[F.lit(int(x)) for s in profile.ladder for x in (s, profile.slots(s))]), F.col("size")).cast("bigint")
+    close = (F.col("win_id") + 1) * F.col("size") * F.lit(profile.slice_us)
+    last = F.max(F.when(F.col("seen") <= close, F.col("seen"))).over(Window.partitionBy("house_id", "level", "key", "size", "win_id"))
+    rows = found.withColumn("_k", k).withColumn("_close", close).withColumn("_last", last)
+
+    def role(probe: bool) -> Column:
+        at, when = (F.col("win_id") + 2, F.col("_close")) if probe else (F.col("win_id"), F.col("seen"))
+        return F.struct(F.lit(probe).alias("probe"), (at % F.col("_k")).alias("slot"), when.alias("at"))
+
+    roles = F.when(F.col("seen") == F.col("_last"), F.array(role(False), role(True))).otherwise(F.array(role(False)))
+    slot = ["house_id", "level", "key", "size", "slot"]
+    both = rows.withColumn("r", F.explode(roles)).select("house_id", "level", "key", "size", "win_id", "avg_fp", "r.probe", "r.slot", "r.at")
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, known = None, SortedListIndex(), {}
+        for batch in batches:
+            probes, medians, counts = [], [], []
+            for i, (*key, probe, win, value) in enumerate(zip(*(batch.column(c).to_pylist() for c in (*slot, "probe", "win_id", "avg_fp")))):
+                if key != now:
+                    now, held, known = key, SortedListIndex(), {}
+                if probe:
+                    probes.append(i)
+                    medians.append(held.median2())
+                    counts.append(len(held))
+                else:
+                    if win in known:
+                        held.remove(known[win])
+                    held.add(value)
+                    known[win] = value
+            told = batch.take(pa.array(probes, pa.int64()))
+            yield pa.RecordBatch.from_arrays([*(told.column(c) for c in ("house_id", "level", "key", "size", "win_id", "avg_fp", "at")), pa.array(medians, pa.int64()), pa.array(counts, pa.int64())], ["house_id", "level", "key", "size", "win_id", "cur_fp", "visible_from_us", "median2", "n_hist"])
+
+    ordered = both.repartition("house_id", "key", "size", "slot").sortWithinPartitions(*slot, "at", "probe", "win_id")
+    told = ordered.mapInArrow(scan, "house_id int, level string, key bigint, size int, win_id bigint, cur_fp bigint, visible_from_us bigint, median2 bigint, n_hist bigint")
+    return predict(told.withColumn("target_win_id", F.col("win_id") + 2)).select("house_id", *FORECAST, "visible_from_us")

@@ -8,10 +8,17 @@ and levels are made by exploding rows, for a union would lose the partitioning.
 
 from __future__ import annotations
 
+from collections import deque
+from collections.abc import Iterator
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from gridpulse.model import DILATED, FP, Profile
+from gridpulse.operators.rankindex import SortedListIndex
+from gridpulse.operators.sized import small
 
 
 def slices(readings: DataFrame, profile: Profile = DILATED, work: DataFrame | None = None) -> DataFrame:
@@ -68,23 +75,60 @@ def _ahead(column: str, k: str = "_k") -> tuple[Column, Column]:
     return F.expr(f"{column} % {k}"), F.expr(f"{column} div {k}")
 
 
-def history(windows: DataFrame, profile: Profile = DILATED, max_periods: int | None = None) -> DataFrame:
+SLOT = ["house_id", "level", "key", "size", "_slot"]
+
+
+def history(windows: DataFrame, profile: Profile = DILATED, max_periods: int | None = None, impl: str = "frame", still_open: bool = False) -> DataFrame:
     """``windows`` with ``median2`` and ``n_hist``: twice the median, and the number, of averages at the target's time of day on earlier days.
 
     Each row plays two roles, as history in its own slot and as a probe in
-    the slot of its target, two windows ahead; one window function over both
-    gives every probe the days before its target's.
+    the slot of its target, two windows ahead; one ordered pass over both
+    gives every probe the days before its target's, at most ``max_periods`` of
+    them.  For windows that are ``still_open``, which are their target's day before
+    if two make a day, that day does not count.  'frame' is a window function, which sorts the days anew for each
+    probe; 'running' keeps them by rank in one scan, for years of days.
     """
     rows = windows.withColumn("_k", _slots(profile)).withColumn("_probe", F.explode(F.array(F.lit(False), F.lit(True))))
     at = F.when(F.col("_probe"), F.col("win_id") + 2).otherwise(F.col("win_id"))
     rows = rows.withColumn("_at", at).withColumn("_slot", _ahead("_at")[0]).withColumn("_day", _ahead("_at")[1])
+    if still_open:
+        rows = rows.withColumn("_day", F.when(F.col("_probe") & (F.col("_k") == 2), F.col("_day") - 1).otherwise(F.col("_day")))
+    if impl == "running":
+        return _running(rows, windows, max_periods)
     first = Window.unboundedPreceding if max_periods is None else -max_periods
-    earlier = Window.partitionBy("house_id", "level", "key", "size", "_slot").orderBy("_day").rangeBetween(first, -1)
+    earlier = Window.partitionBy(*SLOT).orderBy("_day").rangeBetween(first, -1)
     value = F.when(~F.col("_probe"), F.col("avg_fp"))
     rows = rows.withColumn("median2", (2 * F.percentile(value, F.lit(0.5)).over(earlier)).cast("bigint")).withColumn("n_hist", F.count(value).over(earlier))
     return rows.where("_probe").drop("_k", "_probe", "_at", "_slot", "_day")
 
 
+def _running(rows: DataFrame, windows: DataFrame, max_periods: int | None) -> DataFrame:
+    names = windows.columns
+    schema = T.StructType([*windows.schema.fields, T.StructField("median2", T.LongType()), T.StructField("n_hist", T.LongType())])
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, days = None, SortedListIndex(), deque()
+        for batch in batches:
+            probes, medians, counts = [], [], []
+            for i, (*key, day, probe, value) in enumerate(zip(*(batch.column(c).to_pylist() for c in (*SLOT, "_day", "_probe", "avg_fp")))):
+                if key != now:
+                    now, held, days = key, SortedListIndex(), deque()
+                if probe:
+                    while max_periods is not None and days and days[0][0] < day - max_periods:
+                        held.remove(days.popleft()[1])
+                    probes.append(i)
+                    medians.append(held.median2())
+                    counts.append(len(held))
+                else:
+                    held.add(value)
+                    days.append((day, value))
+            told = batch.select(names).take(pa.array(probes, pa.int64()))
+            yield pa.RecordBatch.from_arrays([*told.columns, pa.array(medians, pa.int64()), pa.array(counts, pa.int64())], [*names, "median2", "n_hist"])
+
+    # probes of a day come before that day's average
+    return rows.repartition("house_id", "key", "size", "_slot").sortWithinPartitions(*SLOT, "_day", F.desc("_probe")).mapInArrow(scan, schema)
+
+
 def history_selfjoin(windows: DataFrame, profile: Profile = DILATED) -> DataFrame:
     """As ``history``, by joining each window with all earlier days: the reference form, quadratic in days."""
     rows = windows.withColumn("_k", _slots(profile))
@@ -125,28 +169,34 @@ def forecasts(readings: DataFrame, profile: Profile = DILATED, levels: str = "pl
     return on_close(rollup(leveled, profile.ladder), profile, alpha)
 
 
-def on_heartbeat(readings: DataFrame, beats: DataFrame, profile: Profile = DILATED, alpha: float = 0.5) -> DataFrame:
-    """A forecast at each heartbeat for each plug with a reading in the window that is open: its running average so far.
+def on_heartbeat(readings: DataFrame, beats: DataFrame, profile: Profile = DILATED, alpha: float = 0.5, levels: str = "plug") -> DataFrame:
+    """A forecast at each heartbeat for each plug, house or 'both' with a reading in the window that is open: the running average so far.
 
-    ``beats`` is a grid of heartbeats.  Readings are summed up to the next
-    heartbeat of their window, then along the window's heartbeats.
+    ``beats`` is a grid of heartbeats, one an interval, so their number is
+    bounded by time.  Readings are summed up to the next heartbeat, the sums
+    run along the window, and what stands is told at each heartbeat until the
+    next sum.  A house's running average is the sum of its plugs'.  No history
+    but that of closed windows counts.
     """
-    order = Window.orderBy("hb_us")  # heartbeats are few: one an interval
-    beats = beats.select(F.col("seq").alias("_b"), "hb_us", F.lead("hb_us").over(order).alias("_next"))
-    sizes = F.explode(F.array(*[F.lit(int(s)) for s in profile.ladder]))
+    own = ["house_id", "plug_key", "size", "win_id"]
+    beats = small(beats.select(F.col("seq").alias("_b"), "hb_us"))
     span = f"(size * {profile.slice_us})"
-    rows = readings.withColumn("_b", F.expr(f"t_us div {profile.hb_us}")).join(beats, "_b")
-    rows = rows.withColumn("hb_us", F.when(F.col("t_us") <= F.col("hb_us"), F.col("hb_us")).otherwise(F.col("_next"))).where("hb_us is not null")
-    rows = rows.withColumn("size", sizes).withColumn("win_id", F.expr(f"t_us div {span}")).where(f"hb_us div {span} = win_id")
-    sums = rows.groupBy("house_id", "plug_key", "size", "win_id", "hb_us").agg(F.sum("v").alias("s"), F.count("*").alias("n"))
-    within = beats.select("hb_us").withColumn("size", sizes).withColumn("win_id", F.expr(f"hb_us div {span}"))
-    idle = sums.select("house_id", "plug_key", "size", "win_id").distinct().join(within, ["size", "win_id"]).select("house_id", "plug_key", "size", "win_id", "hb_us", F.lit(0).cast("bigint").alias("s"), F.lit(0).cast("bigint").alias("n"))
-    steps = sums.unionByName(idle).groupBy("house_id", "plug_key", "size", "win_id", "hb_us").agg(F.sum("s").alias("s"), F.sum("n").alias("n"))
-    so_far = Window.partitionBy("house_id", "plug_key", "size", "win_id").orderBy("hb_us").rowsBetween(Window.unboundedPreceding, 0)
-    running = steps.withColumn("_s", F.sum("s").over(so_far)).withColumn("_n", F.sum("n").over(so_far)).where("_n > 0")
-    running = running.select("house_id", F.lit("plug").alias("level"), F.col("plug_key").cast("bigint").alias("key"), "size", "win_id", F.col("hb_us").alias("issued_us"), F.expr("(_s * 1000) div _n").alias("cur_fp"))
-    closed = rollup(plug_level(slices(readings, profile)), profile.ladder)
-    found = running.join(history(closed, profile).select("house_id", "level", "key", "size", "win_id", "median2", "n_hist"), ["house_id", "level", "key", "size", "win_id"])
+    # an interval's heartbeat is its first reading; all others wait for the next interval's
+    rows = readings.withColumn("_b", F.expr(f"t_us div {profile.hb_us}")).join(beats, "_b").withColumn("_at", F.when(F.col("t_us") <= F.col("hb_us"), F.col("_b")).otherwise(F.col("_b") + 1))
+    rows = rows.withColumn("size", F.explode(F.array(*[F.lit(int(s)) for s in profile.ladder]))).withColumn("win_id", F.expr(f"t_us div {span}"))
+    sums = rows.groupBy(*own, "_at").agg(F.sum("v").alias("s"), F.count("*").alias("n"))
+    along = Window.partitionBy(*own).orderBy("_at")
+    so_far = along.rowsBetween(Window.unboundedPreceding, 0)
+    until = F.least(F.coalesce(F.lead("_at").over(along) - 1, F.col("_last")), F.col("_last"))
+    running = sums.withColumn("_last", F.expr(f"((win_id + 1) * {span} - 1) div {profile.hb_us}"))
+    running = running.withColumn("_s", F.sum("s").over(so_far)).withColumn("_n", F.sum("n").over(so_far)).withColumn("_until", until).where("_at <= _until")
+    told = running.select(*own, F.explode(F.sequence("_at", "_until")).alias("_b"), F.expr("(_s * 1000) div _n").alias("cur_fp")).join(beats, "_b").where(f"hb_us div {span} = win_id")
+    roles = {"plug": [False], "house": [True], "both": [False, True]}[levels]
+    told = told.withColumn("_house", F.explode(F.array(*map(F.lit, roles))))
+    told = told.withColumn("level", F.when(F.col("_house"), F.lit("house")).otherwise(F.lit("plug"))).withColumn("key", F.when(F.col("_house"), F.col("house_id").cast("bigint")).otherwise(F.col("plug_key").cast("bigint")))
+    told = told.groupBy("house_id", "level", "key", "size", "win_id", F.col("hb_us").alias("issued_us")).agg(F.sum("cur_fp").alias("cur_fp"))
+    closed = rollup({"plug": plug_level, "house": house_level, "both": both_levels}[levels](slices(readings, profile)), profile.ladder)
+    found = told.join(history(closed, profile, still_open=True).select("house_id", "level", "key", "size", "win_id", "median2", "n_hist"), ["house_id", "level", "key", "size", "win_id"])
     return predict(found.withColumn("target_win_id", F.col("win_id") + 2), alpha).select("house_id", "issued_us", *FORECAST)
 
 

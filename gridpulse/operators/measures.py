@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterable
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, SECOND, Profile
@@ -27,6 +27,34 @@ def throughput(progress: list[dict]) -> list[float | None]:
     return percentiles(p["processedRowsPerSecond"] for p in progress if p["numInputRows"] > 0)
 
 
+def stage_totals(spark: SparkSession) -> dict[str, float]:
+    """Seconds of task time, processor time, garbage collection and result serialisation, and bytes in, out and shuffled, of all stages so far."""
+    context = spark.sparkContext
+    store = context._jsc.sc().statusStore()
+    stages = store.stageList(None, False, False, context._gateway.new_array(context._jvm.double, 0), None)
+    out = dict.fromkeys(("run_s", "cpu_s", "gc_s", "read_b", "written_b", "shuffled_b", "spilled_b", "shuffle_wait_s", "shuffle_write_s"), 0.0)
+    for i in range(stages.size()):
+        s = stages.apply(i)
+        out["run_s"] += s.executorRunTime() / 1e3
+        out["cpu_s"] += s.executorCpuTime() / 1e9
+        out["gc_s"] += s.jvmGcTime() / 1e3
+        out["read_b"] += s.inputBytes()
+        out["written_b"] += s.outputBytes()
+        out["shuffled_b"] += s.shuffleWriteBytes()
+        out["spilled_b"] += s.diskBytesSpilled()
+        out["shuffle_wait_s"] += s.shuffleFetchWaitTime() / 1e3
+        out["shuffle_write_s"] += s.shuffleWriteTime() / 1e9
+    return out
+
+
+def bottleneck(before: dict[str, float], after: dict[str, float], core_s: float) -> dict[str, float]:
+    """Where the core time of a run went, as shares of it: the JVM's processor time, collection of garbage, waiting for and writing of shuffles, tasks that wait for something else (Python workers, files), and cores without a task (planning, skew, the end of a stage)."""
+    d = {k: after[k] - before[k] for k in after}
+    known = d["cpu_s"] + d["gc_s"] + d["shuffle_wait_s"] + d["shuffle_write_s"]
+    parts = {"jvm_cpu": d["cpu_s"], "garbage": d["gc_s"], "shuffle": d["shuffle_wait_s"] + d["shuffle_write_s"], "python_or_io": max(d["run_s"] - known, 0.0), "idle": max(core_s - d["run_s"], 0.0)}
+    return {k: v / core_s for k, v in parts.items()}
+
+
 def latency(stamped: DataFrame, ingest: str = "ingest_us", emit: str = "emit_us") -> DataFrame:
     """Percentiles in milliseconds between two stamps of the same clock."""
     return stamped.agg(*[F.percentile((F.col(emit) - F.col(ingest)) / 1000, F.lit(p)).alias(f"p{int(100 * p)}") for p in (0.1, 0.5, 0.9)])
@@ -61,7 +89,11 @@ def quarter_fp(found: DataFrame) -> DataFrame:
 
 
 def shed_error(base: DataFrame, thinned: DataFrame) -> DataFrame:
-    """``level, key, size, win_id, err4``: how far forecasts with shedding are from those without, null where either is missing."""
+    """``level, key, size, win_id, err4``: how far forecasts with shedding are from those without, null where shedding leaves none.
+
+    A window all of whose readings are shed is lost, and has to be counted
+    beside the percentiles, which are of those that are left.
+    """
     keys = ["house_id", "level", "key", "size", "win_id"]
     a = quarter_fp(base).select(*keys, F.col("f4").alias("a"))
     b = quarter_fp(thinned).select(*keys, F.col("f4").alias("b"))

@@ -242,6 +242,12 @@ class RankWindow:
         self.index.add(v)
         return left
 
+    def reindex(self, index) -> None:
+        """Go on with another index, which gets what is live."""
+        self.index = index
+        for v in self.values:
+            index.add(v)
+
     def evict(self, t: int) -> list[int]:
         left = []
         while self.times and self.times[0] + self.width <= t:

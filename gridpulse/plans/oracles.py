@@ -65,14 +65,14 @@ def windows(level: str = "plug", source: str = "s", name: str = "w", sizes: str
   FROM ({base}), {sizes} GROUP BY ALL)"""
 
 
-def forecast(name: str = "f", source: str = "w", period: int = 24, mixed: str | None = None) -> str:
-    """History by a self-join of every window with all earlier days of its target's slot."""
+def forecast(name: str = "f", source: str = "w", period: int = 24, mixed: str | None = None, still_open: bool = False) -> str:
+    """History by a self-join of every window with all earlier days of its target's slot, itself aside if it is ``still_open``."""
     mixed = mixed or f"(2 * a.avg_fp + median2) / {4.0 * FP}"
     return f"""{name}_h AS (
   SELECT a.level, a.key, a.size, a.win_id, a.avg_fp, (2 * quantile_cont(b.avg_fp, 0.5))::BIGINT AS median2, count(b.avg_fp) AS n_hist
   FROM {source} a LEFT JOIN {source} b
     ON b.level = a.level AND b.key = a.key AND b.size = a.size
-   AND b.win_id % ({period} // a.size) = (a.win_id + 2) % ({period} // a.size) AND b.win_id // ({period} // a.size) < (a.win_id + 2) // ({period} // a.size)
+   AND b.win_id % ({period} // a.size) = (a.win_id + 2) % ({period} // a.size) AND b.win_id // ({period} // a.size) < (a.win_id + 2) // ({period} // a.size){" AND b.win_id < a.win_id" if still_open else ""}
   GROUP BY ALL),
 {name} AS (
   SELECT level, key, size, win_id, win_id + 2 AS target_win_id, avg_fp AS cur_fp, median2, n_hist,
@@ -142,7 +142,7 @@ def _error(level: str, theta: int) -> str:
     n = f"t{theta}"
     return ",\n".join([shed(str(theta), "d4", n), slices(n, name=f"s{n}"), windows(level, f"s{n}", f"w{n}"), forecast(f"f{n}", f"w{n}"), f"""err{n} AS (
   SELECT {theta} AS theta, size, win_id, abs((CASE WHEN a.n_hist > 0 THEN 2 * a.cur_fp + a.median2 ELSE 4 * a.cur_fp END) - (CASE WHEN b.n_hist > 0 THEN 2 * b.cur_fp + b.median2 ELSE 4 * b.cur_fp END)) AS err4
-  FROM f a JOIN f{n} b USING (level, key, size, win_id))"""])
+  FROM f a LEFT JOIN f{n} b USING (level, key, size, win_id))"""])
 
 
 def shed_error(level: str, thetas: tuple[int, ...], final: str, days: bool = True) -> str:
@@ -156,6 +156,51 @@ def p(q: float) -> str:
 
 
 THETAS = (0, 500, 1000, 2000, 5000)
+LOST = "count(*) AS n_windows, count(*) FILTER (err4 IS NULL) AS n_lost"
+
+
+def bins(level: str, days: bool = True) -> str:
+    percentiles = ", ".join(f"coalesce(round(1000 * quantile_cont(err4, {q})), -1)::BIGINT AS p{int(100 * q)}" for q in (0.1, 0.5, 0.9))
+    return shed_error(level, THETAS, f"SELECT theta, win_id // 6 AS bin, {percentiles}, {LOST} FROM err WHERE size = 1 GROUP BY ALL", days)
+
+
+#: What arrivals leave live, and when the values in a plug's window change.
+CHANGES = [
+    live("arrival"),
+    "d AS (SELECT plug_key, win, t, v, sum(s) AS s FROM (SELECT plug_key, win, enter_us AS t, v, 1 AS s FROM live UNION ALL SELECT plug_key, win, leave_us, v, -1 FROM live WHERE leave_us IS NOT NULL) GROUP BY ALL)",
+]
+AT_MOMENTS = "g AS (SELECT win, m.t_us, (2 * quantile_cont(v, 0.5))::BIGINT AS median2, count(*) AS n_live FROM m JOIN live USING (win) WHERE enter_us <= m.t_us AND (leave_us IS NULL OR leave_us > m.t_us) GROUP BY ALL)"
+
+#: Every house at every reading of any plug, and the shares that differ from the one before.
+ON_UPDATE = sql(
+    E,
+    WINDOWS,
+    live("arrival"),
+    "m AS (SELECT DISTINCT win, t_us FROM e, win)",
+    AT_MOMENTS,
+    "pm AS (SELECT x.plug_key, x.house_id, win, x.t_us, (2 * quantile_cont(l.v, 0.5))::BIGINT AS own2 FROM e x JOIN live l ON l.plug_key = x.plug_key AND enter_us <= x.t_us AND (leave_us IS NULL OR leave_us > x.t_us) GROUP BY ALL)",
+    "ask AS (SELECT g.win, g.t_us, g.median2, plug_key FROM g, (SELECT DISTINCT plug_key FROM e))",
+    "st AS (SELECT a.win, a.t_us, a.median2, p.house_id, p.own2 FROM ask a ASOF JOIN pm p ON p.plug_key = a.plug_key AND p.win = a.win AND p.t_us <= a.t_us)",
+    "sh AS (SELECT win, t_us, house_id, count(*) FILTER (own2 > median2)::BIGINT AS n_above, count(*)::BIGINT AS n_plugs FROM st GROUP BY ALL)",
+    final="SELECT win, t_us, house_id, n_above, n_plugs FROM sh QUALIFY n_above / n_plugs IS DISTINCT FROM lag(n_above / n_plugs) OVER (PARTITION BY win, house_id ORDER BY t_us)",
+)
+
+#: Slices of both levels, each with the moment from which it can be seen.
+SEEN = "csl AS (SELECT 'plug' AS level, plug_key::BIGINT AS key, slice_id, avg_fp, seen FROM cs UNION ALL SELECT 'house', (plug_key // 5)::BIGINT, slice_id, avg_fp, seen FROM cs)"
+
+
+def causal() -> str:
+    """Each window at its close, and each earlier window as it looks at that moment."""
+    return sql(
+        E, WORK, GAP, GRID, corrected("slice_start"), LADDER, SEEN,
+        f"pr AS (SELECT level, key, size, slice_id // size AS win, (slice_id // size + 1) * size * {HOUR} AS tau, (sum(avg_fp) // count(DISTINCT slice_id))::BIGINT AS cur FROM csl, lad WHERE seen <= (slice_id // size + 1) * size * {HOUR} GROUP BY ALL)",
+        """hv AS (SELECT p.level, p.key, p.size, p.win, c.slice_id // p.size AS hw, (sum(c.avg_fp) // count(DISTINCT c.slice_id))::BIGINT AS x FROM pr p JOIN csl c ON c.level = p.level AND c.key = p.key AND c.seen <= p.tau
+  AND (c.slice_id // p.size) % (24 // p.size) = (p.win + 2) % (24 // p.size) AND (c.slice_id // p.size) // (24 // p.size) < (p.win + 2) // (24 // p.size) GROUP BY ALL)""",
+        "h AS (SELECT level, key, size, win, (2 * quantile_cont(x, 0.5))::BIGINT AS median2, count(*) AS n_hist FROM hv GROUP BY ALL)",
+        final=f"""SELECT level, key, size, win AS win_id, win + 2 AS target_win_id, cur AS cur_fp, coalesce(median2, -1) AS median2, coalesce(n_hist, 0) AS n_hist,
+  CASE WHEN n_hist > 0 THEN (2 * cur + median2) / {4.0 * FP} ELSE cur / {float(FP)} END AS forecast, tau AS visible_from_us FROM pr LEFT JOIN h USING (level, key, size, win)""",
+    )
+
 
 _FIRST_TICKS = f"""SELECT win, tick * {H6} AS tick_us"""
 
@@ -196,6 +241,12 @@ ORACLES: dict[str, str] = {
         final="SELECT event_id, 'load' AS kind, v FROM shed UNION ALL SELECT event_id, 'work', v FROM fw WHERE EXISTS (SELECT 1 FROM shed s WHERE s.plug_key = fw.plug_key AND s.t_us = fw.t_us)",
         recursive=True,
     ),
+    "filter_heartbeats": sql(
+        E,
+        DUP,
+        "fl AS (SELECT * FROM dup a WHERE NOT EXISTS (SELECT 1 FROM dup b WHERE b.plug_key = a.plug_key AND b.event_id < a.event_id AND b.t_us >= a.t_us))",
+        final=f"SELECT t_us // {H6} AS seq, min(t_us) AS hb_us FROM fl GROUP BY 1",
+    ),
     "slice_stats": sql(
         E,
         WORK,
@@ -207,6 +258,14 @@ ORACLES: dict[str, str] = {
     "window_ladder_weighted": sql(E, final=" UNION ALL ".join(f"SELECT plug_key, {n}::INT AS size, t_us // {n * HOUR} AS win_id, (sum(v) * 1000 // count(*))::BIGINT AS avg_fp, count(DISTINCT t_us // {HOUR}) AS n_slices FROM e GROUP BY ALL" for n in (1, 2, 4, 8, 12))),
     "house_slices": sql(E, slices(), final="SELECT house_id, slice_id, sum(avg_fp)::BIGINT AS load_fp, count(*) AS n_plugs FROM s GROUP BY ALL"),
     "house_slices_mean": sql(E, final=f"SELECT house_id, t_us // {HOUR} AS slice_id, (sum(v) * 1000 // count(*))::BIGINT AS load_fp, count(DISTINCT plug_key) AS n_plugs FROM e GROUP BY ALL"),
+    "history_running": sql(E, LADDER, slices(), windows(), forecast(), final="SELECT key AS plug_key, size, win_id, coalesce(median2, -1) AS median2, n_hist FROM f"),
+    "history_10_days": sql(
+        E, LADDER, slices(), windows(),
+        """h AS (SELECT a.key, a.size, a.win_id, (2 * quantile_cont(b.avg_fp, 0.5))::BIGINT AS median2, count(b.avg_fp) AS n_hist FROM w a LEFT JOIN w b ON b.key = a.key AND b.size = a.size AND b.win_id % (24 // a.size) = (a.win_id + 2) % (24 // a.size)
+  AND (a.win_id + 2) // (24 // a.size) - b.win_id // (24 // a.size) BETWEEN 1 AND 10 GROUP BY ALL)""",
+        final="SELECT key AS plug_key, size, win_id, coalesce(median2, -1) AS median2, n_hist FROM h",
+    ),
+    "forecast_no_cold_start": sql(E, LADDER, slices(), windows(), forecast(), final=FORECASTS + " WHERE n_hist > 0"),
     "history_median": sql(E, LADDER, slices(), windows(), forecast(), final="SELECT key AS plug_key, size, win_id, coalesce(median2, -1) AS median2, n_hist FROM f"),
     "history_selfjoin": sql(
         E,
@@ -232,7 +291,7 @@ h AS (SELECT *, (2 * quantile_cont(val, 0.5) OVER q)::BIGINT AS median2, count(v
         LADDER,
         slices(),
         windows(),
-        forecast(),
+        forecast(still_open=True),
         f"hb AS (SELECT min(t_us) AS hb FROM e GROUP BY t_us // {H6})",
         f"""o AS (
   SELECT plug_key, size, hb, hb // (size * {HOUR}) AS win_id, (sum(v) * 1000 // count(*))::BIGINT AS cur_fp
@@ -241,6 +300,30 @@ h AS (SELECT *, (2 * quantile_cont(val, 0.5) OVER q)::BIGINT AS median2, count(v
        CASE WHEN f.n_hist > 0 THEN (2 * o.cur_fp + f.median2) / {4.0 * FP} ELSE o.cur_fp / {float(FP)} END AS forecast
 FROM o JOIN f ON f.key = o.plug_key AND f.size = o.size AND f.win_id = o.win_id""",
     ),
+    "forecast_heartbeat_both": sql(
+        E,
+        LADDER,
+        slices(),
+        windows(),
+        forecast(still_open=True),
+        windows("house", name="wh"),
+        forecast("fh", "wh", still_open=True),
+        f"hb AS (SELECT min(t_us) AS hb FROM e GROUP BY t_us // {H6})",
+        f"""o AS (
+  SELECT plug_key, house_id, size, hb, hb // (size * {HOUR}) AS win_id, (sum(v) * 1000 // count(*))::BIGINT AS cur_fp
+  FROM hb, lad, e WHERE t_us <= hb AND t_us >= hb // (size * {HOUR}) * (size * {HOUR}) GROUP BY ALL)""",
+        "ob AS (SELECT 'plug' AS level, plug_key::BIGINT AS key, size, hb, win_id, cur_fp FROM o UNION ALL SELECT 'house', house_id::BIGINT, size, hb, win_id, sum(cur_fp)::BIGINT FROM o GROUP BY ALL)",
+        "fb AS (SELECT * FROM f UNION ALL SELECT * FROM fh)",
+        final=f"""SELECT hb AS issued_us, level, key, size, win_id, win_id + 2 AS target_win_id, ob.cur_fp, coalesce(fb.median2, -1) AS median2, fb.n_hist,
+       CASE WHEN fb.n_hist > 0 THEN (2 * ob.cur_fp + fb.median2) / {4.0 * FP} ELSE ob.cur_fp / {float(FP)} END AS forecast
+FROM ob JOIN fb USING (level, key, size, win_id)""",
+    ),
+    "correction_thresholds": sql(E, final=f"SELECT plug_key, count(*) AS n_load, greatest(1, floor(count(*)::HUGEINT * {12 * HOUR * 500} / (max(t_us) - min(t_us)) / 1000)::BIGINT) AS threshold FROM e GROUP BY plug_key HAVING max(t_us) > min(t_us)"),
+    "forecast_corrected_all": sql(
+        E, WORK, GAP, GRID, corrected("slice_start"), LADDER, "csh AS (SELECT *, (plug_key // 5)::INT AS house_id FROM cs)", windows(source="csh"), windows("house", "csh", "wh"), forecast(), forecast("fh", "wh"),
+        final=FORECASTS + " UNION ALL " + FORECASTS.replace("FROM f", "FROM fh"),
+    ),
+    "forecast_causal_all": causal(),
     "short_runs": sql(E, WORK, GAP, GRID, final="SELECT plug_key, run_start, run_end, n_slices FROM run r WHERE EXISTS (SELECT 1 FROM isl x WHERE x.plug_key = r.plug_key AND x.slice_id = run_end + 1 AND x.n_load > 0)"),
     "corrected_slices": sql(E, WORK, GAP, GRID, corrected("slice_start"), final="SELECT plug_key, slice_id, avg_fp, corrected FROM cs"),
     "corrected_slices_bracket": sql(E, WORK, GAP, GRID, corrected("bracket"), final="SELECT plug_key, slice_id, avg_fp, corrected FROM cs"),
@@ -262,7 +345,7 @@ FROM o JOIN f ON f.key = o.plug_key AND f.size = o.size AND f.win_id = o.win_id"
     "evict_time_arrival": sql(E, WINDOWS, live("arrival"), final="SELECT event_id, win, enter_us, coalesce(leave_us, -1) AS leave_us FROM live"),
     **{
         k: sql(E, WINDOWS, live(ev), final="SELECT x.plug_key, win, x.t_us, (2 * quantile_cont(l.v, 0.5))::BIGINT AS median2, count(*) AS n_live FROM e x JOIN live l ON l.plug_key = x.plug_key AND enter_us <= x.t_us AND (leave_us IS NULL OR leave_us > x.t_us) GROUP BY ALL")
-        for k, ev in (("plug_median", "event_time"), ("plug_median_arrival", "arrival"), ("plug_median_indexed", "event_time"), ("udaf_indexed_median", "event_time"))
+        for k, ev in (("plug_median", "event_time"), ("plug_median_resorted", "event_time"), ("plug_median_arrival", "arrival"), ("plug_median_indexed", "event_time"), ("udaf_indexed_median", "event_time"))
     },
     "plug_updates": sql(
         E,
@@ -290,6 +373,15 @@ FROM o JOIN f ON f.key = o.plug_key AND f.size = o.size AND f.win_id = o.win_id"
         k: sql(E, WINDOWS, live(ev), ticks(), at_ticks(), GLOBAL, final=f"SELECT win, tick * {H6} AS tick_us, median2, n_live FROM g")
         for k, ev in (("global_median_histogram", "event_time"), ("global_median_arrival", "arrival"))
     },
+    "global_median_updates": sql(
+        E, WINDOWS, *CHANGES, "m AS (SELECT DISTINCT win, t AS t_us FROM d WHERE s <> 0)", AT_MOMENTS,
+        final="SELECT win, t_us, median2, n_live FROM g",
+    ),
+    "global_median_moments": sql(
+        E, WINDOWS, *CHANGES, "m AS (SELECT DISTINCT win, t AS t_us FROM d WHERE s <> 0)", AT_MOMENTS,
+        final="SELECT win, t_us, median2, n_live FROM g",
+    ),
+    "share_on_update": ON_UPDATE,
     "plug_flags": sql(E, WINDOWS, live(), ticks(), at_ticks(), GLOBAL, PLUGS, final=f"SELECT win, tick * {H6} AS tick_us, plug_key, own2 > median2 AS above FROM pm JOIN g USING (win, tick)"),
     **{
         k: sql(E, WINDOWS, live(ev), ticks(), at_ticks(), GLOBAL, PLUGS, SHARES, final=f"SELECT win, tick * {H6} AS tick_us, house_id, n_above, n_plugs FROM sh")
@@ -313,14 +405,17 @@ FROM o JOIN f ON f.key = o.plug_key AND f.size = o.size AND f.win_id = o.win_id"
     "activity_profile": sql(E, f"c AS (SELECT t_us // {H6} AS bin, abs(v - lag(v) OVER (PARTITION BY plug_key ORDER BY t_us, event_id)) AS d FROM e)", final="SELECT bin, count(*) AS n FROM c WHERE d > 500 GROUP BY bin"),
     "activity_swing": sql(E, f"c AS (SELECT t_us // {H6} AS bin, abs(v - lag(v) OVER (PARTITION BY plug_key ORDER BY t_us, event_id)) AS d FROM e)", "n AS (SELECT bin, count(*) AS n FROM c WHERE d > 500 GROUP BY bin)", final="SELECT min(n) AS min_n, max(n) AS max_n, max(n)::DOUBLE / min(n) AS max_min_ratio FROM n"),
     "required_rate": sql(E, final=" UNION ALL ".join(f"SELECT {n}::INT AS n_houses, count(*) AS n_readings, count(*) * {float(SECOND)} / (max(t_us) - min(t_us)) AS rate FROM e WHERE house_id < {n}" for n in (10, 20, 40))),
-    "shed_error_plug": shed_error("plug", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL"),
-    "shed_error_house": shed_error("house", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL"),
-    "shed_error_plug_all": shed_error("plug", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL", days=False),
-    "shed_error_house_all": shed_error("house", THETAS, f"SELECT theta, win_id // 6 AS bin, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM err WHERE size = 1 GROUP BY ALL", days=False),
-    "shed_error_by_size": shed_error("plug", THETAS, f"SELECT size, theta, {p(0.5)}, {p(0.9)} FROM err GROUP BY ALL", days=False),
+    "shed_error_plug": bins("plug"),
+    "shed_error_house": bins("house"),
+    "shed_error_plug_all": bins("plug", False),
+    "shed_error_house_all": bins("house", False),
+    "shed_error_by_size": shed_error("plug", THETAS, f"SELECT size, theta, {p(0.5)}, {p(0.9)}, {LOST} FROM err GROUP BY ALL", days=False),
     "forecast_error": sql(
         E, LADDER, slices(), windows(), forecast(), windows("house", name="wh"), forecast("fh", "wh"), "u AS (SELECT * FROM f UNION ALL SELECT * FROM fh)",
         final=f"SELECT level, size, {p(0.1)}, {p(0.5)}, {p(0.9)} FROM (SELECT a.level, a.size, abs(CASE WHEN a.n_hist > 0 THEN 2 * a.cur_fp + a.median2 ELSE 4 * a.cur_fp END - 4 * b.cur_fp) AS err4 FROM u a JOIN u b ON b.level = a.level AND b.key = a.key AND b.size = a.size AND b.win_id = a.target_win_id) GROUP BY ALL",
     ),
     "state_rows": sql(E, slices(), final="SELECT 'plug' AS level, count(*) AS rows, 8 * count(*) AS bytes_est FROM s UNION ALL SELECT 'house', count(DISTINCT (house_id, slice_id)), 8 * count(DISTINCT (house_id, slice_id)) FROM s"),
 }
+
+#: Heartbeats told by plug and by house.
+BY_HEARTBEAT = ORACLES["forecast_heartbeat_both"]

@@ -242,6 +242,9 @@ QUERIES = {
     "above_share": lambda s, d: loads(s, d).groupBy("house_id").agg(F.count_if(F.col("v") > 3450).alias("n_above"), F.count("*").alias("n")),
     "active_plugs": lambda s, d: loads(s, d).groupBy(F.expr(f"t_us div {DAY}").alias("win_id")).agg(F.count_distinct("plug_key").alias("n_plugs")),
     "active_plugs_approx": lambda s, d: loads(s, d).groupBy(F.expr(f"t_us div {DAY}").alias("win_id")).agg(F.approx_count_distinct("plug_key", 0.02).alias("n")),
+    # whether the approximate ones stay within three times their stated error
+    "active_plugs_within": lambda s, d: loads(s, d).groupBy(F.expr(f"t_us div {DAY}").alias("win_id")).agg((F.abs(F.approx_count_distinct("plug_key", 0.02) - F.count_distinct("plug_key")) <= 0.06 * F.count_distinct("plug_key") + 1).alias("within")),
+    "approx_median_within": lambda s, d: loads(s, d).groupBy("house_id").agg(F.percentile_approx("v", 0.5, 1_000_000).alias("med"), F.sort_array(F.collect_list("v")).alias("vs")).select("house_id", (F.abs(F.size(F.filter("vs", lambda v: v <= F.col("med"))) - F.size("vs") / 2) <= F.size(F.filter("vs", lambda v: v == F.col("med"))) + 1).alias("within")),
     "disc_median": lambda s, d: loads(s, d).groupBy("house_id").agg(F.expr("percentile_disc(0.5) WITHIN GROUP (ORDER BY v)").cast("bigint").alias("med")),
     "approx_median": lambda s, d: loads(s, d).groupBy("house_id").agg(F.percentile_approx("v", 0.5, 1_000_000).alias("med")),
     "rank_plugs": rank_plugs,
@@ -297,6 +300,8 @@ ORACLES = {
     "load_pivot": "SELECT (user_id // 5)::INT AS house_id, " + ", ".join(f"coalesce(sum(round(value * 100)::BIGINT) FILTER (event_type = '{t}'), 0)::BIGINT AS \"{t}\"" for t in ("click", "error", "purchase", "signup", "view")) + " FROM events GROUP BY 1",
     "above_share": sql(E, final="SELECT house_id, count(*) FILTER (v > 3450) AS n_above, count(*) AS n FROM e GROUP BY 1"),
     "active_plugs": sql(E, final=f"SELECT t_us // {DAY} AS win_id, count(DISTINCT plug_key) AS n_plugs FROM e GROUP BY 1"),
+    "active_plugs_within": sql(E, final=f"SELECT DISTINCT t_us // {DAY} AS win_id, true AS within FROM e"),
+    "approx_median_within": sql(E, final="SELECT DISTINCT house_id, true AS within FROM e"),
     "disc_median": sql(E, final="SELECT house_id, quantile_disc(v, 0.5) AS med FROM e GROUP BY 1"),
     "rank_plugs": sql(
         E, "p AS (SELECT house_id, plug_key, count(*) AS n FROM e GROUP BY ALL)",

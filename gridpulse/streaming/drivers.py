@@ -14,7 +14,9 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from gridpulse.model import DAY, DILATED, HOUR, Profile, from_events, repeated
-from gridpulse.plans.oracles import DUP, E, FORECASTS, LADDER, forecast, shed, slices, sql, windows
+from gridpulse.operators import shed as shedding
+from gridpulse.operators.sized import small
+from gridpulse.plans.oracles import BY_HEARTBEAT, DUP, E, FORECASTS, ON_UPDATE, LADDER, forecast, shed, slices, sql, windows
 from gridpulse.sources import shared, tables
 from gridpulse.streaming import processors
 
@@ -51,9 +53,38 @@ def stateful(rows: DataFrame, key: str, processor, mode: str = "Append") -> Data
     return rows.groupBy(key).transformWithStateInPandas(processor, processor.OUT, mode, "none")
 
 
-def share_stream(rows: DataFrame, profile: Profile = DILATED) -> DataFrame:
+def share_stream(rows: DataFrame, profile: Profile = DILATED, held: str = "values") -> DataFrame:
     """Shares that change, by plugs in parallel and then one operator for each window."""
-    return stateful(stateful(rows, "plug_key", processors.PlugWindowProcessor(profile)), "win", processors.GlobalShareProcessor())
+    return stateful(stateful(rows, "plug_key", processors.PlugWindowProcessor(profile)), "win", processors.GlobalShareProcessor(held))
+
+
+def with_beats(readings: DataFrame, profile: Profile = DILATED) -> DataFrame:
+    """Readings and, for each house, all heartbeats, as rows of one table: what the filter sends to the forecast."""
+    beats = shedding.heartbeats(readings, profile.hb_us)
+    loads = readings.select("event_id", "house_id", "plug_key", "t_us", "v", F.lit("load").alias("kind"))
+    each = readings.select("house_id").distinct().join(small(beats))  # heartbeats are bounded by time
+    return loads.unionByName(each.select(F.lit(None).cast("bigint").alias("event_id"), "house_id", F.lit(None).cast("bigint").alias("plug_key"), F.col("hb_us").alias("t_us"), F.lit(None).cast("bigint").alias("v"), F.lit("beat").alias("kind")))
+
+
+#: Batches of the table of readings and heartbeats.
+BATCHES = 3
+
+
+def heartbeat_stream(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Forecasts of plugs and houses at each heartbeat, from a stream of both in order of time."""
+    configure(spark)
+    base = place(spark, "beats")
+    rows = with_beats(from_events(tables.events(spark, sf_dir)))
+    ends = rows.agg(F.min("t_us").alias("a"), F.max("t_us").alias("b")).first()
+    for k in range(BATCHES):  # batches follow each other in time; what is in one comes in any order
+        low, high = (ends["a"] + (ends["b"] + 1 - ends["a"]) * i // BATCHES for i in (k, k + 1))
+        rows.where(F.col("t_us").between(low, high - 1)).repartition(4).write.parquet(f"{base}/in/part={k}")
+    out = None
+    for k in range(BATCHES):
+        fed = spark.readStream.schema(rows.schema).parquet(f"{base}/in/part=[0-{k}]")
+        out = stateful(fed, "house_id", processors.HouseForecastProcessor())
+        start(out, f"{base}/out", f"{base}/checkpoint").awaitTermination()
+    return spark.read.schema(out.schema).parquet(f"{base}/out").fillna(-1, ["median2"])
 
 
 def start(out: DataFrame, path: str, checkpoint: str):
@@ -94,7 +125,7 @@ def late_drop(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = from_events(tables.events(spark, sf_dir))
     day = F.col("t_us") / DAY
     for part in (day.between(SPLIT_DAY, SPLIT_DAY + 8), day > SPLIT_DAY + 8, day < SPLIT_DAY):
-        rows.where(part).coalesce(1).write.mode("append").parquet(f"{base}/in")
+        rows.where(part).repartition(1).write.mode("append").parquet(f"{base}/in")
     fed = spark.readStream.schema(rows.schema).option("maxFilesPerTrigger", 1).parquet(f"{base}/in")
     return run(spark, slice_stream(stamped(fed), delay="1 day"), "late").select("plug_key", "slice_id", "n_load", "sum_v")
 
@@ -111,7 +142,9 @@ QUERIES = {
     "stream_stale": _query(lambda r: stateful(repeated(r.drop("ts")), "plug_key", processors.StaleGuard()), "plug_key", "event_id"),
     "stream_shed": _query(lambda r: stateful(r.drop("ts"), "plug_key", processors.VariabilityGate())),
     "stream_forecast": _query(lambda r: stateful(r.drop("ts"), "plug_key", processors.ForecastProcessor())),
+    "stream_forecast_heartbeat": heartbeat_stream,
     "stream_share": _query(lambda r: share_stream(r.drop("ts"))),
+    "stream_share_buckets": _query(lambda r: share_stream(r.drop("ts"), held="buckets")),
     "stream_interval_join": _query(_interval_join),
     "stream_static_join": _enriched,
     "stream_late_drop": late_drop,
@@ -123,6 +156,9 @@ ORACLES = {
     "stream_stale": sql(E, DUP, final="SELECT plug_key, event_id FROM dup a WHERE NOT EXISTS (SELECT 1 FROM dup b WHERE b.plug_key = a.plug_key AND b.event_id < a.event_id AND b.t_us >= a.t_us)"),
     "stream_shed": sql(E, shed(), final="SELECT event_id, plug_key, t_us, v FROM shed", recursive=True),
     "stream_forecast": sql(E, LADDER, slices(), windows(), forecast(), final=FORECASTS + " QUALIFY win_id <> max(win_id) OVER (PARTITION BY key, size)"),
+    "stream_forecast_heartbeat": BY_HEARTBEAT,
+    "stream_share": ON_UPDATE,
+    "stream_share_buckets": ON_UPDATE,
     "stream_interval_join": sql(E, final=f"SELECT a.event_id AS later, b.event_id AS earlier, a.plug_key FROM e a JOIN e b ON a.plug_key = b.plug_key AND b.t_us < a.t_us AND b.t_us >= a.t_us - {HOUR}"),
     "stream_static_join": sql(E, final="SELECT event_id, plug_key, min(t_us) OVER (PARTITION BY plug_key) AS since_us FROM e"),
     "stream_late_drop": sql(E, f"n AS (SELECT * FROM e WHERE t_us >= {SPLIT_DAY * DAY})", slices("n"), final=f"SELECT plug_key, slice_id, n_load, sum_v FROM s WHERE (slice_id + 1) * {HOUR} <= (SELECT max(t_us) // 1000 * 1000 FROM e) - {DAY}"),

@@ -7,6 +7,7 @@ operator, counts per value.
 
 from __future__ import annotations
 
+import json
 from bisect import bisect_left, insort
 from collections.abc import Iterator
 from statistics import median
@@ -15,6 +16,7 @@ import pandas as pd
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from gridpulse.model import DILATED, FP, Profile
+from gridpulse.operators.rankindex import SkipIndex
 
 
 def _ordered(rows: Iterator[pd.DataFrame], by: list[str]) -> pd.DataFrame:
@@ -185,55 +187,242 @@ class PlugWindowProcessor(StatefulProcessor):
         pass
 
 
+class HouseForecastProcessor(StatefulProcessor):
+    """Forecasts of a house and its plugs at each heartbeat; readings and heartbeats come in one stream, by house.
+
+    Time moves on with every row, so slices and windows of all plugs of the
+    house close together, and what is open is told as it stands at a heartbeat.
+    State: the open slice and windows of each plug and of the house, and by
+    rank the averages of each slot of the period, of ``max_periods`` if given.
+    """
+
+    OUT = "issued_us bigint, " + ForecastProcessor.OUT
+
+    def __init__(self, profile: Profile = DILATED, max_periods: int | None = None):
+        self.profile, self.max_periods = profile, max_periods
+
+    def init(self, handle: StatefulProcessorHandle) -> None:
+        self.open = handle.getValueState("open", "state string")
+        self.past = handle.getMapState("past", "level string, key bigint, size int, slot bigint", "averages array<bigint>")
+
+    def _days(self, at: tuple) -> list[int]:
+        if at not in self.read:
+            self.read[at] = list(self.past.getValue(at)[0]) if self.past.containsKey(at) else []
+        return self.read[at]
+
+    def _close_slice(self, state: dict, house: int, opening: int) -> None:
+        """Put the open slice into its windows, and the windows that the opening slice lies beyond into history."""
+        total, known = 0, False
+        for plug in state["plugs"].values():
+            if plug["n"]:
+                average = plug["sum"] * 1000 // plug["n"]
+                total, known = total + average, True
+                for window in plug["windows"].values():
+                    window["sum"] += average
+                    window["n"] += 1
+            plug["sum"] = plug["n"] = 0
+        if known:
+            for window in state["windows"].values():
+                window["sum"] += total
+                window["n"] += 1
+        for size in self.profile.ladder:
+            win = state["slice"] // size
+            if opening // size == win:
+                continue
+            k = self.profile.slots(size)
+            for level, key, held in [("house", house, state), *(("plug", int(p), plug) for p, plug in state["plugs"].items())]:
+                window = held["windows"].pop(str(size), None)
+                if window and window["n"]:
+                    days = self._days((level, key, size, win % k))
+                    days.append(window["sum"] // window["n"])
+                    if self.max_periods is not None:
+                        del days[: -self.max_periods]
+                    self.touched.add((level, key, size, win % k))
+
+    def _told(self, state: dict, house: int, beat: int) -> Iterator[tuple]:
+        for size in self.profile.ladder:
+            win, k = state["slice"] // size, self.profile.slots(size)
+            averages = {int(p): plug["windows"][str(size)] for p, plug in state["plugs"].items() if str(size) in plug["windows"]}
+            averages = {p: w["read"] * 1000 // w["readings"] for p, w in averages.items() if w["readings"]}
+            rows = [("plug", p, a) for p, a in averages.items()] + ([("house", house, sum(averages.values()))] if averages else [])
+            for level, key, average in rows:
+                days = self._days((level, key, size, (win + 2) % k))
+                if days:
+                    middle = int(2 * median(days))
+                    yield beat, level, key, size, win, win + 2, average, middle, len(days), (2 * average + middle) / (4.0 * FP)
+                else:
+                    yield beat, level, key, size, win, win + 2, average, None, 0, average / FP
+
+    def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
+        df = _ordered(rows, ["t_us", "event_id"])
+        if not len(df):
+            return
+        # of one stamp, readings come before the heartbeat
+        df = df.assign(_beat=(df["kind"] == "beat")).sort_values(["t_us", "_beat", "event_id"], kind="stable")
+        self.read, self.touched = {}, set()
+        house, out = int(key[0]), []
+        state = json.loads(self.open.get()[0]) if self.open.exists() else {"slice": None, "plugs": {}, "windows": {}}
+        for t, beat, plug, v in zip(df["t_us"].tolist(), df["_beat"].tolist(), df["plug_key"].tolist(), df["v"].tolist()):
+            now = t // self.profile.slice_us
+            if state["slice"] is not None and now > state["slice"]:
+                self._close_slice(state, house, now)
+            state["slice"] = now if state["slice"] is None else max(now, state["slice"])
+            if beat:
+                out += self._told(state, house, t)
+                continue
+            own = state["plugs"].setdefault(str(int(plug)), {"sum": 0, "n": 0, "windows": {}})
+            own["sum"] += int(v)
+            own["n"] += 1
+            for size in self.profile.ladder:
+                window = own["windows"].setdefault(str(size), {"sum": 0, "n": 0, "read": 0, "readings": 0})
+                window["read"] += int(v)
+                window["readings"] += 1
+                state["windows"].setdefault(str(size), {"sum": 0, "n": 0})
+        self.open.update((json.dumps(state),))
+        for at in self.touched:
+            self.past.updateValue(at, (self.read[at],))
+        if out:
+            yield pd.DataFrame(out, columns=[c.split()[0] for c in self.OUT.split(", ")]).astype({"median2": "Int64"})
+
+    def close(self) -> None:
+        pass
+
+
+class _Values:
+    """The multiset of a window as counts by value in the state; a skip list over it stands for the time of a batch."""
+
+    def __init__(self, handle: StatefulProcessorHandle):
+        self.state = handle.getMapState("counts", "v bigint", "n bigint")
+
+    def load(self) -> None:
+        self.counts, self.index, self.touched = {k[0]: v[0] for k, v in self.state.iterator()}, SkipIndex(), set()
+        for v, n in self.counts.items():
+            for _ in range(n):
+                self.index.add(v)
+
+    def change(self, v: int, by: int) -> None:
+        self.counts[v] = self.counts.get(v, 0) + by
+        self.touched.add(v)
+        (self.index.add if by > 0 else self.index.remove)(v)
+
+    def median2(self) -> int | None:
+        return self.index.median2()
+
+    def save(self) -> None:
+        for v in self.touched:
+            if self.counts[v]:
+                self.state.updateValue((v,), (self.counts[v],))
+            else:
+                self.state.removeKey((v,))
+
+
+class _Buckets:
+    """The same in buckets of values: a batch reads their sizes, and the values of the buckets that it touches or the median lies in."""
+
+    WIDTH = 1000
+
+    def __init__(self, handle: StatefulProcessorHandle):
+        self.sizes_state = handle.getMapState("sizes", "b bigint", "n bigint")
+        self.cells_state = handle.getMapState("cells", "b bigint", "vals array<bigint>")
+
+    def load(self) -> None:
+        self.sizes, self.cells, self.touched = {k[0]: v[0] for k, v in self.sizes_state.iterator()}, {}, set()
+        self.order = sorted(self.sizes)
+
+    def _cell(self, b: int) -> list[int]:
+        if b not in self.cells:
+            self.cells[b] = list(self.cells_state.getValue((b,))[0]) if self.cells_state.containsKey((b,)) else []
+        return self.cells[b]
+
+    def change(self, v: int, by: int) -> None:
+        b = v // self.WIDTH
+        cell = self._cell(b)
+        if b not in self.sizes:
+            self.sizes[b] = 0
+            insort(self.order, b)
+        self.sizes[b] += by
+        if by > 0:
+            insort(cell, v)
+        else:
+            cell.pop(bisect_left(cell, v))
+        self.touched.add(b)
+
+    def _kth(self, k: int) -> int:
+        for b in self.order:
+            if k < self.sizes[b]:
+                return self._cell(b)[k]
+            k -= self.sizes[b]
+        raise IndexError(k)
+
+    def median2(self) -> int | None:
+        n = sum(self.sizes.values())
+        return self._kth((n - 1) // 2) + self._kth(n // 2) if n else None
+
+    def save(self) -> None:
+        for b in self.touched:
+            if self.sizes[b]:
+                self.sizes_state.updateValue((b,), (self.sizes[b],))
+                self.cells_state.updateValue((b,), (self.cells[b],))
+            else:
+                self.sizes_state.removeKey((b,))
+                self.cells_state.removeKey((b,))
+
+
 class GlobalShareProcessor(StatefulProcessor):
     """One window over all plugs: keeps the multiset that updates patch, and tells a house's share when it changes.
 
     If the global median stays, only the updating plug's house is looked at.
+    A batch reads the plugs of the houses that it looks at and writes what it
+    has changed.  ``held`` is 'values' (a skip list with its pointer at the
+    median) or 'buckets'.
     """
 
     OUT = "win string, t_us bigint, house_id int, n_above bigint, n_plugs bigint"
 
+    def __init__(self, held: str = "values"):
+        self.kind = held
+
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.counts = handle.getMapState("counts", "v bigint", "n bigint")
-        self.plugs = handle.getMapState("plugs", "plug bigint", "house int, median2 bigint")
+        self.held = {"values": _Values, "buckets": _Buckets}[self.kind](handle)
+        self.plugs = handle.getMapState("plugs", "house int", "plugs array<bigint>, medians array<bigint>")
         self.shares = handle.getMapState("shares", "house int", "above bigint, n bigint")
 
+    def _house(self, h: int) -> dict[int, int]:
+        if h not in self.known:
+            self.known[h] = dict(zip(*self.plugs.getValue((h,)))) if self.plugs.containsKey((h,)) else {}
+        return self.known[h]
+
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
         df = _ordered(rows, ["t_us", "plug_key"])
         if not len(df):
             return
-        counts = {k[0]: v[0] for k, v in self.counts.iterator()}
-        ordered = sorted(x for v, n in counts.items() for x in [v] * n)
-        plugs = {k[0]: tuple(v) for k, v in self.plugs.iterator()}
+        self.held.load()
+        self.known: dict[int, dict[int, int]] = {}
         shares = {k[0]: tuple(v) for k, v in self.shares.iterator()}
-        touched, out, last = set(), [], PlugWindowProcessor._median(ordered)
+        out, moved, told, last = [], set(), set(), self.held.median2()
         for house, plug, t, own, entered, gone in zip(*(df[c].tolist() for c in ("house_id", "plug_key", "t_us", "median2", "entered", "gone"))):
-            for v in gone:
-                ordered.pop(bisect_left(ordered, v))
             for v in entered:
-                insort(ordered, int(v))
-            touched |= {int(v) for v in [*gone, *entered]}
-            plugs[plug] = (house, own)
-            now = PlugWindowProcessor._median(ordered)
-            houses = {h for h, _ in plugs.values()} if now != last else {house}
-            last = now
-            for h in sorted(houses):
-                medians = [m for x, m in plugs.values() if x == h]
+                self.held.change(int(v), 1)
+            for v in gone:
+                self.held.change(int(v), -1)
+            self._house(house)[plug] = own
+            moved.add(house)
+            now = self.held.median2()
+            for h in sorted({*shares, house}) if now != last else [house]:
+                medians = self._house(h).values()
                 share = (sum(m > now for m in medians), len(medians))
                 before = shares.get(h)
                 if before is None or before[0] * share[1] != share[0] * before[1]:
                     out.append((key[0], t, h, *share))
-                shares[h] = share
-        for v in touched:
-            n = len([1 for x in ordered if x == v])
-            if n:
-                self.counts.updateValue((v,), (n,))
-            else:
-                self.counts.removeKey((v,))
-        for plug, state in plugs.items():
-            self.plugs.updateValue((plug,), state)
-        for h, share in shares.items():
-            self.shares.updateValue((h,), share)
+                if before != share:
+                    shares[h] = share
+                    told.add(h)
+            last = now
+        self.held.save()
+        for h in moved:
+            self.plugs.updateValue((h,), (list(self.known[h]), list(self.known[h].values())))
+        for h in told:
+            self.shares.updateValue((h,), shares[h])
         if out:
             yield pd.DataFrame(out, columns=[c.split()[0] for c in self.OUT.split(", ")])
 

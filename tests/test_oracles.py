@@ -5,8 +5,8 @@ import pytest
 from conftest import canonical
 from gridpulse.plans import registry
 
-#: Checked with the others at their own scale, or covered below without SQL.
-SLOW = {"shed_error_plug", "shed_error_house", "shed_error_by_size"}
+
+SLOW: set[str] = set()
 
 
 @pytest.mark.parametrize("name", [n for n in registry.ORACLES if n not in SLOW])

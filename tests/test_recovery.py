@@ -1,19 +1,78 @@
-"""A stream that is stopped and started again gives what an unbroken one gives."""
+"""A stream that is stopped and started again gives what an unbroken one gives, and slices can be dealt anew."""
 
-from gridpulse.model import loads
-from gridpulse.operators import shed
+import pytest
+from pyspark.sql import functions as F
+
+from gridpulse.model import DILATED, Profile, loads
+from gridpulse.operators import forecast, outlier, shed
+from gridpulse.plans import deploy
+from gridpulse.sources import sinks
 from gridpulse.streaming import drivers, processors
 
 
-def test_restart(spark, sf_dir, tmp_path):
+def halves(rows):
+    half = rows.agg({"t_us": "avg"}).first()[0]
+    return rows.where(rows.t_us < half), rows.where(rows.t_us >= half)
+
+
+def in_two_runs(spark, rows, tmp_path, build):
+    """What a query writes that is stopped after the older half of its input."""
     drivers.configure(spark)
+    for part in halves(rows):
+        part.repartition(1).write.mode("append").parquet(str(tmp_path / "in"))
+        out = build(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")))
+        drivers.start(out, str(tmp_path / "out"), str(tmp_path / "checkpoint")).awaitTermination()
+    return spark.read.parquet(str(tmp_path / "out"))
+
+
+def rows_of(df, *columns):
+    return sorted(map(str, df.select(*columns).collect()))
+
+
+def test_restart_of_the_gate(spark, sf_dir, tmp_path):
     rows = loads(spark, sf_dir)
-    half = rows.agg({"t_us": "avg"}).first()[0]
-    rows.where(rows.t_us < half).coalesce(1).write.parquet(str(tmp_path / "in"))
-    out = lambda: drivers.stateful(spark.readStream.schema(rows.schema).parquet(str(tmp_path / "in")), "plug_key", processors.VariabilityGate())
-    go = lambda: drivers.start(out(), str(tmp_path / "out"), str(tmp_path / "checkpoint")).awaitTermination()
-    go()
-    rows.where(rows.t_us >= half).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
-    go()
-    got = sorted(r["event_id"] for r in spark.read.parquet(str(tmp_path / "out")).collect())
-    assert got == sorted(r["event_id"] for r in shed.by_variability(rows).collect())
+    got = in_two_runs(spark, rows, tmp_path, lambda r: drivers.stateful(r, "plug_key", processors.VariabilityGate()))
+    assert rows_of(got, "event_id") == rows_of(shed.by_variability(rows), "event_id")
+
+
+def test_restart_of_forecasts(spark, sf_dir, tmp_path):
+    rows = loads(spark, sf_dir)
+    got = in_two_runs(spark, rows, tmp_path, lambda r: drivers.stateful(r, "plug_key", processors.ForecastProcessor()))
+    want = forecast.forecasts(rows)
+    last = want.groupBy("key", "size").agg(F.max("win_id").alias("last"))
+    want = want.join(last, ["key", "size"]).where("win_id < last")
+    columns = ["key", "size", "win_id", "cur_fp", "median2", "n_hist"]
+    assert rows_of(got, *columns) == rows_of(want, *columns)
+
+
+def test_restart_of_forecasts_on_heartbeats(spark, sf_dir, tmp_path):
+    rows = loads(spark, sf_dir).where("house_id < 2")
+    got = in_two_runs(spark, drivers.with_beats(rows), tmp_path, lambda r: drivers.stateful(r, "house_id", processors.HouseForecastProcessor()))
+    want = forecast.on_heartbeat(rows, shed.heartbeats(rows, DILATED.hb_us), levels="both")
+    columns = ["issued_us", "level", "key", "size", "win_id", "cur_fp", "median2", "n_hist"]
+    assert rows_of(got, *columns) == rows_of(want, *columns)
+
+
+@pytest.mark.parametrize("held", ["values", "buckets"])
+def test_restart_of_shares(spark, sf_dir, tmp_path, held):
+    rows = loads(spark, sf_dir)
+    got = in_two_runs(spark, rows, tmp_path, lambda r: drivers.share_stream(r, held=held))
+    columns = ["win", "t_us", "house_id", "n_above", "n_plugs"]
+    assert rows_of(got, *columns) == rows_of(outlier.share_on_update(rows), *columns)
+
+
+@pytest.mark.parametrize("partitions", [1, 7])
+def test_forecasts_go_on_from_slices_with_other_partitions(spark, sf_dir, tmp_path, partitions):
+    rows = loads(spark, sf_dir)
+    for part in halves(rows.withColumn("t_us", F.expr(f"t_us - t_us % {DILATED.slice_us}"))):  # a slice is in one of them
+        sinks.parquet(forecast.slices(part), str(tmp_path / "slices"), mode="append")
+    got = deploy.from_slices(spark, str(tmp_path / "slices"), partitions, DILATED, "both")
+    columns = ["level", "key", "size", "win_id", "cur_fp", "median2", "n_hist"]
+    assert rows_of(got, *columns) == rows_of(forecast.forecasts(rows, levels="both"), *columns)
+
+
+def test_history_of_bounded_periods(spark, sf_dir, tmp_path):
+    rows = loads(spark, sf_dir).where("house_id = 0")
+    one = Profile(ladder=(4,))
+    got = in_two_runs(spark, drivers.with_beats(rows, one), tmp_path, lambda r: drivers.stateful(r, "house_id", processors.HouseForecastProcessor(one, max_periods=3)))
+    assert got.agg(F.max("n_hist")).first()[0] == 3
