@@ -151,7 +151,11 @@ class Encoder:
 
 
 def encoder(path: str, special_as_text: bool = False) -> Encoder:
-    """The encoder of this worker process, which keeps what earlier tasks have encoded."""
+    """The encoder of this worker process, which keeps what earlier tasks have encoded.
+
+    Functions of this package travel by value, so a global of this module would
+    be a new one in each task; a module of the worker's own lasts.
+    """
     kept = sys.modules.setdefault("_gridpulse_encoders", types.ModuleType("_gridpulse_encoders")).__dict__
     key = f"{path}|{special_as_text}"
     if key not in kept:

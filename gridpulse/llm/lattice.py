@@ -325,7 +325,11 @@ def decode(pieces: Pieces, ids: np.ndarray, offsets: np.ndarray) -> list[bytes]:
 
 
 def pieces_of(path: str, temperature: float) -> Pieces:
-    """The pieces in this worker process, read once."""
+    """The pieces in this worker process, read once.
+
+    Functions of this package travel by value, so a global of this module would
+    be a new one in each task; a module of the worker's own lasts.
+    """
     kept = sys.modules.setdefault("_gridpulse_pieces", types.ModuleType("_gridpulse_pieces")).__dict__
     key = f"{path}|{temperature}"
     if key not in kept:

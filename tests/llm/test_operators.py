@@ -450,6 +450,33 @@ def test_pages():
     assert pages.article(pages.blocks("<article><p>cut off &am")) == ["cut off &am"]
 
 
+def test_query_s_texts_equal_those_of_a_parser(spark, duck, sf_dir):
+    """The standard library's parser, which knows nothing of blocks, over all given pages."""
+    from html.parser import HTMLParser
+
+    class Article(HTMLParser):
+        def __init__(self, page):
+            super().__init__(convert_charrefs=True)
+            self.inside, self.parts = False, []
+            self.feed(page)
+            self.close()
+
+        def handle_starttag(self, tag, attrs):
+            self.inside |= tag == "article"
+            self.parts += [" "] if self.inside and tag in ("p", "h1", "br", "article") else []
+
+        def handle_endtag(self, tag):
+            self.inside &= tag != "article"
+            self.parts += [" "] if tag in ("p", "h1") else []
+
+        def handle_data(self, data):
+            self.parts += [data] if self.inside else []
+
+    want = {i: " ".join("".join(Article(h or "").parts).split()) for i, h in duck.execute("SELECT page_id, html FROM pages").fetchall()}
+    got = {r["page_id"]: r["text"] for r in pages.query(spark, sf_dir).collect()}
+    assert got == want
+
+
 def test_pages_without_article_lose_what_the_host_repeats(spark):
     shared = "please read our terms and conditions of use before going on"
     rows = [(i, f"http://h.example/{i}", f"<body><div>{shared}</div><p>own text number {i} of {html.escape('<b>')} stays</p></body>") for i in range(5)]
