@@ -14,11 +14,9 @@ of candidate buckets.
    similarity, which is maximised jointly; clearly dissimilar candidates go.
 4. The rest are verified on full sets, and links make components.
 5. Where members of a larger bucket still are in several components, those
-   outside the bucket's main one are joined exactly with the members of all
-   such buckets: shingles in order of rarity, only the first ones of a set
-   being looked up, and only where place and size leave room for a link.  Of
-   two components the likeliest pair is verified first; the pairs of those
-   that it leaves apart are verified all.
+   outside the bucket's main one are paired with more hubs, of that one.  What
+   is left outside is joined exactly with the members of all such buckets: shingles in order of rarity, only the first ones of a set
+   being looked up, and only where place and size leave room for a link.
 
 Nothing here gathers a bucket in one task or emits all pairs of a group.
 """
@@ -51,7 +49,8 @@ class Sketching:
     q: int = 65_534
     slack: float = 0.2  # about five standard deviations of the estimate
     small_bucket: int = 6
-    hubs: int = 2
+    hubs: int = 1
+    more_hubs: int = 2  # of a bucket's main component, for members outside of it
 
     @property
     def registers(self) -> int:
@@ -218,13 +217,26 @@ def size_class(size) -> Column:
     return F.floor(F.log(size.cast("double")) / math.log(SIZE_CLASS)).cast("int")
 
 
-def open_members(members: DataFrame, labels: DataFrame, how: Sketching) -> DataFrame:
-    """``rep, label, stray`` of the members of larger buckets that have several components; strays are outside of a bucket's main one."""
+def named(members: DataFrame, labels: DataFrame, how: Sketching) -> DataFrame:
+    """``key, rep, label, main``: members of larger buckets that have several components, and the bucket's main one."""
     large = members.where(F.col("n") > how.small_bucket).select("key", "rep")
-    named = written(large.join(labels, large["rep"] == labels["node"], "left").select("key", "rep", F.coalesce("component", "rep").alias("label")), "named")
-    per = named.groupBy("key", "label").agg(F.count("*").alias("n"))
+    known = written(large.join(labels, large["rep"] == labels["node"], "left").select("key", "rep", F.coalesce("component", "rep").alias("label")), "named")
+    per = known.groupBy("key", "label").agg(F.count("*").alias("n"))
     open_ = per.groupBy("key").agg(F.max(F.struct("n", "label"))["label"].alias("main"), F.max("n").alias("most"), F.sum("n").alias("n")).where("most < n")
-    return named.join(open_.select("key", "main"), "key").groupBy("rep", "label").agg(F.max(F.col("label") != F.col("main")).alias("stray"))
+    return written(known.join(open_.select("key", "main"), "key"), "open")
+
+
+def hub_pairs(found: DataFrame, how: Sketching) -> DataFrame:
+    """Strays paired with members of the main component that come first in some orders, a bucket's own."""
+    order = [F.xxhash64(F.lit(how.hubs + k), "key", "rep") for k in range(how.more_hubs)]
+    hubs = found.where("label = main").groupBy("key").agg(F.array_distinct(F.array(*[F.min(F.struct(o, "rep"))["rep"] for o in order])).alias("hubs"))
+    strays = found.where("label <> main").join(hubs, "key").select("rep", F.explode("hubs").alias("hub"))
+    return strays.select(F.least("rep", "hub").alias("a"), F.greatest("rep", "hub").alias("b")).distinct()
+
+
+def open_members(found: DataFrame) -> DataFrame:
+    """``rep, label, stray`` of all members; strays are outside of some bucket's main component."""
+    return found.groupBy("rep", "label").agg(F.max(F.col("label") != F.col("main")).alias("stray"))
 
 
 def stray_pairs(found: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
@@ -252,14 +264,6 @@ def stray_pairs(found: DataFrame, sets: DataFrame, how: Sketching) -> DataFrame:
     return joined.select(F.least("rep", "other").alias("a"), F.greatest("rep", "other").alias("b")).distinct()
 
 
-def apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
-    """Pairs of different components, with these as ``la`` and ``lb``, the smaller first."""
-    side = lambda c: labels.select(F.col("node").alias(c), F.col("component").alias(f"l{c}"))
-    named = pairs.join(side("a"), "a", "left").join(side("b"), "b", "left")
-    named = named.withColumn("la", F.coalesce("la", "a")).withColumn("lb", F.coalesce("lb", "b")).where("la <> lb")
-    return named.withColumn("low", F.least("la", "lb")).withColumn("lb", F.greatest("la", "lb")).withColumn("la", F.col("low")).drop("low")
-
-
 def shared_ids(rows: DataFrame, classes: DataFrame) -> DataFrame:
     """Links between a class and the ids of its rows that have other texts, too."""
     several = rows.where("same is not null and doc_id is not null").groupBy("doc_id").agg(F.min("same").alias("x"), F.max("same").alias("y")).where("x <> y").select("doc_id")
@@ -291,15 +295,18 @@ def near_duplicates(docs: DataFrame, how: Sketching = Sketching(), doc_id: str =
         sets = written(sets.dropDuplicates(["rep"]), "sets")
     edges = written(confirmed(pairs, sets, how).unionByName(shared_ids(rows, classes)), "links")
     labels = written(components(edges), "labels")
-    found = written(open_members(members, labels, how), "open")
+    found = named(members, labels, how)
     if not found.isEmpty():
-        more = written(likely(stray_pairs(found, sets, how), classes, how), "stray-pairs")
-        likeliest = apart(more, labels).groupBy("la", "lb").agg(F.max(F.struct("j", "a", "b")).alias("p")).select("p.a", "p.b")
-        edges = written(edges.unionByName(confirmed(likeliest, sets, how)), "links")
-        labels = written(components(edges), "labels")
-        rest = written(confirmed(apart(more, labels).select("a", "b"), sets, how), "links")
-        if not rest.isEmpty():
-            labels = written(components(edges.unionByName(rest)), "labels")
+        more = written(confirmed(likely(hub_pairs(found, how), classes, how), sets, how), "links")
+        if not more.isEmpty():
+            edges = edges.unionByName(more)
+            labels = written(components(edges), "labels")
+            found = named(members, labels, how)
+        found = written(open_members(found), "strays")
+        if not found.isEmpty():
+            rest = written(confirmed(stray_pairs(found, sets, how), sets, how), "links")
+            if not rest.isEmpty():
+                labels = written(components(edges.unionByName(rest)), "labels")
     reps = classes.select("same", "rep").join(labels, classes["rep"] == labels["node"], "left").select("same", "rep", F.coalesce("component", "rep").alias("component"))
     out = rows.select("doc_id", "n_shingles", "same").join(reps, "same", "left")
     component = F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "doc_id"))
