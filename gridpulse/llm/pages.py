@@ -35,6 +35,7 @@ import re
 from collections import Counter
 from collections.abc import Iterator
 from dataclasses import dataclass
+from hashlib import blake2b
 
 import numpy as np
 import pyarrow as pa
@@ -43,7 +44,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridpulse.llm.repetition import common_prefixes, dense, suffix_order
-from gridpulse.llm.text import gram_hashes, hashes, numbered, small_batches, table
+from gridpulse.llm.text import gram_hashes, numbered, small_batches, table
 
 
 @dataclass(frozen=True)
@@ -107,8 +108,12 @@ def markup(page: str) -> Iterator[tuple[str, str, str]]:
             yield "text", "<", ""
             at = tag + 1
             continue
-        parts, here = [], name.end()
-        while True:
+        here = name.end()
+        if page.startswith(">", here):  # most tags are nothing but a name
+            parts, at = (), here + 1
+        else:
+            parts = []
+        while not at > here:
             stop = UNQUOTED.match(page, here).end()
             parts.append(page[here:stop])
             if stop >= size or page[stop] == ">":
@@ -332,10 +337,15 @@ def host_of(url: str):
     return F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]*)", 1))
 
 
+def digests(texts: list[str]) -> np.ndarray:
+    """A stable 64-bit hash of each of a few strings."""
+    return np.frombuffer(b"".join(blake2b(t.encode("utf-8", "surrogatepass"), digest_size=8).digest() for t in texts), np.uint64)
+
+
 def stream_grams(outside, least: int) -> tuple[np.ndarray, int]:
     """Hashes of each ``least`` tokens of a page's token stream, and the number of its tokens."""
     tokens = [w for t in outside for w in t.split()]
-    return gram_hashes(hashes(pa.array(tokens, pa.string())), least).view(np.int64), len(tokens)
+    return gram_hashes(digests(tokens), least).view(np.int64), len(tokens)
 
 
 def covered_by(marked: np.ndarray, n: int, least: int) -> np.ndarray:
@@ -349,7 +359,7 @@ def covered_by(marked: np.ndarray, n: int, least: int) -> np.ndarray:
 
 def block_hashes(article) -> np.ndarray:
     """A hash of each block of an article."""
-    return hashes(pa.array(list(article), pa.string())).view(np.int64)
+    return digests(list(article)).view(np.int64)
 
 
 #: Of what is counted by hash, the lowest bit tells blocks from runs of tokens.
