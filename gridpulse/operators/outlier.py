@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, Profile
 from gridpulse.operators.asof import asof
-from gridpulse.operators.rankindex import INDEXES, RankWindow
+from gridpulse.operators.rankindex import INDEXES, Next, RankWindow, median2_of_stretches, medians_after
 
 PLUG = ["house_id", "plug_key"]
 
@@ -179,7 +179,62 @@ def plug_updates(readings: DataFrame, profile: Profile = DILATED, suppress: bool
 
 def global_median_singleton(readings: DataFrame, profile: Profile = DILATED) -> DataFrame:
     """``win, t_us, median2, n_live`` at every reading, in one task: the baseline that the others are held against."""
-    return _framed(readings.select("t_us", "v"), profile, [])
+    rows = readings.select("t_us", "v").repartition(1).sortWithinPartitions("t_us")
+    return rows.mapInArrow(_sliding(profile, []), SLIDING)
+
+
+SLIDING = "win string, t_us bigint, median2 bigint, n_live bigint"
+
+
+def _sliding(profile: Profile, keys: list[str], name: str | None = None, chunk_us: int = 0):
+    """A scan of rows ``keys, t_us, v`` in order: median and number of the readings live at each reading, by key.
+
+    It holds what is live and about as many readings that wait, whose ranks are
+    looked up at once; readings with one stamp are one moment.  With a ``name``,
+    that window alone, and ``chunk`` is the key: readings before its beginning
+    are live, but nothing is told of them.
+    """
+    windows = profile.windows if name is None else {name: profile.windows[name]}
+    widest = max(windows.values())
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        key, t, v, done = None, [], [], 0  # done: readings at the beginning that have been told of, or need not be
+        waiting = 0
+
+        def work(whole: bool) -> Iterator[pa.RecordBatch]:
+            """Tell of the moments that are complete, and let go of what no later one needs."""
+            nonlocal t, v, done, waiting
+            times, values = np.concatenate(t), np.concatenate(v)
+            end = len(times) if whole else int(np.searchsorted(times, times[-1]))
+            first = max(done, int(np.searchsorted(times, key[0] * chunk_us))) if keys else done
+            moments, n = np.unique(times[first:end], return_counts=True)
+            for window, width in windows.items() if len(moments) else []:
+                low, high = np.searchsorted(times, moments - width, side="right"), np.searchsorted(times, moments, side="right")
+                medians = median2_of_stretches(values, None, low, high, high - low)
+                yield pa.RecordBatch.from_arrays([pa.array([window]).take(pa.array(np.zeros(int(n.sum()), np.int64))), *(pa.array(np.repeat(c, n)) for c in (moments, medians, high - low))], ["win", "t_us", "median2", "n_live"])
+            needed = int(np.searchsorted(times, times[-1] - widest, side="right"))
+            t, v, done, waiting = [times[needed:]], [values[needed:]], end - needed, len(times) - end
+
+        for batch in batches:
+            owners = batch.column(keys[0]).to_numpy() if keys else np.zeros(batch.num_rows, np.int64)
+            times, values = batch.column("t_us").to_numpy(), batch.column("v").to_numpy()
+            cuts = np.flatnonzero(np.diff(owners)) + 1
+            for begin, stop in zip([0, *cuts.tolist()], [*cuts.tolist(), len(owners)]):
+                if begin == stop:
+                    continue
+                if key != (int(owners[begin]),):
+                    if t:
+                        yield from work(True)
+                    key, t, v, done, waiting = (int(owners[begin]),), [], [], 0, 0
+                t.append(times[begin:stop])
+                v.append(values[begin:stop])
+                waiting += stop - begin
+                if waiting >= max(HELD, done):
+                    yield from work(False)
+        if t:
+            yield from work(True)
+
+    return scan
 
 
 def _framed(rows: DataFrame, profile: Profile, keys: list[str]) -> DataFrame:

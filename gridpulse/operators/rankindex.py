@@ -6,6 +6,9 @@ skip list whose links know how many elements they skip, with a pointer kept
 at the median; ``FenwickIndex`` counts over the distinct values of a
 partition; ``SortedListIndex`` is the plain baseline; ``TwoHeap`` deletes
 lazily and knows the median alone.
+
+Where all that comes and goes is known beforehand, ``kth_of_stretches`` answers
+many ranks at once, digit by digit, without any index that is kept up to date.
 """
 
 from __future__ import annotations
@@ -15,6 +18,8 @@ import random
 from bisect import bisect_left, insort
 from collections import Counter, deque
 
+import numpy as np
+
 
 class _Median:
     def median2(self) -> int | None:
@@ -255,3 +260,106 @@ class RankWindow:
             left.append(self.values.popleft())
             self.index.remove(left[-1])
         return left
+
+
+def kth_of_stretches(codes: np.ndarray, weights: np.ndarray | None, low: np.ndarray, high: np.ndarray, k: np.ndarray) -> np.ndarray:
+    """The code of rank ``k`` (from 0) in each stretch ``codes[low:high]``, each code counting as often as its weight says.
+
+    A code may come with a negative weight, as long as none counts less than
+    nothing in a stretch.  Codes are dealt by one binary digit after another,
+    the highest first, and stretches follow, so a pass is a few lookups.
+    """
+    out = np.zeros(len(k), np.int64)
+    for bit in reversed(range(int(codes.max()).bit_length() if len(codes) else 0)):
+        zero = (codes >> bit) & 1 == 0
+        before = np.concatenate(([0], np.cumsum(zero)))
+        low0, high0 = before[low], before[high]
+        if weights is None:
+            under = high0 - low0
+        else:
+            counted = np.concatenate(([0], np.cumsum(np.where(zero, weights, 0))))
+            under = counted[high] - counted[low]
+        upper = k >= under
+        k = np.where(upper, k - under, k)
+        out |= upper.astype(np.int64) << bit
+        low, high = np.where(upper, before[-1] + low - low0, low0), np.where(upper, before[-1] + high - high0, high0)
+        order = np.concatenate((np.flatnonzero(zero), np.flatnonzero(~zero)))
+        codes, weights = codes[order], None if weights is None else weights[order]
+    return out
+
+
+def median2_of_stretches(values: np.ndarray, weights: np.ndarray | None, low: np.ndarray, high: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Twice the median of each stretch, which has ``n`` elements by weight; 0 where it is empty."""
+    out = np.zeros(len(n), np.int64)
+    some = np.flatnonzero(n > 0)
+    if not len(some):
+        return out
+    distinct, codes = np.unique(values, return_inverse=True)
+    low, high, n = low[some], high[some], n[some]
+    even = np.flatnonzero(n % 2 == 0)
+    asked = np.concatenate((np.arange(len(n)), even))
+    found = distinct[kth_of_stretches(codes, weights, low[asked], high[asked], np.concatenate(((n - 1) // 2, n[even] // 2)))]
+    upper = found[: len(n)].copy()
+    upper[even] = found[len(n) :]
+    out[some] = found[: len(n)] + upper
+    return out
+
+
+def medians_after(held: tuple[np.ndarray, np.ndarray], t: np.ndarray, v: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, tuple[np.ndarray, np.ndarray]]:
+    """Each moment of moves in order of time, twice the median (0 if empty) and the number of elements after it, and what is held in the end.
+
+    ``held`` are distinct values and how often each is there before; ``d`` tells
+    how many more of ``v`` there are from ``t`` on.
+    """
+    values, weights = np.concatenate((held[0], v)), np.concatenate((held[1], d))
+    ends = np.append(np.flatnonzero(np.diff(t)) + 1, len(t)) if len(t) else np.zeros(0, np.int64)
+    upto = ends + len(held[0])
+    n = np.concatenate(([0], np.cumsum(weights)))[upto]
+    medians = median2_of_stretches(values, weights, np.zeros(len(upto), np.int64), upto, n)
+    distinct, codes = np.unique(values, return_inverse=True)
+    counts = np.bincount(codes, weights, len(distinct)).astype(np.int64)
+    return t[ends - 1], medians, n, (distinct[counts > 0], counts[counts > 0])
+
+
+class Next:
+    """Where a series exceeds a value for the first time from a place on, for many places at once, by maxima of ever longer blocks."""
+
+    def __init__(self, series: np.ndarray):
+        self.n = len(series)
+        depth = max(self.n - 1, 0).bit_length()
+        least = np.iinfo(np.int64).min
+        level = np.full(1 << depth, least, np.int64)
+        level[: self.n] = series
+        self.levels = [level]
+        while len(level) > 1:
+            level = level.reshape(-1, 2).max(axis=1)
+            self.levels.append(level)
+
+    def above(self, place: np.ndarray, x: np.ndarray, stop: np.ndarray) -> np.ndarray:
+        """The first place at or after ``place`` and before ``stop`` at which the series exceeds ``x``, else ``stop``."""
+        out = stop.copy()
+        # up: a block that begins at the place either has it, or is passed; the rest of its parent is looked at then
+        at, who, height = place.copy(), np.flatnonzero(place < stop), 0
+        found: list[list[np.ndarray]] = [[] for _ in self.levels]
+        at = at[who]
+        while len(who):
+            level = self.levels[height]
+            hit = np.zeros(len(who), bool)
+            odd = (at & 1 == 1) if height + 1 < len(self.levels) else np.ones(len(who), bool)
+            hit[odd] = level[at[odd]] > x[who[odd]]
+            if hit.any():
+                found[height].append(np.stack((who[hit], at[hit])))
+            at = np.where(odd, at + 1, at)
+            left = ~hit & ((at << height) < stop[who])
+            if height + 1 == len(self.levels):
+                break
+            who, at, height = who[left], at[left] >> 1, height + 1
+        # down: the left half if it has one
+        down = np.zeros((2, 0), np.int64)
+        for height in reversed(range(len(self.levels))):
+            if down.shape[1]:
+                half = down[1] << 1
+                down = np.stack((down[0], np.where(self.levels[height][half] > x[down[0]], half, half + 1)))
+            down = np.concatenate([down, *found[height]], axis=1)
+        out[down[0]] = np.minimum(down[1], stop[down[0]])
+        return out

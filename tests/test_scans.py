@@ -7,7 +7,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, HOUR, PAPER, Profile, loads
-from gridpulse.operators import correction, forecast, measures, outlier, shed
+from gridpulse.operators import correction, forecast, measures, outlier, rankindex, shed
 from gridpulse.sources import replay
 
 
@@ -139,3 +139,38 @@ def test_core_time_is_told_in_parts(spark, sf_dir):
     loads(spark, sf_dir).groupBy("plug_key").count().collect()
     parts = measures.bottleneck(before, measures.stage_totals(spark), 8.0)
     assert set(parts) == {"jvm_cpu", "garbage", "shuffle", "python_or_io", "idle"} and all(v >= 0 for v in parts.values())
+
+
+@pytest.mark.parametrize("weighted", [False, True])
+def test_ranks_of_stretches_equal_sorting(weighted):
+    rng = random.Random(4)
+    for _ in range(200):
+        values = np.array([rng.choice([3, 5, 8, 1000, -7]) for _ in range(rng.randint(1, 40))])
+        weights = np.array([rng.randint(1, 3) for _ in values]) if weighted else None
+        low = np.array([rng.randint(0, len(values)) for _ in range(6)])
+        high = np.array([rng.randint(int(a), len(values)) for a in low])
+        parts = [sorted(x for i in range(a, b) for x in [int(values[i])] * (int(weights[i]) if weighted else 1)) for a, b in zip(low, high)]
+        got = rankindex.median2_of_stretches(values, weights, low, high, np.array([len(p) for p in parts]))
+        assert got.tolist() == [p[(len(p) - 1) // 2] + p[len(p) // 2] if p else 0 for p in parts]
+
+
+def test_global_medians_in_small_steps_equal_frames(spark, sf_dir, monkeypatch):
+    """Equal stamps, also where a step ends; the rows come in batches of seven."""
+    rows = loads(spark, sf_dir).withColumn("t_us", F.expr(f"t_us - t_us % {6 * HOUR}"))
+    want = sorted(map(tuple, outlier._framed(rows.select("t_us", "v"), DILATED, []).select("win", "t_us", "median2", "n_live").collect()))
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    monkeypatch.setattr(outlier, "HELD", 11)
+    spark.conf.set(key, "7")
+    try:
+        for f in (outlier.global_median_singleton,):
+            assert sorted(map(tuple, f(rows).collect())) == want
+    finally:
+        spark.conf.set(key, before)
+
+
+@pytest.mark.parametrize("f", [outlier.global_median_singleton])
+def test_global_medians_do_not_sort_windows_anew(spark, sf_dir, f):
+    """No frame, which would sort all that is live for each reading."""
+    plan = f(loads(spark, sf_dir))._jdf.queryExecution().toString()
+    assert "MapInArrow" in plan and "percentile" not in plan
