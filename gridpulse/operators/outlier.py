@@ -251,10 +251,8 @@ def global_median_halo(readings: DataFrame, profile: Profile = DILATED, chunks:
     out = None
     for name, width in profile.windows.items():
         c = width * chunks
-        rows = readings.select("t_us", "v", F.explode(F.sequence(F.expr(f"t_us div {c}"), F.expr(f"(t_us + {width} - 1) div {c}"))).alias("chunk"))
-        frame = Window.partitionBy("chunk").orderBy("t_us").rangeBetween(-(width - 1), 0)
-        one = rows.select(F.lit(name).alias("win"), "t_us", "chunk", _middle("v", frame).alias("median2"), F.count("v").over(frame).alias("n_live"))
-        one = one.where(F.expr(f"chunk = t_us div {c}")).drop("chunk")
+        rows = readings.select(F.explode(F.sequence(F.expr(f"t_us div {c}"), F.expr(f"(t_us + {width} - 1) div {c}"))).alias("chunk"), "t_us", "v")
+        one = rows.repartition("chunk").sortWithinPartitions("chunk", "t_us").mapInArrow(_sliding(profile, ["chunk"], name, c), SLIDING)
         out = one if out is None else out.unionByName(one)
     return out
 

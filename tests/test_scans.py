@@ -163,13 +163,13 @@ def test_global_medians_in_small_steps_equal_frames(spark, sf_dir, monkeypatch):
     monkeypatch.setattr(outlier, "HELD", 11)
     spark.conf.set(key, "7")
     try:
-        for f in (outlier.global_median_singleton,):
+        for f in (outlier.global_median_singleton, outlier.global_median_halo):
             assert sorted(map(tuple, f(rows).collect())) == want
     finally:
         spark.conf.set(key, before)
 
 
-@pytest.mark.parametrize("f", [outlier.global_median_singleton])
+@pytest.mark.parametrize("f", [outlier.global_median_singleton, outlier.global_median_halo])
 def test_global_medians_do_not_sort_windows_anew(spark, sf_dir, f):
     """No frame, which would sort all that is live for each reading."""
     plan = f(loads(spark, sf_dir))._jdf.queryExecution().toString()
