@@ -150,6 +150,51 @@ def medians_of_moves(moves: DataFrame, keys: list[str], index: str = "sorted") -
     return moves.repartition(*keys).sortWithinPartitions(*keys, "t_us", F.desc("d")).mapInArrow(scan, schema)
 
 
+def medians_at_moments(moves: DataFrame, keys: list[str]) -> DataFrame:
+    """As ``medians_of_moves``, for keys with many moves: ranks are looked up for many moments at once.
+
+    A task holds how often each value is live, and the moves that wait.
+    """
+    names = [*keys, "t_us", "median2", "n_live"]
+    kinds = [*(moves.schema[k].dataType.simpleString() for k in keys), "bigint", "bigint", "bigint"]
+    arrow = [{"string": pa.string(), "int": pa.int32()}.get(k, pa.int64()) for k in kinds]
+    none = np.zeros(0, np.int64)
+
+    def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, held, parts, waiting = None, (none, none), [], 0
+
+        def work(whole: bool) -> pa.RecordBatch:
+            nonlocal held, parts, waiting
+            t, v, d = (np.concatenate([p[i] for p in parts]) for i in range(3))
+            end = len(t) if whole else int(np.searchsorted(t, t[-1]))
+            moments, medians, n, held = medians_after(held, t[:end], v[:end], d[:end])
+            parts, waiting = [(t[end:], v[end:], d[end:])], len(t) - end
+            owners = [pa.array([x], k).take(pa.array(np.zeros(len(moments), np.int64))) for x, k in zip(now, arrow)]
+            return pa.RecordBatch.from_arrays([*owners, pa.array(moments), pa.array(medians, mask=n == 0), pa.array(n)], names)
+
+        for batch in batches:
+            if not batch.num_rows:
+                continue
+            codes = [batch.column(k).dictionary_encode().indices.to_numpy() for k in keys]
+            cuts = np.flatnonzero(np.logical_or.reduce([np.diff(c) != 0 for c in codes])) + 1
+            columns = [batch.column(c).to_numpy().astype(np.int64) for c in ("t_us", "v", "d")]
+            for begin, stop in zip([0, *cuts.tolist()], [*cuts.tolist(), batch.num_rows]):
+                key = [batch.column(k)[begin].as_py() for k in keys]
+                if key != now:
+                    if parts:
+                        yield work(True)
+                    now, held, parts, waiting = key, (none, none), [], 0
+                parts.append(tuple(c[begin:stop] for c in columns))
+                waiting += stop - begin
+                if waiting >= max(HELD, len(held[0])):
+                    yield work(False)
+        if parts:
+            yield work(True)
+
+    schema = ", ".join(f"{c} {k}" for c, k in zip(names, kinds))
+    return moves.repartition(*keys).sortWithinPartitions(*keys, "t_us").mapInArrow(scan, schema)
+
+
 def plug_medians_arrival(readings: DataFrame, profile: Profile = DILATED) -> DataFrame:
     """As ``plug_medians``, from the intervals in which readings are live if only a plug's own readings evict, one row for each moment."""
     return medians_of_moves(moves_of(live(readings, profile, "arrival"), [*PLUG, "win"], idle=True), [*PLUG, "win"]).join(readings.select(*PLUG, "t_us"), [*PLUG, "t_us"]).select(*PLUG, "win", "t_us", "median2", "n_live")
@@ -283,7 +328,7 @@ def global_median_moments(readings: DataFrame, profile: Profile = DILATED, evict
     over = spans.crossJoin(F.broadcast(end)).withColumn("_a", first).withColumn("_b", last).where("_a <= _b")
     kept = over.select("win", "v", F.explode(F.sequence("_a", "_b")).alias("chunk")).groupBy("win", "chunk", "v").agg(F.count("*").alias("d"))
     begun = kept.select("win", "chunk", (F.col("chunk") * chunk - 1).alias("t_us"), "v", "d")
-    return medians_of_moves(moves.unionByName(begun), ["win", "chunk"])
+    return medians_at_moments(moves.unionByName(begun), ["win", "chunk"])
 
 
 def _ceil_tick(t: str, hb: int) -> Column:
@@ -531,26 +576,56 @@ def flags(states: DataFrame, medians: DataFrame) -> DataFrame:
     return rows.join(medians.select("win", "tick", "median2"), ["win", "tick"]).select("win", "tick", *PLUG, (F.col("own2") > F.col("median2")).alias("above"))
 
 
-#: Ticks of a chunk in which stretches are compared, plugs of a task, and comparisons of a step of it.
-CHUNK_TICKS, TASK_PLUGS, AT_ONCE = 4096, 5000, 4_000_000
+#: Ticks of a chunk in which stretches are compared, plugs and stretches of a task at most, and stretches of a step of it.
+CHUNK_TICKS, TASK_PLUGS, TASK_STRETCHES, AT_ONCE = 4096, 200_000, 500_000, 250_000
+
+
+class _Series:
+    """Medians that hold from each of ``times`` on, and where they next exceed a value, or do no more."""
+
+    def __init__(self, times: np.ndarray, medians: np.ndarray):
+        self.times, self.medians, self.over, self.under = times, medians, Next(medians), Next(-medians)
+
+    def turns(self, begin: np.ndarray, stop: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Stretch, moment and change of each turn of ``own > median`` inside stretches, by moment for each; a stretch's first turn is its state at its beginning.
+
+        From turn to turn, each found by a search for the next one, so stretches cost
+        as much as they have turns, however many moments they see.
+        """
+        low, end = np.searchsorted(self.times, begin, side="right") - 1, np.searchsorted(self.times, stop)
+        above = own > self.medians[low]
+        where, moments, changes = [np.arange(len(begin))], [begin], [above.astype(np.int64)]
+        at, who = low + 1, np.arange(len(begin))
+        while len(who):
+            place = np.empty(len(who), np.int64)
+            for side, series, sign in ((above, self.over, 1), (~above, self.under, -1)):
+                # above until the median is at least its own; not above until the median is less than that
+                mine = np.flatnonzero(side)
+                x = own[who[mine]] - 1 if sign > 0 else -own[who[mine]]
+                place[mine] = series.above(at[mine], x, end[who[mine]])
+            more = place < end[who]
+            who, at, above = who[more], place[more], ~above[more]
+            where.append(who)
+            moments.append(self.times[at])
+            changes.append(np.where(above, 1, -1))
+            at = at + 1
+        where, moments, changes = (np.concatenate(x) for x in (where, moments, changes))
+        order = np.argsort(where, kind="stable")
+        return where[order], moments[order], changes[order]
 
 
 def _turns(begin: np.ndarray, stop: np.ndarray, own: np.ndarray, times: np.ndarray, medians: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Stretch, moment and change of each turn of ``own > median`` inside stretches, their beginnings included, and what holds at their ends.
+    return _Series(times, medians).turns(begin, stop, own)
 
-    ``medians`` hold from each of ``times`` on.  Returns the turns' stretches,
-    moments and changes; a stretch's first turn is its state at its beginning.
-    """
-    low = np.searchsorted(times, begin, side="right") - 1
-    n = np.searchsorted(times, stop) - low
-    where = np.repeat(np.arange(len(begin)), n)
-    at = np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
-    above = (own[where] > medians[at]).astype(np.int64)
-    first = np.zeros(len(at), bool)
-    first[(np.cumsum(n) - n)[n > 0]] = True
-    change = np.where(first, above, np.diff(above, prepend=0))
-    turned = first | (change != 0)
-    return where[turned], np.where(first, begin[where], times[at])[turned], change[turned]
+
+def _netted(group: np.ndarray, moment: np.ndarray, *changes: np.ndarray) -> tuple[np.ndarray, ...]:
+    """``group, moment`` and the sums of changes of each, in order, without those that change nothing."""
+    order = np.lexsort((moment, group))
+    group, moment = group[order], moment[order]
+    first = np.flatnonzero(np.append(True, (np.diff(group) != 0) | (np.diff(moment) != 0))) if len(group) else np.zeros(0, np.int64)
+    sums = [np.add.reduceat(c[order], first) if len(first) else c for c in changes]
+    real = np.logical_or.reduce([c != 0 for c in sums])
+    return group[first][real], moment[first][real], *(c[real] for c in sums)
 
 
 def flips(states: DataFrame, medians: DataFrame, chunk: int, salts: int = 1) -> DataFrame:
@@ -575,31 +650,25 @@ def flips(states: DataFrame, medians: DataFrame, chunk: int, salts: int = 1) ->
         order = np.argsort(known.column("k").to_numpy(), kind="stable")
         times, values = known.column("k").to_numpy()[order], known.column("median2").to_numpy()[order]
         house, begin, stop, median = (own.column(c).to_numpy() for c in ("house_id", "k", "until", "own2"))
-        size = np.searchsorted(times, stop) - np.searchsorted(times, begin, side="right") + 1
-        parts = np.flatnonzero(np.diff(np.cumsum(size) // AT_ONCE, prepend=-1))
-        houses, moments, above, plugs = [], [], [], []
-        for a, b in zip(parts.tolist(), [*parts[1:].tolist(), len(begin)]):
-            where, moment, change = _turns(begin[a:b], stop[a:b], median[a:b], times, values)
-            held = np.bincount(where, change, b - a).astype(np.int64)  # what holds at the end
-            houses += [house[a:b], house[a:b][where], house[a:b]]
-            moments += [begin[a:b], moment, stop[a:b]]
-            above += [np.zeros(b - a, np.int64), change, -held]
-            plugs += [np.ones(b - a, np.int64), np.zeros(len(where), np.int64), np.full(b - a, -1)]
-        key = np.stack([np.concatenate(houses).astype(np.int64), np.concatenate(moments)])
-        found, place = np.unique(key, axis=1, return_inverse=True)
-        sums = [np.bincount(place.reshape(-1), np.concatenate(x), found.shape[1]).astype(np.int64) for x in (above, plugs)]
-        real = (sums[0] != 0) | (sums[1] != 0)
-        columns = [found[0][real].astype(np.int32), found[1][real], sums[0][real], sums[1][real]]
-        return pa.Table.from_arrays([pa.array([own.column("win")[0].as_py()] * int(real.sum()), pa.string()), *map(pa.array, columns)], names)
+        series, parts = _Series(times, values), []
+        for a in range(0, len(begin), AT_ONCE):
+            b = min(a + AT_ONCE, len(begin))
+            where, moment, change = series.turns(begin[a:b], stop[a:b], median[a:b])
+            last = np.bincount(where, change, b - a).astype(np.int64)  # what holds at the end
+            ones, none = np.ones(b - a, np.int64), np.zeros(len(where), np.int64)
+            parts.append(_netted(np.concatenate([house[a:b], house[a:b][where], house[a:b]]), np.concatenate([begin[a:b], moment, stop[a:b]]), np.concatenate([0 * ones, change, -last]), np.concatenate([ones, none, -ones])))
+        houses, moments, above, plugs = _netted(*(np.concatenate(x) for x in zip(*parts)))
+        return pa.Table.from_arrays([pa.array([own.column("win")[0].as_py()] * len(houses), pa.string()), *map(pa.array, (houses, moments, above, plugs))], names)
 
     by = ["win", "chunk", "salt"]
     told = cut.groupBy(*by).cogroup(series.groupBy(*by)).applyInArrow(compare, "win string, house_id int, k bigint, d_above bigint, d_plugs bigint")
     return told.groupBy("win", "house_id", "k").agg(F.sum("d_above").alias("d_above"), F.sum("d_plugs").alias("d_plugs")).where("d_above <> 0 or d_plugs <> 0")
 
 
-def salts_of(readings: DataFrame) -> int:
-    """Tasks to which a chunk's plugs are dealt; each gets about ``TASK_PLUGS``."""
-    return max(1, -(-readings.select(*PLUG).distinct().count() // TASK_PLUGS))
+def salts_of(readings: DataFrame, chunk_us: int) -> int:
+    """Tasks to which a chunk's plugs are dealt: each gets at most ``TASK_PLUGS``, and about ``TASK_STRETCHES``."""
+    n = readings.agg(F.count("*").alias("n"), F.count_distinct(*PLUG).alias("plugs"), F.expr(f"max(t_us) div {chunk_us} - min(t_us) div {chunk_us} + 1").alias("chunks")).first()
+    return max(1, -(-n["plugs"] // TASK_PLUGS), -(-(n["plugs"] + n["n"] // (n["chunks"] or 1)) // TASK_STRETCHES))
 
 
 def _summed(turned: DataFrame) -> DataFrame:
@@ -628,7 +697,7 @@ def house_share(readings: DataFrame, profile: Profile = DILATED, eviction: str =
             own = states.where("median2 is not null").withColumnRenamed("median2", "own2")
             series = medians.select("win", F.expr(f"tick div {CHUNK_TICKS}").alias("chunk"), F.col("tick").alias("k"), "median2")
             # after the last flip no plug is left, for stretches end with observation
-            turned, end = flips(own, series, CHUNK_TICKS, salts_of(readings)), 0
+            turned, end = flips(own, series, CHUNK_TICKS, salts_of(readings, CHUNK_TICKS * profile.hb_us)), 0
         shares = _summed(turned).withColumn("until", F.coalesce("until", F.lit(end).cast("bigint"))).where("k < until").select("win", "house_id", F.explode(F.sequence("k", F.col("until") - 1)).alias("tick"), "n_above", "n_plugs")
     if denominator == "registered":
         known = readings.select("house_id", "plug_key").distinct().groupBy("house_id").agg(F.count("*").alias("n_plugs"))
@@ -648,7 +717,7 @@ def share_on_update(readings: DataFrame, profile: Profile = DILATED, chunk_us: i
     end = readings.agg((F.expr(f"max(t_us) div {chunk}") + 1).alias("_end"))
     states = own.withColumn("until", F.lead("k").over(Window.partitionBy(*PLUG, "win").orderBy("k"))).crossJoin(F.broadcast(end))  # one row
     states = states.withColumn("until", F.coalesce("until", F.col("_end") * chunk))
-    steps = _summed(flips(states, medians, chunk, salts_of(readings)))
+    steps = _summed(flips(states, medians, chunk, salts_of(readings, chunk)))
     return on_change(steps.where(F.col("until").isNotNull()).withColumnRenamed("k", "t_us"), "t_us").select("win", "t_us", "house_id", "n_above", "n_plugs")
 
 

@@ -1,6 +1,7 @@
 """Scans and comparisons against plain loops, in one batch and in many."""
 
 import random
+import tracemalloc
 
 import numpy as np
 import pytest
@@ -174,3 +175,25 @@ def test_global_medians_do_not_sort_windows_anew(spark, sf_dir, f):
     """No frame, which would sort all that is live for each reading."""
     plan = f(loads(spark, sf_dir))._jdf.queryExecution().toString()
     assert "MapInArrow" in plan and "percentile" not in plan
+
+
+def test_turns_cost_as_much_as_there_are_turns():
+    """Stretches that see 100,000 moments each are not paired with them."""
+    rng = np.random.default_rng(5)
+    times, medians = np.arange(100_000), 1000 + rng.integers(0, 3, 100_000)
+    begin, own = np.zeros(300, np.int64), rng.choice([500, 2000], 300)
+    own[7] = 1001
+    tracemalloc.start()
+    where, moment, change = outlier._turns(begin, begin + 100_000, own, times, medians)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 50_000_000
+    turned = np.flatnonzero(np.diff((medians < 1001).astype(int))) + 1
+    assert moment[where == 7].tolist() == [0, *turned.tolist()] and np.bincount(where, minlength=300)[:7].tolist() == [1] * 7
+
+
+def test_moments_in_small_steps_equal_an_index(spark, sf_dir, monkeypatch):
+    moves = outlier.moves_of(outlier.live(loads(spark, sf_dir), DILATED, "arrival"), ["win"])
+    want = sorted(map(tuple, outlier.medians_of_moves(moves, ["win"]).collect()))
+    monkeypatch.setattr(outlier, "HELD", 11)
+    assert sorted(map(tuple, outlier.medians_at_moments(moves, ["win"]).collect())) == want
