@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, Profile
 from gridpulse.operators.asof import asof
-from gridpulse.operators.rankindex import INDEXES, Next, RankWindow, median2_of_stretches, medians_after
+from gridpulse.operators.rankindex import INDEXES, RankWindow, Steps, median2_of_stretches, medians_after, netted
 
 PLUG = ["house_id", "plug_key"]
 
@@ -580,52 +580,8 @@ def flags(states: DataFrame, medians: DataFrame) -> DataFrame:
 CHUNK_TICKS, TASK_PLUGS, TASK_STRETCHES, AT_ONCE = 4096, 200_000, 500_000, 250_000
 
 
-class _Series:
-    """Medians that hold from each of ``times`` on, and where they next exceed a value, or do no more."""
-
-    def __init__(self, times: np.ndarray, medians: np.ndarray):
-        self.times, self.medians, self.over, self.under = times, medians, Next(medians), Next(-medians)
-
-    def turns(self, begin: np.ndarray, stop: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-        """Stretch, moment and change of each turn of ``own > median`` inside stretches, by moment for each; a stretch's first turn is its state at its beginning.
-
-        From turn to turn, each found by a search for the next one, so stretches cost
-        as much as they have turns, however many moments they see.
-        """
-        low, end = np.searchsorted(self.times, begin, side="right") - 1, np.searchsorted(self.times, stop)
-        above = own > self.medians[low]
-        where, moments, changes = [np.arange(len(begin))], [begin], [above.astype(np.int64)]
-        at, who = low + 1, np.arange(len(begin))
-        while len(who):
-            place = np.empty(len(who), np.int64)
-            for side, series, sign in ((above, self.over, 1), (~above, self.under, -1)):
-                # above until the median is at least its own; not above until the median is less than that
-                mine = np.flatnonzero(side)
-                x = own[who[mine]] - 1 if sign > 0 else -own[who[mine]]
-                place[mine] = series.above(at[mine], x, end[who[mine]])
-            more = place < end[who]
-            who, at, above = who[more], place[more], ~above[more]
-            where.append(who)
-            moments.append(self.times[at])
-            changes.append(np.where(above, 1, -1))
-            at = at + 1
-        where, moments, changes = (np.concatenate(x) for x in (where, moments, changes))
-        order = np.argsort(where, kind="stable")
-        return where[order], moments[order], changes[order]
-
-
 def _turns(begin: np.ndarray, stop: np.ndarray, own: np.ndarray, times: np.ndarray, medians: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    return _Series(times, medians).turns(begin, stop, own)
-
-
-def _netted(group: np.ndarray, moment: np.ndarray, *changes: np.ndarray) -> tuple[np.ndarray, ...]:
-    """``group, moment`` and the sums of changes of each, in order, without those that change nothing."""
-    order = np.lexsort((moment, group))
-    group, moment = group[order], moment[order]
-    first = np.flatnonzero(np.append(True, (np.diff(group) != 0) | (np.diff(moment) != 0))) if len(group) else np.zeros(0, np.int64)
-    sums = [np.add.reduceat(c[order], first) if len(first) else c for c in changes]
-    real = np.logical_or.reduce([c != 0 for c in sums])
-    return group[first][real], moment[first][real], *(c[real] for c in sums)
+    return Steps(times, medians).turns(begin, stop, own)
 
 
 def flips(states: DataFrame, medians: DataFrame, chunk: int, salts: int = 1) -> DataFrame:
@@ -650,14 +606,14 @@ def flips(states: DataFrame, medians: DataFrame, chunk: int, salts: int = 1) ->
         order = np.argsort(known.column("k").to_numpy(), kind="stable")
         times, values = known.column("k").to_numpy()[order], known.column("median2").to_numpy()[order]
         house, begin, stop, median = (own.column(c).to_numpy() for c in ("house_id", "k", "until", "own2"))
-        series, parts = _Series(times, values), []
+        series, parts = Steps(times, values), []
         for a in range(0, len(begin), AT_ONCE):
             b = min(a + AT_ONCE, len(begin))
             where, moment, change = series.turns(begin[a:b], stop[a:b], median[a:b])
             last = np.bincount(where, change, b - a).astype(np.int64)  # what holds at the end
             ones, none = np.ones(b - a, np.int64), np.zeros(len(where), np.int64)
-            parts.append(_netted(np.concatenate([house[a:b], house[a:b][where], house[a:b]]), np.concatenate([begin[a:b], moment, stop[a:b]]), np.concatenate([0 * ones, change, -last]), np.concatenate([ones, none, -ones])))
-        houses, moments, above, plugs = _netted(*(np.concatenate(x) for x in zip(*parts)))
+            parts.append(netted(np.concatenate([house[a:b], house[a:b][where], house[a:b]]), np.concatenate([begin[a:b], moment, stop[a:b]]), np.concatenate([0 * ones, change, -last]), np.concatenate([ones, none, -ones])))
+        houses, moments, above, plugs = netted(*(np.concatenate(x) for x in zip(*parts)))
         return pa.Table.from_arrays([pa.array([own.column("win")[0].as_py()] * len(houses), pa.string()), *map(pa.array, (houses, moments, above, plugs))], names)
 
     by = ["win", "chunk", "salt"]

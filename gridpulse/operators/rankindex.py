@@ -290,7 +290,12 @@ def kth_of_stretches(codes: np.ndarray, weights: np.ndarray | None, low: np.ndar
 
 def median2_of_stretches(values: np.ndarray, weights: np.ndarray | None, low: np.ndarray, high: np.ndarray, n: np.ndarray) -> np.ndarray:
     """Twice the median of each stretch, which has ``n`` elements by weight; 0 where it is empty."""
-    out = np.zeros(len(n), np.int64)
+    return middles_of_stretches(values, weights, low, high, n).sum(axis=0)
+
+
+def middles_of_stretches(values: np.ndarray, weights: np.ndarray | None, low: np.ndarray, high: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The lower and the upper middle element of each stretch, in two rows."""
+    out = np.zeros((2, len(n)), np.int64)
     some = np.flatnonzero(n > 0)
     if not len(some):
         return out
@@ -301,21 +306,23 @@ def median2_of_stretches(values: np.ndarray, weights: np.ndarray | None, low: np
     found = distinct[kth_of_stretches(codes, weights, low[asked], high[asked], np.concatenate(((n - 1) // 2, n[even] // 2)))]
     upper = found[: len(n)].copy()
     upper[even] = found[len(n) :]
-    out[some] = found[: len(n)] + upper
+    out[:, some] = found[: len(n)], upper
     return out
 
 
-def medians_after(held: tuple[np.ndarray, np.ndarray], t: np.ndarray, v: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, tuple[np.ndarray, np.ndarray]]:
+def medians_after(held: tuple[np.ndarray, np.ndarray], t: np.ndarray, v: np.ndarray, d: np.ndarray, both: bool = False) -> tuple[np.ndarray, np.ndarray, np.ndarray, tuple[np.ndarray, np.ndarray]]:
     """Each moment of moves in order of time, twice the median (0 if empty) and the number of elements after it, and what is held in the end.
 
     ``held`` are distinct values and how often each is there before; ``d`` tells
-    how many more of ``v`` there are from ``t`` on.
+    how many more of ``v`` there are from ``t`` on.  With ``both``, the two middle
+    elements instead, in two rows.
     """
     values, weights = np.concatenate((held[0], v)), np.concatenate((held[1], d))
     ends = np.append(np.flatnonzero(np.diff(t)) + 1, len(t)) if len(t) else np.zeros(0, np.int64)
     upto = ends + len(held[0])
     n = np.concatenate(([0], np.cumsum(weights)))[upto]
-    medians = median2_of_stretches(values, weights, np.zeros(len(upto), np.int64), upto, n)
+    medians = middles_of_stretches(values, weights, np.zeros(len(upto), np.int64), upto, n)
+    medians = medians if both else medians.sum(axis=0)
     distinct, codes = np.unique(values, return_inverse=True)
     counts = np.bincount(codes, weights, len(distinct)).astype(np.int64)
     return t[ends - 1], medians, n, (distinct[counts > 0], counts[counts > 0])
@@ -363,3 +370,47 @@ class Next:
             down = np.concatenate([down, *found[height]], axis=1)
         out[down[0]] = np.minimum(down[1], stop[down[0]])
         return out
+
+
+class Steps:
+    """Medians that hold from each of ``times`` on, and where they next exceed a value, or do no more."""
+
+    def __init__(self, times: np.ndarray, medians: np.ndarray):
+        self.times, self.medians, self.over, self.under = times, medians, Next(medians), Next(-medians)
+
+    def turns(self, begin: np.ndarray, stop: np.ndarray, own: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Stretch, moment and change of each turn of ``own > median`` inside stretches, by moment for each; a stretch's first turn is its state at its beginning.
+
+        From turn to turn, each found by a search for the next one, so stretches cost
+        as much as they have turns, however many moments they see.
+        """
+        low, end = np.searchsorted(self.times, begin, side="right") - 1, np.searchsorted(self.times, stop)
+        above = own > self.medians[low]
+        where, moments, changes = [np.arange(len(begin))], [begin], [above.astype(np.int64)]
+        at, who = low + 1, np.arange(len(begin))
+        while len(who):
+            place = np.empty(len(who), np.int64)
+            for side, series, sign in ((above, self.over, 1), (~above, self.under, -1)):
+                # above until the median is at least its own; not above until the median is less than that
+                mine = np.flatnonzero(side)
+                x = own[who[mine]] - 1 if sign > 0 else -own[who[mine]]
+                place[mine] = series.above(at[mine], x, end[who[mine]])
+            more = place < end[who]
+            who, at, above = who[more], place[more], ~above[more]
+            where.append(who)
+            moments.append(self.times[at])
+            changes.append(np.where(above, 1, -1))
+            at = at + 1
+        where, moments, changes = (np.concatenate(x) for x in (where, moments, changes))
+        order = np.argsort(where, kind="stable")
+        return where[order], moments[order], changes[order]
+
+
+def netted(group: np.ndarray, moment: np.ndarray, *changes: np.ndarray) -> tuple[np.ndarray, ...]:
+    """``group, moment`` and the sums of changes of each, in order, without those that change nothing."""
+    order = np.lexsort((moment, group))
+    group, moment = group[order], moment[order]
+    first = np.flatnonzero(np.append(True, (np.diff(group) != 0) | (np.diff(moment) != 0))) if len(group) else np.zeros(0, np.int64)
+    sums = [np.add.reduceat(c[order], first) if len(first) else c for c in changes]
+    real = np.logical_or.reduce([c != 0 for c in sums])
+    return group[first][real], moment[first][real], *(c[real] for c in sums)

@@ -2,7 +2,7 @@
 
 Rows of a batch are put in order before they touch state; across batches the
 order is that of arrival.  State is small values per plug, or, for the global
-operator, counts per value.
+operator, counts per value; a batch's updates are looked at together.
 """
 
 from __future__ import annotations
@@ -12,11 +12,12 @@ from bisect import bisect_left, insort
 from collections.abc import Iterator
 from statistics import median
 
+import numpy as np
 import pandas as pd
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from gridpulse.model import DILATED, FP, Profile
-from gridpulse.operators.rankindex import SkipIndex
+from gridpulse.operators.rankindex import Steps, medians_after, netted
 
 
 def _ordered(rows: Iterator[pd.DataFrame], by: list[str]) -> pd.DataFrame:
@@ -289,81 +290,78 @@ class HouseForecastProcessor(StatefulProcessor):
 
 
 class _Values:
-    """The multiset of a window as counts by value in the state; a skip list over it stands for the time of a batch."""
+    """The multiset of a window as counts by value in the state."""
 
     def __init__(self, handle: StatefulProcessorHandle):
         self.state = handle.getMapState("counts", "v bigint", "n bigint")
 
     def load(self) -> None:
-        self.counts, self.index, self.touched = {k[0]: v[0] for k, v in self.state.iterator()}, SkipIndex(), set()
-        for v, n in self.counts.items():
-            for _ in range(n):
-                self.index.add(v)
+        self.counts = {k[0]: v[0] for k, v in self.state.iterator()}
+        self.touched: set[int] = set()
 
-    def change(self, v: int, by: int) -> None:
-        self.counts[v] = self.counts.get(v, 0) + by
-        self.touched.add(v)
-        (self.index.add if by > 0 else self.index.remove)(v)
-
-    def median2(self) -> int | None:
-        return self.index.median2()
+    def after(self, t: np.ndarray, v: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Twice the median and the number of elements after each moment of moves, which are made."""
+        held = np.fromiter(self.counts, np.int64, len(self.counts)), np.fromiter(self.counts.values(), np.int64, len(self.counts))
+        _, medians, n, (values, counts) = medians_after(held, t, v, d)
+        self.counts = dict(zip(values.tolist(), counts.tolist()))
+        self.touched.update(np.unique(v).tolist())
+        return medians, n
 
     def save(self) -> None:
         for v in self.touched:
-            if self.counts[v]:
+            if v in self.counts:
                 self.state.updateValue((v,), (self.counts[v],))
-            else:
+            elif self.state.containsKey((v,)):
                 self.state.removeKey((v,))
 
 
 class _Buckets:
-    """The same in buckets of values: a batch reads their sizes, and the values of the buckets that it touches or the median lies in."""
+    """The same in buckets of values: a batch reads their sizes, and the values of the buckets that it touches or a median lies in."""
 
     WIDTH = 1000
 
     def __init__(self, handle: StatefulProcessorHandle):
         self.sizes_state = handle.getMapState("sizes", "b bigint", "n bigint")
-        self.cells_state = handle.getMapState("cells", "b bigint", "vals array<bigint>")
+        self.cells_state = handle.getMapState("cells", "b bigint", "vals array<bigint>, counts array<bigint>")
 
     def load(self) -> None:
-        self.sizes, self.cells, self.touched = {k[0]: v[0] for k, v in self.sizes_state.iterator()}, {}, set()
-        self.order = sorted(self.sizes)
-
-    def _cell(self, b: int) -> list[int]:
-        if b not in self.cells:
-            self.cells[b] = list(self.cells_state.getValue((b,))[0]) if self.cells_state.containsKey((b,)) else []
-        return self.cells[b]
-
-    def change(self, v: int, by: int) -> None:
-        b = v // self.WIDTH
-        cell = self._cell(b)
-        if b not in self.sizes:
-            self.sizes[b] = 0
-            insort(self.order, b)
-        self.sizes[b] += by
-        if by > 0:
-            insort(cell, v)
-        else:
-            cell.pop(bisect_left(cell, v))
-        self.touched.add(b)
-
-    def _kth(self, k: int) -> int:
-        for b in self.order:
-            if k < self.sizes[b]:
-                return self._cell(b)[k]
-            k -= self.sizes[b]
-        raise IndexError(k)
-
-    def median2(self) -> int | None:
-        n = sum(self.sizes.values())
-        return self._kth((n - 1) // 2) + self._kth(n // 2) if n else None
+        self.sizes = {k[0]: v[0] for k, v in self.sizes_state.iterator()}
+        self.cells: dict[int, tuple[np.ndarray, np.ndarray]] = {}
+        self.touched: set[int] = set()
+
+    def _read(self, buckets: set[int]) -> None:
+        for b in buckets - self.cells.keys():
+            found = self.cells_state.getValue((b,)) if b in self.sizes else ([], [])
+            self.cells[b] = tuple(np.array(list(x), np.int64) for x in found)
+
+    def after(self, t: np.ndarray, v: np.ndarray, d: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        moved = set(np.unique(v // self.WIDTH).tolist())
+        self._read(moved)
+        while True:
+            # a bucket that has not been read stands as a lump at its place; if a median lies there, it is read
+            rest = [b for b in self.sizes if b not in self.cells]
+            known = list(self.cells.values())
+            held = tuple(np.concatenate([np.array(x, np.int64), *(c[i] for c in known)]) for i, x in enumerate(([b * self.WIDTH for b in rest], [self.sizes[b] for b in rest])))
+            _, middle, n, (values, counts) = medians_after(held, t, v, d, both=True)
+            wanted = set(np.unique(middle // self.WIDTH).tolist()) & set(rest)
+            if not wanted:
+                break
+            self._read(wanted)
+        where = values // self.WIDTH
+        for b in moved:
+            self.cells[b] = values[where == b], counts[where == b]
+            self.sizes[b] = int(self.cells[b][1].sum())
+            if not self.sizes[b]:
+                del self.sizes[b]
+        self.touched |= moved
+        return middle.sum(axis=0), n
 
     def save(self) -> None:
         for b in self.touched:
-            if self.sizes[b]:
+            if b in self.sizes:
                 self.sizes_state.updateValue((b,), (self.sizes[b],))
-                self.cells_state.updateValue((b,), (self.cells[b],))
-            else:
+                self.cells_state.updateValue((b,), tuple(x.tolist() for x in self.cells[b]))
+            elif self.sizes_state.containsKey((b,)):
                 self.sizes_state.removeKey((b,))
                 self.cells_state.removeKey((b,))
 
@@ -371,60 +369,123 @@ class _Buckets:
 class GlobalShareProcessor(StatefulProcessor):
     """One window over all plugs: keeps the multiset that updates patch, and tells a house's share when it changes.
 
-    If the global median stays, only the updating plug's house is looked at.
-    A batch reads the plugs of the houses that it looks at and writes what it
-    has changed.  ``held`` is 'values' (a skip list with its pointer at the
-    median) or 'buckets'.
+    Updates of a batch with one stamp are one moment.  If the global median
+    stays, only the updating plug's house is looked at, else the houses of the
+    plugs whose medians it passes.  Of a batch, ``step`` updates are worked on
+    at once.  ``held`` is 'values' (counts of each) or 'buckets'.
     """
 
     OUT = "win string, t_us bigint, house_id int, n_above bigint, n_plugs bigint"
 
-    def __init__(self, held: str = "values"):
-        self.kind = held
+    def __init__(self, held: str = "values", step: int = 500_000):
+        self.kind, self.step = held, step
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.held = {"values": _Values, "buckets": _Buckets}[self.kind](handle)
         self.plugs = handle.getMapState("plugs", "house int", "plugs array<bigint>, medians array<bigint>")
         self.shares = handle.getMapState("shares", "house int", "above bigint, n bigint")
 
-    def _house(self, h: int) -> dict[int, int]:
-        if h not in self.known:
-            self.known[h] = dict(zip(*self.plugs.getValue((h,)))) if self.plugs.containsKey((h,)) else {}
-        return self.known[h]
+    @staticmethod
+    def _columns(rows: Iterator[pd.DataFrame]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
+        """House, plug, stamp and median of each update, in order of stamps, and update, value and sign of each move."""
+        updates, moves, n = [], [], 0
+        for r in rows:
+            updates.append([r[c].to_numpy().astype(np.int64) for c in ("house_id", "plug_key", "t_us", "median2")])
+            for column, sign in (("entered", 1), ("gone", -1)):
+                lists = r[column].tolist()
+                of = np.repeat(np.arange(n, n + len(r)), np.fromiter(map(len, lists), np.int64, len(r)))
+                values = np.concatenate([np.zeros(0, np.int64), *lists]).astype(np.int64)
+                moves.append((of, values, np.full(len(of), sign)))
+            n += len(r)
+        if not n:
+            return [np.zeros(0, np.int64)] * 4, *[np.zeros(0, np.int64)] * 3
+        updates = [np.concatenate(c) for c in zip(*updates)]
+        order = np.lexsort((updates[1], updates[2]))
+        place = np.empty(n, np.int64)
+        place[order] = np.arange(n)
+        of, v, d = (np.concatenate(c) for c in zip(*moves))
+        of = place[of]
+        along = np.argsort(of, kind="stable")
+        return [c[order] for c in updates], of[along], v[along], d[along]
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        df = _ordered(rows, ["t_us", "plug_key"])
-        if not len(df):
+        (house, plug, t, own), of, v, d = self._columns(rows)
+        if not len(t):
             return
         self.held.load()
-        self.known: dict[int, dict[int, int]] = {}
-        shares = {k[0]: tuple(v) for k, v in self.shares.iterator()}
-        out, moved, told, last = [], set(), set(), self.held.median2()
-        for house, plug, t, own, entered, gone in zip(*(df[c].tolist() for c in ("house_id", "plug_key", "t_us", "median2", "entered", "gone"))):
-            for v in entered:
-                self.held.change(int(v), 1)
-            for v in gone:
-                self.held.change(int(v), -1)
-            self._house(house)[plug] = own
-            moved.add(house)
-            now = self.held.median2()
-            for h in sorted({*shares, house}) if now != last else [house]:
-                medians = self._house(h).values()
-                share = (sum(m > now for m in medians), len(medians))
-                before = shares.get(h)
-                if before is None or before[0] * share[1] != share[0] * before[1]:
-                    out.append((key[0], t, h, *share))
-                if before != share:
-                    shares[h] = share
-                    told.add(h)
-            last = now
+        known = [(k[0], *map(list, x)) for k, x in self.plugs.iterator()]
+        # house, plug and median of all plugs, by plug; the shares of houses as they stand
+        state = [np.array([h for h, p, _ in known for _ in p], np.int64), np.array([x for _, p, _ in known for x in p], np.int64), np.array([x for *_, m in known for x in m], np.int64)]
+        shares = {k[0]: tuple(x) for k, x in self.shares.iterator()}
+        before = self.held.after(*np.zeros((3, 1), np.int64))[0] if known else None  # by a move of nothing
+        moments = np.cumsum(np.append(0, np.diff(t) != 0))
+        told: set[int] = set()
+        begin = 0
+        while begin < len(t):
+            stop = min(begin + self.step, len(t))
+            stop = int(np.searchsorted(moments, moments[stop - 1], side="right"))  # whole moments
+            part = slice(*np.searchsorted(of, [begin, stop]))
+            state, before, out = self._step(state, before, shares, told, [c[begin:stop] for c in (house, plug, t, own)], moments[begin:stop] - moments[begin], of[part] - begin, v[part], d[part])
+            begin = stop
+            if len(out):
+                out.insert(0, "win", key[0])
+                yield out
         self.held.save()
-        for h in moved:
-            self.plugs.updateValue((h,), (list(self.known[h]), list(self.known[h].values())))
+        moved = set(np.unique(house).tolist())
+        by_house = np.argsort(state[0], kind="stable")
+        cuts = np.flatnonzero(np.diff(state[0][by_house])) + 1
+        for at in np.split(by_house, cuts):
+            h = int(state[0][at[0]])
+            if h in moved:
+                self.plugs.updateValue((h,), (state[1][at].tolist(), state[2][at].tolist()))
         for h in told:
             self.shares.updateValue((h,), shares[h])
-        if out:
-            yield pd.DataFrame(out, columns=[c.split()[0] for c in self.OUT.split(", ")])
+
+    def _step(self, state: list[np.ndarray], before, shares: dict, told: set, updates: list[np.ndarray], moment: np.ndarray, of: np.ndarray, v: np.ndarray, d: np.ndarray):
+        """State and median after some updates, and the shares that they change; moments are counted from 1, 0 being what was before."""
+        house, plug, t, own = updates
+        last = int(moment[-1]) + 1
+        stamps = t[np.append(np.flatnonzero(np.diff(moment)), len(t) - 1)]
+        # a move of nothing at each moment, for one may have updates without moves
+        at = np.concatenate((np.arange(last), moment[of]))
+        order = np.argsort(at, kind="stable")
+        filler = np.full(last, v[0] if len(v) else 0)
+        medians, _ = self.held.after(at[order], np.concatenate((filler, v))[order], np.concatenate((np.zeros(last, np.int64), d))[order])
+        series = np.concatenate((medians[:1] if before is None else before, medians))
+        # stretches in which a plug's median stays; of updates of a plug in one moment, the last counts
+        h, p, m, k = (np.concatenate(x) for x in ((state[0], house), (state[1], plug), (state[2], own), (np.zeros(len(state[0]), np.int64), moment + 1)))
+        order = np.lexsort((np.arange(len(p)), k, p))
+        h, p, m, k = h[order], p[order], m[order], k[order]
+        keep = np.append((np.diff(p) != 0) | (np.diff(k) != 0), True)
+        h, p, m, k = h[keep], p[keep], m[keep], k[keep]
+        final = np.append(np.diff(p) != 0, True)
+        until = np.where(final, last + 1, np.append(k[1:], last + 1))
+        parts = []
+        steady = Steps(np.arange(last + 1), series)
+        for a in range(0, len(h), self.step):
+            one = slice(a, a + self.step)
+            where, turned, change = steady.turns(k[one], until[one], m[one])
+            held = np.bincount(where, change, len(h[one])).astype(np.int64)
+            ends = np.flatnonzero(~final[one])  # where another stretch of the plug follows
+            fresh = np.append(True, np.diff(p) != 0)[one].astype(np.int64)
+            ones = [np.concatenate((h[one], h[one][where], h[one][ends])), np.concatenate((k[one], turned, until[one][ends])), np.concatenate((0 * fresh, change, -held[ends])), np.concatenate((fresh, np.zeros(len(where) + len(ends), np.int64)))]
+            parts.append(netted(*ones))
+        of_house, when, above, plugs = netted(*(np.concatenate(x) for x in zip(*parts)))
+        # what stands after each moment with changes, house by house
+        first = np.append(True, np.diff(of_house) != 0) if len(of_house) else np.zeros(0, bool)
+        above, plugs = (np.cumsum(x) - np.repeat((np.cumsum(x) - x)[first], np.diff(np.append(np.flatnonzero(first), len(x)))) for x in (above, plugs))
+        out = []
+        for x, w, a, n in zip(of_house.tolist(), when.tolist(), above.tolist(), plugs.tolist()):
+            if w == 0:
+                continue
+            was = shares.get(x)
+            if was is None or was[0] * n != a * was[1]:
+                out.append((w, x, a, n))
+            shares[x] = (a, n)
+            told.add(x)
+        found = pd.DataFrame(out, columns=["w", "house_id", "n_above", "n_plugs"]).sort_values(["w", "house_id"])
+        found.insert(0, "t_us", stamps[found.pop("w").to_numpy().astype(np.int64) - 1] if len(found) else found.pop("w"))
+        return [h[final], p[final], m[final]], series[-1:], found
 
     def close(self) -> None:
         pass

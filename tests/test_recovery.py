@@ -1,5 +1,9 @@
 """A stream that is stopped and started again gives what an unbroken one gives, and slices can be dealt anew."""
 
+import time
+
+import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -76,3 +80,43 @@ def test_history_of_bounded_periods(spark, sf_dir, tmp_path):
     one = Profile(ladder=(4,))
     got = in_two_runs(spark, drivers.with_beats(rows, one), tmp_path, lambda r: drivers.stateful(r, "house_id", processors.HouseForecastProcessor(one, max_periods=3)))
     assert got.agg(F.max("n_hist")).first()[0] == 3
+
+
+@pytest.mark.parametrize("held", ["values", "buckets"])
+def test_shares_of_plugs_that_report_at_once(spark, sf_dir, tmp_path, held):
+    """Readings of many plugs with one stamp are one moment."""
+    rows = loads(spark, sf_dir)
+    shifted = lambda by: rows.withColumns({"event_id": F.col("event_id") + by * 10**9, "plug_key": F.col("plug_key") + by * 1000, "house_id": (F.col("house_id") + by * 200).cast("int"), "v": F.col("v") + 37 * by})
+    rows = rows.unionByName(shifted(1)).unionByName(shifted(2))
+    got = in_two_runs(spark, rows, tmp_path, lambda r: drivers.share_stream(r, held=held))
+    columns = ["win", "t_us", "house_id", "n_above", "n_plugs"]
+    assert rows_of(got, *columns) == rows_of(outlier.share_on_update(rows), *columns)
+
+
+def test_share_of_a_batch_looks_at_plugs_that_the_median_passes():
+    """A batch of many updates among many plugs, each of which moves the global median a little, takes seconds."""
+    class State(dict):
+        iterator = dict.items
+        getValue, updateValue, containsKey = dict.__getitem__, dict.__setitem__, dict.__contains__
+
+    class Handle:
+        def getMapState(self, *_):
+            return State()
+
+    n, plugs = 40_000, 10_000
+    rng = np.random.default_rng(6)
+    plug, v = rng.permutation(n) % plugs, rng.integers(0, 20_000, n)
+    rows = pd.DataFrame({"house_id": plug // 5, "plug_key": plug, "t_us": np.arange(n), "median2": 2 * v, "entered": [[x] for x in v], "gone": [[]] * n})
+    told = []
+    for held, step in (("values", 500_000), ("buckets", 4_000)):
+        one = processors.GlobalShareProcessor(held, step)
+        one.init(Handle())
+        began = time.process_time()
+        parts = [p for part in (rows[:15_000], rows[15_000:]) for p in one.handleInputRows(("w",), iter([part]), None)]
+        assert time.process_time() - began < 30
+        told.append(pd.concat(parts).reset_index(drop=True))
+    assert told[0].equals(told[1]) and len(told[0]) > n // 2
+    last = rows.drop_duplicates("plug_key", keep="last")
+    above = (last["median2"] > 2 * np.median(v)).groupby(last["house_id"]).sum()
+    got = told[0].drop_duplicates("house_id", keep="last").set_index("house_id")
+    assert (got["n_above"] / got["n_plugs"]).sort_index().tolist() == (above / 5).sort_index().tolist()
