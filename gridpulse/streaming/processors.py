@@ -80,58 +80,100 @@ class VariabilityGate(StatefulProcessor):
 class ForecastProcessor(StatefulProcessor):
     """Forecasts of a plug when its windows close, which its next reading beyond them tells.
 
-    State: sum and count of the open slice, the averages of each size's open
-    window, and per size and slot of the period the averages of past days.
+    State: sum and count of the open slice with the averages of each size's
+    open window, and per size and slot of the period the averages of past days.
+    What closes is put on a list, one entry a batch, and from there into its
+    slots, when more than ``fold`` averages are on it.  So a batch makes a few
+    calls, and those for the slots that it needs; all slots are read together
+    if it needs ``MANY``.
     """
 
     OUT = "level string, key bigint, size int, win_id bigint, target_win_id bigint, cur_fp bigint, median2 bigint, n_hist bigint, forecast double"
+    MANY = 8
 
-    def __init__(self, profile: Profile = DILATED):
-        self.profile = profile
+    def __init__(self, profile: Profile = DILATED, fold: int = 512):
+        self.profile, self.fold = profile, fold
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.open = handle.getValueState("open", "slice bigint, total bigint, n bigint")
-        self.windows = handle.getMapState("windows", "size int", "win bigint, total bigint, n bigint")
+        self.open = handle.getValueState("open", "slice bigint, total bigint, n bigint, listed bigint, folded boolean, sizes array<int>, wins array<bigint>, totals array<bigint>, counts array<bigint>")
         self.past = handle.getMapState("past", "size int, slot bigint", "days array<bigint>, averages array<bigint>")
+        self.list = handle.getListState("list", "sizes array<int>, slots array<bigint>, days array<bigint>, averages array<bigint>")
+
+    def _load(self, listed: int, folded: bool) -> None:
+        """What is on the list; ``whole`` tells that no slot has more than what has been read."""
+        self.read, self.whole, self.closed, self.on_list = {}, not folded, [], {}
+        for entry in self.list.get() if listed else []:
+            for size, slot, day, average in zip(*entry):
+                self.on_list.setdefault((size, slot), []).append((day, average))
+
+    def _days(self, at: tuple[int, int]) -> tuple[list[int], list[int]]:
+        if at not in self.read:
+            if not self.whole and len(self.read) >= self.MANY:
+                for k, x in self.past.iterator():
+                    if tuple(k) not in self.read:
+                        self._place(tuple(k), x)
+                self.whole = True
+            if at not in self.read:
+                self._place(at, self.past.getValue(at) if not self.whole and self.past.containsKey(at) else ([], []))
+        return self.read[at]
+
+    def _place(self, at: tuple[int, int], found: tuple) -> None:
+        """Days of a slot, those on the list after those in it."""
+        days, averages = map(list, found)
+        listed = self.on_list.get(at, [])
+        self.read[at] = days + [d for d, _ in listed], averages + [a for _, a in listed]
+
+    def _save(self, listed: int, folded: bool) -> tuple[int, bool]:
+        n = listed + len(self.closed)
+        if n <= self.fold:
+            if self.closed:
+                self.list.appendValue(tuple(map(list, zip(*self.closed))))
+            return n, folded
+        for at in {*self.on_list, *((size, slot) for size, slot, *_ in self.closed)}:
+            self.past.updateValue(at, self._days(at))
+        if listed:
+            self.list.clear()
+        return 0, True
 
     def _close_window(self, key: int, size: int, win: int, average: int) -> tuple:
         k = self.profile.slots(size)
-        own = (size, win % k)
-        days, averages = map(list, self.past.getValue(own)) if self.past.containsKey(own) else ([], [])
-        self.past.updateValue(own, (days + [win // k], averages + [average]))
-        target = (size, (win + 2) % k)
-        values = [a for d, a in zip(*self.past.getValue(target)) if d < (win + 2) // k] if self.past.containsKey(target) else []
+        days, averages = self._days((size, win % k))
+        days.append(win // k)
+        averages.append(average)
+        self.closed.append((size, win % k, win // k, average))
+        values = [a for d, a in zip(*self._days((size, (win + 2) % k))) if d < (win + 2) // k]
         if not values:
             return "plug", key, size, win, win + 2, average, None, 0, average / FP
         middle = int(2 * median(values))
         return "plug", key, size, win, win + 2, average, middle, len(values), (2 * average + middle) / (4.0 * FP)
 
-    def _close_slice(self, key: int, state: tuple, opening: int) -> Iterator[tuple]:
+    def _close_slice(self, key: int, state: tuple, windows: dict[int, tuple], opening: int) -> Iterator[tuple]:
         """Put a slice into its windows; those that the opening slice lies beyond are closed."""
         slice_id, total, n = state
         average = total * 1000 // n
         for size in self.profile.ladder:
-            held = self.windows.getValue((size,)) if self.windows.containsKey((size,)) else (slice_id // size, 0, 0)
-            held = (held[0], held[1] + average, held[2] + 1)
-            if opening // size == held[0]:
-                self.windows.updateValue((size,), held)
+            win, held, count = windows.pop(size, (slice_id // size, 0, 0))
+            if opening // size == win:
+                windows[size] = win, held + average, count + 1
             else:
-                if self.windows.containsKey((size,)):
-                    self.windows.removeKey((size,))
-                yield self._close_window(key, size, held[0], held[1] // held[2])
+                yield self._close_window(key, size, win, (held + average) // (count + 1))
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
         df = _ordered(rows, ["t_us", "event_id"])
-        out = []
-        state = self.open.get() if self.open.exists() else None
-        for t, v in zip(df["t_us"].tolist(), df["v"].tolist()) if len(df) else []:
+        if not len(df):
+            return
+        out, held = [], self.open.get()
+        state, kept = (tuple(held[:3]), tuple(held[3:5])) if held else (None, (0, False))
+        windows = {s: tuple(w) for s, *w in zip(*held[5:])} if held else {}
+        self._load(*kept)
+        for t, v in zip(df["t_us"].tolist(), df["v"].tolist()):
             slice_id = t // self.profile.slice_us
             if state is not None and state[0] != slice_id:
-                out += self._close_slice(key[0], tuple(state), slice_id)
+                out += self._close_slice(key[0], state, windows, slice_id)
                 state = None
-            state = (slice_id, (state[1] if state else 0) + v, (state[2] if state else 0) + 1)
-        if state is not None:
-            self.open.update(tuple(state))
+            state = (slice_id, state[1] + v, state[2] + 1) if state else (slice_id, v, 1)
+        kept = self._save(*kept)
+        self.open.update((*state, *kept, list(windows), *([w[i] for w in windows.values()] for i in range(3))))
         if out:
             found = pd.DataFrame(out, columns=[c.split()[0] for c in self.OUT.split(", ")])
             yield found.astype({"median2": "Int64"})

@@ -120,3 +120,67 @@ def test_share_of_a_batch_looks_at_plugs_that_the_median_passes():
     above = (last["median2"] > 2 * np.median(v)).groupby(last["house_id"]).sum()
     got = told[0].drop_duplicates("house_id", keep="last").set_index("house_id")
     assert (got["n_above"] / got["n_plugs"]).sort_index().tolist() == (above / 5).sort_index().tolist()
+
+
+class Counted(dict):
+    """A state in memory that counts how often it is asked or told, which a stream does through a socket."""
+
+    calls = 0
+
+    def _called(name):
+        def f(self, *args):
+            Counted.calls += 1
+            return getattr(dict, name)(self, *args)
+
+        return f
+
+    getValue, updateValue, containsKey, iterator = map(_called, ("__getitem__", "__setitem__", "__contains__", "items"))
+
+    def get(self):
+        return self.getValue("v") if dict.__contains__(self, "v") else None
+
+    def update(self, value):
+        self.updateValue("v", value)
+
+    def exists(self):
+        return self.containsKey("v")
+
+    def removeKey(self, key):
+        Counted.calls += 1
+        del self[key]
+
+
+class CountedList(list):
+    def get(self):
+        Counted.calls += 1
+        return iter(self[:])
+
+    def appendValue(self, value):
+        Counted.calls += 1
+        self.append(value)
+
+    def clear(self):
+        Counted.calls += 1
+        super().clear()
+
+
+class CountedHandle:
+    getMapState = getValueState = lambda self, *_: Counted()
+    getListState = lambda self, *_: CountedList()
+
+
+@pytest.mark.parametrize("fold", [512, 100_000, 30])
+def test_forecasts_ask_for_a_plug_s_state_once_a_batch(fold):
+    """In one batch and in several, with few calls beside those for slots when what has closed is folded into them."""
+    rng = np.random.default_rng(7)
+    rows = pd.DataFrame({"event_id": np.arange(600), "t_us": np.sort(rng.integers(0, 20 * 24 * 3_600_000_000, 600)), "v": rng.integers(0, 5000, 600)})
+    told = []
+    for cuts in ([0, 600], [0, 200, 210, 600], [*range(0, 600, 5), 600]):
+        one = processors.ForecastProcessor(fold=fold)
+        one.init(CountedHandle())
+        Counted.calls = 0
+        parts = [p for a, b in zip(cuts, cuts[1:]) for p in one.handleInputRows((1,), iter([rows[a:b]]), None)]
+        if fold == 100_000:  # get and update, read the list and add to it
+            assert Counted.calls <= 4 * (len(cuts) - 1)
+        told.append(pd.concat(parts).reset_index(drop=True))
+    assert told[0].equals(told[1]) and told[0].equals(told[2]) and len(told[0]) > 600
