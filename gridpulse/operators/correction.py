@@ -11,13 +11,14 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, SECOND, Profile
 from gridpulse.operators.forecast import FORECAST, predict
-from gridpulse.operators.rankindex import SortedListIndex
+from gridpulse.operators.rankindex import median2_of_stretches
 
 #: Hundredths of a watt, in thousandths, that a kilowatt hour a second is.
 UNIT = 3_600_000 * 100 * 1000
@@ -66,7 +67,16 @@ def short_runs(slices: DataFrame, profile: Profile = DILATED) -> DataFrame:
 
 
 def corrected(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice_start") -> DataFrame:
-    """``house_id, plug_key, slice_id, avg_fp, corrected, visible_from_us`` of all slices with an average.
+    """``house_id, plug_key, slice_id, avg_fp, corrected, visible_from_us`` of all slices with an average; see ``corrected_runs``."""
+    fixed = corrected_runs(slices, profile, basis).select("house_id", "plug_key", F.explode(F.sequence("run_start", "run_end")).alias("slice_id"), "avg_fp", F.lit(True).alias("corrected"), "visible_from_us")
+    raw = slices.where("n_load > 0").select("house_id", "plug_key", "slice_id", "avg_fp", F.lit(False).alias("corrected"), ((F.col("slice_id") + 1) * profile.slice_us).alias("visible_from_us"))
+    if profile.corr_min_loads > 1:  # else a run has no loads of its own
+        raw = raw.join(fixed.select("house_id", "plug_key", "slice_id"), ["house_id", "plug_key", "slice_id"], "left_anti")
+    return raw.unionByName(fixed)
+
+
+def corrected_runs(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice_start") -> DataFrame:
+    """``house_id, plug_key, run_start, run_end, avg_fp, visible_from_us``: the slices, both ends included, that a correction gives one average.
 
     'slice_start' counts from the run's first slice with work to the trigger,
     whole slices; where the run has none, and with 'bracket' always, the last
@@ -81,73 +91,124 @@ def corrected(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice
     usable = (F.col("f.slice_id") <= F.col("run_end")) if basis == "slice_start" else F.lit(False)
     average = F.when(F.coalesce(usable, F.lit(False)), by_slice).when(F.col("w0").isNotNull() & (F.col("t.first_work_us") > F.col("w0.last_work_us")), by_time)
     found = found.withColumn("avg_fp", average).where("avg_fp is not null")
-    fixed = found.select("house_id", "plug_key", F.explode(F.sequence("run_start", "run_end")).alias("slice_id"), "avg_fp", F.lit(True).alias("corrected"), F.col("t.first_work_us").alias("visible_from_us"))
-    raw = slices.where("n_load > 0").select("house_id", "plug_key", "slice_id", "avg_fp", F.lit(False).alias("corrected"), ((F.col("slice_id") + 1) * profile.slice_us).alias("visible_from_us"))
-    if profile.corr_min_loads > 1:  # else a run has no loads of its own
-        raw = raw.join(fixed.select("house_id", "plug_key", "slice_id"), ["house_id", "plug_key", "slice_id"], "left_anti")
-    return raw.unionByName(fixed)
+    return found.select("house_id", "plug_key", "run_start", "run_end", "avg_fp", F.col("t.first_work_us").alias("visible_from_us"))
 
 
-def versions(fixed: DataFrame, profile: Profile = DILATED, levels: str = "plug") -> DataFrame:
-    """``house_id, level, key, size, win_id, seen, avg_fp``: a window's average from the moment on at which another of its slices can be seen.
+def _summed(keys: list[np.ndarray], *values: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Keys in order, the first the foremost, each once, and the sums of the values."""
+    order = np.lexsort(keys[::-1])
+    keys = [k[order] for k in keys]
+    first = np.flatnonzero(np.append(True, np.logical_or.reduce([np.diff(k) != 0 for k in keys])))
+    return *(k[first] for k in keys), *(np.add.reduceat(v[order], first) for v in values)
 
-    A slice is seen when it ends, a corrected one when its run's trigger comes.
-    A house's slice is the sum of what can be seen of its plugs.
+
+def _begins(*keys: np.ndarray) -> np.ndarray:
+    """Whether a row of ordered keys is the first of its own."""
+    return np.append(True, np.logical_or.reduce([np.diff(k) != 0 for k in keys]))
+
+
+def _along(total: np.ndarray, begins: np.ndarray) -> np.ndarray:
+    """Running sums that begin anew."""
+    sums, first = np.cumsum(total), np.flatnonzero(begins)
+    return sums - np.repeat((sums - total)[first], np.diff(np.append(first, len(total))))
+
+
+def _issued(key: np.ndarray, slice_id: np.ndarray, average: np.ndarray, seen: np.ndarray, size: int, profile: Profile) -> tuple[np.ndarray, ...]:
+    """``key, win_id, cur_fp, visible_from_us, median2, n_hist`` of each window of a size that can be seen when it closes.
+
+    A window has a version from each moment on at which another of its slices
+    can be seen; a slice counts once, when anything of it is first seen.  In
+    its slot of the day a version comes, and the one before it goes; a probe's
+    median is that of what has come and not gone by its window's close.
     """
-    roles = {"plug": [False], "house": [True], "both": [False, True]}[levels]
-    rows = fixed.withColumn("_house", F.explode(F.array(*map(F.lit, roles))))
-    rows = rows.withColumn("level", F.when(F.col("_house"), F.lit("house")).otherwise(F.lit("plug"))).withColumn("key", F.when(F.col("_house"), F.col("house_id").cast("bigint")).otherwise(F.col("plug_key").cast("bigint")))
-    slices = ["house_id", "level", "key", "slice_id"]
-    # a slice counts once, when anything of it is first seen
-    rows = rows.groupBy(*slices, F.col("visible_from_us").alias("seen")).agg(F.sum("avg_fp").alias("avg_fp"))
-    rows = rows.withColumn("_fresh", (F.row_number().over(Window.partitionBy(*slices).orderBy("seen")) == 1).cast("bigint"))
-    rows = rows.withColumn("size", F.explode(F.array(*[F.lit(int(s)) for s in profile.ladder]))).withColumn("win_id", F.expr("slice_id div size"))
-    window = ["house_id", "level", "key", "size", "win_id"]
-    steps = rows.groupBy(*window, "seen").agg(F.sum("avg_fp").alias("_s"), F.sum("_fresh").alias("_n"))
-    along = Window.partitionBy(*window).orderBy("seen").rowsBetween(Window.unboundedPreceding, 0)
-    return steps.withColumn("_s", F.sum("_s").over(along)).withColumn("_n", F.sum("_n").over(along)).select(*window, "seen", F.expr("_s div _n").alias("avg_fp"))
+    key, slice_id, seen, average = _summed([key, slice_id, seen], average)
+    win, seen_key, fresh = slice_id // size, seen, _begins(key, slice_id).astype(np.int64)
+    key, win, seen, total, n = _summed([key, win, seen_key], average, fresh)
+    begins = _begins(key, win)
+    total, n = _along(total, begins), _along(n, begins)
+    value = np.sign(total) * (np.abs(total) // n)
+    k, close = profile.slots(size), (win + 1) * size * profile.slice_us
+    # a probe is the last version that is seen by the close
+    before = np.flatnonzero((seen <= close) & np.append(begins[1:] | (seen[1:] > close[1:]), True))
+    again = np.flatnonzero(~begins)
+    owner, slot = np.concatenate((key, key[again])), np.concatenate((win, win[again])) % k
+    at, moved = np.concatenate((seen, seen[again])), np.concatenate((value, value[again - 1]))
+    sign = np.repeat([1, -1], [len(key), len(again)])
+    order = np.lexsort((at, slot, owner))
+    owner, slot, at, moved, sign = (x[order] for x in (owner, slot, at, moved, sign))
+    # where a probe's slot begins, and how far it has come by the close: probes among the moves, after those of their moment
+    asked = key[before], (win[before] + 2) % k, close[before]
+    mixed = np.lexsort((np.repeat([0, 1], [len(at), len(before)]), np.concatenate((at, asked[2])), np.concatenate((slot, asked[1])), np.concatenate((owner, asked[0]))))
+    passed = np.cumsum(mixed < len(at))
+    high = np.empty(len(before), np.int64)
+    high[mixed[mixed >= len(at)] - len(at)] = passed[mixed >= len(at)]
+    starts = _begins(owner, slot)
+    group = np.concatenate(([0], np.flatnonzero(starts)[np.cumsum(starts) - 1]))[high]
+    mine = (high > 0) & (owner[high - 1] == asked[0]) & (slot[high - 1] == asked[1])
+    low = np.where(mine, group, high)
+    counted = np.concatenate(([0], np.cumsum(sign)))
+    n_hist = counted[high] - counted[low]
+    return key[before], win[before], value[before], close[before], median2_of_stretches(moved, sign, low, high, n_hist), n_hist
+
+
+#: Slices, corrected ones among them, of houses that a scan looks at together.
+TOGETHER = 200_000
 
 
 def causal_forecasts(slices: DataFrame, profile: Profile = DILATED, basis: str = "slice_start", levels: str = "plug") -> DataFrame:
     """Forecasts at the close of each window, from no more than can be seen by then, now and in history.
 
-    Columns of a forecast, and ``visible_from_us``, when it is issued.  Every
-    window's versions and probes of a slot of the day pass in order of time
-    through one scan, which keeps the averages that count at the moment by rank.
+    Columns of a forecast, and ``visible_from_us``, when it is issued.  A slice
+    is seen when it ends, a corrected one when its run's trigger comes; a
+    house's slice is the sum of what can be seen of its plugs.  Runs, not their
+    slices, are dealt by house, and one scan does all sizes and levels of whole
+    houses, some at a time, so nothing but its result is larger than the slices.
     """
-    found = versions(corrected(slices, profile, basis), profile, levels)
-    k = F.element_at(F.create_map(*[F.lit(int(x)) for s in profile.ladder for x in (s, profile.slots(s))]), F.col("size")).cast("bigint")
-    close = (F.col("win_id") + 1) * F.col("size") * F.lit(profile.slice_us)
-    last = F.max(F.when(F.col("seen") <= close, F.col("seen"))).over(Window.partitionBy("house_id", "level", "key", "size", "win_id"))
-    rows = found.withColumn("_k", k).withColumn("_close", close).withColumn("_last", last)
-
-    def role(probe: bool) -> Column:
-        at, when = (F.col("win_id") + 2, F.col("_close")) if probe else (F.col("win_id"), F.col("seen"))
-        return F.struct(F.lit(probe).alias("probe"), (at % F.col("_k")).alias("slot"), when.alias("at"))
-
-    roles = F.when(F.col("seen") == F.col("_last"), F.array(role(False), role(True))).otherwise(F.array(role(False)))
-    slot = ["house_id", "level", "key", "size", "slot"]
-    both = rows.withColumn("r", F.explode(roles)).select("house_id", "level", "key", "size", "win_id", "avg_fp", "r.probe", "r.slot", "r.at")
+    roles = {"plug": ["plug"], "house": ["house"], "both": ["plug", "house"]}[levels]
+    own = ["house_id", "plug_key", "run_start", "run_end", "avg_fp", "visible_from_us"]
+    if profile.corr_min_loads > 1:
+        rows = corrected(slices, profile, basis).select("house_id", "plug_key", F.col("slice_id").alias("run_start"), F.col("slice_id").alias("run_end"), "avg_fp", "visible_from_us")
+    else:
+        raw = slices.where("n_load > 0").select("house_id", "plug_key", F.col("slice_id").alias("run_start"), F.col("slice_id").alias("run_end"), "avg_fp", ((F.col("slice_id") + 1) * profile.slice_us).alias("visible_from_us"))
+        rows = raw.unionByName(corrected_runs(slices, profile, basis))
+    rows = rows.select(*[F.col(c).cast("bigint").alias(c) for c in own])
+    names = ["house_id", "level", "key", "size", "win_id", "cur_fp", "visible_from_us", "median2", "n_hist"]
 
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        now, held, known = None, SortedListIndex(), {}
+        parts, waiting = [], 0
+
+        def work(whole: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal parts, waiting
+            columns = [np.concatenate([p[i] for p in parts]) for i in range(len(own))]
+            end = len(columns[0]) if whole else int(np.searchsorted(columns[0], columns[0][-1]))
+            parts = [[c[end:] for c in columns]]
+            waiting = int((parts[0][3] - parts[0][2] + 1).sum())
+            if not end:
+                return
+            house, plug, first, last, average, seen = (c[:end] for c in columns)
+            n = last - first + 1
+            of = np.repeat(np.arange(end), n)
+            slice_id = np.arange(len(of)) - np.repeat(np.cumsum(n) - n, n) + first[of]
+            # plugs by number, for a plug's key may be known in several houses
+            homes, plugs = _summed([house, plug])
+            begins = _begins(*(c[(order := np.lexsort((plug, house)))] for c in (house, plug)))
+            number = np.empty(end, np.int64)
+            number[order] = np.cumsum(begins) - 1
+            for level in roles:
+                for size in profile.ladder:
+                    key, win, cur, close, medians, n_hist = _issued((number if level == "plug" else house)[of], slice_id, average[of], seen[of], size, profile)
+                    home, key = (homes[key], plugs[key]) if level == "plug" else (key, key)
+                    none = np.zeros(len(key), np.int64)
+                    yield pa.RecordBatch.from_arrays([pa.array(home.astype(np.int32)), pa.array([level]).take(pa.array(none)), pa.array(key), pa.array((none + size).astype(np.int32)), pa.array(win), pa.array(cur), pa.array(close), pa.array(medians, mask=n_hist == 0), pa.array(n_hist)], names)
+
         for batch in batches:
-            probes, medians, counts = [], [], []
-            for i, (*key, probe, win, value) in enumerate(zip(*(batch.column(c).to_pylist() for c in (*slot, "probe", "win_id", "avg_fp")))):
-                if key != now:
-                    now, held, known = key, SortedListIndex(), {}
-                if probe:
-                    probes.append(i)
-                    medians.append(held.median2())
-                    counts.append(len(held))
-                else:
-                    if win in known:
-                        held.remove(known[win])
-                    held.add(value)
-                    known[win] = value
-            told = batch.take(pa.array(probes, pa.int64()))
-            yield pa.RecordBatch.from_arrays([*(told.column(c) for c in ("house_id", "level", "key", "size", "win_id", "avg_fp", "at")), pa.array(medians, pa.int64()), pa.array(counts, pa.int64())], ["house_id", "level", "key", "size", "win_id", "cur_fp", "visible_from_us", "median2", "n_hist"])
-
-    ordered = both.repartition("house_id", "key", "size", "slot").sortWithinPartitions(*slot, "at", "probe", "win_id")
+            parts.append([batch.column(c).to_numpy() for c in own])
+            waiting += int((parts[-1][3] - parts[-1][2] + 1).sum())
+            if waiting >= TOGETHER and parts[0][0][0] != parts[-1][0][-1]:
+                yield from work(False)
+        if parts and waiting:
+            yield from work(True)
+
+    ordered = rows.repartition("house_id").sortWithinPartitions("house_id")
     told = ordered.mapInArrow(scan, "house_id int, level string, key bigint, size int, win_id bigint, cur_fp bigint, visible_from_us bigint, median2 bigint, n_hist bigint")
     return predict(told.withColumn("target_win_id", F.col("win_id") + 2)).select("house_id", *FORECAST, "visible_from_us")

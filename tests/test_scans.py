@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from gridpulse.model import DILATED, HOUR, PAPER, Profile, loads
+from gridpulse.model import DILATED, HOUR, PAPER, Profile, gapped, loads, works
 from gridpulse.operators import correction, forecast, measures, outlier, rankindex, shed
 from gridpulse.sources import replay
 
@@ -197,3 +197,29 @@ def test_moments_in_small_steps_equal_an_index(spark, sf_dir, monkeypatch):
     want = sorted(map(tuple, outlier.medians_of_moves(moves, ["win"]).collect()))
     monkeypatch.setattr(outlier, "HELD", 11)
     assert sorted(map(tuple, outlier.medians_at_moments(moves, ["win"]).collect())) == want
+
+
+def _gapped(readings):
+    return forecast.slices(gapped(readings), DILATED, works(readings))
+
+
+def test_causal_forecasts_of_some_houses_at_a_time(spark, sf_dir, monkeypatch):
+    """In small batches, with a plug's key that is known in several houses, which are independent of each other."""
+    rows = loads(spark, sf_dir).where("plug_key < 10")
+    more = _gapped(rows).unionByName(_gapped(rows).withColumn("house_id", F.col("house_id") + 7))
+    want = sorted(map(tuple, correction.causal_forecasts(_gapped(rows), DILATED, levels="both").drop("house_id").collect()), key=repr)
+    house = [w for w in want if w[0] == "plug"]
+    key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    before = spark.conf.get(key)
+    monkeypatch.setattr(correction, "TOGETHER", 50)
+    spark.conf.set(key, "7")
+    try:
+        assert sorted(map(tuple, correction.causal_forecasts(_gapped(rows), DILATED, levels="both").drop("house_id").collect()), key=repr) == want
+        assert sorted(map(tuple, correction.causal_forecasts(more, DILATED).drop("house_id").collect()), key=repr) == sorted(house * 2, key=repr)
+    finally:
+        spark.conf.set(key, before)
+
+
+def test_causal_forecasts_deal_runs_not_slices(spark, sf_dir):
+    """Slices of runs, their sizes, levels and roles are made inside the scan, so none of them is shuffled."""
+    assert "Generate" not in correction.causal_forecasts(_gapped(loads(spark, sf_dir)), DILATED, levels="both")._jdf.queryExecution().toString()
