@@ -406,9 +406,20 @@ class Steps:
         return where[order], moments[order], changes[order]
 
 
+def order_of(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    """The order by ``first``, then ``second``, then place: one sort of numbers made of both, if they fit, for two sorts take three times as long."""
+    if not len(first):
+        return np.zeros(0, np.int64)
+    low, span = int(second.min()), int(second.max()) - int(second.min()) + 1
+    least = int(first.min())
+    if (int(first.max()) - least + 1) * span >= 1 << 63:
+        return np.lexsort((second, first))
+    return np.argsort((first.astype(np.int64) - least) * span + (second.astype(np.int64) - low), kind="stable")
+
+
 def netted(group: np.ndarray, moment: np.ndarray, *changes: np.ndarray) -> tuple[np.ndarray, ...]:
     """``group, moment`` and the sums of changes of each, in order, without those that change nothing."""
-    order = np.lexsort((moment, group))
+    order = order_of(group, moment)
     group, moment = group[order], moment[order]
     first = np.flatnonzero(np.append(True, (np.diff(group) != 0) | (np.diff(moment) != 0))) if len(group) else np.zeros(0, np.int64)
     sums = [np.add.reduceat(c[order], first) if len(first) else c for c in changes]

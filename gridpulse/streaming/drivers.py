@@ -26,6 +26,7 @@ DELAY = "1 hour"
 def configure(spark: SparkSession) -> None:
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     spark.conf.set("spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled", "true")
+    spark.conf.set("spark.sql.execution.arrow.maxBytesPerBatch", str(64 << 20))  # rows may pack many updates
 
 
 def place(spark: SparkSession, name: str) -> str:
@@ -53,9 +54,14 @@ def stateful(rows: DataFrame, key: str, processor, mode: str = "Append") -> Data
     return rows.groupBy(key).transformWithStateInPandas(processor, processor.OUT, mode, "none")
 
 
+#: Plugs whose windows are worked on together; a group of a stream costs some 10 ms a batch, whatever is in it.
+BLOCK = 64
+
+
 def share_stream(rows: DataFrame, profile: Profile = DILATED, held: str = "values") -> DataFrame:
-    """Shares that change, by plugs in parallel and then one operator for each window."""
-    return stateful(stateful(rows, "plug_key", processors.PlugWindowProcessor(profile)), "win", processors.GlobalShareProcessor(held))
+    """Shares that change, by blocks of plugs in parallel and then one operator for each window."""
+    blocks = rows.select(F.expr(f"plug_key div {BLOCK}").alias("block"), "event_id", "t_us", "house_id", "plug_key", "v")
+    return stateful(stateful(blocks, "block", processors.PlugWindowProcessor(profile)), "win", processors.GlobalShareProcessor(held))
 
 
 def with_beats(readings: DataFrame, profile: Profile = DILATED) -> DataFrame:

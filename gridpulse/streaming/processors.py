@@ -8,7 +8,6 @@ operator, counts per value; a batch's updates are looked at together.
 from __future__ import annotations
 
 import json
-from bisect import bisect_left, insort
 from collections.abc import Iterator
 from statistics import median
 
@@ -17,7 +16,7 @@ import pandas as pd
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from gridpulse.model import DILATED, FP, Profile
-from gridpulse.operators.rankindex import Steps, medians_after, netted
+from gridpulse.operators.rankindex import Steps, median2_of_stretches, medians_after, netted, order_of
 
 
 def _ordered(rows: Iterator[pd.DataFrame], by: list[str]) -> pd.DataFrame:
@@ -182,50 +181,86 @@ class ForecastProcessor(StatefulProcessor):
         pass
 
 
+def _spread(begin: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The places of runs that begin somewhere and are so long, one run after another."""
+    return np.repeat(begin - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+
+
 class PlugWindowProcessor(StatefulProcessor):
-    """A plug's windows: its readings in, its updates out, unless nothing changed."""
+    """The windows of the plugs of a block: their readings in, their updates out, unless nothing changed.
 
-    OUT = "win string, house_id int, plug_key bigint, t_us bigint, median2 bigint, entered array<bigint>, gone array<bigint>"
+    A batch's readings of all plugs of the block are worked on at once, and a row
+    that comes out packs up to ``piece`` updates: its first four arrays have one
+    entry an update; the others have one for each value that ``of`` one of them, by
+    its place in the row, enters or leaves the window ``by`` so many.
+    State: the live readings of a plug, and where each window begins among them.
+    """
 
-    def __init__(self, profile: Profile = DILATED):
-        self.profile = profile
+    OUT = "win string, houses array<bigint>, plugs array<bigint>, stamps array<bigint>, medians array<bigint>, of array<bigint>, vals array<bigint>, by array<bigint>"
+    MANY = 8
+
+    def __init__(self, profile: Profile = DILATED, piece: int = 20_000):
+        self.profile, self.piece = profile, piece
 
     def init(self, handle: StatefulProcessorHandle) -> None:
-        self.live = handle.getMapState("live", "win string", "times array<bigint>, vals array<bigint>")
+        self.live = handle.getMapState("live", "plug bigint", "times binary, vals binary, starts array<bigint>")
+
+    def _held(self, plugs: list[int]) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+        """Stamps and loads of each plug, and the starts of its windows."""
+        if len(plugs) < self.MANY:
+            found = {p: self.live.getValue((p,)) for p in plugs if self.live.containsKey((p,))}
+        else:
+            found = {k[0]: x for k, x in self.live.iterator()}
+        new = (b"", b"", [0] * len(self.profile.windows))
+        return [(np.frombuffer(t, np.int64), np.frombuffer(v, np.int64), np.array(list(s), np.int64)) for t, v, s in (found.get(p, new) for p in plugs)]
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
-        df = _ordered(rows, ["t_us", "event_id"])
+        df = _ordered(rows, ["plug_key", "t_us", "event_id"])
+        if not len(df):
+            return
+        house, plug, t, v = (df[c].to_numpy().astype(np.int64) for c in ("house_id", "plug_key", "t_us", "v"))
+        plugs, first = np.unique(plug, return_index=True)
+        held = self._held(plugs.tolist())
+        # the readings of each plug, those that are live before the new ones
+        n_held, n_new = np.array([len(x) for x, *_ in held]), np.diff(np.append(first, len(plug)))
+        size = n_held + n_new
+        base = np.cumsum(size) - size
+        old, new = _spread(base, n_held), _spread(base + n_held, n_new)
+        times, values = np.empty((2, len(old) + len(new)), np.int64)
+        times[old], values[old] = (np.concatenate([x[i] for x in held]) for i in range(2))
+        times[new], values[new] = t, v
+        starts = np.array([x for *_, x in held])
+        stamps, codes = np.unique(times, return_inverse=True)
+        rank, span = np.repeat(np.arange(len(plugs)), size), len(stamps) + 2
         out = []
-        for win, width in self.profile.windows.items() if len(df) else []:
-            times, values = map(list, self.live.getValue((win,))) if self.live.containsKey((win,)) else ([], [])
-            before = sorted(values)
-            last = self._median(before)
-            for house, t, v in zip(df["house_id"].tolist(), df["t_us"].tolist(), df["v"].tolist()):
-                gone = []
-                while times and times[0] + width <= t:
-                    times.pop(0)
-                    gone.append(values.pop(0))
-                    before.pop(bisect_left(before, gone[-1]))
-                times.append(t)
-                values.append(v)
-                insort(before, v)
-                now = self._median(before)
-                entered = [v]
-                if v in gone:  # the same value comes and goes
-                    gone.remove(v)
-                    entered = []
-                if entered or gone or now != last:
-                    out.append((win, house, key[0], t, now, entered, gone))
-                last = now
-            self.live.updateValue((win,), (times, values))
+        for w, (win, width) in enumerate(self.profile.windows.items()):
+            start = base + starts[:, w]
+            # readings leave from the front of a plug's line, so one leaves when the newest stamp up to it has passed
+            line = np.maximum.accumulate(rank * span + np.where(np.arange(len(times)) < np.repeat(start, size), 0, codes + 1))
+            front = np.searchsorted(line, rank[new] * span + np.searchsorted(stamps, t - width, side="right") + 1)
+            was = np.append(0, front[:-1])
+            was[first] = start
+            gone = _spread(was, front - was)
+            each = np.arange(len(new))
+            # the same value may come and go
+            of, moved, by = netted(np.concatenate((each, np.repeat(each, front - was))), np.concatenate((v, values[gone])), np.append(np.ones(len(new), np.int64), np.full(len(gone), -1)))
+            told, at = np.unique(of, return_inverse=True)
+            medians = median2_of_stretches(values, None, front[told], new[told] + 1, new[told] + 1 - front[told])
+            # updates of a plug with one stamp stay in one row, for the last of them counts
+            ends = np.flatnonzero(np.append((np.diff(plug[told]) != 0) | (np.diff(t[told]) != 0), len(told) > 0)) + 1
+            a = 0
+            while a < len(told):
+                b = int(ends[np.searchsorted(ends, min(a + self.piece, len(told)))])
+                one, part = told[a:b], slice(*np.searchsorted(at, [a, b]))
+                out.append((win, house[one], plug[one], t[one], medians[a:b], at[part] - a, moved[part], by[part]))
+                a = b
+            starts[:, w] = front[first + n_new - 1] - base
+        cut = starts.min(axis=1)
+        for p, a, b, s in zip(plugs.tolist(), base + cut, base + size, starts - cut[:, None]):
+            self.live.updateValue((p,), (times[a:b].tobytes(), values[a:b].tobytes(), s.tolist()))
         if out:
             yield pd.DataFrame(out, columns=[c.split()[0] for c in self.OUT.split(", ")])
 
-    @staticmethod
-    def _median(values: list[int]) -> int | None:
-        n = len(values)
-        return values[(n - 1) // 2] + values[n // 2] if n else None
-
     def close(self) -> None:
         pass
 
@@ -432,23 +467,31 @@ class GlobalShareProcessor(StatefulProcessor):
         """House, plug, stamp and median of each update, in order of stamps, and update, value and sign of each move."""
         updates, moves, n = [], [], 0
         for r in rows:
-            updates.append([r[c].to_numpy().astype(np.int64) for c in ("house_id", "plug_key", "t_us", "median2")])
-            for column, sign in (("entered", 1), ("gone", -1)):
-                lists = r[column].tolist()
-                of = np.repeat(np.arange(n, n + len(r)), np.fromiter(map(len, lists), np.int64, len(r)))
-                values = np.concatenate([np.zeros(0, np.int64), *lists]).astype(np.int64)
-                moves.append((of, values, np.full(len(of), sign)))
-            n += len(r)
+            if "entered" in r:  # an update a row
+                updates.append([r[c].to_numpy().astype(np.int64) for c in ("house_id", "plug_key", "t_us", "median2")])
+                for column, sign in (("entered", 1), ("gone", -1)):
+                    lists = r[column].tolist()
+                    of = np.repeat(np.arange(n, n + len(r)), np.fromiter(map(len, lists), np.int64, len(r)))
+                    values = np.concatenate([np.zeros(0, np.int64), *lists]).astype(np.int64)
+                    moves.append((of, values, np.full(len(of), sign)))
+                n += len(r)
+                continue
+            for _, *packed in r[[c.split()[0] for c in PlugWindowProcessor.OUT.split(", ")]].itertuples(index=False):
+                packed = [np.asarray(x, np.int64) for x in packed]
+                updates.append(packed[:4])
+                moves.append((packed[4] + n, *packed[5:]))
+                n += len(packed[0])
         if not n:
             return [np.zeros(0, np.int64)] * 4, *[np.zeros(0, np.int64)] * 3
         updates = [np.concatenate(c) for c in zip(*updates)]
-        order = np.lexsort((updates[1], updates[2]))
-        place = np.empty(n, np.int64)
-        place[order] = np.arange(n)
+        order = order_of(updates[2], updates[1])
         of, v, d = (np.concatenate(c) for c in zip(*moves))
-        of = place[of]
-        along = np.argsort(of, kind="stable")
-        return [c[order] for c in updates], of[along], v[along], d[along]
+        if (np.diff(of) < 0).any():
+            along = np.argsort(of, kind="stable")
+            of, v, d = of[along], v[along], d[along]
+        many = np.bincount(of, minlength=n)
+        along = _spread((np.cumsum(many) - many)[order], many[order])  # the moves of an update stay together
+        return [c[order] for c in updates], np.repeat(np.arange(n), many[order]), v[along], d[along]
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
         (house, plug, t, own), of, v, d = self._columns(rows)
@@ -496,7 +539,7 @@ class GlobalShareProcessor(StatefulProcessor):
         series = np.concatenate((medians[:1] if before is None else before, medians))
         # stretches in which a plug's median stays; of updates of a plug in one moment, the last counts
         h, p, m, k = (np.concatenate(x) for x in ((state[0], house), (state[1], plug), (state[2], own), (np.zeros(len(state[0]), np.int64), moment + 1)))
-        order = np.lexsort((np.arange(len(p)), k, p))
+        order = order_of(p, k)
         h, p, m, k = h[order], p[order], m[order], k[order]
         keep = np.append((np.diff(p) != 0) | (np.diff(k) != 0), True)
         h, p, m, k = h[keep], p[keep], m[keep], k[keep]
@@ -516,17 +559,21 @@ class GlobalShareProcessor(StatefulProcessor):
         # what stands after each moment with changes, house by house
         first = np.append(True, np.diff(of_house) != 0) if len(of_house) else np.zeros(0, bool)
         above, plugs = (np.cumsum(x) - np.repeat((np.cumsum(x) - x)[first], np.diff(np.append(np.flatnonzero(first), len(x)))) for x in (above, plugs))
-        out = []
-        for x, w, a, n in zip(of_house.tolist(), when.tolist(), above.tolist(), plugs.tolist()):
-            if w == 0:
-                continue
-            was = shares.get(x)
-            if was is None or was[0] * n != a * was[1]:
-                out.append((w, x, a, n))
-            shares[x] = (a, n)
-            told.add(x)
-        found = pd.DataFrame(out, columns=["w", "house_id", "n_above", "n_plugs"]).sort_values(["w", "house_id"])
-        found.insert(0, "t_us", stamps[found.pop("w").to_numpy().astype(np.int64) - 1] if len(found) else found.pop("w"))
+        # against the row before, or what is known of the house; what stands before the first moment is not told
+        begin = np.flatnonzero(first)
+        known = [shares.get(x, (0, 0)) for x in of_house[begin].tolist()]
+        was = [np.append(0, x[:-1])[: len(x)] for x in (above, plugs)]
+        for i in range(2):
+            was[i][begin] = [x[i] for x in known]
+        new = (was[1] == 0) | (was[0] * plugs != above * was[1])
+        later = np.append(begin[1:], len(of_house)) - 1
+        for x, w, a, n in zip(of_house[later].tolist(), when[later].tolist(), above[later].tolist(), plugs[later].tolist()):
+            if w:
+                shares[x] = (a, n)
+                told.add(x)
+        new = np.flatnonzero(new & (when > 0))
+        new = new[order_of(when[new], of_house[new])]
+        found = pd.DataFrame({"t_us": stamps[when[new] - 1], "house_id": of_house[new], "n_above": above[new], "n_plugs": plugs[new]})
         return [h[final], p[final], m[final]], series[-1:], found
 
     def close(self) -> None:

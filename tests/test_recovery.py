@@ -184,3 +184,81 @@ def test_forecasts_ask_for_a_plug_s_state_once_a_batch(fold):
             assert Counted.calls <= 4 * (len(cuts) - 1)
         told.append(pd.concat(parts).reset_index(drop=True))
     assert told[0].equals(told[1]) and told[0].equals(told[2]) and len(told[0]) > 600
+
+
+def plain_updates(batches, width):
+    """Updates of plugs by a queue each, as a plain loop makes them: house, plug, stamp, median, and what the window gains and loses."""
+    live, last, out = {}, {}, []
+    for rows in batches:
+        for _, house, plug, t, v in sorted(map(tuple, rows[["event_id", "house_id", "plug_key", "t_us", "v"]].to_numpy().tolist()), key=lambda x: (x[2], x[3], x[0])):
+            queue = live.setdefault(plug, [])
+            gone = []
+            while queue and queue[0][0] + width <= t:
+                gone.append(queue.pop(0)[1])
+            queue.append((t, v))
+            moves = sorted([(v, 1)] + [(x, -1) for x in gone])
+            net = {x: sum(d for y, d in moves if y == x) for x, _ in moves}
+            net = {x: d for x, d in net.items() if d}
+            middle = round(2 * np.median([x for _, x in queue]))
+            if net or middle != last.get(plug):
+                out.append((house, plug, t, middle, tuple(sorted(net.items()))))
+            last[plug] = middle
+    return out
+
+
+@pytest.mark.parametrize("cuts", [[0, 900], [0, 300, 310, 313, 900]])
+@pytest.mark.parametrize("piece", [20_000, 7])
+def test_plug_windows_of_a_block_against_a_plain_loop(cuts, piece):
+    """All plugs of a block at once, in few rows and few calls of the state; batches bring readings older than those before."""
+    rng = np.random.default_rng(8)
+    plugs = np.array([-64, -3, 0, 1, 7, 8, 9, 2**40, 2**40 + 1, 2**62])
+    rows = pd.DataFrame({"event_id": rng.permutation(900), "plug_key": rng.choice(plugs, 900), "t_us": rng.integers(0, 300, 900) * 10, "v": rng.integers(0, 12, 900)})
+    rows["house_id"] = (rows["plug_key"] // 5 % 1000).astype(np.int32)
+    batches = [rows[a:b] for a, b in zip(cuts, cuts[1:])]
+    profile = Profile(win_short_us=200, win_long_us=1500)
+    one = processors.PlugWindowProcessor(profile, piece)
+    one.init(CountedHandle())
+    Counted.calls = 0
+    found = [list(one.handleInputRows((0,), iter([b[:100], b[100:]]), None)) for b in batches]
+    assert Counted.calls <= sum(2 + max(3 * b["plug_key"].nunique(), 8) for b in batches)
+    packed = pd.concat([f for part in found for f in part])
+    assert piece < 100 or len(packed) == 2 * len(batches)
+    for win, width in profile.windows.items():
+        got = []
+        for _, *x in packed[packed["win"] == win].itertuples(index=False):
+            for k, update in enumerate(zip(*x[:4])):
+                mine = x[4] == k
+                got.append((*update, tuple(zip(x[5][mine], x[6][mine]))))
+        assert got == plain_updates(batches, width) and len(got) > 500
+
+
+def test_shares_from_packed_updates_and_from_single_ones():
+    """The global operator takes both, in any order of rows, and in batches of any size."""
+    rng = np.random.default_rng(9)
+    n, plugs = 3000, 90
+    rows = pd.DataFrame({"event_id": np.arange(n), "plug_key": rng.integers(0, plugs, n), "t_us": np.sort(rng.integers(0, 2000, n)), "v": rng.integers(0, 5000, n)})
+    rows["house_id"] = rows["plug_key"] // 5
+    profile = Profile(win_short_us=100, win_long_us=400)
+    told = []
+    for cuts, step in (([0, n], 500_000), ([0, n], 50), ([0, 1000, 1010, n], 200)):
+        # of one stamp in two batches the second would be a moment of its own
+        cuts = [int(np.searchsorted(rows["t_us"], rows["t_us"][c])) if 0 < c < n else c for c in cuts]
+        blocks = {b: processors.PlugWindowProcessor(profile, 40) for b in range(2)}
+        shares = {"packed": processors.GlobalShareProcessor("buckets", step), "single": processors.GlobalShareProcessor("values", step)}
+        for x in (*blocks.values(), *shares.values()):
+            x.init(CountedHandle())
+        parts = {"packed": [], "single": []}
+        for a, b in zip(cuts, cuts[1:]):
+            batch = rows[a:b]
+            packed = [f for block, x in blocks.items() for f in x.handleInputRows((block,), iter([batch[batch["plug_key"] // 64 == block]]), None)]
+            packed = pd.concat(packed).query("win == 'long'").sample(frac=1, random_state=1)
+            single = []
+            for _, *x in packed.itertuples(index=False):
+                for k, (house, plug, t, middle) in enumerate(zip(*x[:4])):
+                    moves = [(v, d) for i, v, d in zip(*x[4:]) if i == k]
+                    single.append((house, plug, t, middle, [v for v, d in moves for _ in range(d)], [v for v, d in moves for _ in range(-d)]))
+            single = pd.DataFrame(single, columns=["house_id", "plug_key", "t_us", "median2", "entered", "gone"])
+            for kind, fed in (("packed", packed), ("single", single)):
+                parts[kind] += shares[kind].handleInputRows(("long",), iter([fed]), None)
+        told += [pd.concat(p).reset_index(drop=True) for p in parts.values()]
+    assert len(told[0]) > 800 and all(told[0].equals(x) for x in told[1:])
