@@ -328,6 +328,11 @@ def medians_after(held: tuple[np.ndarray, np.ndarray], t: np.ndarray, v: np.ndar
     return t[ends - 1], medians, n, (distinct[counts > 0], counts[counts > 0])
 
 
+def spread(begin: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """The places of runs that begin somewhere and are so long, one run after another."""
+    return np.repeat(begin - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+
+
 class Next:
     """Where a series exceeds a value for the first time from a place on, for many places at once, by maxima of ever longer blocks."""
 
@@ -375,6 +380,9 @@ class Next:
 class Steps:
     """Medians that hold from each of ``times`` on, and where they next exceed a value, or do no more."""
 
+    #: So many moments are compared one by one, for that takes less than a few more searches.
+    PLAIN = 1 << 21
+
     def __init__(self, times: np.ndarray, medians: np.ndarray):
         self.times, self.medians, self.over, self.under = times, medians, Next(medians), Next(-medians)
 
@@ -382,13 +390,25 @@ class Steps:
         """Stretch, moment and change of each turn of ``own > median`` inside stretches, by moment for each; a stretch's first turn is its state at its beginning.
 
         From turn to turn, each found by a search for the next one, so stretches cost
-        as much as they have turns, however many moments they see.
+        as much as they have turns, however many moments they see; the last few are
+        gone through moment by moment.
         """
         low, end = np.searchsorted(self.times, begin, side="right") - 1, np.searchsorted(self.times, stop)
         above = own > self.medians[low]
         where, moments, changes = [np.arange(len(begin))], [begin], [above.astype(np.int64)]
         at, who = low + 1, np.arange(len(begin))
         while len(who):
+            rest = np.maximum(end[who] - at, 0)
+            if int(rest.sum()) <= self.PLAIN:
+                places, of = spread(at, rest), np.repeat(np.arange(len(who)), rest)
+                side = own[who][of] > self.medians[places]
+                was = np.append(False, side[:-1])[: len(side)]
+                was[(np.cumsum(rest) - rest)[rest > 0]] = above[rest > 0]
+                turn = np.flatnonzero(side != was)
+                where.append(who[of[turn]])
+                moments.append(self.times[places[turn]])
+                changes.append(np.where(side[turn], 1, -1))
+                break
             place = np.empty(len(who), np.int64)
             for side, series, sign in ((above, self.over, 1), (~above, self.under, -1)):
                 # above until the median is at least its own; not above until the median is less than that

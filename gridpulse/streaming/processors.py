@@ -16,7 +16,7 @@ import pandas as pd
 from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from gridpulse.model import DILATED, FP, Profile
-from gridpulse.operators.rankindex import Steps, median2_of_stretches, medians_after, netted, order_of
+from gridpulse.operators.rankindex import Steps, median2_of_stretches, medians_after, netted, order_of, spread
 
 
 def _ordered(rows: Iterator[pd.DataFrame], by: list[str]) -> pd.DataFrame:
@@ -181,22 +181,23 @@ class ForecastProcessor(StatefulProcessor):
         pass
 
 
-def _spread(begin: np.ndarray, n: np.ndarray) -> np.ndarray:
-    """The places of runs that begin somewhere and are so long, one run after another."""
-    return np.repeat(begin - (np.cumsum(n) - n), n) + np.arange(int(n.sum()))
+def unpacked(rows: pd.DataFrame) -> Iterator[list[np.ndarray]]:
+    """The arrays of each row of packed updates."""
+    for packed in rows[[c.split()[0] for c in PlugWindowProcessor.OUT.split(", ")[1:]]].itertuples(index=False):
+        yield [np.frombuffer(x, np.int64) for x in packed]
 
 
 class PlugWindowProcessor(StatefulProcessor):
     """The windows of the plugs of a block: their readings in, their updates out, unless nothing changed.
 
     A batch's readings of all plugs of the block are worked on at once, and a row
-    that comes out packs up to ``piece`` updates: its first four arrays have one
-    entry an update; the others have one for each value that ``of`` one of them, by
+    that comes out packs up to ``piece`` updates into arrays (bytes of whole numbers,
+    for Spark copies lists number by number): its first four have one entry an update; the others have one for each value that ``of`` one of them, by
     its place in the row, enters or leaves the window ``by`` so many.
     State: the live readings of a plug, and where each window begins among them.
     """
 
-    OUT = "win string, houses array<bigint>, plugs array<bigint>, stamps array<bigint>, medians array<bigint>, of array<bigint>, vals array<bigint>, by array<bigint>"
+    OUT = "win string, houses binary, plugs binary, stamps binary, medians binary, of binary, vals binary, by binary"
     MANY = 8
 
     def __init__(self, profile: Profile = DILATED, piece: int = 20_000):
@@ -225,7 +226,7 @@ class PlugWindowProcessor(StatefulProcessor):
         n_held, n_new = np.array([len(x) for x, *_ in held]), np.diff(np.append(first, len(plug)))
         size = n_held + n_new
         base = np.cumsum(size) - size
-        old, new = _spread(base, n_held), _spread(base + n_held, n_new)
+        old, new = spread(base, n_held), spread(base + n_held, n_new)
         times, values = np.empty((2, len(old) + len(new)), np.int64)
         times[old], values[old] = (np.concatenate([x[i] for x in held]) for i in range(2))
         times[new], values[new] = t, v
@@ -240,7 +241,7 @@ class PlugWindowProcessor(StatefulProcessor):
             front = np.searchsorted(line, rank[new] * span + np.searchsorted(stamps, t - width, side="right") + 1)
             was = np.append(0, front[:-1])
             was[first] = start
-            gone = _spread(was, front - was)
+            gone = spread(was, front - was)
             each = np.arange(len(new))
             # the same value may come and go
             of, moved, by = netted(np.concatenate((each, np.repeat(each, front - was))), np.concatenate((v, values[gone])), np.append(np.ones(len(new), np.int64), np.full(len(gone), -1)))
@@ -252,7 +253,7 @@ class PlugWindowProcessor(StatefulProcessor):
             while a < len(told):
                 b = int(ends[np.searchsorted(ends, min(a + self.piece, len(told)))])
                 one, part = told[a:b], slice(*np.searchsorted(at, [a, b]))
-                out.append((win, house[one], plug[one], t[one], medians[a:b], at[part] - a, moved[part], by[part]))
+                out.append((win, *(x.tobytes() for x in (house[one], plug[one], t[one], medians[a:b], at[part] - a, moved[part], by[part]))))
                 a = b
             starts[:, w] = front[first + n_new - 1] - base
         cut = starts.min(axis=1)
@@ -453,14 +454,30 @@ class GlobalShareProcessor(StatefulProcessor):
     """
 
     OUT = "win string, t_us bigint, house_id int, n_above bigint, n_plugs bigint"
+    #: Houses whose state is kept together.
+    BLOCK = 64
 
     def __init__(self, held: str = "values", step: int = 500_000):
         self.kind, self.step = held, step
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.held = {"values": _Values, "buckets": _Buckets}[self.kind](handle)
-        self.plugs = handle.getMapState("plugs", "house int", "plugs array<bigint>, medians array<bigint>")
-        self.shares = handle.getMapState("shares", "house int", "above bigint, n bigint")
+        self.plugs = handle.getMapState("plugs", "block bigint", "houses binary, plugs binary, medians binary")
+        self.shares = handle.getMapState("shares", "block bigint", "houses binary, above binary, n binary")
+
+    @staticmethod
+    def _all(state) -> list[np.ndarray]:
+        """The columns of all blocks of houses."""
+        found = [[np.frombuffer(x, np.int64) for x in held] for _, held in state.iterator()]
+        return [np.concatenate([np.zeros(0, np.int64), *(x[i] for x in found)]) for i in range(3)]
+
+    def _keep(self, state, columns: list[np.ndarray], houses: np.ndarray) -> None:
+        """Blocks with any of ``houses``, for a call of the state takes longer than a block."""
+        blocks = columns[0] // self.BLOCK
+        some = np.flatnonzero(np.isin(blocks, houses // self.BLOCK))
+        some = some[np.argsort(blocks[some], kind="stable")]
+        for at in np.split(some, np.flatnonzero(np.diff(blocks[some])) + 1) if len(some) else []:
+            state.updateValue((int(blocks[at[0]]),), tuple(x[at].tobytes() for x in columns))
 
     @staticmethod
     def _columns(rows: Iterator[pd.DataFrame]) -> tuple[list[np.ndarray], np.ndarray, np.ndarray, np.ndarray]:
@@ -476,8 +493,7 @@ class GlobalShareProcessor(StatefulProcessor):
                     moves.append((of, values, np.full(len(of), sign)))
                 n += len(r)
                 continue
-            for _, *packed in r[[c.split()[0] for c in PlugWindowProcessor.OUT.split(", ")]].itertuples(index=False):
-                packed = [np.asarray(x, np.int64) for x in packed]
+            for packed in unpacked(r):
                 updates.append(packed[:4])
                 moves.append((packed[4] + n, *packed[5:]))
                 n += len(packed[0])
@@ -490,7 +506,7 @@ class GlobalShareProcessor(StatefulProcessor):
             along = np.argsort(of, kind="stable")
             of, v, d = of[along], v[along], d[along]
         many = np.bincount(of, minlength=n)
-        along = _spread((np.cumsum(many) - many)[order], many[order])  # the moves of an update stay together
+        along = spread((np.cumsum(many) - many)[order], many[order])  # the moves of an update stay together
         return [c[order] for c in updates], np.repeat(np.arange(n), many[order]), v[along], d[along]
 
     def handleInputRows(self, key, rows, timerValues) -> Iterator[pd.DataFrame]:
@@ -498,11 +514,9 @@ class GlobalShareProcessor(StatefulProcessor):
         if not len(t):
             return
         self.held.load()
-        known = [(k[0], *map(list, x)) for k, x in self.plugs.iterator()]
-        # house, plug and median of all plugs, by plug; the shares of houses as they stand
-        state = [np.array([h for h, p, _ in known for _ in p], np.int64), np.array([x for _, p, _ in known for x in p], np.int64), np.array([x for *_, m in known for x in m], np.int64)]
-        shares = {k[0]: tuple(x) for k, x in self.shares.iterator()}
-        before = self.held.after(*np.zeros((3, 1), np.int64))[0] if known else None  # by a move of nothing
+        state = self._all(self.plugs)  # house, plug and median of all plugs; the shares of houses as they stand
+        shares = {h: (a, n) for h, a, n in zip(*(x.tolist() for x in self._all(self.shares)))}
+        before = self.held.after(*np.zeros((3, 1), np.int64))[0] if len(state[0]) else None  # by a move of nothing
         moments = np.cumsum(np.append(0, np.diff(t) != 0))
         told: set[int] = set()
         begin = 0
@@ -516,15 +530,8 @@ class GlobalShareProcessor(StatefulProcessor):
                 out.insert(0, "win", key[0])
                 yield out
         self.held.save()
-        moved = set(np.unique(house).tolist())
-        by_house = np.argsort(state[0], kind="stable")
-        cuts = np.flatnonzero(np.diff(state[0][by_house])) + 1
-        for at in np.split(by_house, cuts):
-            h = int(state[0][at[0]])
-            if h in moved:
-                self.plugs.updateValue((h,), (state[1][at].tolist(), state[2][at].tolist()))
-        for h in told:
-            self.shares.updateValue((h,), shares[h])
+        self._keep(self.plugs, state, house)
+        self._keep(self.shares, list(np.array([(h, a, n) for h, (a, n) in shares.items()], np.int64).T), np.array(list(told), np.int64))
 
     def _step(self, state: list[np.ndarray], before, shares: dict, told: set, updates: list[np.ndarray], moment: np.ndarray, of: np.ndarray, v: np.ndarray, d: np.ndarray):
         """State and median after some updates, and the shares that they change; moments are counted from 1, 0 being what was before."""

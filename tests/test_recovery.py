@@ -8,7 +8,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from gridpulse.model import DILATED, Profile, loads
-from gridpulse.operators import forecast, outlier, shed
+from gridpulse.operators import forecast, outlier, rankindex, shed
 from gridpulse.plans import deploy
 from gridpulse.sources import sinks
 from gridpulse.streaming import drivers, processors
@@ -82,6 +82,24 @@ def test_history_of_bounded_periods(spark, sf_dir, tmp_path):
     assert got.agg(F.max("n_hist")).first()[0] == 3
 
 
+@pytest.mark.parametrize("plain", [0, 30, 10**9])
+def test_turns_by_searches_and_moment_by_moment(plain):
+    rng = np.random.default_rng(10)
+    times, medians = np.arange(200) * 3, rng.integers(0, 10, 200)
+    steps = rankindex.Steps(times, medians)
+    steps.PLAIN = plain
+    begin = rng.integers(0, 590, 50)
+    stop, own = begin + rng.integers(1, 200, 50), rng.integers(-1, 11, 50)
+    where, moments, changes = steps.turns(begin, stop, own)
+    for i in range(50):
+        above = [(int(begin[i]), own[i] > medians[begin[i] // 3])]
+        for t, m in zip(times, medians):
+            if begin[i] < t < stop[i] and (own[i] > m) != above[-1][1]:
+                above.append((int(t), own[i] > m))
+        want = [(above[0][0], int(above[0][1]))] + [(t, 1 if x else -1) for t, x in above[1:]]
+        assert list(zip(moments[where == i].tolist(), changes[where == i].tolist())) == want
+
+
 @pytest.mark.parametrize("held", ["values", "buckets"])
 def test_shares_of_plugs_that_report_at_once(spark, sf_dir, tmp_path, held):
     """Readings of many plugs with one stamp are one moment."""
@@ -225,7 +243,7 @@ def test_plug_windows_of_a_block_against_a_plain_loop(cuts, piece):
     assert piece < 100 or len(packed) == 2 * len(batches)
     for win, width in profile.windows.items():
         got = []
-        for _, *x in packed[packed["win"] == win].itertuples(index=False):
+        for x in processors.unpacked(packed[packed["win"] == win]):
             for k, update in enumerate(zip(*x[:4])):
                 mine = x[4] == k
                 got.append((*update, tuple(zip(x[5][mine], x[6][mine]))))
@@ -253,7 +271,7 @@ def test_shares_from_packed_updates_and_from_single_ones():
             packed = [f for block, x in blocks.items() for f in x.handleInputRows((block,), iter([batch[batch["plug_key"] // 64 == block]]), None)]
             packed = pd.concat(packed).query("win == 'long'").sample(frac=1, random_state=1)
             single = []
-            for _, *x in packed.itertuples(index=False):
+            for x in processors.unpacked(packed):
                 for k, (house, plug, t, middle) in enumerate(zip(*x[:4])):
                     moves = [(v, d) for i, v, d in zip(*x[4:]) if i == k]
                     single.append((house, plug, t, middle, [v for v, d in moves for _ in range(d)], [v for v, d in moves for _ in range(-d)]))
